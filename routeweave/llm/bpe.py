@@ -24,15 +24,11 @@ from pyspark.sql import DataFrame
 from routeweave.llm.common import map_arrow, texts_of
 
 SCAN_LIMIT = 200
-CACHE_WORDS = 400_000
+CACHE_WORDS = 800_000
 
 # The pre-tokenizer's pattern of the vocabulary file.
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\p{White_Space}\p{L}\p{N}]+"
 
-_ODD_SPACE = regex.compile(r"[\x1c-\x1f]")
-_SPACES = regex.compile(r"\p{White_Space}+")
-
-
 def byte_letters() -> list[str]:
     """The printable letter that stands for each byte in byte-level vocabularies."""
     plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
@@ -61,13 +57,15 @@ class WordBpe:
         letters = byte_letters()
         self.inner = [vocab[c] for c in letters]
         self.last = [vocab[c + self.end] for c in letters]
-        self.merges = {}
+        self.ranks: dict[tuple[int, int], int] = {}
+        self.merged: list[int] = []
         for rank, pair in enumerate(model["merges"]):
             left, right = pair if isinstance(pair, list) else pair.split(" ")
-            self.merges.setdefault((vocab[left], vocab[right]), (rank, vocab[left + right]))
+            self.ranks.setdefault((vocab[left], vocab[right]), rank)
+            self.merged.append(vocab[left + right])
         self.special_split = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")")
         self.words = regex.compile(WORD_PATTERN)
-        self.none = len(self.merges)
+        self.none = len(self.merged)
 
     def merge(self, raw: bytes) -> list[int]:
         """Ids of one word."""
@@ -75,71 +73,71 @@ class WordBpe:
         parts[-1] = self.last[raw[-1]]
         if len(parts) > SCAN_LIMIT:
             return self._merge_long(parts)
-        find, none = self.merges.get, self.none
-        ranks = [find(pair, (none,))[0] for pair in zip(parts, parts[1:], strict=False)]
+        find, merged, none = self.ranks.get, self.merged, self.none
+        ranks = [find(pair, none) for pair in zip(parts, parts[1:], strict=False)]
         while ranks and (low := min(ranks)) < none:
             i = ranks.index(low)
-            parts[i : i + 2] = [find((parts[i], parts[i + 1]))[1]]
-            del ranks[i]
+            parts[i] = new = merged[low]
+            del parts[i + 1], ranks[i]
             if i:
-                ranks[i - 1] = find((parts[i - 1], parts[i]), (none,))[0]
+                ranks[i - 1] = find((parts[i - 1], new), none)
             if i < len(ranks):
-                ranks[i] = find((parts[i], parts[i + 1]), (none,))[0]
+                ranks[i] = find((new, parts[i + 1]), none)
         return parts
 
     def _merge_long(self, parts: list[int]) -> list[int]:
-        n, find = len(parts), self.merges.get
+        n, find = len(parts), self.ranks.get
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        queue = [(hit[0], i, parts[i], parts[i + 1]) for i in range(n - 1) if (hit := find((parts[i], parts[i + 1])))]
+        queue = [(hit, i, parts[i], parts[i + 1]) for i in range(n - 1) if (hit := find((parts[i], parts[i + 1]))) is not None]
         heapq.heapify(queue)
         while queue:
             _, i, left, right = heapq.heappop(queue)
             j = after[i]
             if parts[i] != left or j >= n or parts[j] != right:
                 continue
-            parts[i], parts[j] = find((left, right))[1], -1
+            parts[i], parts[j] = self.merged[find((left, right))], -1
             after[i] = after[j]
             if after[i] < n:
                 before[after[i]] = i
             for a in (before[i], i):
-                if a >= 0 and after[a] < n and (hit := find((parts[a], parts[after[a]]))):
-                    heapq.heappush(queue, (hit[0], a, parts[a], parts[after[a]]))
+                if a >= 0 and after[a] < n and (hit := find((parts[a], parts[after[a]]))) is not None:
+                    heapq.heappush(queue, (hit, a, parts[a], parts[after[a]]))
         return [x for x in parts if x >= 0]
 
-    def chunk(self, chunk: str) -> list[int]:
-        """Ids of a stretch without white space."""
-        ids: list[int] = []
-        for piece in self.special_split.split(chunk) if "<|" in chunk else (chunk,):
-            if piece in self.special:
-                ids.append(self.special[piece])
-                continue
-            if not piece.isascii():
-                piece = unicodedata.normalize("NFC", piece).replace("Σ", "σ")  # each letter by itself has no final form
-            for word in self.words.findall(piece.lower()):
-                ids += self.merge(word.encode())
-        return ids
+    def split(self, text: str) -> list[str]:
+        """Normalised words of a text without special tokens."""
+        if not text.isascii():
+            text = unicodedata.normalize("NFC", text).replace("Σ", "σ")  # each letter is lowered by itself, so it has no final form
+        return self.words.findall(text.lower())
 
 
-class ChunkCache(dict):
-    """Packed ids of the stretches seen; emptied when it is full."""
+class WordCache(dict):
+    """Packed ids of the words seen; emptied when it is full."""
 
     def __init__(self, bpe: WordBpe):
         super().__init__()
         self.bpe = bpe
 
-    def __missing__(self, chunk: str) -> bytes:
-        ids = self.bpe.chunk(chunk)
-        packed = struct.pack(f"<{len(ids)}I", *ids)
-        if len(chunk) <= 64:
-            if len(self) >= CACHE_WORDS:
-                self.clear()
-            self[chunk] = packed
+    def __missing__(self, word: str) -> bytes:
+        packed = array("I", self.bpe.merge(word.encode())).tobytes()
+        if len(word) <= 40:
+            self[word] = packed
         return packed
 
     def encode(self, text: str) -> bytes:
         """Ids of a whole text as little-endian unsigned 32-bit integers."""
-        chunks = text.split() if not _ODD_SPACE.search(text) else [x for x in _SPACES.split(text) if x]
-        return b"".join(map(self.__getitem__, chunks))
+        if len(self) > CACHE_WORDS:
+            self.clear()
+        bpe = self.bpe
+        if "<|" not in text:
+            return b"".join(map(self.__getitem__, bpe.split(text)))
+        out = []
+        for piece in bpe.special_split.split(text):
+            if piece in bpe.special:
+                out.append(array("I", [bpe.special[piece]]).tobytes())
+            else:
+                out += map(self.__getitem__, bpe.split(piece))
+        return b"".join(out)
 
     def decode(self, packed: bytes) -> str:
         ids = array("I")
@@ -147,13 +145,13 @@ class ChunkCache(dict):
         return " ".join(map(self.bpe.tokens.__getitem__, ids))
 
 
-_loaded: dict[str, ChunkCache] = {}
+_loaded: dict[str, WordCache] = {}
 
 
-def load(path: str) -> ChunkCache:
+def load(path: str) -> WordCache:
     """One cache for each file and Python worker; the file is a part of the installation on each machine."""
     if path not in _loaded:
-        _loaded[path] = ChunkCache(WordBpe(path))
+        _loaded[path] = WordCache(WordBpe(path))
     return _loaded[path]
 
 

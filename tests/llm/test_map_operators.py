@@ -148,6 +148,8 @@ def test_base_spans_equal_plain_patterns(text):
 def test_pii_query_keeps_base_and_adds(spark, sf):
     sf = "/root/testdata/sf0.01"
     docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
+    keys = [(10**6 + i, f"ö the key AKIA{hashlib.sha1(b'%d' % i).hexdigest()[:16].upper()} was 27447573329716{i:02} told") for i in range(40)]
+    docs = docs.union(spark.createDataFrame(keys, docs.schema))
     texts = {r.doc_id: r.text or "" for r in docs.collect()}
     n_added = 0
     for r in pii.digest(pii.find(docs)).collect():
@@ -159,7 +161,7 @@ def test_pii_query_keeps_base_and_adds(spark, sf):
         assert not base or set(line.split(",")) <= set(spans)
         n_added += len(spans) - len(base)
         assert [m.start() for m in re.finditer("AKIA[A-Z0-9]{16}", texts[r.doc_id])] == [int(s.split(":")[1]) for s in spans if s.startswith("secret")]
-    assert n_added > 0
+    assert n_added >= 40
 
 
 def test_pii_edges(spark, docs):
