@@ -253,6 +253,8 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int = 3
     rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").collect()  # bounded by the sample
     rows = sorted({(r["y"], r["h"], r["doc_id"], r["text"] or "") for r in rows})
     by = {y: [r for r in rows if r[0] == y] for y in (0, 1)}
+    if not by[0] or not by[1]:
+        return None
     back = {y: max(1, len(by[y]) // 5) for y in (0, 1)}
     learn = [r for y in (0, 1) for r in by[y][back[y] :] or by[y]]
     rest = [r for y in (0, 1) for r in by[y][: back[y]]]
