@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from routeweave.llm import bpe, html, language, media, pii, topk, toxicity
+from routeweave.llm import bpe, html, language, media, neardup, pii, topk, toxicity
 from routeweave.llm.common import table
 
 
@@ -29,6 +29,10 @@ def op3_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.digest(pii.find(table(spark, sf_dir, "documents")))
 
 
+def op4_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op5_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.digest(table(spark, sf_dir, "documents"))
 
@@ -46,7 +50,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_bpe, op2_topk, op3_pii, op5_language, op8_html, op9_media, op10_toxicity)}
+    return {f.__name__: f for f in (op1_bpe, op2_topk, op3_pii, op4_neardup, op5_language, op8_html, op9_media, op10_toxicity)}
 
 
 def oracle_sql() -> dict[str, str]:
