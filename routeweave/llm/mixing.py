@@ -55,12 +55,12 @@ def with_cells(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", *(F.coalesce(F.col(c).cast("string"), F.lit("")).alias(c) for c in ("source", "lang")), topic().alias("topic"), n_tokens().alias("n_tokens"))
 
 
-def target_shares(cells: DataFrame, by: str, given: dict[str, float] | None) -> DataFrame:
+def target_shares(cells: DataFrame, by: str, given: dict[str, float] | None, temper: float = TEMPER) -> DataFrame:
     """by, share: the target share of each value that has tokens."""
     sums = cells.groupBy(by).agg(F.sum("tokens").alias("t")).where("t > 0")
     all_ = Window.partitionBy(F.lit(1))  # one row for each value of a marginal
     if not given:
-        return sums.withColumn("p", F.pow(F.col("t").cast("double"), F.lit(TEMPER))).select(by, (F.col("p") / F.sum("p").over(all_)).alias("share"))
+        return sums.withColumn("p", F.pow(F.col("t").cast("double"), F.lit(temper))).select(by, (F.col("p") / F.sum("p").over(all_)).alias("share"))
     named = F.create_map(*(F.lit(x) for kv in given.items() for x in kv))
     g = sums.withColumn("g", F.try_element_at(named, F.col(by)))
     free = F.greatest(F.lit(1.0) - F.coalesce(F.sum("g").over(all_), F.lit(0.0)), F.lit(0.0))
@@ -69,11 +69,11 @@ def target_shares(cells: DataFrame, by: str, given: dict[str, float] | None) ->
     return raw.select(by, (F.col("s") / F.sum("s").over(all_)).alias("share"))
 
 
-def rake(cells: DataFrame, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS) -> DataFrame:
+def rake(cells: DataFrame, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER) -> DataFrame:
     """source, lang, topic, tokens, weight: each cell's tokens times weight meet the marginals' target shares of the total."""
     live = cells.where("tokens > 0").withColumn("x", F.col("tokens").cast("double") / F.sum("tokens").over(Window.partitionBy(F.lit(1))))
     for by in MARGINALS:
-        live = live.join(target_shares(cells, by, (targets or {}).get(by)).withColumnRenamed("share", f"to_{by}"), by)
+        live = live.join(target_shares(cells, by, (targets or {}).get(by), temper).withColumnRenamed("share", f"to_{by}"), by)
     live = materialize(live, "rake")
     for i in range(rounds):
         for by in MARGINALS:
@@ -95,11 +95,11 @@ def sampled(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, flo
     return rows.join(share, list(MARGINALS)).select("doc_id", *MARGINALS, "n_tokens", "weight", "probability", (uniform() < F.col("probability")).alias("kept"))
 
 
-def sample(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS) -> DataFrame:
+def sample(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER) -> DataFrame:
     """The documents drawn; columns stay. The draw needs only a document's own cell, so the texts are not moved."""
     rows = with_cells(docs)
     cells = materialize(rows.groupBy(*MARGINALS).agg(F.sum("n_tokens").alias("tokens")), "cells")
-    weights = rake(cells, targets, rounds)
+    weights = rake(cells, targets, rounds, temper)
     all_cells = cells.select(*MARGINALS).join(weights.select(*MARGINALS, "weight"), list(MARGINALS), "left").withColumn("weight", F.coalesce("weight", F.lit(1.0)))
     top = F.max("weight").over(Window.partitionBy(F.lit(1)))
     share = all_cells.select(*(F.col(c).alias(f"cell_{c}") for c in MARGINALS), F.round(F.least(F.lit(1.0), F.lit(rate) * F.col("weight") / top), 6).alias("probability"))

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from routeweave.llm import bpe, html, language, media, mixing, neardup, pii, topk, toxicity
+from routeweave.llm import bpe, html, language, media, mixing, neardup, passages, pii, topk, toxicity
 from routeweave.llm.common import table
 
 
@@ -41,6 +41,10 @@ def op6_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.sampled(table(spark, sf_dir, "documents"))
 
 
+def op7_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return passages.digest(table(spark, sf_dir, "documents"))
+
+
 def op8_html(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html.extract(table(spark, sf_dir, "pages"))
 
@@ -54,7 +58,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_bpe, op2_topk, op3_pii, op4_neardup, op5_language, op6_mixing, op8_html, op9_media, op10_toxicity)}
+    return {f.__name__: f for f in (op1_bpe, op2_topk, op3_pii, op4_neardup, op5_language, op6_mixing, op7_passages, op8_html, op9_media, op10_toxicity)}
 
 
 def oracle_sql() -> dict[str, str]:
