@@ -95,14 +95,18 @@ def sampled(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, flo
     return rows.join(share, list(MARGINALS)).select("doc_id", *MARGINALS, "n_tokens", "weight", "probability", (uniform() < F.col("probability")).alias("kept"))
 
 
-def sample(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER) -> DataFrame:
-    """The documents drawn; columns stay. The draw needs only a document's own cell, so the texts are not moved."""
+def sample(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, thin_only: bool = False) -> DataFrame:
+    """The documents drawn; columns stay.
+
+    thin_only: probabilities are min(1, rate x weight), so cells under their target are kept whole and only cells over it are thinned; then one rare cell of a large
+    weight does not lower all others, at the price of shares that fall short of the target where a weight is over 1.
+    """
     rows = with_cells(docs)
     cells = materialize(rows.groupBy(*MARGINALS).agg(F.sum("n_tokens").alias("tokens")), "cells")
     weights = rake(cells, targets, rounds, temper)
     all_cells = cells.select(*MARGINALS).join(weights.select(*MARGINALS, "weight"), list(MARGINALS), "left").withColumn("weight", F.coalesce("weight", F.lit(1.0)))
     top = F.max("weight").over(Window.partitionBy(F.lit(1)))
-    share = all_cells.select(*(F.col(c).alias(f"cell_{c}") for c in MARGINALS), F.round(F.least(F.lit(1.0), F.lit(rate) * F.col("weight") / top), 6).alias("probability"))
+    share = all_cells.select(*(F.col(c).alias(f"cell_{c}") for c in MARGINALS), F.round(F.least(F.lit(1.0), F.lit(rate) * F.col("weight") / (F.lit(1.0) if thin_only else top)), 6).alias("probability"))
     share = materialize(share, "share")
     own = {"source": F.coalesce(F.col("source").cast("string"), F.lit("")), "lang": F.coalesce(F.col("lang").cast("string"), F.lit("")), "topic": topic()}
     on = [own[c] == F.col(f"cell_{c}") for c in MARGINALS]
