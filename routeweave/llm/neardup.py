@@ -4,9 +4,10 @@ A document's set holds 64-bit hashes of its distinct shingles of SHINGLE words.
 
 * light sets (at most `edge` shingles) enumerate all subsets of the fixed sizes that a partner of each possible size must share with them. Two sets that meet in a subset of the size they need
   are linked for certain, and a star from the smallest set of a subset keeps all links between them, so no pair is enumerated;
-* heavy sets put the rarest part of their shingles on inverted lists: a partner must share one of the n - ceil(t n) + 1 rarest. Lists with one set go. A pair is tried in the first
-  list that both are on: sets that share the entry before are left to that earlier list. Lists are cut into blocks of BLOCK sets, each pair of blocks is one
-  unit of work, and a unit counts common shingles of one set against all others at once and skips pairs that its own links already connect.
+* heavy sets put the rarest part of their shingles on inverted lists: with prefixes of n - ceil(t n) + l shingles, partners share at least l lists, where l (spare()) grows with the
+  size. Sets on too few shared lists go. On lists of at most LIGHT_LIST sets, pairs are counted and those with enough common lists are candidates; longer lists join all their sets
+  as a star, without pairs. Candidates fall into clusters; each set travels to its cluster once, where one set is counted against all others at a time and pairs that are already connected are skipped. A cluster of more
+  than BLOCK sets is cut into blocks, and each pair of blocks is one unit of work.
 
 The boundary `edge` is the size with the lowest summed cost (subset rows against list entries) for the sizes seen. Rarity comes from a table of SKETCH counters
 filled from all documents; it is of fixed size, and any order gives the same links, so its collisions only cost time.
@@ -25,7 +26,7 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_64_intdigest
 
@@ -37,6 +38,8 @@ PERCENT = 75
 SKETCH = 1 << 20
 SLICES = 64
 BLOCK = 512
+LIGHT_LIST = 32
+BROADCAST_IDS = 1_000_000
 MOST_LIGHT = 10
 LIST_COST = 4  # of a list entry (sort, lag, unit of work), in subset rows
 
@@ -75,9 +78,14 @@ def needed(n: int, m: int) -> int:
     return -(-PERCENT * (n + m) // (100 + PERCENT))
 
 
+def spare(n: int) -> int:
+    """Shingles that partners must share within their prefixes."""
+    return 1 + n // 16
+
+
 def prefix(n: int) -> int:
-    """Rarest shingles of which a partner of any size must share one."""
-    return n - -(-PERCENT * n // 100) + 1
+    """Rarest shingles of which a partner shares spare() of the smaller size at least."""
+    return min(n, n - -(-PERCENT * n // 100) + spare(n))
 
 
 def partners(n: int) -> range:
@@ -162,86 +170,99 @@ def signed(x: np.ndarray) -> np.ndarray:
 
 
 def digest_sets(docs: DataFrame, table: np.ndarray, edge: int) -> DataFrame:
-    """doc_id, n, sig (hash of the whole set), rare (its rarest shingles if heavy), subsets (hashes of its subsets, if one of a pair can be light)."""
+    """doc_id, n, sig (hash of the whole set), node (its first half, the set's number), rare (its rarest shingles if heavy), subsets (hashes of its subsets, if one of a pair can be light)."""
     sent = docs.sparkSession.sparkContext.broadcast(table)
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-        n, sig, rare, subsets = [], [], [], []
+        n, sig, node, rare, subsets = [], [], [], [], []
         for x in batch.column("text"):
             s = shingles(x.as_py())
             n.append(len(s))
             raw = s.tobytes()
             sig.append(f"{xxh3_64_intdigest(raw):016x}{xxh3_64_intdigest(raw, 1):016x}" if len(s) else None)
+            node.append(xxh3_64_intdigest(raw) - (1 << 63) if len(s) else None)
             rare.append(signed(ordered(s, sent.value)[: prefix(len(s))]) if len(s) > edge else None)
             own = []
             for k in sorted(subset_sizes(len(s), edge)) if 0 < len(s) <= edge * 100 // PERCENT else ():
                 own += [((xxh3_64_intdigest(np.array(c, np.uint64).tobytes(), k) - (1 << 63)) & -32) | k for c in combinations(s.tolist(), k)]
             subsets.append(own or None)
         longs = pa.list_(pa.int64())
-        return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(sig, pa.string()), pa.array(rare, longs), pa.array(subsets, longs)], ["doc_id", "n", "sig", "rare", "subsets"])
+        return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(sig, pa.string()), pa.array(node, pa.int64()), pa.array(rare, longs), pa.array(subsets, longs)], ["doc_id", "n", "sig", "node", "rare", "subsets"])
 
-    return map_arrow(docs.select("doc_id", "text"), kernel, "doc_id long, n long, sig string, rare array<long>, subsets array<long>")
+    return map_arrow(docs.select("doc_id", "text"), kernel, "doc_id long, n long, sig string, node long, rare array<long>, subsets array<long>")
 
 
 def light_links(sets: DataFrame) -> DataFrame:
     """a, b from the subsets: each set of a subset with the smallest one there, where the subset (its size is in the key's last five bits) is as large as the two need."""
-    keyed = sets.where("subsets IS NOT NULL").select(F.explode("subsets").alias("key"), "n", "doc_id")
-    hub = keyed.groupBy("key").agg(F.min(F.struct("n", "doc_id")).alias("hub"), F.count("*").alias("c")).where("c > 1").select("key", F.col("hub.n").alias("m"), F.col("hub.doc_id").alias("a"))
+    keyed = sets.where("subsets IS NOT NULL").select(F.explode("subsets").alias("key"), "n", "node")
+    hub = keyed.groupBy("key").agg(F.min(F.struct("n", "node")).alias("hub"), F.max("node").alias("hi"), F.min("node").alias("lo")).where("hi > lo").select("key", F.col("hub.n").alias("m"), F.col("hub.node").alias("a"))
     enough = F.ceil(F.lit(PERCENT) * (F.col("n") + F.col("m")) / F.lit(100 + PERCENT)) <= F.col("key").bitwiseAND(F.lit(31))
-    return keyed.join(hub, "key").where(enough & (F.col("doc_id") != F.col("a"))).select("a", F.col("doc_id").alias("b"))
+    return keyed.join(hub, "key").where(enough & (F.col("node") != F.col("a"))).select("a", F.col("node").alias("b")).distinct()
 
 
 def lists(sets: DataFrame) -> DataFrame:
-    """token, doc_id of the inverted lists with more than one set."""
-    rows = sets.where("rare IS NOT NULL").select(F.explode("rare").alias("token"), "doc_id")
+    """token, node, n of the inverted lists with more than one set."""
+    rows = sets.where("rare IS NOT NULL").select(F.explode("rare").alias("token"), "node", "n")
 
     def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last_token = last_doc = None
-        open_run = False  # whether the last row is already given out
+        last, given = None, False  # the last row, and whether it is already given out
         for batch in batches:
-            t, d = batch.column("token").to_numpy(), batch.column("doc_id").to_numpy()
-            if not len(t):
+            cols = [batch.column(c).to_numpy() for c in ("token", "node", "n")]
+            if not len(cols[0]):
                 continue
-            if last_token is not None:
-                t, d = np.append(last_token, t), np.append(last_doc, d)
-            same = t[1:] == t[:-1]
+            if last is not None:
+                cols = [np.append(x, c) for x, c in zip(last, cols, strict=True)]
+            again = np.append(False, (cols[0][1:] == cols[0][:-1]) & (cols[1][1:] == cols[1][:-1]))
+            cols = [c[~again] for c in cols]  # copies of a set
+            same = cols[0][1:] == cols[0][:-1]
             keep = np.append(False, same) | np.append(same, False)
-            given, open_run = open_run, bool(keep[-1])
-            if given:  # the carried row was given out before
+            was, given = given and last is not None, bool(keep[-1]) or (len(keep) == 1 and given)
+            if was:  # the carried row was given out before
                 keep[0] = False
-            last_token, last_doc = t[-1:], d[-1:]
+            last = [c[-1:] for c in cols]
             if keep.any():
-                yield pa.RecordBatch.from_arrays([pa.array(t[keep]), pa.array(d[keep])], ["token", "doc_id"])
-
-    return rows.repartition("token").sortWithinPartitions("token", "doc_id").mapInArrow(shared, "token long, doc_id long")
-
-
-def units(entries: DataFrame) -> DataFrame:
-    """token, doc_id, before, block, other: what each unit of work needs.
-
-    before is the document's shared list just before this one (in the order of tokens); a list on which all documents have the same one needs no work.
-    """
-    own = Window.partitionBy("doc_id").orderBy("token")
-    e = materialize(entries.withColumn("before", F.lag("token").over(own)), "lists")
-    span = e.groupBy("token").agg(F.count("*").alias("n"), F.min("before").alias("lo"), F.max("before").alias("hi"), F.count_if(F.col("before").isNull()).alias("free"))
-    work = span.where("free > 1 OR (free = 1 AND n > 1) OR lo <> hi").select("token", F.ceil(F.col("n") / F.lit(BLOCK)).cast("int").alias("blocks"))
-    placed = e.join(work, "token").withColumn("block", F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int"))
+                yield pa.RecordBatch.from_arrays([pa.array(c[keep]) for c in cols], ["token", "node", "n"])
+
+    return rows.repartition("token").sortWithinPartitions("token", "node").mapInArrow(shared, "token long, node long, n long")
+
+
+def candidates(entries: DataFrame) -> DataFrame:
+    """a, b: sets that may be linked, connected like all pairs that share enough lists."""
+    least = F.lit(1) + F.floor(F.ceil(F.lit(PERCENT) * F.col("n") / F.lit(100)) / F.lit(16))
+    alive = entries.groupBy("node").agg(F.count("*").alias("c"), F.max("n").alias("n")).where(F.col("c") >= least).select("node")
+    e = entries.join(alive, "node", "left_semi")
+    size = e.groupBy("token").agg(F.count("*").alias("c"), F.min("node").alias("hub")).where("c > 1")
+    e = materialize(e.join(size, "token"), "lists")
+    short = e.where(F.col("c") <= LIGHT_LIST).select("token", "node", "n")
+    other = short.select("token", F.col("node").alias("b"), F.col("n").alias("m"))
+    pairs = short.join(other, "token").where("node < b").where(F.lit(100) * F.least("n", "m") >= F.lit(PERCENT) * F.greatest("n", "m"))
+    counted = pairs.groupBy("node", "b").agg(F.count("*").alias("c"), F.min(F.least("n", "m")).alias("n")).where(F.col("c") >= F.lit(1) + F.floor(F.col("n") / F.lit(16)))
+    stars = e.where((F.col("c") > LIGHT_LIST) & (F.col("node") != F.col("hub"))).select("node", F.col("hub").alias("b")).distinct()
+    return counted.select(F.col("node").alias("a"), "b").unionByName(stars.withColumnRenamed("node", "a"))
+
+
+def units(clusters: DataFrame) -> DataFrame:
+    """node, cluster, block, p, q: what each unit of work needs."""
+    c = clusters.select("node", F.col("root").alias("cluster"))
+    members = c.unionByName(c.select(F.col("cluster").alias("node"), "cluster").distinct())
+    size = members.groupBy("cluster").agg(F.ceil(F.count("*") / F.lit(BLOCK)).cast("int").alias("blocks"))
+    placed = members.join(size, "cluster").withColumn("block", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"))
     paired = placed.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    return paired.select("token", "doc_id", "before", "block", F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"))
+    return paired.select("node", "cluster", "block", F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"))
 
 
-def link_unit(docs: np.ndarray, before: np.ndarray, side: np.ndarray, sets: list[np.ndarray], across: bool) -> list[tuple[int, int]]:
-    """Links of one unit: across its two blocks, or within the block if they are one. before is 0 where there is none."""
+def link_unit(docs: np.ndarray, side: np.ndarray, sets: list[np.ndarray], across: bool) -> list[tuple[int, int]]:
+    """Links of one unit: across its two blocks, or within the block if they are one."""
     size = np.array([len(x) for x in sets])
     order = np.lexsort((docs, size))
-    docs, before, side, size, sets = docs[order], before[order], side[order], size[order], [sets[i] for i in order]
+    docs, side, size, sets = docs[order], side[order], size[order], [sets[i] for i in order]
     values = np.concatenate(sets)
     ids, starts = None, np.concatenate([[0], np.cumsum(size)])
     group, out = np.arange(len(docs)), []
     for i in range(len(docs)):
         hi = np.searchsorted(size, 100 * size[i] // PERCENT, side="right")
         other = np.arange(i + 1, hi)
-        ok = (group[other] != group[i]) & (docs[other] != docs[i]) & ((before[i] == 0) | (before[other] != before[i]))
+        ok = (group[other] != group[i]) & (docs[other] != docs[i])
         if across:
             ok &= side[other] != side[i]
         if not ok.any():
@@ -264,12 +285,11 @@ def link_units(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Rows sorted by unit; the last unit of a batch waits for the next."""
 
     def links(t: pa.Table, cuts: np.ndarray) -> pa.RecordBatch:
-        docs, side = t["doc_id"].to_numpy(), t["block"].to_numpy()
-        before = t["before"].fill_null(0).to_numpy()
+        docs, side = t["node"].to_numpy(), t["block"].to_numpy()
         p, q = t["p"].to_numpy(), t["q"].to_numpy()
         s = t["s"].combine_chunks()
         values, at = s.values.to_numpy(), s.offsets.to_numpy()
-        found = [x for lo, hi in zip(cuts, cuts[1:]) for x in link_unit(docs[lo:hi], before[lo:hi], side[lo:hi], [values[at[i] : at[i + 1]] for i in range(lo, hi)], p[lo] != q[lo])]
+        found = [x for lo, hi in zip(cuts, cuts[1:]) for x in link_unit(docs[lo:hi], side[lo:hi], [values[at[i] : at[i + 1]] for i in range(lo, hi)], p[lo] != q[lo])]
         a, b = zip(*found, strict=True) if found else ((), ())
         return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
@@ -279,7 +299,7 @@ def link_units(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if not len(t):
             continue
         t = pa.concat_tables([waiting, t]).combine_chunks() if waiting is not None else t
-        key = np.stack([t[c].to_numpy().astype(np.int64) for c in ("token", "p", "q")])
+        key = np.stack([t[c].to_numpy().astype(np.int64) for c in ("cluster", "p", "q")])
         cuts = np.flatnonzero((key[:, 1:] != key[:, :-1]).any(0)) + 1
         if len(cuts):
             yield links(t.slice(0, cuts[-1]).combine_chunks(), np.append(0, cuts))
@@ -289,34 +309,35 @@ def link_units(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield links(waiting.combine_chunks(), np.array([0, len(waiting)]))
 
 
-def heavy_links(docs: DataFrame, sets: DataFrame) -> DataFrame:
-    """a, b from the inverted lists."""
-    u = materialize(units(lists(sets)), "units")
-    wanted = u.select("doc_id").distinct()
+def heavy_links(docs: DataFrame, sets: DataFrame, first: DataFrame) -> DataFrame:
+    """a, b from the inverted lists. first: sig, node, rep."""
+    clusters = components(candidates(materialize(lists(sets), "entries")), "clusters")
+    u = materialize(units(clusters), "units")
+    wanted = materialize(first.join(u.select("node").distinct(), "node", "left_semi").select(F.col("rep").alias("doc_id"), "node"), "wanted")
+    if wanted.count() <= BROADCAST_IDS:  # else both sides are dealt by id
+        wanted = F.broadcast(wanted)
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
         found = [signed(shingles(x.as_py())) for x in batch.column("text")]
-        return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(found, pa.list_(pa.int64()))], ["doc_id", "s"])
-
-    full = map_arrow(docs.select("doc_id", "text").join(wanted, "doc_id", "left_semi"), kernel, "doc_id long, s array<long>")
+        return pa.RecordBatch.from_arrays([batch.column("node"), pa.array(found, pa.list_(pa.int64()))], ["node", "s"])
 
-    key = ("token", "p", "q")
-    return u.join(full, "doc_id").repartition(*key).sortWithinPartitions(*key).mapInArrow(link_units, "a long, b long")
+    full = map_arrow(docs.join(wanted, "doc_id").select("node", "text"), kernel, "node long, s array<long>")
+    key = ("cluster", "p", "q")
+    return u.join(full, "node").repartition(*key).sortWithinPartitions(*key).mapInArrow(link_units, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, name: str = "neardup") -> DataFrame:
     """doc_id, n_shingles, component_id of every row."""
     docs = docs.select("doc_id", "text")
     table, sizes = counters(docs)
-    edge = boundary(sizes)
-    sets = materialize(digest_sets(docs, table, edge), name)
-    first = materialize(sets.where("sig IS NOT NULL").groupBy("sig").agg(F.min("doc_id").alias("rep")), name + "-reps")
-    single = sets.join(first.select(F.col("rep").alias("doc_id"), F.col("sig").alias("rep_sig")), "doc_id").where("sig = rep_sig")
-    links = light_links(single).select("a", "b").unionByName(heavy_links(docs, single))
-    joined = components(links.distinct(), name + "-components")
-    copies = sets.select("doc_id", "n", "sig").join(first, "sig", "left")
-    out = copies.join(joined, copies["rep"] == joined["node"], "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("root", "rep", "doc_id").alias("component_id"))
+    sets = materialize(digest_sets(docs, table, boundary(sizes)), name)
+    first = materialize(sets.where("sig IS NOT NULL").groupBy("sig").agg(F.first("node").alias("node"), F.min("doc_id").alias("rep")), name + "-reps")
+    links = light_links(sets).unionByName(heavy_links(docs, sets, first))
+    joined = components(links, name + "-components")
+    rooted = first.join(joined, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    lowest = rooted.groupBy("root").agg(F.min("rep").alias("component_id"))
+    found = materialize(rooted.join(lowest, "root").select("sig", "component_id"), name + "-found")
+    return sets.select("doc_id", "n", "sig").join(found, "sig", "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def keep_one(docs: DataFrame, name: str = "neardup-keep") -> DataFrame:

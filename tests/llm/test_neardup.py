@@ -68,8 +68,10 @@ def test_all_boundaries_give_the_same_links(spark, monkeypatch, edge):
     assert ours(spark, rows) == brute(rows)
 
 
-def test_large_group_of_near_copies_over_many_blocks(spark, monkeypatch):
+@pytest.mark.parametrize("light_list", [2, 8, 1000])
+def test_large_group_of_near_copies_over_many_blocks(spark, monkeypatch, light_list):
     monkeypatch.setattr(neardup, "BLOCK", 16)
+    monkeypatch.setattr(neardup, "LIGHT_LIST", light_list)
     rows = made(5, [60], 300, 6) + [(1000 + i, t) for i, t in made(6, [30, 200], 40, 9)]
     assert ours(spark, rows) == brute(rows)
 
