@@ -7,7 +7,7 @@ the draw is a hash of the id, so it repeats.
 Targets default to tempered shares: each marginal's token share to the power TEMPER, scaled to one. Given targets name the share of some values; values that are not named
 get the rest in proportion to their tokens.
 
-Topics come from the form of a text by built-in functions (topic()), or from any column.
+Topics come from the form of a text by built-in functions (topic()).
 
 Defined results: null source or language is a category of its own (empty name); null and empty texts have no tokens, weight like their cell's, and cells without tokens have weight 1;
 repeated rows count each and draw alike; an empty table gives no rows; extra columns stay where the documents are kept.
@@ -32,17 +32,11 @@ def n_tokens(text: str = "text") -> Column:
 
 
 def topic(text: str = "text") -> Column:
-    """The form of a text: rows of tables, lists, numbers, shouting, or prose."""
-    n = F.greatest(F.length(text), F.lit(1))
-    share = lambda letters: (F.length(text) - F.length(F.translate(F.col(text), letters, ""))) / n
-    return (
-        F.when(F.coalesce(F.length(text), F.lit(0)) == 0, "empty")
-        .when(share("|") > 0.01, "table")
-        .when(share("0123456789") > 0.1, "numbers")
-        .when(share("!?") > 0.02, "shouting")
-        .when(share("\n") > 0.02, "list")
-        .otherwise("prose")
-    )
+    """The form of a text: rows of tables, shouting, lists, or prose, by shares of bytes."""
+    t = F.col(text)
+    n = F.octet_length(t)
+    share = lambda mark: (n - F.octet_length(F.replace(t, F.lit(mark), F.lit("")))) / n
+    return F.when(F.coalesce(n, F.lit(0)) == 0, "empty").when(share("|") > 0.01, "table").when(share("!") > 0.02, "shouting").when(share("\n") > 0.02, "list").otherwise("prose")
 
 
 def uniform(id_col: str = "doc_id") -> Column:
@@ -116,11 +110,11 @@ def sample(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, floa
 # SQL of op6's rows for DuckDB; the rounds of raking are a recursion over all cells.
 ORACLE = f"""
 WITH RECURSIVE d AS (
-  SELECT doc_id, coalesce(source, '') AS source, coalesce(lang, '') AS lang, coalesce(text, '') AS t, length(coalesce(text, '')) AS n FROM documents
+  SELECT doc_id, coalesce(source, '') AS source, coalesce(lang, '') AS lang, coalesce(text, '') AS t, strlen(coalesce(text, '')) AS n FROM documents
 ), r AS (
   SELECT doc_id, source, lang,
-    CASE WHEN n = 0 THEN 'empty' WHEN (n - length(replace(t, '|', ''))) / n > 0.01 THEN 'table' WHEN (n - length(regexp_replace(t, '[0-9]', '', 'g'))) / n > 0.1 THEN 'numbers'
-      WHEN (n - length(regexp_replace(t, '[!?]', '', 'g'))) / n > 0.02 THEN 'shouting' WHEN (n - length(replace(t, chr(10), ''))) / n > 0.02 THEN 'list' ELSE 'prose' END AS topic,
+    CASE WHEN n = 0 THEN 'empty' WHEN (n - strlen(replace(t, '|', ''))) / n > 0.01 THEN 'table' WHEN (n - strlen(replace(t, '!', ''))) / n > 0.02 THEN 'shouting'
+      WHEN (n - strlen(replace(t, chr(10), ''))) / n > 0.02 THEN 'list' ELSE 'prose' END AS topic,
     len(regexp_extract_all(t, '[^ \\t-\\r]+'))::BIGINT AS n_tokens FROM d
 ), c AS (SELECT source, lang, topic, sum(n_tokens)::BIGINT AS tokens FROM r GROUP BY ALL),
 s0 AS (SELECT source, sum(tokens) AS t FROM c GROUP BY 1 HAVING sum(tokens) > 0),
