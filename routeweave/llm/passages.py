@@ -7,7 +7,7 @@ share their anchor.
 2. Compile: the phrases that recur in a stretch of documents go into an Aho-Corasick automaton; each stretch is one shard, with only the phrases that concern it.
 3. Stream: every whole text runs through its shard's automaton, which finds every place of each recurring phrase; windows whose anchor lies there are
    the ones that can recur.
-4. Decide: such windows are dealt by hash (64 bits and 32 more of a second hash); all but the first by document and start cover words to remove. Repeats inside a stretch are settled before the
+4. Decide: runs of such windows are dealt by their anchor; of windows with equal 64-bit hash and equal anchor hash, all but the first by document and start cover words to remove. Repeats inside a stretch are settled before the
    shuffle, so a passage of very many documents reaches one task at most once for each stretch.
 
 Defined results: null and empty texts have no words; a document without id takes no part and stays whole; rows that repeat an id and text are one document, neither is earlier;
@@ -34,25 +34,21 @@ ANCHOR = 8
 STRETCH_BYTES = 3_000_000
 
 _SPAN = WINDOW - ANCHOR + 1
-# Two odd constants from which the multipliers of word places are drawn.
-_ODD = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
+# Fixed value: an odd constant from which the multipliers of word places are drawn.
+_ODD = 0x9E3779B97F4A7C15
 
 
-def multipliers(n: int, seed: int) -> np.ndarray:
-    return mix(np.arange(1, n + 1, dtype=np.uint64) * np.uint64(_ODD[seed])) | np.uint64(1)
+_PLACE = mix(np.arange(1, WINDOW + 1, dtype=np.uint64) * np.uint64(_ODD)) | np.uint64(1)
 
 
-_PLACE = (multipliers(WINDOW, 0), multipliers(WINDOW, 1))
-
-
-def rolled(h: np.ndarray, k: int, which: int = 0) -> np.ndarray:
+def rolled(h: np.ndarray, k: int) -> np.ndarray:
     """Hash of each run of k words."""
     n = len(h) - k + 1
     if n <= 0:
         return np.zeros(0, np.uint64)
-    total = np.zeros(n, np.uint64)
+    total = np.full(n, k, np.uint64)
     for j in range(k):
-        total += h[j : j + n] * _PLACE[which][j]
+        total += h[j : j + n] * _PLACE[j]
     return mix(total)
 
 
@@ -164,54 +160,70 @@ def located(s: Stretch, known: np.ndarray) -> np.ndarray:
 
 
 def occurrences(docs: DataFrame) -> DataFrame:
-    """doc_id, start, key, check, earlier: windows that can recur; earlier: an equal one in the same stretch comes before."""
+    """to, doc_id, start, n, keys: runs of windows with one anchor that can recur.
+
+    keys are the windows' hashes; without keys, equal windows of the same stretch come before all n of the run. to: the anchor's hash, or any number for runs without keys.
+    """
     known = recurring(docs).groupBy("doc_id").agg(F.collect_list("anchor").alias("anchors"))
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-        out = [(np.zeros(0, np.int64),) * 5]
+        out, keys = [(np.zeros(0, np.int64),) * 5], []
         ids, anchors = batch.column("doc_id").to_pylist(), batch.column("anchors")
         where = {i: k for k, i in enumerate(ids)}
         for s in stretches(ids, batch.column("text").to_pylist()):
             mine = anchors.take(pa.array([where[i] for i in s.ids.tolist()], pa.int64()))
             w = located(s, np.unique(mine.flatten().to_numpy(zero_copy_only=False).astype(np.int64)).view(np.uint64))
-            key, check = rolled(s.h, WINDOW)[w].view(np.int64), (rolled(s.h, WINDOW, 1)[w] >> np.uint64(33)).astype(np.int64)
+            if not len(w):
+                continue
+            place = s.place[np.searchsorted(s.windows, w)]
+            key, anchor = rolled(s.h, WINDOW)[w], s.a[place]
             ids_, start = s.ids[s.doc[w]], w - s.first[s.doc[w]]
-            order = np.lexsort((start, ids_, check, key))
-            key, check, ids_, start = key[order], check[order], ids_[order], start[order]
-            new = np.append(True, (key[1:] != key[:-1]) | (check[1:] != check[:-1]))[: len(key)]
-            lead = np.flatnonzero(new)[np.cumsum(new) - 1] if len(key) else np.zeros(0, np.int64)
-            earlier = (ids_ != ids_[lead]) | (start != start[lead])
-            out.append((ids_, start, key, check, earlier))
-        return pa.RecordBatch.from_arrays([*longs(*(np.concatenate(c) for c in list(zip(*out, strict=True))[:4])), pa.array(np.concatenate([o[4] for o in out]).astype(bool))], ["doc_id", "start", "key", "check", "earlier"])
+            order = np.lexsort((start, ids_, anchor, key))
+            new = np.append(True, (np.diff(key[order]) != 0) | (np.diff(anchor[order]) != 0))
+            lead = order[np.flatnonzero(new)[np.cumsum(new) - 1]]
+            earlier = np.empty(len(w), bool)
+            earlier[order] = (ids_[order] != ids_[lead]) | (start[order] != start[lead])
+            cut = np.append(0, 1 + np.flatnonzero((np.diff(w) != 1) | (np.diff(s.doc[w]) != 0) | (np.diff(place) != 0) | (np.diff(earlier) != 0)))
+            n = np.diff(np.append(cut, len(w)))
+            to = np.where(earlier[cut], mix(w[cut].astype(np.uint64)), anchor[cut])
+            out.append((to.view(np.int64), ids_[cut], start[cut], n, np.where(earlier[cut], 0, n)))
+            keys.append(key[~earlier].view(np.int64))
+        to, ids_, start, n, held = (np.concatenate(c) for c in zip(*out, strict=True))
+        lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(held)), pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int64), *keys])))
+        return pa.RecordBatch.from_arrays([*longs(to, ids_, start, n), lists], ["to", "doc_id", "start", "n", "keys"])
 
     with_known = docs.join(known.hint("shuffle_hash"), "doc_id", "left")
-    return map_arrow(with_known, kernel, "doc_id long, start long, key long, check long, earlier boolean")
+    return map_arrow(with_known, kernel, "to long, doc_id long, start long, n long, keys array<long>")
 
 
 def repeats(found: DataFrame) -> DataFrame:
-    """doc_id, start of the windows of which an equal one starts earlier."""
+    """doc_id, start of the windows of which an equal one starts earlier. Equal windows have equal hashes and equal anchors."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lead = None  # of the run that reaches into the next batch
         for batch in batches:
-            cols = [batch.column(c).to_numpy() for c in ("key", "check", "doc_id", "start")]
-            early = batch.column("earlier").to_numpy(zero_copy_only=False)
-            yield pa.RecordBatch.from_arrays(longs(cols[2][early], cols[3][early]), ["doc_id", "start"])
-            cols = [c[~early] for c in cols]
+            n = batch.column("n").to_numpy()
+            early = batch.column("key").is_null().to_numpy(zero_copy_only=False)
+            cols = [batch.column(c).to_numpy(zero_copy_only=False) for c in ("key", "to", "doc_id", "start")]
+            if early.any():
+                size = n[early]
+                step = np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
+                yield pa.RecordBatch.from_arrays(longs(np.repeat(cols[2][early], size), np.repeat(cols[3][early], size) + step), ["doc_id", "start"])
+            cols = [batch.column("key").drop_null().to_numpy(), *(c[~early] for c in cols[1:])]
             if not len(cols[0]):
                 continue
             if lead is not None:
                 cols = [np.append(x, c) for x, c in zip(lead, cols, strict=True)]
-            key, check, ids, start = cols
-            new = np.append(True, (key[1:] != key[:-1]) | (check[1:] != check[:-1]))
+            key, to, ids, start = cols
+            new = np.append(True, (key[1:] != key[:-1]) | (to[1:] != to[:-1]))
             first = np.flatnonzero(new)[np.cumsum(new) - 1]
             later = (ids != ids[first]) | (start != start[first])
             lead = [c[first[-1]] for c in cols]
             yield pa.RecordBatch.from_arrays(longs(ids[later], start[later]), ["doc_id", "start"])
 
-    spread = F.when(F.col("earlier"), F.xxhash64("doc_id", "start")).otherwise(F.col("key"))
-    order = ("earlier", "key", "check", "doc_id", "start")
-    return found.withColumn("to", spread).repartition("to").drop("to").sortWithinPartitions(*order).mapInArrow(kernel, "doc_id long, start long")
+    dealt = found.repartition("to").select("to", "doc_id", "start", "n", F.posexplode_outer("keys").alias("pos", "key"))
+    rows = dealt.select("to", "doc_id", (F.col("start") + F.coalesce("pos", F.lit(0))).alias("start"), "n", "key")
+    return rows.sortWithinPartitions("to", "key", "doc_id", "start").mapInArrow(kernel, "doc_id long, start long")
 
 
 def removals(docs: DataFrame) -> DataFrame:
