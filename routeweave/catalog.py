@@ -1,4 +1,8 @@
 """Keys of the queries and their SQL."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from __future__ import annotations
+
+from routeweave.operators import relational
+
+QUERIES: dict = {**relational.QUERIES}
+ORACLES: dict = {**relational.SQL}
