@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+from routeweave import oracles
+from routeweave.measure import keys
 from routeweave.operators import relational
 
-QUERIES: dict = {**relational.QUERIES}
-ORACLES: dict = {**relational.SQL}
+QUERIES: dict = {**keys.QUERIES, **relational.QUERIES}
+ORACLES: dict = {**{k: v for k, v in oracles.ORACLES.items() if k in QUERIES}, **relational.SQL}
