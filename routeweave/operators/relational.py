@@ -144,15 +144,18 @@ op("agg_topk_frequent", "SELECT l_partkey, count(*) AS n FROM lineitem GROUP BY
 op("agg_ordered_list", "SELECT conv_id, string_agg(role, '>' ORDER BY turn, role) AS roles FROM conversations GROUP BY 1")(lambda t: t.conversations.groupBy("conv_id").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("turn", "role"))), lambda s: s["role"]), ">").alias("roles")))
 
 # --- windows ----------------------------------------------------------------------------------------------------------
-_by = Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey")
+def _by():
+    return Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey")
+
+
 _BY = "OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey)"
-op("win_row_number", f"SELECT c_custkey, row_number() {_BY} AS r FROM customer")(lambda t: t.customer.select("c_custkey", F.row_number().over(_by).alias("r")))
+op("win_row_number", f"SELECT c_custkey, row_number() {_BY} AS r FROM customer")(lambda t: t.customer.select("c_custkey", F.row_number().over(_by()).alias("r")))
 op("win_rank_dense", "SELECT p_partkey, rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS r, dense_rank() OVER (PARTITION BY p_brand ORDER BY p_size) AS d FROM part")(lambda t: t.part.select("p_partkey", F.rank().over(Window.partitionBy("p_brand").orderBy("p_size")).alias("r"), F.dense_rank().over(Window.partitionBy("p_brand").orderBy("p_size")).alias("d")))
-op("win_percent_rank", f"SELECT c_custkey, round(percent_rank() {_BY}, 6) AS r, round(cume_dist() {_BY}, 6) AS d FROM customer")(lambda t: t.customer.select("c_custkey", F.round(F.percent_rank().over(_by), 6).alias("r"), F.round(F.cume_dist().over(_by), 6).alias("d")))
-op("win_ntile", f"SELECT c_custkey, ntile(4) {_BY} AS q FROM customer")(lambda t: t.customer.select("c_custkey", F.ntile(4).over(_by).alias("q")))
-op("win_lag_lead", f"SELECT c_custkey, lag(c_custkey) {_BY} AS prev, lead(c_custkey, 2, 0) {_BY} AS next2 FROM customer")(lambda t: t.customer.select("c_custkey", F.lag("c_custkey").over(_by).alias("prev"), F.lead("c_custkey", 2, 0).over(_by).alias("next2")))
-op("win_first_last", f"SELECT c_custkey, first_value(c_custkey) {_BY} AS f, last_value(c_custkey) OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS l FROM customer")(lambda t: t.customer.select("c_custkey", F.first("c_custkey").over(_by).alias("f"), F.last("c_custkey").over(_by.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("l")))
-op("win_nth_value", f"SELECT c_custkey, nth_value(c_custkey, 3) {_BY} AS third FROM customer")(lambda t: t.customer.select("c_custkey", F.nth_value("c_custkey", 3).over(_by).alias("third")))
+op("win_percent_rank", f"SELECT c_custkey, round(percent_rank() {_BY}, 6) AS r, round(cume_dist() {_BY}, 6) AS d FROM customer")(lambda t: t.customer.select("c_custkey", F.round(F.percent_rank().over(_by()), 6).alias("r"), F.round(F.cume_dist().over(_by()), 6).alias("d")))
+op("win_ntile", f"SELECT c_custkey, ntile(4) {_BY} AS q FROM customer")(lambda t: t.customer.select("c_custkey", F.ntile(4).over(_by()).alias("q")))
+op("win_lag_lead", f"SELECT c_custkey, lag(c_custkey) {_BY} AS prev, lead(c_custkey, 2, 0) {_BY} AS next2 FROM customer")(lambda t: t.customer.select("c_custkey", F.lag("c_custkey").over(_by()).alias("prev"), F.lead("c_custkey", 2, 0).over(_by()).alias("next2")))
+op("win_first_last", f"SELECT c_custkey, first_value(c_custkey) {_BY} AS f, last_value(c_custkey) OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS l FROM customer")(lambda t: t.customer.select("c_custkey", F.first("c_custkey").over(_by()).alias("f"), F.last("c_custkey").over(_by().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("l")))
+op("win_nth_value", f"SELECT c_custkey, nth_value(c_custkey, 3) {_BY} AS third FROM customer")(lambda t: t.customer.select("c_custkey", F.nth_value("c_custkey", 3).over(_by()).alias("third")))
 op("win_rows_prefix_sum", "SELECT l_orderkey, l_linenumber, CAST(sum(l_quantity) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber) AS BIGINT) AS q FROM lineitem")(lambda t: t.lineitem.select("l_orderkey", "l_linenumber", F.sum("l_quantity").over(Window.partitionBy("l_orderkey").orderBy("l_linenumber")).cast("long").alias("q")))
 op("win_range_numeric", "SELECT p_partkey, count(*) OVER (PARTITION BY p_brand ORDER BY p_size RANGE BETWEEN 3 PRECEDING AND 3 FOLLOWING) AS n FROM part")(lambda t: t.part.select("p_partkey", F.count("*").over(Window.partitionBy("p_brand").orderBy("p_size").rangeBetween(-3, 3)).alias("n")))
 
@@ -173,7 +176,7 @@ def _(t):
 # --- order, limits, sets, recursion, subqueries, samples ---------------------------------------------------------------
 op("sort_nulls", "SELECT k, row_number() OVER (ORDER BY k NULLS LAST, o_orderkey DESC) AS r FROM (SELECT nullif(o_custkey % 7, 0) AS k, o_orderkey FROM orders WHERE o_orderkey < 500)")(lambda t: t.orders.where("o_orderkey < 500").select(F.nullif(c("o_custkey") % 7, F.lit(0)).alias("k"), "o_orderkey").select("k", F.row_number().over(Window.orderBy(F.asc_nulls_last("k"), F.desc("o_orderkey"))).alias("r")))
 op("topk_global", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 25")(lambda t: t.orders.orderBy(F.desc("o_totalprice"), "o_orderkey").limit(25).select("o_orderkey", "o_totalprice"))
-op("topk_per_group", f"SELECT c_nationkey, c_custkey FROM (SELECT *, row_number() {_BY} AS r FROM customer) WHERE r <= 3")(lambda t: t.customer.withColumn("r", F.row_number().over(_by)).where("r <= 3").select("c_nationkey", "c_custkey"))
+op("topk_per_group", f"SELECT c_nationkey, c_custkey FROM (SELECT *, row_number() {_BY} AS r FROM customer) WHERE r <= 3")(lambda t: t.customer.withColumn("r", F.row_number().over(_by())).where("r <= 3").select("c_nationkey", "c_custkey"))
 op("limit_offset", "SELECT p_partkey FROM part ORDER BY p_retailprice DESC, p_partkey LIMIT 10 OFFSET 15")(lambda t: t.part.orderBy(F.desc("p_retailprice"), "p_partkey").offset(15).limit(10).select("p_partkey"))
 _NK = "SELECT c_nationkey AS k FROM customer", "SELECT s_nationkey AS k FROM supplier"
 _nk = lambda t: (t.customer.select(c("c_nationkey").alias("k")), t.supplier.select(c("s_nationkey").alias("k")))
