@@ -4,25 +4,26 @@ from __future__ import annotations
 
 import pandas as pd
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from routeweave.operators.relational import Tables, op, spots
 from routeweave.search.kernel import adjacency, sweep
 
 
-@pandas_udf("boolean")
+@pandas_udf(T.BooleanType())
 def in_triangle(x: pd.Series, y: pd.Series) -> pd.Series:
     """Inside the triangle (0, 0), (1000, 0), (0, 1000)."""
     return (x >= 0) & (y >= 0) & (x + y < 1000)
 
 
-@pandas_udf("long")
+@pandas_udf(T.LongType())
 def checksum(v: pd.Series) -> int:
     """Sum of squares modulo a prime: the same for any order of rows."""
     return int(sum(int(x) * int(x) % 1_000_003 for x in v) % 1_000_003)
 
 
-@udtf(returnType="seq: int, step: bigint")
+@udtf(returnType=T.StructType([T.StructField("seq", T.IntegerType()), T.StructField("step", T.LongType())]))
 class Unroll:
     """The numbers of a comma-joined list, one a row."""
 
