@@ -31,7 +31,7 @@ from routeweave.llm.neardup import mix
 
 WINDOW = 20
 ANCHOR = 8
-STRETCH_BYTES = 3_000_000
+STRETCH_BYTES = 1_000_000
 
 _SPAN = WINDOW - ANCHOR + 1
 # Fixed value: an odd constant from which the multipliers of word places are drawn.
@@ -81,12 +81,13 @@ class Stretch:
         return np.unique(self.place)
 
 
-def stretches(doc_ids: list, texts: list) -> Iterator[Stretch]:
+def stretches(doc_ids: list, texts: pa.Array) -> Iterator[Stretch]:
+    """Texts leave the Arrow batch one by one, so only a stretch of them is held in Python."""
     ids, raw, held = [], [], 0
     for i, t in zip(doc_ids, texts, strict=True):
-        if i is None or not t:
+        b = t.as_buffer().to_pybytes() if i is not None and t.is_valid else b""
+        if not b:
             continue
-        b = t.encode()
         if held + len(b) > STRETCH_BYTES and ids:
             yield Stretch(ids, raw)
             ids, raw, held = [], [], 0
@@ -106,7 +107,7 @@ def recurring(docs: DataFrame) -> DataFrame:
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch | None:
         anchors, ids = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
-        for s in stretches(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist()):
+        for s in stretches(batch.column("doc_id").to_pylist(), batch.column("text")):
             at = s.anchors()
             pairs = np.unique(np.stack([s.a[at], s.ids[s.doc[at]].view(np.uint64)]), axis=1) if len(at) else np.zeros((2, 0), np.uint64)
             anchors.append(pairs[0])
@@ -170,7 +171,7 @@ def occurrences(docs: DataFrame) -> DataFrame:
         out, keys = [(np.zeros(0, np.int64),) * 5], []
         ids, anchors = batch.column("doc_id").to_pylist(), batch.column("anchors")
         where = {i: k for k, i in enumerate(ids)}
-        for s in stretches(ids, batch.column("text").to_pylist()):
+        for s in stretches(ids, batch.column("text")):
             mine = anchors.take(pa.array([where[i] for i in s.ids.tolist()], pa.int64()))
             w = located(s, np.unique(mine.flatten().to_numpy(zero_copy_only=False).astype(np.int64)).view(np.uint64))
             if not len(w):
