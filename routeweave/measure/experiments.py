@@ -85,7 +85,8 @@ def cache_sizes(o: Overlay, q: DataFrame, train: DataFrame, shares=(0.0, 0.1, 0.
     """X4-X8: strategies by cache size; blocks are those of distinct (gate, block) read for hits."""
     rows = []
     for share in shares:
-        for name, sel in selections(o, train, share).items():
+        ends = share in (0.0, 1.0)  # no cache and the full cache are alike for all strategies
+        for name, sel in ({"any": cache.select_static(o, int(cache.full_bytes(o) * share))} if ends else selections(o, train, share)).items():
             sel = materialize(sel.select("src", "dst_geo"), "selected")
             rows.append(measured(o, f"{name}@{share}", q, lambda s=sel: route(o, q, Pruning(next_map=True, jump=True), s)))
     return frame(o, rows)
