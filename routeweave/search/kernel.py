@@ -16,7 +16,7 @@ def adjacency(src, dst, cost, hops=None) -> dict[int, list[Edge]]:
 
 
 def sweep(edges: dict[int, list[Edge]], start: int, wanted: Iterable[int] | None = None) -> tuple[dict[int, tuple[int, int]], dict[int, int], int]:
-    """Best (cost, hops) from start to all nodes (or until all wanted are settled), predecessors, nodes settled."""
+    """Best (cost, hops) from start to all nodes (or until all wanted are settled), predecessors (of equal paths the lowest), nodes settled."""
     best, pred, done = {start: (0, 0)}, {}, set()
     left = set(wanted) if wanted is not None else None
     queue = [(0, 0, start)]
@@ -31,9 +31,14 @@ def sweep(edges: dict[int, list[Edge]], start: int, wanted: Iterable[int] | None
                 break
         for v, w, k in edges.get(u, ()):
             new = (c + w, h + k)
-            if v not in done and new < best.get(v, (1 << 62, 0)):
+            if v in done:
+                continue
+            old = best.get(v, (1 << 62, 0))
+            if new < old:
                 best[v], pred[v] = new, u
                 heappush(queue, (*new, v))
+            elif new == old and u < pred.get(v, u):
+                pred[v] = u
     return {u: best[u] for u in done}, pred, len(done)
 
 
