@@ -72,12 +72,12 @@ def requests(n: int, seed: int = 17) -> None:
     )
 
 
-def best_from(sources: str) -> str:
-    """Definition of best(s, node, cost) from a query of sources (column s) over the flat graph."""
-    return f"""best(s, node, cost) USING KEY (s, node) AS (
+def best_from(sources: str, name: str = "best", edges: str = "flat", also: str = "true") -> str:
+    """Definition of name(s, node, cost) from a query of sources (column s) over edges l, which also have to meet a condition."""
+    return f"""{name}(s, node, cost) USING KEY (s, node) AS (
       SELECT s, s, 0::BIGINT FROM ({sources})
       UNION
-      SELECT b.s, l.dst, min(b.cost + l.cost) FROM best b JOIN flat l ON l.src = b.node LEFT JOIN recurring.best r ON r.s = b.s AND r.node = l.dst WHERE r.cost IS NULL OR b.cost + l.cost < r.cost GROUP BY 1, 2)"""
+      SELECT b.s, l.dst, min(b.cost + l.cost) FROM {name} b JOIN {edges} l ON l.src = b.node AND {also} LEFT JOIN recurring.{name} r ON r.s = b.s AND r.node = l.dst WHERE r.cost IS NULL OR b.cost + l.cost < r.cost GROUP BY 1, 2)"""
 
 
 def needs(name: str, seen: list[str]) -> list[str]:
@@ -141,4 +141,120 @@ ORACLES["one_to_many"] = sql("SELECT node AS dst, cost FROM best WHERE node BETW
 for _name in ("flat_astar", "flat_dijkstra", "flat_rounds", "gate_pairs_routes", "room_route_costs", "route_costs_with_jumps", "black_box_routes"):
     ORACLES[_name] = _ROUTE
 ORACLES["same_map_routes"] = sql(f"SELECT geo_id AS qid, cost FROM same LEFT JOIN best ON best.s = same.src AND best.node = same.dst", "geos", "placed", "flat", extra=f"same AS MATERIALIZED (SELECT g.geo_id, a.node_id AS src, b.node_id AS dst FROM (SELECT geo_id, {rnd("'s:' || geo_id", "k")} AS sj, {rnd("'d:' || geo_id", "k")} AS dj FROM geos) g JOIN placed a ON a.geo_id = g.geo_id AND a.j = sj JOIN placed b ON b.geo_id = g.geo_id AND b.j = dj), " + best_from("SELECT DISTINCT src AS s FROM same"))
-# sums of benefits, sizes and prefix sums follow from the full table of best overlay paths; their SQL starts from next gates and is kept in the tests
+
+# Overlay paths, caches and utility. A presence is geo_id * 10^9 + node; weights hold cost * 10^6 + hops, so that the least weight is the least (cost, hops).
+_P = "1000000000"
+_W = "1000000"
+SHARE = 0.2  # of the full cache, as in the queries
+
+_FROM_GATES = best_from("SELECT DISTINCT gate_id AS s FROM gates")
+_CUTS = "cuts AS MATERIALIZED (SELECT g.geo_id, g.gate_id AS a, h.gate_id AS b, best.cost FROM gates g JOIN gates h ON g.geo_id = h.geo_id AND g.gate_id <> h.gate_id JOIN best ON best.s = g.gate_id AND best.node = h.gate_id)"
+_OVERLAY = [
+    _FROM_GATES,
+    _CUTS,
+    f"joint AS MATERIALIZED (SELECT src_geo, dst_geo, src_geo * {_P} + src_gate AS src, dst_geo * {_P} + dst_gate AS dst, cost * {_W} + 1 AS cost FROM portals)",
+    f"ov AS MATERIALIZED (SELECT geo_id * {_P} + a AS src, geo_id * {_P} + b AS dst, cost * {_W} + 1 AS cost FROM cuts UNION ALL SELECT src, dst, cost FROM joint)",
+    best_from(f"SELECT geo_id * {_P} + gate_id AS s FROM gates", "walk", "ov"),
+    "hop AS MATERIALIZED (SELECT s AS src, node AS dst, cost AS w FROM walk)",
+    f"ap AS MATERIALIZED (SELECT src, dst, w // {_W} AS cost, w % {_W} AS hops FROM hop WHERE src <> dst)",
+    f"size AS (SELECT floor(sum(16 + 8 * hops)::DOUBLE * {SHARE}::DOUBLE)::BIGINT AS budget FROM ap)",
+]
+_PATHS = [
+    *_OVERLAY,
+    "nxt AS MATERIALIZED (SELECT h.src, h.dst, min(ov.dst) AS next FROM hop h JOIN ov ON ov.src = h.src JOIN hop r ON r.src = ov.dst AND r.dst = h.dst WHERE h.src <> h.dst AND ov.cost + r.w = h.w GROUP BY 1, 2)",
+    "path AS (SELECT src AS k, dst AS j, src AS i, 0 AS pos FROM nxt UNION ALL SELECT k, j, next, pos + 1 FROM path JOIN nxt ON nxt.src = i AND nxt.dst = j WHERE next <> j)",
+    "effort AS MATERIALIZED (SELECT src, dst, row_number() OVER (PARTITION BY src ORDER BY cost, hops, dst) + 1 AS effort FROM ap)",
+    "reach AS MATERIALIZED (SELECT i AS src, j AS dst, count(*) AS reach FROM path GROUP BY 1, 2)",
+    "benefit AS MATERIALIZED (SELECT src, dst, reach * effort AS benefit FROM reach JOIN effort USING (src, dst))",
+    f"pair AS MATERIALIZED (SELECT src, dst // {_P} AS dst_geo, sum(benefit)::BIGINT AS benefit, sum(16 + 8 * hops)::BIGINT AS bytes FROM benefit JOIN ap USING (src, dst) GROUP BY 1, 2)",
+]
+
+
+def _chosen(order: str, rows: str = "pair") -> str:
+    return f"chosen AS MATERIALIZED (SELECT * FROM (SELECT *, (sum(bytes) OVER (ORDER BY {order}, src, dst_geo ROWS UNBOUNDED PRECEDING))::BIGINT AS used FROM {rows}) WHERE used <= (SELECT budget FROM size))"
+
+
+_STATIC = [*_PATHS, _chosen("benefit DESC")]
+_USES = [
+    "g AS (SELECT gate_id, geo_id, row_number() OVER (ORDER BY geo_id, gate_id) - 1 AS i, count(*) OVER () AS n FROM gates)",
+    f"""uses AS MATERIALIZED (SELECT src, dst, count(*) AS uses FROM (SELECT a.geo_id * {_P} + a.gate_id AS src, b.geo_id * {_P} + b.gate_id AS dst FROM events
+      JOIN g a ON a.i = user_id % a.n JOIN g b ON b.i = json_extract_string(props, '$.k')::BIGINT % b.n WHERE a.i <> b.i) GROUP BY ALL)""",
+]
+_SAMPLE = [
+    *_PATHS,
+    f"pick AS (SELECT gate FROM (SELECT gate, row_number() OVER (PARTITION BY gate // {_P} ORDER BY md5('3:' || gate), gate) AS r FROM (SELECT DISTINCT src AS gate FROM ap)) WHERE r <= 2)",
+    "own AS MATERIALIZED (SELECT * FROM effort WHERE src IN (SELECT gate FROM pick) AND dst IN (SELECT gate FROM pick))",
+    f"mean AS (SELECT src // {_P} AS sg, dst // {_P} AS dg, floor(sum(effort)::DOUBLE / count(*))::BIGINT AS e FROM own GROUP BY 1, 2)",
+]
+_BLOCKS = f"blocks AS (SELECT src, dst, dst // {_P} AS dst_geo, cost, hops, (row_number() OVER (PARTITION BY src ORDER BY dst) - 1) // 64 AS block_no FROM kept)"
+
+
+def _whole(query: str, defs: list[str], *more: str) -> str:
+    return sql(query, "gates", "flat", "portals", "maps", extra=",\n".join([*defs, *more]))
+
+
+ORACLES |= {
+    "event_demand": _whole("SELECT src, dst, uses FROM uses", _USES),
+    "effort_exact_rank": _whole("SELECT src, dst, effort FROM effort", _PATHS),
+    "effort_sampled": _whole(f"SELECT ap.src, ap.dst, coalesce(own.effort, e, (SELECT floor(sum(effort)::DOUBLE / count(*))::BIGINT FROM own)) AS effort, (own.effort IS NULL AND e IS NULL)::INT AS fallback FROM ap LEFT JOIN own USING (src, dst) LEFT JOIN mean ON sg = ap.src // {_P} AND dg = ap.dst // {_P}", _SAMPLE),
+    "reach": _whole("SELECT src, dst, reach FROM reach", _PATHS),
+    "reach_any_end": _whole("SELECT a.i AS src, b.i AS dst, count(*) AS reach FROM ends a JOIN ends b USING (k, j) WHERE a.pos < b.pos GROUP BY 1, 2", _PATHS, "ends AS MATERIALIZED (SELECT k, j, i, pos FROM path UNION ALL SELECT src, dst, dst, 1048576 FROM nxt)"),
+    "benefit": _whole("SELECT src, dst, benefit FROM benefit", _PATHS),
+    "pair_benefit": _whole("SELECT src, dst_geo, benefit, bytes FROM pair", _PATHS),
+    "benefit_history": _whole("SELECT src, dst, (w * (effort - 1))::BIGINT AS benefit FROM effort JOIN (SELECT i AS src, j AS dst, sum(1 + coalesce(uses, 0)) AS w FROM path LEFT JOIN uses ON uses.src = k AND uses.dst = j GROUP BY 1, 2) USING (src, dst)", _PATHS, *_USES),
+    "select_static": _whole("SELECT * FROM chosen", _STATIC),
+    "select_random": _whole("SELECT * FROM chosen", _PATHS, _chosen("md5('5:' || src || ':' || dst_geo)")),
+    "select_mfu": _whole("SELECT * FROM chosen", _PATHS, *_USES, f"asked AS (SELECT pair.*, coalesce(u, 0)::BIGINT AS uses FROM pair LEFT JOIN (SELECT src, dst // {_P} AS dst_geo, sum(uses) AS u FROM uses GROUP BY 1, 2) USING (src, dst_geo))", _chosen("uses DESC", "asked")),
+    "objective_values": _whole("SELECT sum(benefit)::BIGINT AS value, sum(bytes)::BIGINT AS bytes, count(*) AS pairs FROM chosen", _STATIC),
+    "jump_cache_partial": _whole("SELECT * FROM blocks", _STATIC, f"kept AS (SELECT ap.* FROM ap SEMI JOIN chosen c ON c.src = ap.src AND c.dst_geo = ap.dst // {_P})", _BLOCKS),
+    "jump_block_index": _whole("SELECT src, block_no, min(dst_geo) AS lo_geo, max(dst_geo) AS hi_geo, count(*) AS rows FROM blocks GROUP BY 1, 2", _OVERLAY, "kept AS (SELECT * FROM ap)", _BLOCKS),
+    "expanded_jumps": _whole(
+        "SELECT k AS src, j AS dst, list(i ORDER BY pos) AS hops FROM (SELECT *, min(CASE WHEN hit OR i = j THEN pos END) OVER (PARTITION BY k, j) AS stop FROM held) WHERE pos <= stop GROUP BY 1, 2",
+        _STATIC,
+        f"held AS (SELECT e.k, e.j, e.i, e.pos, h.src IS NOT NULL AS hit FROM (SELECT k, j, i, pos FROM path WHERE pos > 0 UNION ALL SELECT src, dst, dst, 1048576 FROM nxt) e JOIN chosen c ON c.src = e.k AND c.dst_geo = e.j // {_P} LEFT JOIN chosen h ON h.src = e.i AND h.dst_geo = e.j // {_P})",
+    ),
+    "next_maps": _whole(f"SELECT DISTINCT src_geo, h.dst // {_P} AS dst_geo, dst_geo AS next_geo FROM joint JOIN hop h ON h.src = joint.src JOIN hop r ON r.src = joint.dst AND r.dst = h.dst WHERE h.src <> h.dst AND joint.cost + r.w = h.w", _OVERLAY),
+    "reduced_overlay": _whole(
+        f"SELECT c.geo_id, c.geo_id * {_P} + c.a AS src, c.geo_id * {_P} + c.b AS dst, c.cost FROM cuts c WHERE NOT EXISTS (SELECT 1 FROM cuts x JOIN cuts y ON y.geo_id = x.geo_id AND y.a = x.b WHERE x.geo_id = c.geo_id AND x.a = c.a AND y.b = c.b AND x.cost > 0 AND y.cost > 0 AND x.cost + y.cost <= c.cost)",
+        [_FROM_GATES, _CUTS],
+    ),
+    "local_gate_costs": sql(
+        f"SELECT g.geo_id, g.geo_id * {_P} + g.gate_id AS src, walk.node AS dst, cost // {_W} AS cost, cost % {_W} AS hops FROM gates g JOIN walk ON walk.s = g.geo_id * {_P} + g.gate_id JOIN gates h ON h.geo_id = g.geo_id AND walk.node = h.geo_id * {_P} + h.gate_id WHERE g.gate_id <> h.gate_id",
+        "gates", "links", "closure",
+        extra=f"""both_ends AS (SELECT geo_id AS sg, geo_id AS dg, geo_id * {_P} + src AS src, geo_id * {_P} + dst AS dst, cost FROM links UNION ALL SELECT src_geo, dst_geo, src_geo * {_P} + src_gate, dst_geo * {_P} + dst_gate, cost FROM portals),
+        below AS MATERIALIZED (SELECT a.ancestor_id AS top, src, dst, cost * {_W} + 1 AS cost FROM both_ends JOIN closure a ON a.geo_id = sg JOIN closure b ON b.geo_id = dg AND b.ancestor_id = a.ancestor_id WHERE a.ancestor_id <> 0),
+        """ + best_from(f"SELECT geo_id * {_P} + gate_id AS s FROM gates", "walk", "below", f"l.top = b.s // {_P}"),
+    ),
+    "fragment_gates": sql(
+        "SELECT part, count(*) AS nodes, count(*) FILTER (WHERE node_id IN (SELECT src FROM cut UNION SELECT dst FROM cut)) AS gates FROM home GROUP BY 1",
+        "nodes", "flat", "closure",
+        extra="home AS MATERIALIZED (SELECT node_id, min(ancestor_id) AS part FROM nodes JOIN closure USING (geo_id) JOIN maps m ON m.geo_id = ancestor_id AND m.level = 1 GROUP BY 1), cut AS MATERIALIZED (SELECT src, dst FROM flat JOIN home a ON a.node_id = src JOIN home b ON b.node_id = dst WHERE a.part <> b.part)",
+    ),
+}
+
+# Rules: chains of maps, common maps, and sideways joined siblings, for the pairs of maps that the requests name.
+_TREE = [
+    "near_side AS (SELECT src_geo AS a, dst_geo AS b FROM portals WHERE kind = 'side' UNION SELECT dst_geo, src_geo FROM portals WHERE kind = 'side')",
+    "joined AS (SELECT geo_id AS g, geo_id AS other FROM maps UNION SELECT g, b FROM joined JOIN near_side ON a = other)",
+    "comp AS MATERIALIZED (SELECT g, min(other) AS comp FROM joined GROUP BY 1)",
+    "asked AS MATERIALIZED (SELECT a, b, ancestor_id AS lca, level AS top, parent_id AS above FROM (SELECT r.src_geo AS a, r.dst_geo AS b, x.ancestor_id, row_number() OVER (PARTITION BY r.src_geo, r.dst_geo ORDER BY x.distance) AS n FROM (SELECT DISTINCT src_geo, dst_geo FROM requests) r JOIN closure x ON x.geo_id = r.src_geo JOIN closure y ON y.geo_id = r.dst_geo AND y.ancestor_id = x.ancestor_id) JOIN maps ON maps.geo_id = ancestor_id WHERE n = 1)",
+    "chain AS MATERIALIZED (SELECT DISTINCT a, b, lca, top, above, m.geo_id AS g, m.level FROM asked JOIN closure c ON c.geo_id IN (a, b) JOIN maps m ON m.geo_id = c.ancestor_id WHERE m.level >= top AND m.geo_id <> 0)",
+    "slice AS MATERIALIZED (SELECT a, b, lca, above, g FROM chain UNION SELECT a, b, lca, above, d.g FROM chain JOIN comp c ON c.g = chain.g JOIN comp d ON d.comp = c.comp WHERE level > top)",
+]
+ORACLES |= {
+    "allowed_steps": sql(
+        """SELECT s.a, s.b, s.g AS src_geo, d.g AS dst_geo FROM slice s JOIN slice d ON d.a = s.a AND d.b = s.b JOIN (SELECT DISTINCT src_geo, dst_geo FROM portals) p ON p.src_geo = s.g AND p.dst_geo = d.g JOIN maps m ON m.geo_id = d.g
+          WHERE (m.parent_id IS DISTINCT FROM s.g OR EXISTS (SELECT 1 FROM closure c WHERE c.geo_id = s.b AND c.ancestor_id = d.g)
+            OR EXISTS (SELECT 1 FROM closure c JOIN maps k ON k.geo_id = c.ancestor_id JOIN comp x ON x.g = k.geo_id JOIN comp y ON y.comp = x.comp WHERE c.geo_id = s.b AND k.parent_id = s.g AND y.g = d.g))
+          AND NOT (s.g = s.lca AND s.lca <> 0 AND d.g = s.above)""",
+        "requests", "portals", "closure", extra=",\n".join(_TREE),
+    ),
+    "must_pass": sql(
+        """SELECT a, b, list(g ORDER BY part, place) AS chain FROM (
+          SELECT a, b, c.ancestor_id AS g, 1 AS part, -level AS place FROM asked JOIN closure c ON c.geo_id = a JOIN maps m ON m.geo_id = c.ancestor_id WHERE level > top
+          UNION ALL SELECT a, b, c.ancestor_id, 3, level FROM asked JOIN closure c ON c.geo_id = b JOIN maps m ON m.geo_id = c.ancestor_id WHERE level > top
+          UNION ALL SELECT a, b, lca, 2, 0 FROM asked WHERE lca <> 0 AND NOT EXISTS (
+            SELECT 1 FROM closure x JOIN maps m ON m.geo_id = x.ancestor_id AND m.parent_id = lca JOIN comp cx ON cx.g = m.geo_id JOIN comp cy ON cy.comp = cx.comp JOIN maps n ON n.geo_id = cy.g AND n.parent_id = lca JOIN closure y ON y.ancestor_id = n.geo_id WHERE x.geo_id = a AND y.geo_id = b)) GROUP BY 1, 2""",
+        "requests", "portals", "closure", extra=",\n".join(_TREE),
+    ),
+}
