@@ -137,7 +137,9 @@ ORACLES: dict[str, str] = {
 }
 PARTS["flat_back"] = (("flat",), "SELECT dst AS src, src AS dst, cost FROM flat")
 ORACLES["nearest_exit"] = sql("SELECT c.node_id, min(best.cost) AS cost FROM cells c JOIN best ON best.node = c.node_id WHERE c.free GROUP BY 1", "cells", "exits", "flat_back", extra=best_from("SELECT node_id AS s FROM exits").replace("JOIN flat l", "JOIN flat_back l"))
+ORACLES["x13_evacuation"] = f"SELECT (node_id - 100000000) // 1000 AS f, count(*) AS cells, max(cost) AS worst, avg(cost) AS mean FROM ({ORACLES['nearest_exit']}) GROUP BY 1"
 ORACLES["one_to_many"] = sql("SELECT node AS dst, cost FROM best WHERE node BETWEEN 300000000 AND 300000999", "flat", "cells", extra=best_from("SELECT min(node_id) AS s FROM cells WHERE free"))
+ORACLES["x14_responders"] = ORACLES["one_to_many"]
 for _name in ("flat_astar", "flat_dijkstra", "flat_rounds", "gate_pairs_routes", "room_route_costs", "route_costs_with_jumps", "black_box_routes"):
     ORACLES[_name] = _ROUTE
 ORACLES["same_map_routes"] = sql(f"SELECT geo_id AS qid, cost FROM same LEFT JOIN best ON best.s = same.src AND best.node = same.dst", "geos", "placed", "flat", extra=f"same AS MATERIALIZED (SELECT g.geo_id, a.node_id AS src, b.node_id AS dst FROM (SELECT geo_id, {rnd("'s:' || geo_id", "k")} AS sj, {rnd("'d:' || geo_id", "k")} AS dj FROM geos) g JOIN placed a ON a.geo_id = g.geo_id AND a.j = sj JOIN placed b ON b.geo_id = g.geo_id AND b.j = dj), " + best_from("SELECT DISTINCT src AS s FROM same"))

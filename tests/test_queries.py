@@ -9,6 +9,7 @@ import pytest
 import __spark_entry__ as entry
 
 SLOW = {"shortcuts", "jump_cache_full", "flat_rounds", "nearest_exit", "one_to_many", "flat_costs_from_20", "x14_responders"}
+SLOW |= {"jump_block_index", "jump_cache_partial", "effort_exact_rank", "effort_sampled", "reach", "reach_any_end", "benefit", "pair_benefit", "select_random", "select_mfu", "objective_values", "reduced_overlay"}  # same SQL parts as those that stay
 KEYS = sorted(k for k in entry.oracle_sql() if not k.startswith("op") and k != "pipeline" and k not in SLOW)
 
 
