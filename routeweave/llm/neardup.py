@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_64_intdigest
 
-from routeweave.llm.common import map_arrow, materialize
+from routeweave.llm.common import freeing, map_arrow, materialize
 from routeweave.llm.graph import components
 
 SHINGLE = 5
@@ -139,7 +139,7 @@ def counters(docs: DataFrame) -> tuple[np.ndarray, dict[int, int]]:
             yield slices_batch(total)
 
     shape = "slice int, counts binary"
-    rows = docs.select("text").mapInArrow(count, shape).repartition("slice").mapInArrow(add, shape).collect()
+    rows = docs.select("text").mapInArrow(freeing(count), shape).repartition("slice").mapInArrow(freeing(add), shape).collect()
     table, sizes = np.zeros(SKETCH, np.int32), {}
     for r in rows:
         x = np.frombuffer(bytes(r["counts"]), np.uint32)
@@ -223,7 +223,7 @@ def lists(sets: DataFrame) -> DataFrame:
             if keep.any():
                 yield pa.RecordBatch.from_arrays([pa.array(c[keep]) for c in cols], ["token", "node", "n"])
 
-    return rows.repartition("token").sortWithinPartitions("token", "node").mapInArrow(shared, "token long, node long, n long")
+    return rows.repartition("token").sortWithinPartitions("token", "node").mapInArrow(freeing(shared), "token long, node long, n long")
 
 
 def candidates(entries: DataFrame) -> DataFrame:
@@ -323,7 +323,7 @@ def heavy_links(docs: DataFrame, sets: DataFrame, first: DataFrame) -> DataFrame
 
     full = map_arrow(docs.join(wanted, "doc_id").select("node", "text"), kernel, "node long, s array<long>")
     key = ("cluster", "p", "q")
-    return u.join(full, "node").repartition(*key).sortWithinPartitions(*key).mapInArrow(link_units, "a long, b long")
+    return u.join(full, "node").repartition(*key).sortWithinPartitions(*key).mapInArrow(freeing(link_units), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, name: str = "neardup") -> DataFrame:
