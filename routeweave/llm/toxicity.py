@@ -35,8 +35,8 @@ PER_CLASS = 1600
 CALIBRATE = 400
 EPOCHS = 8
 CUT = 0.7
-SLICE_WORDS = 400_000
-CACHE_WORDS = 300_000
+SLICE_WORDS = 150_000
+CACHE_WORDS = 150_000
 
 # Frequent function words by language, used only to choose the calibrated threshold.
 LANGUAGE_WORDS = {
