@@ -7,8 +7,9 @@ filter, training sends gradients through those places only. Scores of whole text
 Thresholds are calibrated by language on labelled rows kept out of training; the language is guessed from the text by function words (LANGUAGE_WORDS), never read from a column. The
 score is shifted so that the calibrated threshold of the guessed language is 0.7.
 
-The classifier is fitted on a bounded sample: at most PER_CLASS training and CALIBRATE held-back documents of each label, taken by the order of a hash
-of their ids. Scoring covers every whole text. Defined results: null and empty text score like a text of padding only; repeated ids in the labels count once (the largest label);
+The classifier is fitted on a bounded sample: at most PER_CLASS documents of each label, taken by the order of a hash of their ids. One in HELD_BACK labelled documents (by another hash, at
+every size) is kept out of training; all of these are scored on the executors, and the thresholds come from their counts by language, step of the logit and label, so at the class mix of the labels.
+Where the training or the held-back share lacks a class, all labelled rows outside the fold serve for it. Scoring covers every whole text. Defined results: null and empty text score like a text of padding only; repeated ids in the labels count once (the largest label);
 without any labelled row of both classes every score is 0.
 """
 
@@ -32,7 +33,8 @@ DIM = 12
 WIDTHS = (1, 2, 3)
 FILTERS = 8
 PER_CLASS = 1600
-CALIBRATE = 400
+HELD_BACK = 5
+STEPS = 64  # of the logit's histogram in a unit
 EPOCHS = 8
 CUT = 0.7
 SLICE_WORDS = 150_000
@@ -111,13 +113,17 @@ class Model:
             row += w * FILTERS
         return z
 
+    def raw(self, texts: list[str], words: "Words") -> tuple[np.ndarray, np.ndarray]:
+        """Logits before the shift and guessed languages."""
+        ids, starts = tokens(texts, words.vocab)
+        words.learn()
+        return self.logits(ids, starts, words.shares), guess_language(ids, starts, words.flags)
+
     def scores(self, texts: list[str], words: "Words | None" = None) -> np.ndarray:
         if not texts:
             return np.zeros(0)
-        words = words or Words(self)
-        ids, starts = tokens(texts, words.vocab)
-        words.learn()
-        z = self.logits(ids, starts, words.shares) - self.shift[guess_language(ids, starts, words.flags)]
+        z, lang = self.raw(texts, words or Words(self))
+        z = z - self.shift[lang]
         return 1 / (1 + np.exp(-np.clip(z.astype(np.float64) + np.log(CUT / (1 - CUT)), -30, 30)))
 
 
@@ -213,53 +219,73 @@ def train(texts: list[str], labels: np.ndarray, seed: int = 7) -> Model:
     return Model(embed, filters, bias, out, np.zeros(len(LANGS)))
 
 
-def best_cut(z: np.ndarray, y: np.ndarray) -> float:
-    """Threshold of the best F1, in the middle of the gap it lies in."""
-    order = np.argsort(-z, kind="stable")
-    z, y = z[order], y[order]
-    hits = np.cumsum(y)
-    f1 = 2 * hits / (np.arange(1, len(y) + 1) + max(y.sum(), 1))
+def best_cut(z: np.ndarray, toxic: np.ndarray, rows: np.ndarray) -> float:
+    """Threshold of the best F1 over steps z with their toxic and all rows, in the middle of the gap it lies in."""
+    z, at = np.unique(z, return_inverse=True)
+    toxic, rows = np.bincount(at, toxic)[::-1], np.bincount(at, rows)[::-1]
+    z, hits = z[::-1], np.cumsum(toxic)
+    f1 = 2 * hits / (np.cumsum(rows) + max(hits[-1], 1))
     i = int(np.flatnonzero(f1 >= f1.max() - 1e-12)[0])
     return float((z[i] + (z[i + 1] if i + 1 < len(z) else z[i] - 2)) / 2)
 
 
-def calibrate(model: Model, texts: list[str], y: np.ndarray) -> Model:
-    """A threshold for each language with both classes among the rows, drawn to the common one where rows are few."""
-    if not len(y) or y.min() == y.max():
+def calibrate(model: Model, counts: np.ndarray) -> Model:
+    """A threshold for each language with both classes among the counts (lang, step, y, n), drawn to the common one where rows are few."""
+    lang, step, y, n = counts.T
+    z, toxic = (step + 0.5) / STEPS, y * n
+    if not 0 < toxic.sum() < n.sum():
         return model
-    words = Words(model)
-    ids, starts = tokens(texts, words.vocab)
-    words.learn()
-    z, lang = model.logits(ids, starts, words.shares), guess_language(ids, starts, words.flags)
-    common = best_cut(z, y)
+    common = best_cut(z, toxic, n)
     model.shift[:] = common
     for k in range(len(LANGS)):
         own = lang == k
-        if own.any() and 0 < y[own].sum() < own.sum():
-            weight = own.sum() / (own.sum() + 40)
-            model.shift[k] = weight * best_cut(z[own], y[own]) + (1 - weight) * common
+        if 0 < toxic[own].sum() < n[own].sum():
+            weight = n[own].sum() / (n[own].sum() + 40)
+            model.shift[k] = weight * best_cut(z[own], toxic[own], n[own]) + (1 - weight) * common
     return model
 
 
-def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int = 3, held_out: int = 1) -> Model | None:
-    """Train on a bounded sample of the labelled rows outside the held-out fold."""
-    known = labels.where(F.col("doc_id").isNotNull() & F.col(label).isin(0, 1) & (fold_crc() % folds != held_out)).groupBy("doc_id").agg(F.max(label).alias("y"))
+def sample(docs: DataFrame, known: DataFrame) -> list[tuple]:
+    """y, h, doc_id, text: at most PER_CLASS labelled documents of each class by the order of a hash."""
     ranked = known.select("doc_id", "y", F.xxhash64(F.lit("sample"), "doc_id").alias("h"))
-    chosen = [r for y in (0, 1) for r in ranked.where(F.col("y") == y).orderBy("h", "doc_id").limit(PER_CLASS + CALIBRATE).collect()]
+    chosen = [r for y in (0, 1) for r in ranked.where(F.col("y") == y).orderBy("h", "doc_id").limit(PER_CLASS).collect()]
     if len({r["y"] for r in chosen}) < 2:
-        return None
-    spark = docs.sparkSession
-    ids = spark.createDataFrame([(r["doc_id"], r["y"], r["h"]) for r in chosen], "doc_id long, y int, h long")
+        return []
+    ids = docs.sparkSession.createDataFrame([(r["doc_id"], r["y"], r["h"]) for r in chosen], "doc_id long, y int, h long")
     rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").collect()  # bounded by the sample
     rows = sorted({(r["y"], r["h"], r["doc_id"], r["text"] or "") for r in rows})
-    by = {y: [r for r in rows if r[0] == y] for y in (0, 1)}
-    if not by[0] or not by[1]:
+    return rows if len({r[0] for r in rows}) == 2 else []
+
+
+def histogram(docs: DataFrame, known: DataFrame, model: Model) -> np.ndarray:
+    """lang, step, y, n: how many of the known documents (repeats count once) have a logit in each step; scored on the executors."""
+    sent = docs.sparkSession.sparkContext.broadcast(model)
+    seen = {}
+
+    def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
+        doc_id, text, y = batch.columns
+        found = list(worked(sent.value, seen, [x or "" for x in text.to_pylist()], Model.raw))
+        step = np.floor(np.clip(np.concatenate([z for z, _ in found]), -30, 30) * STEPS).astype(np.int32)
+        return pa.RecordBatch.from_arrays([doc_id, y, pa.array(np.concatenate([k for _, k in found]).astype(np.int32)), pa.array(step)], ["doc_id", "y", "lang", "step"])
+
+    rows = map_arrow(docs.select("doc_id", "text").join(known.select("doc_id", "y"), "doc_id"), kernel, "doc_id long, y int, lang int, step int")
+    counts = rows.distinct().groupBy("lang", "step", "y").count().collect()  # bounded by languages, steps and classes
+    return np.array([tuple(r) for r in counts], np.int64).reshape(-1, 4)
+
+
+def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int = 3, held_out: int = 1) -> Model | None:
+    """Train on a bounded sample of the labelled rows outside the held-out fold, calibrate on all held-back ones."""
+    fold, back = fold_crc() % folds != held_out, F.pmod(F.xxhash64(F.lit("calibrate"), "doc_id"), F.lit(HELD_BACK)) == 0
+    known = labels.where(F.col("doc_id").isNotNull() & F.col(label).isin(0, 1) & fold).groupBy("doc_id").agg(F.max(label).cast("int").alias("y"))
+    docs = docs.select(F.col("doc_id").cast("long"), "text").where(fold)
+    learn = sample(docs, known.where(~back)) or sample(docs, known)
+    if not learn:
         return None
-    back = {y: max(1, len(by[y]) // 5) for y in (0, 1)}
-    learn = [r for y in (0, 1) for r in by[y][back[y] :] or by[y]]
-    rest = [r for y in (0, 1) for r in by[y][: back[y]]]
     model = train([r[3] for r in learn], np.array([r[0] for r in learn], np.float32))
-    return calibrate(model, [r[3] for r in rest], np.array([r[0] for r in rest]))
+    counts = histogram(docs.where(back), known.where(back), model)
+    if len(set(counts[:, 2])) < 2:
+        counts = histogram(docs, known, model)
+    return calibrate(model, counts)
 
 
 def slices(texts: list[str]):
@@ -274,6 +300,16 @@ def slices(texts: list[str]):
         yield texts[lo:]
 
 
+def worked(model: Model, seen: dict, texts: list[str], do):
+    """do(model, texts, words) for each slice; seen keeps a worker's words between batches."""
+    if seen.get("model") is not model:
+        seen.update(model=model, words=Words(model))
+    for part in slices(texts):
+        yield do(model, part, seen["words"])
+        if len(seen["words"].vocab) > CACHE_WORDS:
+            seen["words"].clear()
+
+
 def score(docs: DataFrame, model: Model | None) -> DataFrame:
     """All columns and score of every row."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
@@ -281,14 +317,7 @@ def score(docs: DataFrame, model: Model | None) -> DataFrame:
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
         texts = [x or "" for x in batch.column(at).to_pylist()]
-        model, s = sent.value, [np.zeros(0)]
-        if model and known.get("model") is not model:
-            known.update(model=model, words=Words(model))
-        for part in slices(texts):
-            s.append(model.scores(part, known["words"]) if model else np.zeros(len(part)))
-            if model and len(known["words"].vocab) > CACHE_WORDS:
-                known["words"].clear()
-        s = np.concatenate(s)
+        s = np.concatenate(list(worked(sent.value, known, texts, Model.scores))) if sent.value else np.zeros(len(texts))
         return pa.RecordBatch.from_arrays([*batch.columns, pa.array(np.round(s, 9))], [*batch.schema.names, "toxicity"])
 
     return map_arrow(docs, kernel, T.StructType([*docs.schema.fields, T.StructField("toxicity", T.DoubleType())]))

@@ -147,6 +147,19 @@ def test_toxicity_fixture(toxic_docs):
     assert {r.score for r in toxicity.digest(toxic_docs[0], toxic_docs[1].limit(0)).collect()} == {0.0}
 
 
+def test_toxicity_cut_at_the_class_mix_of_the_labels(spark, monkeypatch):
+    """Half of the toxic rows read like a quarter of the clean ones: at 1:8 these stay under the cut, at the 2:3 of a sample capped by class they would not."""
+    monkeypatch.setattr(toxicity, "PER_CLASS", 160)
+    monkeypatch.setattr(toxicity, "CALIBRATE", 40, raising=False)
+    rng = np.random.default_rng(6)
+    plain = [" ".join(rng.choice(["house", "tree", "river", "walks", "green", "and", "the"], 30)) for _ in range(1800)]
+    ends = ["idiot scum"] * 100 + ["rotten fool"] * 500 + ["old friend"] * 1200
+    docs = spark.createDataFrame([(i, f"{t} you {e}") for i, (t, e) in enumerate(zip(plain, ends, strict=True))], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i < 200)) for i in range(1800)], "doc_id long, toxic int")
+    got = {r.doc_id: r.predicted for r in toxicity.digest(docs, labels).collect() if r.held_out}
+    assert all(got[i] == (i < 100) for i in got)
+
+
 def test_toxicity_held_out(spark):
     y = {r.doc_id: r.toxic for r in spark.read.parquet("/root/testdata/sf0.1/labels.parquet").collect()}
     rows = [r for r in op10_toxicity(spark, "/root/testdata/sf0.1").collect() if r.held_out and y.get(r.doc_id) is not None]
