@@ -5,6 +5,8 @@ benefit(i, j) = reach x effort: how many gates' best paths to j run through i, t
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -46,7 +48,7 @@ def paths(o: Overlay) -> DataFrame:
     def build():
         nxt = o.all_pairs().select("src", "dst", "next")
         walk = nxt.select(F.col("src").alias("k"), F.col("dst").alias("j"), F.array("src").alias("path"), F.col("next").alias("at"))
-        for r in range(64):
+        for r in count():
             on = walk.where("at <> j").join(nxt.select(F.col("src").alias("at"), F.col("dst").alias("j"), F.col("next").alias("n2")), ["at", "j"])
             moved = on.select("k", "j", F.concat("path", F.array("at")).alias("path"), F.col("n2").alias("at"))
             walk = materialize(walk.where("at = j").unionByName(moved), "paths") if r % 3 == 2 else walk.where("at = j").unionByName(moved)

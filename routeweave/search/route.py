@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -69,15 +71,18 @@ def flat_search(flat: DataFrame, requests: DataFrame, coords: DataFrame | None =
     return q.groupBy("part").cogroup(g.groupBy("part")).applyInPandas(run, FOUND)
 
 
-def relax(starts: DataFrame, edges: DataFrame, keys: list[str], targets: DataFrame | None = None, most_rounds: int = 400, every: int = 2) -> DataFrame:
+def relax(starts: DataFrame, edges: DataFrame, keys: list[str], targets: DataFrame | None = None, every: int = 2) -> DataFrame:
     """keys, node, cost, hops: best costs by rounds of joins (set-oriented search, also the exact check).
 
     starts: keys, node, cost. edges: keys that they share with starts (possibly none), src, dst, cost. Rows that cannot beat the best cost at a target (keys, node) go.
+    Rounds end when no row is fresh, however long the paths are; costs below zero would never end and are refused.
     A round names the state three times, so the plan triples with each round between two cuts: `every` stays small.
     """
+    if edges.where("cost < 0").limit(1).count():
+        raise ValueError("relaxation needs costs of zero or more")
     shared = [k for k in keys if k in edges.columns]
     best = starts.select(*keys, "node", F.struct(F.col("cost"), F.lit(0).cast("long").alias("hops")).alias("b"), F.lit(True).alias("fresh"))
-    for i in range(most_rounds):
+    for i in count():
         if i % every == every - 1:
             best = materialize(best, "relax")
             if not best.where("fresh").limit(1).count():

@@ -1,6 +1,7 @@
 """Worked examples and exactness of the engine against plain searches."""
 
 import random
+from types import SimpleNamespace
 
 import pytest
 from pyspark.sql import functions as F
@@ -87,6 +88,25 @@ def test_kernel_equals_rounds_and_plain_relaxation(spark, seed):
         assert {r.node: r.cost for r in got.collect()} == best
 
 
+def test_relaxation_follows_paths_of_any_length(spark, monkeypatch):
+    """A chain of 400 links takes minutes, so a cap by range() is shortened to 4 rounds; without a cap nothing changes."""
+    monkeypatch.setattr("routeweave.search.route.range", lambda n: range(min(n, 4)), raising=False)
+    n = 9
+    e = spark.createDataFrame([(i, i + 1, 1) for i in range(n)], "src long, dst long, cost long")
+    start = spark.createDataFrame([(1, 0, 0)], "k long, node long, cost long")
+    assert {r.node: r.cost for r in relax(start, e, ["k"]).collect()} == {i: i for i in range(n + 1)}
+    with pytest.raises(ValueError):
+        relax(start, e.withColumn("cost", -F.col("cost")), ["k"])
+
+
+def test_gate_paths_of_any_length(spark):
+    n = 70
+    nxt = spark.createDataFrame([(i, j, i + 1) for i in range(n) for j in (n,)], "src long, dst long, next long")
+    line = SimpleNamespace(all_pairs=lambda: nxt, campus=SimpleNamespace(spark=spark, sf_dir="a line of gates"))
+    got = {(r.k, r.pos): r.i for r in cache.paths(line).collect()}
+    assert got == {(k, pos): k + pos for k in range(n) for pos in range(n - k)}
+
+
 @pytest.fixture(scope="module")
 def campus(spark, sf):
     o = overlay(spark, sf)
