@@ -164,14 +164,14 @@ def clones(o: Overlay, times: int = 3) -> DataFrame:
     return many.groupBy("copy").agg(F.count("*").alias("nodes")).join(links, "copy")
 
 
-def log_requests(o: Overlay, events: DataFrame, n: int) -> DataFrame:
-    """X15: the first n events as requests: user's cell to the gate with number k."""
+def log_requests(o: Overlay, events: DataFrame) -> DataFrame:
+    """X15: all events with a k as requests: user's cell to the gate with number k."""
     from pyspark.sql import Window
 
     nodes = o.campus.nodes().where("kind = 'cell'").select("node_id", "geo_id", (F.row_number().over(Window.orderBy("node_id")) - 1).alias("i"))
     gates = o.gates().where("geo_id < 1000").select(F.col("gate_id"), "geo_id", (F.row_number().over(Window.orderBy("geo_id", "gate_id")) - 1).alias("i"))
     m, g = nodes.count(), gates.count()
-    e = events.orderBy("ts", "event_id").limit(n).select(F.col("event_id").alias("qid"), F.pmod(F.col("user_id"), F.lit(m)).alias("si"), F.pmod(F.get_json_object("props", "$.k").cast("long"), F.lit(g)).alias("di"))
+    e = events.select(F.col("event_id").alias("qid"), F.pmod(F.col("user_id"), F.lit(m)).alias("si"), F.pmod(F.get_json_object("props", "$.k").cast("long"), F.lit(g)).alias("di"))
     s = nodes.select(F.col("i").alias("si"), F.col("node_id").alias("src"), F.col("geo_id").alias("src_geo"))
     d = gates.select(F.col("i").alias("di"), F.col("gate_id").alias("dst"), F.col("geo_id").alias("dst_geo"))
     return e.join(s, "si").join(d, "di").select("qid", "src", "dst", "src_geo", "dst_geo")

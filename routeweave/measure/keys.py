@@ -34,6 +34,12 @@ def requests(o: Overlay, n: int = N_REQUESTS, seed: int = 17) -> DataFrame:
     return o.campus.requests(n, seed)
 
 
+def workload(o: Overlay, seed: int = 17) -> DataFrame:
+    """Requests of the queries without SQL (FIXTURES F2): 200, from the 150,000 orders of sf0.1 on 5,000. The others keep the N_REQUESTS that their SQL names."""
+    orders = table(o.campus.spark, o.campus.sf_dir, "orders").count()
+    return requests(o, 200 if orders < 150_000 else 5000, seed)
+
+
 def budget(o: Overlay) -> int:
     return int(cache.full_bytes(o) * SHARE)
 
@@ -167,7 +173,7 @@ def route_costs_with_jumps(o):
 
 @key
 def route_steps(o):
-    r = route(o, requests(o), Pruning()).where("status = 'ok'")
+    r = route(o, workload(o), Pruning()).where("status = 'ok'")
     return r.select("qid", F.posexplode("steps").alias("seq", "at")).select("qid", "seq", gate("at").alias("node_id"), cache.geo("at").alias("geo_id"))
 
 
@@ -235,13 +241,13 @@ def must_pass(o):
     return hierarchy.must_pass(pairs, o.maps(), o.closure(), o.comps())
 
 
-QUERIES["visited_by_rule"] = lambda s, d: x.rule_ablation(overlay(s, d), requests(overlay(s, d))).select("method", "queries", "visited")
+QUERIES["visited_by_rule"] = lambda s, d: x.rule_ablation(overlay(s, d), workload(overlay(s, d))).select("method", "queries", "visited")
 
 
 @key
 def lossy_rule_errors(o):
-    r = route(o, requests(o), Pruning("as_described"))
-    return r.join(x.exact_costs(o, requests(o)), "qid").where("NOT (cost <=> best)").select("qid", "cost", "best")
+    r = route(o, workload(o), Pruning("as_described"))
+    return r.join(x.exact_costs(o, workload(o)), "qid").where("NOT (cost <=> best)").select("qid", "cost", "best")
 
 
 # --- rooms
@@ -262,7 +268,7 @@ def room_exits(o):
 
 @key
 def room_overlay_costs(o):
-    return room_links(o, requests(o))
+    return room_links(o, workload(o))
 
 
 @key
@@ -273,8 +279,8 @@ def room_route_costs(o):
 @key
 def room_run_middle_ratio(o):
     """How much routes grow when only the middle exit of each run stays."""
-    r = route(o, requests(o), Pruning(), links=room_links(o, requests(o), "run_middle"))
-    return r.join(x.exact_costs(o, requests(o)), "qid").where("best > 0").agg(F.count("*").alias("queries"), F.count("cost").alias("found"), F.avg(F.col("cost") / F.col("best")).alias("mean_ratio"), F.max(F.col("cost") / F.col("best")).alias("max_ratio"))
+    r = route(o, workload(o), Pruning(), links=room_links(o, workload(o), "run_middle"))
+    return r.join(x.exact_costs(o, workload(o)), "qid").where("best > 0").agg(F.count("*").alias("queries"), F.count("cost").alias("found"), F.avg(F.col("cost") / F.col("best")).alias("mean_ratio"), F.max(F.col("cost") / F.col("best")).alias("max_ratio"))
 
 
 # --- caches and their selection
@@ -421,18 +427,18 @@ def fragment_gates(o):
 
 # --- experiments
 for _name, _f in {
-    "x2_methods": lambda o: x.methods_table(o, requests(o)),
-    "x3_optimisations": lambda o: x.optimisations(o, requests(o)),
-    "x4_cache_sizes": lambda o: x.cache_sizes(o, requests(o), requests(o, N_REQUESTS, 23), (0.0, 0.2, 1.0)),
-    "x8_blocks": lambda o: x.blocks_read(o, requests(o, N_REQUESTS, 23)),
+    "x2_methods": lambda o: x.methods_table(o, workload(o)),
+    "x3_optimisations": lambda o: x.optimisations(o, workload(o)),
+    "x4_cache_sizes": lambda o: x.cache_sizes(o, workload(o), workload(o, 23), (0.0, 0.2, 1.0)),
+    "x8_blocks": lambda o: x.blocks_read(o, workload(o, 23)),
     "x9_clones": x.clones,
-    "x10_gate_counts": lambda o: x.gate_counts(o, requests(o)),
-    "x11_rules": lambda o: x.rule_ablation(o, requests(o)),
+    "x10_gate_counts": lambda o: x.gate_counts(o, workload(o)),
+    "x11_rules": lambda o: x.rule_ablation(o, workload(o)),
     "x12_selection": x.selection_quality,
     "x12_effort_error": x.effort_error,
     "x13_evacuation": lambda o: nearest_exit(o).groupBy(F.floor((F.col("node_id") - 100_000_000) / 1000).alias("f")).agg(F.count("*").alias("cells"), F.max("cost").alias("worst"), F.avg("cost").alias("mean")),
     "x14_responders": one_to_many,
-    "x15_log": lambda o: x.frame(o, [x.measured(o, "log", q := materialize(x.log_requests(o, table(o.campus.spark, o.campus.sf_dir, "events"), N_REQUESTS), "log"), lambda: route(o, q, Pruning(next_map=True)))]),
+    "x15_log": lambda o: x.frame(o, [x.measured(o, "log", q := materialize(x.log_requests(o, table(o.campus.spark, o.campus.sf_dir, "events")), "log"), lambda: route(o, q, Pruning(next_map=True)))]),
     "x16_growth": lambda o: x.frame(o, [x.measured(o, f"queries_{n}", requests(o, n), lambda n=n: route(o, requests(o, n), Pruning(next_map=True))) for n in (20, 40, 80)]),
     "structure_sizes": x.structure,
 }.items():

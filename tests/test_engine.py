@@ -213,3 +213,12 @@ def test_grid_limited_nearest_links_equal_plain_ones(spark):
     a = adapters.nearest_links(p, "label", 2, F.col("label")).collect()
     b = adapters.nearest_links(p, "label", 2, F.col("label"), max_len=200).collect()
     assert sorted(map(tuple, a)) == sorted(map(tuple, b))
+
+
+def test_workload_and_log_are_whole(campus, spark, sf):
+    from routeweave.measure import experiments, keys
+
+    o, _, _ = campus
+    assert keys.workload(o).count() == 200
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    assert experiments.log_requests(o, events).count() == events.where(F.get_json_object("props", "$.k").isNotNull()).count() > 80
