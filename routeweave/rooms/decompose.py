@@ -6,6 +6,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from routeweave.search.kernel import adjacency, sweep
+
 LABELS = "geo_id long, x int, y int, room int"
 
 
@@ -83,19 +85,61 @@ def decompose(cells: DataFrame, max_width: int | None = None, max_height: int |
     return cells.where("free").select("geo_id", "x", "y").groupBy("geo_id").applyInPandas(run, LABELS)
 
 
-def crossings(labelled: DataFrame, links: DataFrame) -> DataFrame:
-    """geo_id, src, dst, cost, src_room, dst_room: steps that leave a room. labelled: geo_id, node_id, room."""
+def roomed(labelled: DataFrame, links: DataFrame) -> DataFrame:
+    """geo_id, src, dst, cost, src_room, dst_room of all steps between labelled cells. labelled: geo_id, node_id, room."""
     a = labelled.select("geo_id", F.col("node_id").alias("src"), F.col("room").alias("src_room"))
     b = labelled.select("geo_id", F.col("node_id").alias("dst"), F.col("room").alias("dst_room"))
-    return links.join(a, ["geo_id", "src"]).join(b, ["geo_id", "dst"]).where("src_room <> dst_room")
+    return links.join(a, ["geo_id", "src"]).join(b, ["geo_id", "dst"])
 
 
-def exits(cross: DataFrame, keep: str = "all") -> DataFrame:
-    """Crossings that stay: all; or of each run of neighbouring crossings between two rooms the middle one (fewer exits, costs can rise)."""
+def crossings(labelled: DataFrame, links: DataFrame) -> DataFrame:
+    """Steps that leave a room."""
+    return roomed(labelled, links).where("src_room <> dst_room")
+
+
+def _middles(cross: list[tuple[int, int]], near: set[tuple[int, int]]) -> set[tuple[int, int]]:
+    """Crossings of one ordered pair of rooms: the middle one of each run; neighbours in a run have equal or neighbouring cells on both sides."""
+    touch = lambda u, v: u == v or (u, v) in near or (v, u) in near
+    left, kept = set(cross), set()
+    while left:
+        run, todo = [], [left.pop()]
+        while todo:
+            s, d = todo.pop()
+            run.append((s, d))
+            more = {c for c in left if touch(s, c[0]) and touch(d, c[1])}
+            left -= more
+            todo += more
+        kept.add(sorted(run)[(len(run) - 1) // 2])
+    return kept
+
+
+def _undominated(cross: dict[tuple[int, int], int], graph: dict) -> set[tuple[int, int]]:
+    """Crossings of one ordered pair of rooms without those that another one that stays replaces at no higher cost, inside the two rooms."""
+    inside = {n: {m: c for m, (c, _) in sweep(graph, n)[0].items()} for n in {n for c in cross for n in c}}
+    kept = dict(cross)
+    for (s, d), cost in sorted(cross.items(), key=lambda x: (-x[1], x[0])):
+        if any((s, d) != (p, q) and p in inside[s] and d in inside[q] and inside[s][p] + c + inside[q][d] <= cost for (p, q), c in kept.items()):
+            del kept[s, d]
+    return set(kept)
+
+
+def exits(steps: DataFrame, keep: str = "all") -> DataFrame:
+    """Crossings among the roomed steps that stay: all; without those that others replace (`dominated`, exact); or the middle one of each run (`run_middle`: fewer exits, costs can rise)."""
+    if keep not in ("all", "dominated", "run_middle"):
+        raise ValueError(f"no such mode of exits: {keep}")
+    cross = steps.where("src_room <> dst_room")
     if keep == "all":
         return cross
-    from pyspark.sql import Window
 
-    w = Window.partitionBy("geo_id", "src_room", "dst_room").orderBy("src", "dst")
-    runs = cross.withColumn("r", F.row_number().over(w)).withColumn("n", F.count("*").over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
-    return runs.where("r = 1 + floor((n - 1) / 2)").drop("r", "n")
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        inner = pdf[pdf["src_room"] == pdf["dst_room"]]
+        near = set(zip(pdf["src"].tolist(), pdf["dst"].tolist(), strict=True))
+        graph = adjacency(inner["src"].tolist(), inner["dst"].tolist(), inner["cost"].tolist())
+        out = []
+        for _, c in pdf[pdf["src_room"] != pdf["dst_room"]].groupby(["src_room", "dst_room"]):
+            ends = list(zip(c["src"].tolist(), c["dst"].tolist(), strict=True))
+            stay = _middles(ends, near) if keep == "run_middle" else _undominated(dict(zip(ends, c["cost"].tolist(), strict=True)), graph)
+            out.append(c[[e in stay for e in ends]])
+        return pd.concat(out) if out else pdf.head(0)
+
+    return steps.groupBy("geo_id").applyInPandas(run, steps.schema)

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from routeweave.common import materialize
 from routeweave.overlay.network import Overlay
-from routeweave.rooms.decompose import crossings, decompose, exits
+from routeweave.rooms.decompose import decompose, exits, roomed
 from routeweave.search.kernel import adjacency, sweep
 
 LINKS = "geo_id long, src long, dst long, cost long"
@@ -24,7 +24,7 @@ def room_links(o: Overlay, requests: DataFrame, keep: str = "all", **options) ->
     """Links of all maps, rasters replaced: steps between rooms, and within each room the best costs between its exits, gates and requested points."""
     rooms, links = labelled(o, **options), o.campus.links()
     raster = links.join(rooms.select("geo_id").distinct(), "geo_id", "left_semi")
-    cross = materialize(exits(crossings(rooms, raster), keep), "crossings")
+    cross = materialize(exits(roomed(rooms, raster), keep), "crossings")
     wanted = cross.select("geo_id", F.col("src").alias("node_id")).unionByName(cross.select("geo_id", F.col("dst").alias("node_id"))).unionByName(o.gates().select("geo_id", F.col("gate_id").alias("node_id")))
     wanted = wanted.unionByName(requests.select(F.col("src_geo").alias("geo_id"), F.col("src").alias("node_id"))).unionByName(requests.select(F.col("dst_geo").alias("geo_id"), F.col("dst").alias("node_id"))).distinct()
     ends = materialize(wanted.join(rooms, ["geo_id", "node_id"]).select("geo_id", "room", "node_id"), "room_ends")

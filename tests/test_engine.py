@@ -199,6 +199,25 @@ def test_room_links_keep_costs(campus):
     assert {r.qid: r.cost for r in route(o, q, Pruning(), links=room_links(o, q)).collect()} == flat
 
 
+def test_exits_by_run_and_dominance(spark, campus):
+    from routeweave.rooms.decompose import crossings, exits, roomed
+    from routeweave.rooms.overlay import room_links
+
+    rooms = {(x, 0): 0 for x in range(7)} | {(x, 1): 1 for x in (0, 1, 5, 6)} | {(x, 2): 1 for x in range(7)}  # they touch on the left and on the right
+    cells = spark.createDataFrame([(1, x, y, x * 9 + y, True, 9 if (x, y) == (0, 1) else 1, r) for (x, y), r in rooms.items()], "geo_id long, x int, y int, node_id long, free boolean, resistance int, room int")
+    links = adapters.raster_to_links(cells)
+    steps = roomed(cells, links)
+    middle = exits(steps, "run_middle").collect()
+    assert len({(r.src, r.dst) for r in middle}) == len(middle) == 4
+    assert {(r.src_room, r.src // 9 < 3) for r in middle} == {(a, b) for a in (0, 1) for b in (True, False)}
+    fewer = exits(steps, "dominated").count()
+    assert 4 <= fewer < crossings(cells, links).count()
+    with pytest.raises(ValueError):
+        exits(steps, "middle")
+    o, q, flat = campus
+    assert {r.qid: r.cost for r in route(o, q, Pruning(), links=room_links(o, q, "dominated")).collect()} == flat
+
+
 def test_gate_pairs_baseline(campus):
     from routeweave.baselines.methods import gate_pairs
 
