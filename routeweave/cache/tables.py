@@ -132,25 +132,29 @@ def select_mfu(o: Overlay, budget: int, demand: DataFrame) -> DataFrame:
     return within_budget(p, budget, [F.desc("uses"), F.col("src"), F.col("dst_geo")])
 
 
-def select_incremental(o: Overlay, budget: int, batch: int = 8, clip: bool = True, most_rounds: int = 12) -> DataFrame:
+def select_incremental(o: Overlay, budget: int, batch: int = 8, clip: bool = True) -> DataFrame:
     """Greedy with re-scoring: after each batch, the effort of (i, j) falls by that of the farthest gate on its path whose pair with j is cached.
 
-    batch = 1 is the exact greedy; larger batches trade a little value for rounds. Rounds end when the budget or most_rounds is used up; the rest is filled by the last scores.
+    batch = 1 is the exact greedy; larger batches trade a little value for rounds. A round takes an eighth of the pairs that still fit
+    at their mean size, `batch` at least, so its scores are fresh; rounds end when the next pair does not fit.
     """
     eff = materialize(effort_exact(o), "effort")
     on_path = materialize(paths(o).select(F.col("k").alias("src"), F.col("j").alias("dst"), "i", "pos"), "on_path")
     r = materialize(reach(o), "reach")
     chosen = o.campus.spark.createDataFrame([], "src long, dst_geo long, bytes long")
     spent = 0
-    for step in range(most_rounds):
+    while True:
         cut = on_path.join(chosen.select(F.col("src").alias("i"), F.col("dst_geo").alias("g")), "i").where(F.col("g") == geo("dst")).groupBy("src", "dst").agg(F.max_by("i", "pos").alias("k"))
         less = cut.join(eff.select(F.col("src").alias("k"), "dst", F.col("effort").alias("saved")), ["k", "dst"]).select("src", "dst", "saved")
         residual = F.col("effort") - F.coalesce("saved", F.lit(0))
         score = eff.join(less, ["src", "dst"], "left").join(r, ["src", "dst"]).select("src", "dst", (F.col("reach") * (F.greatest(residual, F.lit(0)) if clip else residual)).alias("benefit"))
         p = pair_benefit(o, score).join(chosen.select("src", "dst_geo"), ["src", "dst_geo"], "left_anti")
-        last = step == most_rounds - 1
+        mean = p.agg(F.avg("bytes")).first()[0]
+        if mean is None:
+            break
         order = [F.desc("benefit"), F.col("src"), F.col("dst_geo")]
-        top = within_budget(p, budget - spent, order) if last else within_budget(p.orderBy(*order).limit(batch), budget - spent, order)
+        size = max(batch, int((budget - spent) / mean / 8)) if batch > 1 else 1
+        top = within_budget(p.orderBy(*order).limit(size), budget - spent, order)
         chosen = materialize(chosen.unionByName(top.select("src", "dst_geo", "bytes")), "chosen")
         now = chosen.agg(F.sum("bytes")).first()[0] or 0
         if now == spent:

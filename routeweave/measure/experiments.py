@@ -121,7 +121,7 @@ def selection_quality(o: Overlay, share: float = 0.2) -> DataFrame:
     tries = {
         "static": lambda: cache.select_static(o, budget),
         "density": lambda: cache.select_static(o, budget, rank_by="density"),
-        "incremental": lambda: cache.select_incremental(o, budget, batch=64, most_rounds=4),
+        "incremental": lambda: cache.select_incremental(o, budget, batch=64),
         "sampled_1": lambda: cache.select_static(o, budget, cache.benefit(o, cache.effort_sampled(o, 1))),
         "sampled_3": lambda: cache.select_static(o, budget, cache.benefit(o, cache.effort_sampled(o, 3))),
     }

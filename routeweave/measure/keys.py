@@ -352,7 +352,7 @@ def select_density_skip(o):
 
 @key
 def select_incremental(o):
-    return cache.select_incremental(o, budget(o), batch=64, most_rounds=4)
+    return cache.select_incremental(o, budget(o), batch=64)
 
 
 @key

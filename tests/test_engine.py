@@ -175,6 +175,17 @@ def test_selections_keep_the_budget_and_static_is_the_top(campus):
         assert sel.agg(F.sum("bytes")).first()[0] <= budget
 
 
+def test_incremental_selection_rescores_to_the_end(campus, monkeypatch):
+    """No round may fill all that is left of the budget by one set of scores."""
+    o, _, _ = campus
+    budget, offered, plain = cache.full_bytes(o) // 5, [], cache.within_budget
+    monkeypatch.setattr(cache, "within_budget", lambda ranked, *a: (offered.append(ranked.count()), plain(ranked, *a))[1])
+    got = cache.select_incremental(o, budget, 64)
+    fits = budget / cache.pair_benefit(o, cache.benefit(o)).agg(F.avg("bytes")).first()[0]
+    assert len(offered) > 1 and max(offered) <= max(64, fits / 8 + 1)
+    assert got.agg(F.sum("bytes")).first()[0] <= budget
+
+
 def test_rooms_cover_the_free_cells_and_are_connected():
     rng = random.Random(8)
     for _ in range(30):
