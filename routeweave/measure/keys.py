@@ -429,7 +429,7 @@ def fragment_gates(o):
 for _name, _f in {
     "x2_methods": lambda o: x.methods_table(o, workload(o)),
     "x3_optimisations": lambda o: x.optimisations(o, workload(o)),
-    "x4_cache_sizes": lambda o: x.cache_sizes(o, workload(o), workload(o, 23), (0.0, 0.2, 1.0)),
+    "x4_cache_sizes": lambda o: x.cache_sizes(o, workload(o), workload(o, 23), tuple(i / 10 for i in range(11))),
     "x8_blocks": lambda o: x.blocks_read(o, workload(o, 23)),
     "x9_clones": x.clones,
     "x10_gate_counts": lambda o: x.gate_counts(o, workload(o)),

@@ -252,3 +252,12 @@ def test_workload_and_log_are_whole(campus, spark, sf):
     assert keys.workload(o).count() == 200
     events = spark.read.parquet(f"{sf}/events.parquet")
     assert experiments.log_requests(o, events).count() == events.where(F.get_json_object("props", "$.k").isNotNull()).count() > 80
+
+
+def test_cache_sizes_sweep_every_tenth(monkeypatch):
+    from routeweave.measure import experiments, keys
+
+    monkeypatch.setattr(keys, "overlay", lambda spark, sf_dir: None)
+    monkeypatch.setattr(keys, "workload", lambda o, seed=17: None)
+    monkeypatch.setattr(experiments, "cache_sizes", lambda o, q, train, shares: shares)
+    assert keys.QUERIES["x4_cache_sizes"](None, "") == tuple(i / 10 for i in range(11))
