@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import ctypes
 import functools
-import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -18,11 +17,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder that the cluster names; a temporary one only where none is set (tests)."""
+    """The shared folder that the cluster names in spark.checkpoint.dir; without one there is no place that all executors see."""
     shared = spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not shared:
-        shared = tempfile.mkdtemp(prefix="routeweave-")
-        spark.sparkContext.setCheckpointDir(shared)
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return shared.rstrip("/")
 
 
@@ -30,7 +28,17 @@ def materialize(df: DataFrame, name: str) -> DataFrame:
     """Cut the lineage by a table in the shared folder, so that lost executors cost no recomputation."""
     path = f"{scratch_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.scratch_path = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete tables that materialize() wrote, once nothing that is still to run reads them."""
+    for t in tables:
+        jvm, path = t.sparkSession.sparkContext._jvm, t.scratch_path
+        place = jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(t.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(place, True)
 
 
 def freeing(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:

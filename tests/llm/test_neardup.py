@@ -90,6 +90,21 @@ def test_repeated_rows_and_null_ids(spark):
     assert neardup.keep_one(frame).count() == 4
 
 
+def test_one_id_with_different_texts(spark):
+    a, b = " ".join(f"a{i}" for i in range(40)), " ".join(f"b{i}" for i in range(60))
+    frame = spark.createDataFrame([(0, a, "p"), (1, a, "q"), (1, b, "r"), (2, b + " c", "s"), (3, "x", "t")], "doc_id long, text string, source string")
+    assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in neardup.near_duplicates(frame).collect()) == [(0, 36, 0), (1, 36, 0), (1, 56, 0), (2, 57, 0), (3, 1, 3)]
+    assert sorted(r.source for r in neardup.keep_one(frame).collect()) == ["p", "r", "t"]
+
+
+@pytest.mark.parametrize("stretch", [40, 500_000])
+def test_long_runs_are_shortened_before_the_shuffle(spark, monkeypatch, stretch):
+    monkeypatch.setattr(neardup, "STRETCH", stretch)
+    monkeypatch.setattr(neardup, "LIGHT_LIST", 4)
+    rows = made(8, [4, 7, 9, 11, 60], 90, 2) + [(1000 + i, "s t u v w x y z") for i in range(60)]
+    assert ours(spark, rows) == brute(rows)
+
+
 def test_documents_table(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     rows = [(r.doc_id, r.text) for r in docs.select("doc_id", "text").collect()]
