@@ -217,10 +217,10 @@ def runs_of(key: np.ndarray) -> np.ndarray:
     return np.cumsum(np.append(False, key[1:] != key[:-1]))
 
 
-def shorten(key: np.ndarray, node: np.ndarray, n: np.ndarray) -> tuple[list[np.ndarray], list[np.ndarray]]:
+def shorten(key: np.ndarray, node: np.ndarray, n: np.ndarray, most: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
     """((key, node, n) that are left, (hub, node, need) of the sets taken out) of rows sorted by key, size and node.
 
-    Of a subset all sets go that are linked with its smallest one; of a long list all but the first, which is marked by a negative size. Rows that repeat a key's set go as well.
+    Of a subset all sets go that are linked with its smallest one; of a list of over `most` sets all but the first, which is marked by a negative size. Rows that repeat a key's set go as well.
     """
     fresh = np.append(True, (key[1:] != key[:-1]) | (node[1:] != node[:-1]) | (n[1:] < 0))
     key, node, n = key[fresh], node[fresh], n[fresh]
@@ -231,7 +231,7 @@ def shorten(key: np.ndarray, node: np.ndarray, n: np.ndarray) -> tuple[list[np.n
     size, hub = np.abs(n), np.abs(n)[lead]
     linked = (k > 0) & (-(-PERCENT * (size + hub) // (100 + PERCENT)) <= k)
     many = np.bincount(run)
-    long = (k == 0) & ((many > LIGHT_LIST) | (np.minimum.reduceat(n, begin) < 0))[run]
+    long = (k == 0) & ((many > most) | (np.minimum.reduceat(n, begin) < 0))[run]
     out = (linked | long) & (here != lead)
     links = [node[lead[out]], node[out], np.where(k[out] > 0, -1, 0)]
     n = np.where(long, -size, n)
@@ -259,7 +259,7 @@ def dealt(sets: DataFrame) -> DataFrame:
                     key = part & ~SIZE_BITS if mark == 0 else part
                     cols = [key, np.repeat(node[lo:hi], sizes[lo:hi]), np.repeat(n[lo:hi], sizes[lo:hi])]
                     order = np.lexsort((cols[1], cols[2], cols[0]))
-                    left, links = shorten(*(c[order] for c in cols))
+                    left, links = shorten(*(c[order] for c in cols), LIGHT_LIST)
                     # a link travels under its own set, so that no hub gathers rows
                     rows = [np.concatenate([left[0], links[1]]), np.concatenate([left[1], links[0]]), np.concatenate([left[2], np.zeros(len(links[0]), np.int64)]), np.concatenate([np.zeros(len(left[0]), np.int64), links[2]])]
                     yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in rows[:3]] + [pa.array(rows[3], pa.int32())], ["key", "node", "n", "need"])
@@ -267,12 +267,12 @@ def dealt(sets: DataFrame) -> DataFrame:
     return sets.where("rare IS NOT NULL OR subsets IS NOT NULL").select("node", "n", "rare", "subsets").mapInArrow(freeing(deal), "key long, node long, n long, need int")
 
 
-def short_pairs(key: np.ndarray, node: np.ndarray, n: np.ndarray) -> tuple[list[np.ndarray], ...]:
+def short_pairs(key: np.ndarray, node: np.ndarray, n: np.ndarray, most: int) -> tuple[list[np.ndarray], ...]:
     """(a, b, need) of all pairs of fitting sizes on short lists; need: common lists that make the pair a candidate."""
     a, b, need = [], [], []
     on = np.flatnonzero((key & SIZE_BITS) == 0)
     key, node, n = key[on], node[on], n[on]
-    for d in range(1, min(LIGHT_LIST, len(key))):
+    for d in range(1, min(most, len(key))):
         at = np.flatnonzero(key[d:] == key[:-d])
         if not len(at):
             break
@@ -290,10 +290,10 @@ def met(rows: DataFrame) -> DataFrame:
         held = [np.zeros(0, np.int64)] * 3  # the last key's sets: a short list, or the hub of a long one or of a subset with the sets that do not reach it
 
         def links(rows: list[np.ndarray], pairs: bool) -> tuple[list[np.ndarray], pa.RecordBatch]:
-            left, (a, b, need) = shorten(*rows)
+            left, (a, b, need) = shorten(*rows, LIGHT_LIST)
             a, b, need = [a], [b], [need]
             if pairs:
-                more = short_pairs(*(x[left[2] > 0] for x in left))
+                more = short_pairs(*(x[left[2] > 0] for x in left), LIGHT_LIST)
                 a, b, need = a + more[0], b + more[1], need + more[2]
             return left, pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b)), pa.array(np.concatenate(need).astype(np.int32))], ["a", "b", "need"])
 

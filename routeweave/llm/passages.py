@@ -3,21 +3,22 @@
 A window is WINDOW consecutive words. Any window holds one anchor: the phrase of ANCHOR words with the smallest hash in it (the leftmost of equals), so equal windows
 share their anchor.
 
-1. Confirm: anchors of all documents are dealt by hash; those of more than one document (or more than one place of it) recur.
-2. Compile: the phrases that recur in a stretch of documents go into an Aho-Corasick automaton; each stretch is one shard, with only the phrases that concern it.
-3. Stream: every whole text runs through its shard's automaton, which finds every place of each recurring phrase; windows whose anchor lies there are
-   the ones that can recur.
-4. Decide: runs of such windows are dealt by their anchor; of windows with equal 64-bit hash and equal anchor hash, all but the first by document and start cover words to remove. Repeats inside a stretch are settled before the
-   shuffle, so a passage of very many documents reaches one task at most once for each stretch.
-
-Defined results: null and empty texts have no words; a document without id takes no part and stays whole; rows that repeat an id and text are one document, neither is earlier;
-an empty table gives no rows; extra columns are ignored.
+1. Confirm: anchors of all documents are dealt by hash; those of more than one place recur. Runs of windows round recurring anchors are dealt by anchor, and each window that was seen before
+   asks an earlier place of it for its text. Repeats inside a stretch of documents are settled before the shuffle, so a passage of very many documents reaches one task at most
+   once for each stretch; and no place is asked by more than FAN others, later ones ask a later place.
+2. Compile: the asked documents give the words of each confirmed passage (neighbouring windows together) to the documents that asked, and the passages that concern a
+   stretch of documents become its shard, an Aho-Corasick automaton.
+3. Stream: every whole text runs through the automaton of its stretch, which finds every occurrence of each passage, word for word. Words of an occurrence later than the place that the
+   passage comes from go. Hashes only propose passages; what is removed is decided by the words that the automaton finds.
+
+Defined results: null and empty texts have no words; a document without id takes no part and stays whole; a document is an id with its text, so rows that repeat both are one
+document, neither is earlier, and texts of one id are told apart and ordered by a hash; an empty table gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import ahocorasick
 import numpy as np
@@ -32,6 +33,8 @@ from routeweave.llm.neardup import mix
 WINDOW = 20
 ANCHOR = 8
 STRETCH_BYTES = 1_000_000
+FAN = 1000
+WORD_HASH = xxh3_64_intdigest
 
 _SPAN = WINDOW - ANCHOR + 1
 # Fixed value: an odd constant from which the multipliers of word places are drawn.
@@ -61,207 +64,313 @@ class Stretch:
         self.doc = np.repeat(np.arange(len(texts)), [len(ws) for ws in split])
         self.first = np.concatenate([[0], np.cumsum([len(ws) for ws in split])]).astype(np.int64)
         self.ids = np.array(doc_ids, np.int64)
-        self.h = np.fromiter(map(xxh3_64_intdigest, self.words), np.uint64, len(self.words))
+        self.ver = np.array([version(t) for t in texts], np.int64)
+
+    def hash(self, word_hash: Callable[[bytes], int]) -> "Stretch":
+        """Windows and the place of each one's anchor."""
+        self.h = np.fromiter(map(word_hash, self.words), np.uint64, len(self.words))
         n = len(self.words) - WINDOW + 1
         if n <= 0:
             self.windows = self.place = np.zeros(0, np.int64)
             self.a = np.zeros(0, np.uint64)
-            return
+            return self
         self.windows = np.flatnonzero(self.doc[:n] == self.doc[WINDOW - 1 :])
         self.a = a = rolled(self.h, ANCHOR)
-        low = a[: n].copy()
+        low = a[:n].copy()
         at = np.zeros(n, np.int8)
         for j in range(1, _SPAN):
             less = a[j : j + n] < low
             low[less] = a[j : j + n][less]
             at[less] = j
         self.place = self.windows + at[self.windows]  # of each window's anchor
+        return self
+
 
-    def anchors(self) -> np.ndarray:
-        return np.unique(self.place)
+def version(text: bytes) -> int:
+    """Tells texts of one id apart."""
+    return xxh3_64_intdigest(text) >> 33
 
 
-def stretches(doc_ids: list, texts: pa.Array) -> Iterator[Stretch]:
-    """Texts leave the Arrow batch one by one, so only a stretch of them is held in Python."""
-    ids, raw, held = [], [], 0
-    for i, t in zip(doc_ids, texts, strict=True):
-        b = t.as_buffer().to_pybytes() if i is not None and t.is_valid else b""
+def stretches(doc_ids: list, texts: pa.Array, size: int) -> Iterator[tuple[list[int], Stretch]]:
+    """(rows, stretch). Texts leave the Arrow batch one by one, so only a stretch of them is held in Python."""
+    rows, raw, held = [], [], 0
+    for i, t in enumerate(texts):
+        b = t.as_buffer().to_pybytes() if doc_ids[i] is not None and t.is_valid else b""
         if not b:
             continue
-        if held + len(b) > STRETCH_BYTES and ids:
-            yield Stretch(ids, raw)
-            ids, raw, held = [], [], 0
-        ids.append(i)
+        if held + len(b) > size and rows:
+            yield rows, Stretch([doc_ids[r] for r in rows], raw)
+            rows, raw, held = [], [], 0
+        rows.append(i)
         raw.append(b)
         held += len(b)
-    if ids:
-        yield Stretch(ids, raw)
+    if rows:
+        yield rows, Stretch([doc_ids[r] for r in rows], raw)
 
 
 def longs(*columns: np.ndarray) -> list[pa.Array]:
     return [pa.array(c.view(np.int64) if c.dtype == np.uint64 else c.astype(np.int64)) for c in columns]
 
 
+def batch_of(names: str, *columns: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays(longs(*columns), names.split())
+
+
+def changes(*columns: np.ndarray) -> np.ndarray:
+    """Whether a row differs from the one before in any of the columns."""
+    new = np.zeros(len(columns[0]), bool)
+    new[:1] = True
+    for c in columns:
+        new[1:] |= c[1:] != c[:-1]
+    return new
+
+
 def recurring(docs: DataFrame) -> DataFrame:
-    """doc_id, anchor: the anchors that more than one document has, with each of their documents."""
+    """doc_id, anchor: the anchors of more than one place, with each of their documents.
+
+    A stretch sends one row for each of its anchors; other documents of it with the anchor are known to share it and need not meet the rest.
+    """
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch | None:
-        anchors, ids = [np.zeros(0, np.uint64)], [np.zeros(0, np.int64)]
-        for s in stretches(batch.column("doc_id").to_pylist(), batch.column("text")):
-            at = s.anchors()
-            pairs = np.unique(np.stack([s.a[at], s.ids[s.doc[at]].view(np.uint64)]), axis=1) if len(at) else np.zeros((2, 0), np.uint64)
-            anchors.append(pairs[0])
-            ids.append(pairs[1].view(np.int64))
-        return pa.RecordBatch.from_arrays(longs(np.concatenate(anchors), np.concatenate(ids)), ["anchor", "doc_id"])
+        out = [(np.zeros(0, np.int64),) * 4]
+        for _, s in stretches(batch.column("doc_id").to_pylist(), batch.column("text"), STRETCH_BYTES):
+            at = np.unique(s.hash(WORD_HASH).place)
+            if not len(at):
+                continue
+            a, ids = s.a[at].view(np.int64), s.ids[s.doc[at]]
+            order = np.lexsort((ids, a))
+            a, ids = a[order], ids[order]
+            new = changes(a)
+            many = np.bincount(np.cumsum(new) - 1)[np.cumsum(new) - 1] > 1
+            sure = many & changes(a, ids)
+            out.append((a[new], ids[new], many[new].astype(np.int64), a[new]))
+            out.append((a[sure], ids[sure], np.full(sure.sum(), 2), mix(ids[sure].view(np.uint64) ^ a[sure].view(np.uint64)).view(np.int64)))
+        return batch_of("anchor doc_id many to", *(np.concatenate(c) for c in zip(*out, strict=True)))
 
     def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last, given = None, False
+        last, given, marked = None, False, False  # the last row, whether it was given out, whether its anchor recurs in one stretch
         for batch in batches:
-            a, d = batch.column("anchor").to_numpy(), batch.column("doc_id").to_numpy()
+            a, d, many = (batch.column(c).to_numpy() for c in ("anchor", "doc_id", "many"))
+            if (many == 2).any():
+                yield batch_of("doc_id anchor", d[many == 2], a[many == 2])
+                a, d, many = (c[many < 2] for c in (a, d, many))
             if not len(a):
                 continue
             if last is not None:
-                a, d = np.append(last[0], a), np.append(last[1], d)
+                a, d, many = np.append(last[0], a), np.append(last[1], d), np.append(last[2], many)
             same = a[1:] == a[:-1]
             keep = np.append(False, same) | np.append(same, False)
-            was, given = given, bool(keep[-1])
-            if was:
+            keep &= many == 0  # the others are given out by their stretch
+            if given:
                 keep[0] = False
-            last = (a[-1:], d[-1:])
+            given = bool(keep[-1]) or (len(keep) == 1 and given)
+            last = (a[-1:], d[-1:], many[-1:])
             if keep.any():
-                yield pa.RecordBatch.from_arrays(longs(d[keep], a[keep]), ["doc_id", "anchor"])
+                yield batch_of("doc_id anchor", d[keep], a[keep])
 
-    rows = map_arrow(docs, kernel, "anchor long, doc_id long")
-    return rows.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(shared, "doc_id long, anchor long")
+    rows = map_arrow(docs, kernel, "anchor long, doc_id long, many long, to long")
+    return rows.repartition("to").select("anchor", "doc_id", "many").sortWithinPartitions("anchor").mapInArrow(shared, "doc_id long, anchor long")
 
 
-def located(s: Stretch, known: np.ndarray) -> np.ndarray:
-    """Windows whose anchor is a place of a recurring phrase, found by the stretch's automaton.
-
-    known: hashes of the anchors that recur elsewhere; those that recur within the stretch join them.
-    """
-    at = s.anchors()
-    if not len(at):
-        return s.windows
-    hashes, first, counts = np.unique(s.a[at], return_index=True, return_counts=True)
-    take = (counts > 1) | np.isin(hashes, known)
-    if not take.any():
-        return s.windows[:0]
-    text = (b" " + b" ".join(s.words) + b" ").decode()
-    sizes = np.fromiter(map(len, text[1:-1].split(" ")), np.int64, len(s.words))
-    begin = np.concatenate([[1], 1 + np.cumsum(sizes + 1)])  # of each word; the last is one past the end
-    automaton = ahocorasick.Automaton(ahocorasick.STORE_LENGTH)
-    for k in at[first[take]]:
-        automaton.add_word(text[begin[k] - 1 : begin[k + ANCHOR]])
-    automaton.make_automaton()
-    ends = np.fromiter((end for end, _ in automaton.iter(text)), np.int64)
-    found = np.zeros(len(s.words) + 1, bool)
-    found[np.searchsorted(begin, ends + 1) - ANCHOR] = True
-    return s.windows[found[s.place]]
+PLACE = "l_doc l_ver l_start"
 
 
 def occurrences(docs: DataFrame) -> DataFrame:
-    """to, doc_id, start, n, keys: runs of windows with one anchor that can recur.
+    """to, doc_id, ver, start, n, keys, l_doc, l_ver, l_start: runs of windows with one recurring anchor.
 
-    keys are the windows' hashes; without keys, equal windows of the same stretch come before all n of the run. to: the anchor's hash, or any number for runs without keys.
+    keys are the windows' hashes; without keys, all n windows have equal ones in their stretch that come before, from the place l_* on. to: the anchor's hash, or any number for runs without keys.
     """
     known = recurring(docs).groupBy("doc_id").agg(F.collect_list("anchor").alias("anchors"))
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-        out, keys = [(np.zeros(0, np.int64),) * 5], []
-        ids, anchors = batch.column("doc_id").to_pylist(), batch.column("anchors")
-        where = {i: k for k, i in enumerate(ids)}
-        for s in stretches(ids, batch.column("text")):
-            mine = anchors.take(pa.array([where[i] for i in s.ids.tolist()], pa.int64()))
-            w = located(s, np.unique(mine.flatten().to_numpy(zero_copy_only=False).astype(np.int64)).view(np.uint64))
+        out, keys = [(np.zeros(0, np.int64),) * 9], []
+        anchors = batch.column("anchors")
+        for rows, s in stretches(batch.column("doc_id").to_pylist(), batch.column("text"), STRETCH_BYTES):
+            hashes = anchors.take(pa.array(rows, pa.int64())).flatten().to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)
+            if not len(hashes):
+                continue
+            on = np.isin(s.hash(WORD_HASH).a[s.place], hashes)
+            w, place = s.windows[on], s.place[on]
             if not len(w):
                 continue
-            place = s.place[np.searchsorted(s.windows, w)]
             key, anchor = rolled(s.h, WINDOW)[w], s.a[place]
-            ids_, start = s.ids[s.doc[w]], w - s.first[s.doc[w]]
-            order = np.lexsort((start, ids_, anchor, key))
-            new = np.append(True, (np.diff(key[order]) != 0) | (np.diff(anchor[order]) != 0))
-            lead = order[np.flatnonzero(new)[np.cumsum(new) - 1]]
-            earlier = np.empty(len(w), bool)
-            earlier[order] = (ids_[order] != ids_[lead]) | (start[order] != start[lead])
-            cut = np.append(0, 1 + np.flatnonzero((np.diff(w) != 1) | (np.diff(s.doc[w]) != 0) | (np.diff(place) != 0) | (np.diff(earlier) != 0)))
+            ids, ver, start = s.ids[s.doc[w]], s.ver[s.doc[w]], w - s.first[s.doc[w]]
+            order = np.lexsort((start, ver, ids, anchor, key))
+            new = changes(key[order], anchor[order])
+            lead = np.empty(len(w), np.int64)
+            lead[order] = order[np.flatnonzero(new)[np.cumsum(new) - 1]]
+            earlier = (ids != ids[lead]) | (ver != ver[lead]) | (start != start[lead])
+            shift = np.where(earlier, w - w[lead], 0)
+            cut = np.flatnonzero(changes(w - np.arange(len(w)), s.doc[w], place, earlier, shift, np.where(earlier, s.doc[w[lead]], 0)))
             n = np.diff(np.append(cut, len(w)))
-            to = np.where(earlier[cut], mix(w[cut].astype(np.uint64)), anchor[cut])
-            out.append((to.view(np.int64), ids_[cut], start[cut], n, np.where(earlier[cut], 0, n)))
+            late = earlier[cut]
+            to = np.where(late, mix(w[cut].astype(np.uint64)), anchor[cut])
+            at = lead[cut]
+            out.append((to.view(np.int64), ids[cut], ver[cut], start[cut], n, np.where(late, 0, n), *(np.where(late, c[at], 0) for c in (ids, ver, start))))
             keys.append(key[~earlier].view(np.int64))
-        to, ids_, start, n, held = (np.concatenate(c) for c in zip(*out, strict=True))
+        to, ids, ver, start, n, held, *place = (np.concatenate(c) for c in zip(*out, strict=True))
         lists = pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(held)), pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int64), *keys])))
-        return pa.RecordBatch.from_arrays([*longs(to, ids_, start, n), lists], ["to", "doc_id", "start", "n", "keys"])
+        return pa.RecordBatch.from_arrays([*longs(to, ids, ver, start, n), lists, *longs(*place)], ["to", "doc_id", "ver", "start", "n", "keys", *PLACE.split()])
 
     with_known = docs.join(known.hint("shuffle_hash"), "doc_id", "left")
-    return map_arrow(with_known, kernel, "to long, doc_id long, start long, n long, keys array<long>")
+    return map_arrow(with_known, kernel, "to long, doc_id long, ver long, start long, n long, keys array<long>, l_doc long, l_ver long, l_start long")
+
+
+REQUEST = "l_doc l_ver l_start n t_doc t_ver t_start"
+
+
+def joined(*cols: np.ndarray) -> list[np.ndarray]:
+    """Requests (as REQUEST) with neighbouring and overlapping ones of one target and shift as one."""
+    l_doc, l_ver, l_start, n, t_doc, t_ver, t_start = cols
+    order = np.lexsort((t_start, t_start - l_start, l_ver, l_doc, t_ver, t_doc))
+    l_doc, l_ver, l_start, n, t_doc, t_ver, t_start = (c[order] for c in cols)
+    if not len(n):
+        return [l_doc, l_ver, l_start, n, t_doc, t_ver, t_start]
+    new = changes(l_doc, l_ver, t_doc, t_ver, t_start - l_start)
+    group = np.cumsum(new) - 1
+    wide = int((t_start + n).max()) + 1
+    reach = np.maximum.accumulate(group * wide + t_start + n) - group * wide  # furthest end so far in the group
+    new[1:] |= t_start[1:] > reach[:-1]
+    at = np.flatnonzero(new)
+    end = reach[np.append(at[1:], len(n)) - 1]
+    return [c[at] for c in (l_doc, l_ver, l_start)] + [end - t_start[at]] + [c[at] for c in (t_doc, t_ver, t_start)]
 
 
-def repeats(found: DataFrame) -> DataFrame:
-    """doc_id, start of the windows of which an equal one starts earlier. Equal windows have equal hashes and equal anchors."""
+def requests(found: DataFrame) -> DataFrame:
+    """REQUEST rows: n windows of a target document from t_start on are equal to those of an earlier place from l_start on."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lead = None  # of the run that reaches into the next batch
+        lead, seen = None, 0  # the place to ask of the window that reaches into the next batch, and how many it has had
         for batch in batches:
-            n = batch.column("n").to_numpy()
             early = batch.column("key").is_null().to_numpy(zero_copy_only=False)
-            cols = [batch.column(c).to_numpy(zero_copy_only=False) for c in ("key", "to", "doc_id", "start")]
+            cols = {c: batch.column(c).to_numpy(zero_copy_only=False) for c in ("doc_id", "ver", "start", "n", *PLACE.split())}
             if early.any():
-                size = n[early]
-                step = np.arange(size.sum()) - np.repeat(np.cumsum(size) - size, size)
-                yield pa.RecordBatch.from_arrays(longs(np.repeat(cols[2][early], size), np.repeat(cols[3][early], size) + step), ["doc_id", "start"])
-            cols = [batch.column("key").drop_null().to_numpy(), *(c[~early] for c in cols[1:])]
-            if not len(cols[0]):
+                yield batch_of(REQUEST, *joined(*(cols[c][early] for c in (*PLACE.split(), "n", "doc_id", "ver", "start"))))
+            key, to = batch.column("key").drop_null().to_numpy(), batch.column("to").to_numpy()[~early]
+            ids, ver, start = (cols[c][~early] for c in ("doc_id", "ver", "start"))
+            if not len(key):
                 continue
+            before = np.zeros(len(key), np.int64)
             if lead is not None:
-                cols = [np.append(x, c) for x, c in zip(lead, cols, strict=True)]
-            key, to, ids, start = cols
-            new = np.append(True, (key[1:] != key[:-1]) | (to[1:] != to[:-1]))
+                key, to, ids, ver, start = (np.append(x, c) for x, c in zip(lead, (key, to, ids, ver, start), strict=True))
+                before = np.zeros(len(key), np.int64)
+                before[(key == key[0]) & (to == to[0])] = seen
+            new = changes(key, to)
             first = np.flatnonzero(new)[np.cumsum(new) - 1]
-            later = (ids != ids[first]) | (start != start[first])
-            lead = [c[first[-1]] for c in cols]
-            yield pa.RecordBatch.from_arrays(longs(ids[later], start[later]), ["doc_id", "start"])
+            at = np.arange(len(key)) - first + before
+            # each FAN-th place is the one to ask from there on; the first row here stands for the last such place
+            ask = first + np.maximum(np.maximum(at - 1, 0) // FAN * FAN - before, 0)
+            later = (ids != ids[ask]) | (ver != ver[ask]) | (start != start[ask])
+            tail = int(first[-1])
+            total = len(key) - tail + int(before[tail])  # rows of the last window so far
+            leader = tail + max((total - 1) // FAN * FAN - int(before[tail]), 0)
+            lead, seen = (key[leader], to[leader], ids[leader], ver[leader], start[leader]), total - 1
+            yield batch_of(REQUEST, *joined(ids[ask][later], ver[ask][later], start[ask][later], np.ones(later.sum(), np.int64), ids[later], ver[later], start[later]))
 
-    dealt = found.repartition("to").select("to", "doc_id", "start", "n", F.posexplode_outer("keys").alias("pos", "key"))
-    rows = dealt.select("to", "doc_id", (F.col("start") + F.coalesce("pos", F.lit(0))).alias("start"), "n", "key")
-    return rows.sortWithinPartitions("to", "key", "doc_id", "start").mapInArrow(kernel, "doc_id long, start long")
+    dealt = found.repartition("to").select("to", "doc_id", "ver", "start", "n", F.posexplode_outer("keys").alias("pos", "key"), *PLACE.split())
+    rows = dealt.withColumn("start", F.col("start") + F.coalesce("pos", F.lit(0))).drop("pos")
+    shape = ", ".join(f"{c} long" for c in REQUEST.split())
+    return rows.sortWithinPartitions("to", "key", "doc_id", "ver", "start").mapInArrow(kernel, shape)
 
 
-def removals(docs: DataFrame) -> DataFrame:
-    """doc_id, starts of the windows to remove."""
-    return repeats(occurrences(docs)).groupBy("doc_id").agg(F.collect_list("start").alias("starts"))
+PASSAGE = "t_doc long, l_doc long, l_ver long, l_start long, passage string"
 
 
-def kept_words(text: str | None, starts: list[int] | np.ndarray | None) -> tuple[int, list[bytes]]:
-    """Number of words, and the words that no removed window covers."""
-    words = (text or "").encode().split()
-    if starts is None or not len(starts):
-        return len(words), words
-    edge = np.zeros(len(words) + 1, np.int64)
-    starts = np.unique(np.asarray(starts, np.int64))
-    edge[starts] += 1
-    np.subtract.at(edge, np.minimum(starts + WINDOW, len(words)), 1)
-    gone = np.cumsum(edge[:-1]) > 0
-    return len(words), [w for w, g in zip(words, gone.tolist(), strict=True) if not g]
+def passages(docs: DataFrame, asked: DataFrame) -> DataFrame:
+    """PASSAGE rows: the words of each confirmed passage, from the document that holds it to one that asked."""
+    fields = REQUEST.split()[1:]
+    lists = asked.groupBy(F.col("l_doc").alias("doc_id")).agg(F.collect_list(F.struct(*fields)).alias("asked"))
+
+    def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
+        out, texts = [(np.zeros(0, np.int64),) * 4], []
+        for doc_id, text, mine in zip(batch.column("doc_id").to_pylist(), batch.column("text"), batch.column("asked"), strict=True):
+            raw = text.as_buffer().to_pybytes() if text.is_valid else b""
+            rows = mine.values.flatten()
+            l_ver, l_start, n, t_doc, t_ver, t_start = (c.to_numpy() for c in rows)
+            own = l_ver == version(raw)
+            if not own.any():
+                continue
+            words = raw.split()
+            cols = joined(np.full(own.sum(), doc_id), *(c[own] for c in (l_ver, l_start, n, t_doc, t_ver, t_start)))
+            _, l_ver, l_start, n, t_doc, *_ = cols
+            same = np.unique(np.stack([t_doc, l_start, n]), axis=1)  # a passage that the target has twice
+            t_doc, l_start, n = same
+            out.append((t_doc, np.full(len(n), doc_id), np.full(len(n), l_ver[0]), l_start))
+            made: dict[tuple[int, int], str] = {}
+            for at, k in zip(l_start.tolist(), n.tolist(), strict=True):
+                if (at, k) not in made:
+                    made[at, k] = b" ".join(words[at : at + k + WINDOW - 1]).decode()
+                texts.append(made[at, k])
+        return pa.RecordBatch.from_arrays([*longs(*(np.concatenate(c) for c in zip(*out, strict=True))), pa.array(texts, pa.string())], ["t_doc", *PLACE.split(), "passage"])
+
+    return map_arrow(docs.join(lists.hint("shuffle_hash"), "doc_id"), kernel, PASSAGE)
+
+
+def compiled(found: pa.Array) -> tuple[ahocorasick.Automaton, np.ndarray] | None:
+    """The automaton of a stretch's passages; (words, l_doc, l_ver, l_start) of each, of the earliest place where several give the same words."""
+    at: dict[str, tuple[int, int, int]] = {}
+    for doc, ver, start, text in zip(*(c.to_pylist() for c in found.flatten()), strict=True):
+        if text not in at or (doc, ver, start) < at[text]:
+            at[text] = (doc, ver, start)
+    if not at:
+        return None
+    automaton = ahocorasick.Automaton(ahocorasick.STORE_INTS)
+    for i, text in enumerate(at):
+        automaton.add_word(f" {text} ", i)
+    automaton.make_automaton()
+    return automaton, np.array([(text.count(" ") + 1, *place) for text, place in at.items()], np.int64)
+
+
+def covered(s: Stretch, shard: tuple[ahocorasick.Automaton, np.ndarray] | None) -> np.ndarray:
+    """Which words of a stretch lie in an occurrence of a passage later than the place that the passage comes from."""
+    edge = np.zeros(len(s.words) + 1, np.int64)
+    if shard is None or not s.words:
+        return edge[:-1] > 0
+    automaton, known = shard
+    # each document between blanks and ended by a line break, so that no passage reaches over it
+    text = "".join(f" {' '.join(w.decode() for w in s.words[lo:hi])} \n" for lo, hi in zip(s.first, s.first[1:], strict=False) if hi > lo)
+    sizes = np.fromiter((len(w.decode()) for w in s.words), np.int64, len(s.words))
+    last = np.append(s.doc[1:] != s.doc[:-1], True)
+    ends = 1 + np.cumsum(sizes + 1 + 2 * last) - 1 - 2 * last  # of the blank behind each word
+    hits = np.array(list(automaton.iter(text)), np.int64).reshape(-1, 2)
+    word = np.searchsorted(ends, hits[:, 0])
+    n, l_doc, l_ver, l_start = known[hits[:, 1]].T
+    begin = word - n + 1
+    doc = s.doc[begin]
+    ids, ver, start = s.ids[doc], s.ver[doc], begin - s.first[doc]
+    later = (ids > l_doc) | (ids == l_doc) & ((ver > l_ver) | (ver == l_ver) & (start > l_start))
+    np.add.at(edge, begin[later], 1)
+    np.subtract.at(edge, word[later] + 1, 1)
+    return np.cumsum(edge[:-1]) > 0
 
 
 def dedup(docs: DataFrame) -> DataFrame:
     """doc_id, n_words, n_removed, text (the kept words) of every row."""
-    return _apply(docs, lambda n, kept: (n, n - len(kept), b" ".join(kept).decode()), "text")
+    return _apply(docs, bytes.decode, "text")
 
 
 def digest(docs: DataFrame) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 of every row."""
-    return _apply(docs, lambda n, kept: (n, n - len(kept), hashlib.sha256(b" ".join(kept)).hexdigest()), "kept_sha256")
+    return _apply(docs, lambda kept: hashlib.sha256(kept).hexdigest(), "kept_sha256")
 
 
-def _apply(docs: DataFrame, row, last: str) -> DataFrame:
+def _apply(docs: DataFrame, made, last: str) -> DataFrame:
     docs = docs.select("doc_id", "text")
-    gone = removals(docs)
+    confirmed = passages(docs, requests(occurrences(docs)))
+    lists = confirmed.groupBy(F.col("t_doc").alias("doc_id")).agg(F.collect_list(F.struct(*PLACE.split(), "passage")).alias("found"))
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-        rows = [row(*kept_words(t.as_py(), s.values.to_numpy() if s.is_valid else None)) for t, s in zip(batch.column("text"), batch.column("starts"), strict=True)]
-        n, removed, text = zip(*rows, strict=True)
-        return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(text, pa.string())], ["doc_id", "n_words", "n_removed", last])
-
-    return map_arrow(docs.join(gone.hint("shuffle_hash"), "doc_id", "left"), kernel, f"doc_id long, n_words long, n_removed long, {last} string")
+        ids, text, found = batch.column("doc_id"), batch.column("text"), batch.column("found")
+        n, removed, rest = [0] * batch.num_rows, [0] * batch.num_rows, [b""] * batch.num_rows
+        for i, known in enumerate(ids.is_valid().to_pylist()):
+            if not known and text[i].is_valid:
+                kept = text[i].as_buffer().to_pybytes().split()
+                n[i], rest[i] = len(kept), b" ".join(kept)
+        for rows, s in stretches(ids.to_pylist(), text, STRETCH_BYTES):
+            gone = covered(s, compiled(found.take(pa.array(rows, pa.int64())).flatten())).tolist()
+            for r, lo, hi in zip(rows, s.first.tolist(), s.first[1:].tolist(), strict=False):
+                kept = [w for w, g in zip(s.words[lo:hi], gone[lo:hi], strict=True) if not g]
+                n[r], removed[r], rest[r] = hi - lo, hi - lo - len(kept), b" ".join(kept)
+        return pa.RecordBatch.from_arrays([ids, pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(map(made, rest), pa.string())], ["doc_id", "n_words", "n_removed", last])
+
+    return map_arrow(docs.join(lists.hint("shuffle_hash"), "doc_id", "left"), kernel, f"doc_id long, n_words long, n_removed long, {last} string")

@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import zlib
 
 import pytest
 
@@ -57,6 +58,44 @@ def test_repeated_rows_and_null_ids(spark):
     assert sorted((r.doc_id or 0, r.n_removed) for r in passages.dedup(frame).collect()) == [(0, 0), (1, 0), (1, 0), (2, 30)]
 
 
+def test_one_id_with_different_texts(spark):
+    a, b = " ".join(f"a{i}" for i in range(60)), " ".join(f"b{i}" for i in range(60))
+    frame = spark.createDataFrame([(1, a), (2, a), (2, b), (3, b + " z")], "doc_id long, text string")
+    assert sorted((r.doc_id, r.n_removed, r.text[:2]) for r in passages.dedup(frame).collect()) == [(1, 0, "a0"), (2, 0, "b0"), (2, 60, ""), (3, 60, "z")]
+
+
+@pytest.mark.parametrize("fan", [2, 3])
+def test_many_copies_ask_a_few_each(spark, monkeypatch, fan):
+    monkeypatch.setattr(passages, "FAN", fan)
+    monkeypatch.setattr(passages, "STRETCH_BYTES", 100)
+    p = " ".join(f"p{i}" for i in range(45))
+    rows = [(i, f"u{i} " * (i % 3) + p[: 130 + i] + f" v{i}") for i in range(120)]
+    assert ours(spark, rows) == brute(rows)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        assert ours(spark, rows) == brute(rows)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def test_words_decide_not_hashes(spark, monkeypatch):
+    """All words of one first letter get one hash, so that windows of different words look equal; the automaton still removes only passages that are there word for word."""
+    import numpy as np
+
+    monkeypatch.setattr(passages, "WORD_HASH", lambda w: zlib.crc32(w[:1]) * 0x9E3779B97F4A7C15 % 2**64)
+    letters = [chr(97 + int(x)) for x in np.random.default_rng(2).integers(0, 26, 60)]
+    one, two = (" ".join(f"{c}{k}" for c in letters) for k in (1, 2))
+    rows = [(1, one), (2, two), (3, one + " x"), (4, "y " + one)]
+    assert ours(spark, rows) == brute(rows)
+
+
+def test_no_automaton_no_removal(spark, monkeypatch):
+    rows = [(i, " ".join(f"w{k}" for k in range(30))) for i in range(4)]
+    assert sum(x[1] for x in ours(spark, rows).values()) == 90
+    monkeypatch.setattr(passages, "compiled", lambda found: None)
+    assert sum(x[1] for x in ours(spark, rows).values()) == 0
+
+
 def test_documents_table(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     rows = [(r.doc_id, r.text) for r in docs.select("doc_id", "text").collect()]
