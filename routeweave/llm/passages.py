@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh3_64_intdigest
 
-from routeweave.llm.common import map_arrow
+from routeweave.llm.common import freeing, map_arrow
 from routeweave.llm.neardup import mix
 
 WINDOW = 20
@@ -131,8 +131,8 @@ def recurring(docs: DataFrame) -> DataFrame:
     A stretch sends one row for each of its anchors; other documents of it with the anchor are known to share it and need not meet the rest.
     """
 
-    def kernel(batch: pa.RecordBatch) -> pa.RecordBatch | None:
-        out = [(np.zeros(0, np.int64),) * 4]
+    def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
+        out = [(np.zeros(0, np.int64),) * 3]
         for _, s in stretches(batch.column("doc_id").to_pylist(), batch.column("text"), STRETCH_BYTES):
             at = np.unique(s.hash(WORD_HASH).place)
             if not len(at):
@@ -143,16 +143,17 @@ def recurring(docs: DataFrame) -> DataFrame:
             new = changes(a)
             many = np.bincount(np.cumsum(new) - 1)[np.cumsum(new) - 1] > 1
             sure = many & changes(a, ids)
-            out.append((a[new], ids[new], many[new].astype(np.int64), a[new]))
-            out.append((a[sure], ids[sure], np.full(sure.sum(), 2), mix(ids[sure].view(np.uint64) ^ a[sure].view(np.uint64)).view(np.int64)))
-        return batch_of("anchor doc_id many to", *(np.concatenate(c) for c in zip(*out, strict=True)))
+            one = np.flatnonzero(new)[np.argsort(ids[new], kind="stable")]  # rows of one document stay together
+            out.append((a[one], ids[one], many[one].astype(np.int64)))
+            out.append((ids[sure], a[sure], np.full(sure.sum(), 2)))  # dealt by document
+        return batch_of("key other many", *(np.concatenate(c) for c in zip(*out, strict=True)))
 
     def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last, given, marked = None, False, False  # the last row, whether it was given out, whether its anchor recurs in one stretch
         for batch in batches:
-            a, d, many = (batch.column(c).to_numpy() for c in ("anchor", "doc_id", "many"))
+            a, d, many = (batch.column(c).to_numpy() for c in ("key", "other", "many"))
             if (many == 2).any():
-                yield batch_of("doc_id anchor", d[many == 2], a[many == 2])
+                yield batch_of("doc_id anchor", a[many == 2], d[many == 2])
                 a, d, many = (c[many < 2] for c in (a, d, many))
             if not len(a):
                 continue
@@ -168,8 +169,8 @@ def recurring(docs: DataFrame) -> DataFrame:
             if keep.any():
                 yield batch_of("doc_id anchor", d[keep], a[keep])
 
-    rows = map_arrow(docs, kernel, "anchor long, doc_id long, many long, to long")
-    return rows.repartition("to").select("anchor", "doc_id", "many").sortWithinPartitions("anchor").mapInArrow(shared, "doc_id long, anchor long")
+    rows = map_arrow(docs, kernel, "key long, other long, many long")
+    return rows.repartition("key").sortWithinPartitions("key").mapInArrow(freeing(shared), "doc_id long, anchor long")
 
 
 PLACE = "l_doc l_ver l_start"
@@ -270,7 +271,7 @@ def requests(found: DataFrame) -> DataFrame:
     dealt = found.repartition("to").select("to", "doc_id", "ver", "start", "n", F.posexplode_outer("keys").alias("pos", "key"), *PLACE.split())
     rows = dealt.withColumn("start", F.col("start") + F.coalesce("pos", F.lit(0))).drop("pos")
     shape = ", ".join(f"{c} long" for c in REQUEST.split())
-    return rows.sortWithinPartitions("to", "key", "doc_id", "ver", "start").mapInArrow(kernel, shape)
+    return rows.sortWithinPartitions("to", "key", "doc_id", "ver", "start").mapInArrow(freeing(kernel), shape)
 
 
 PASSAGE = "t_doc long, l_doc long, l_ver long, l_start long, passage string"
@@ -356,7 +357,8 @@ def digest(docs: DataFrame) -> DataFrame:
 
 def _apply(docs: DataFrame, made, last: str) -> DataFrame:
     docs = docs.select("doc_id", "text")
-    confirmed = passages(docs, requests(occurrences(docs)))
+    own = docs.where("doc_id IS NOT NULL")  # one exchange of the texts serves all three joins
+    confirmed = passages(own, requests(occurrences(own)))
     lists = confirmed.groupBy(F.col("t_doc").alias("doc_id")).agg(F.collect_list(F.struct(*PLACE.split(), "passage")).alias("found"))
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -373,4 +375,7 @@ def _apply(docs: DataFrame, made, last: str) -> DataFrame:
                 n[r], removed[r], rest[r] = hi - lo, hi - lo - len(kept), b" ".join(kept)
         return pa.RecordBatch.from_arrays([ids, pa.array(n, pa.int64()), pa.array(removed, pa.int64()), pa.array(map(made, rest), pa.string())], ["doc_id", "n_words", "n_removed", last])
 
-    return map_arrow(docs.join(lists.hint("shuffle_hash"), "doc_id", "left"), kernel, f"doc_id long, n_words long, n_removed long, {last} string")
+    with_found = own.join(lists.hint("shuffle_hash"), "doc_id", "left")
+    without = docs.where("doc_id IS NULL").withColumn("found", F.lit(None).cast(with_found.schema["found"].dataType))
+    shape = f"doc_id long, n_words long, n_removed long, {last} string"
+    return map_arrow(with_found, kernel, shape).unionByName(map_arrow(without, kernel, shape))
