@@ -50,6 +50,7 @@ BROADCAST_IDS = 1_000_000
 MOST_LIGHT = 10
 LIST_COST = 4  # of a list entry (sort, pairs, unit of work), in subset rows
 STRETCH = 500_000  # keys that are looked through together before the shuffle
+CERTAIN = -(1 << 62)  # in the place of a size: the row is a link that is certain
 SIZE_BITS = 31  # of a subset's key: the subset's size; 0 marks an inverted list
 
 # Odd multipliers of the word hashes of a shingle, by place.
@@ -241,7 +242,7 @@ def shorten(key: np.ndarray, node: np.ndarray, n: np.ndarray, most: int) -> tupl
 
 
 def dealt(sets: DataFrame) -> DataFrame:
-    """key, node, n: one row for each subset or list of a set; n = 0 marks a link (key, node) that is found already, of a list if `need` is 0, else certain."""
+    """key, node, n: one row for each subset or list of a set; n = 0 (of a long list) or CERTAIN marks a link (key, node) that is found already."""
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -260,11 +261,12 @@ def dealt(sets: DataFrame) -> DataFrame:
                     cols = [key, np.repeat(node[lo:hi], sizes[lo:hi]), np.repeat(n[lo:hi], sizes[lo:hi])]
                     order = np.lexsort((cols[1], cols[2], cols[0]))
                     left, links = shorten(*(c[order] for c in cols), LIGHT_LIST)
+                    beside = np.argsort(left[1], kind="stable")  # rows of one set side by side take less room
                     # a link travels under its own set, so that no hub gathers rows
-                    rows = [np.concatenate([left[0], links[1]]), np.concatenate([left[1], links[0]]), np.concatenate([left[2], np.zeros(len(links[0]), np.int64)]), np.concatenate([np.zeros(len(left[0]), np.int64), links[2]])]
-                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in rows[:3]] + [pa.array(rows[3], pa.int32())], ["key", "node", "n", "need"])
+                    rows = [(*(c[beside] for c in left),), (links[1], links[0], np.where(links[2] < 0, CERTAIN, 0))]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*rows, strict=True)], ["key", "node", "n"])
 
-    return sets.where("rare IS NOT NULL OR subsets IS NOT NULL").select("node", "n", "rare", "subsets").mapInArrow(freeing(deal), "key long, node long, n long, need int")
+    return sets.where("rare IS NOT NULL OR subsets IS NOT NULL").select("node", "n", "rare", "subsets").mapInArrow(freeing(deal), "key long, node long, n long")
 
 
 def short_pairs(key: np.ndarray, node: np.ndarray, n: np.ndarray, most: int) -> tuple[list[np.ndarray], ...]:
@@ -298,10 +300,10 @@ def met(rows: DataFrame) -> DataFrame:
             return left, pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b)), pa.array(np.concatenate(need).astype(np.int32))], ["a", "b", "need"])
 
         for batch in batches:
-            key, node, n, need = (batch.column(c).to_numpy() for c in ("key", "node", "n", "need"))
-            done = n == 0
+            key, node, n = (batch.column(c).to_numpy() for c in ("key", "node", "n"))
+            done = (n == 0) | (n == CERTAIN)
             if done.any():
-                yield pa.RecordBatch.from_arrays([pa.array(node[done]), pa.array(key[done]), pa.array(need[done])], ["a", "b", "need"])
+                yield pa.RecordBatch.from_arrays([pa.array(node[done]), pa.array(key[done]), pa.array(np.where(n[done] < 0, -1, 0).astype(np.int32))], ["a", "b", "need"])
             cols = [np.append(h, c[~done]) for h, c in zip(held, (key, node, n), strict=True)]
             if not len(cols[0]):
                 continue
