@@ -1,12 +1,13 @@
 """Personal data in texts: fixed base patterns plus spans added by weak supervision.
 
 Base spans (email, ip, card, phone) follow fixed rules and always stay. Wider candidates of other kinds (secret, ssn, iban, localphone,
-person) are judged by labelers of three families: strict patterns, gazetteers and the words before the span. Their votes are counted by pattern over all documents;
+person) are judged by labelers of three families: strict patterns, gazetteers, and what stands before the span (its words, an assignment). Their votes are counted by pattern over all documents;
 expectation-maximisation turns the counts into the reliability of each labeler and a posterior for each pattern of votes; a logistic span classifier is then trained on those
 posteriors, with EXAMPLES spans at most for each kind and pattern of votes (weighted by the pattern's full count), and decides which candidates become spans.
 
 Defined results: null and empty text have no span; repeated rows are judged each for itself; positions are code points, ends
-exclusive; candidates that overlap a base span are dropped; an empty table gives no rows.
+exclusive; candidates that overlap a base span or a candidate of an earlier kind are dropped; extra columns are ignored by find() and kept by mask(); a table without candidates adds none; an empty table gives no rows.
+The work on a text is linear in its length but for sorting its spans.
 """
 
 from __future__ import annotations
@@ -18,7 +19,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from routeweave.llm.common import map_arrow, materialize
@@ -39,34 +40,40 @@ PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 
 # Candidates of the other kinds and the strict form of each.
 WIDE = {
-    "secret": re.compile(r"(?<![A-Za-z0-9])(?:[A-Z0-9]{16,64}|(?:sk|pk|ghp|gho|xox[bp])[_-][A-Za-z0-9_-]{16,})(?![A-Za-z0-9])"),
+    "secret": re.compile(r"(?<![A-Za-z0-9_+/-])[A-Za-z0-9_+/-]{16,}+={0,2}"),
     "ssn": re.compile(r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"),
     "iban": re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}(?![A-Za-z0-9])"),
     "localphone": re.compile(r"(?<![0-9+])(?:\([0-9]{3}\)[ ]?|[0-9]{3}[ .-])[0-9]{3}[ .-][0-9]{4}(?![0-9])"),
     "person": re.compile(r"\b(?:Mr|Mrs|Ms|Dr|Prof)\.? [A-Z][a-z]+(?: [A-Z][a-z]+)?"),
 }
 STRICT = {
-    "secret": re.compile(r"AKIA[0-9A-Z]{16}|(?:sk|pk|ghp|gho|xox[bp])[_-].*"),
+    "secret": re.compile(r"AKIA[0-9A-Z]{16}|(?:sk|pk|ghp|gho|xox[bp])[_-].*|eyJ.*|[0-9a-f]{32}|[0-9a-f]{40}|[0-9a-f]{64}|[0-9A-F]{32}|[0-9A-F]{40}|[0-9A-F]{64}|(?=.*[a-z])(?=.*[A-Z])(?=.*[0-9])[A-Za-z0-9+/_-]{20,}={0,2}"),
     "ssn": re.compile(r"(?!000|666|9)[0-9]{3}-(?!00)[0-9]{2}-(?!0000)[0-9]{4}"),
     "iban": re.compile(r"[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}"),
     "localphone": re.compile(r"\(?[2-9][0-9]{2}\)?[ .-]?[2-9][0-9]{2}[ .-][0-9]{4}"),
     "person": re.compile(r"(?:Mr|Mrs|Ms|Dr|Prof)\. [A-Z][a-z]{2,}(?: [A-Z][a-z]{2,})?"),
 }
 
+# A value that something is set to, and names of things that are set to secrets.
+ASSIGNED = re.compile(r"""[=:][ \t]{0,3}["']?([^\s"',;]{8,128})""")
+SETTING = re.compile(r"""(?:key|token|secret|password|passwd|pwd|credential|auth)s?["']?[ \t]{0,3}\Z""", re.I)
+BEFORE_VALUE = re.compile(r"""[=:][ \t]{0,3}["']?\Z""")
+PIECES = re.compile(r"[A-Za-z]+")
+
 # Gazetteers.
 IBAN_COUNTRIES = frozenset("AT BE BG CH CY CZ DE DK EE ES FI FR GB GR HR HU IE IT LT LU LV MT NL NO PL PT RO SE SI SK".split())
 FIRST_NAMES = frozenset("anna anne carlos david elena emma hans james jean john juan julia laura louis luis maria marie martin mary michael paul peter robert sarah thomas".split())
-SECRET_HEADS = ("AKIA", "ASIA", "sk_", "sk-", "pk_", "ghp_", "gho_", "xox")
+SECRET_HEADS = ("AKIA", "ASIA", "sk_", "sk-", "pk_", "ghp_", "gho_", "xox", "eyJ")
 AREA_WORDS = frozenset("200 201 202 203 205 212 213 215 301 303 305 310 312 404 415 503 510 555 602 617 702 713 800 888".split())
 CONTEXT_WORDS = {
-    "secret": ("key", "token", "secret", "password", "credential", "aws", "api"),
+    "secret": ("key", "token", "secret", "password", "credential", "password", "passwd", "pwd", "auth", "aws", "api"),
     "ssn": ("ssn", "social", "security"),
     "iban": ("iban", "account", "konto", "compte", "cuenta", "bank"),
     "localphone": ("phone", "call", "tel", "mobile", "fax", "contact"),
     "person": ("name", "by", "from", "contact", "dear", "signed"),
 }
-AGAINST_WORDS = ("order", "item", "no.", "part", "serial", "version", "isbn", "sku", "page")
-LABELERS = ("strict", "gazetteer", "context", "against", "check")
+AGAINST_WORDS = ("order", "item", "no.", "part", "serial", "version", "isbn", "sku", "page", "commit", "sha1", "sha256", "md5", "checksum", "http")
+LABELERS = ("strict", "gazetteer", "context", "against", "check", "assigned")
 
 
 def luhn(digits: str) -> bool:
@@ -126,13 +133,18 @@ def _iban_ok(s: str) -> bool:
     return int("".join(str(int(c, 36)) for c in s[4:] + s[:4])) % 97 == 1
 
 
+def _wordy(span: str) -> bool:
+    """Mostly words, as paths and names of files are."""
+    return 2 * sum(len(w) for w in PIECES.findall(span) if len(w) > 3 and (w[1:].islower() or w.isupper())) > len(span)
+
+
 def votes(kind: str, span: str, before: str) -> tuple[int, ...]:
     """1 for, -1 against, 0 none, of each labeler."""
     low = before.lower()
     if kind == "iban":
         known, check = (1 if span[:2] in IBAN_COUNTRIES else -1), (1 if _iban_ok(span) else -1)
     elif kind == "secret":
-        known, check = (1 if span.startswith(SECRET_HEADS) else 0), (1 if _entropy(span) > 3.2 and any(c.isdigit() for c in span) and not span.isdigit() else -1)
+        known, check = (1 if span.startswith(SECRET_HEADS) else -1 if _wordy(span) else 0), (1 if _entropy(span) > 2.8 and _DIGIT.search(span) else -1)
     elif kind == "localphone":
         known, check = (1 if _digits(span)[:3] in AREA_WORDS else 0), (1 if len(set(_digits(span))) > 2 else -1)
     elif kind == "ssn":
@@ -140,34 +152,55 @@ def votes(kind: str, span: str, before: str) -> tuple[int, ...]:
     else:
         known, check = (1 if any(w.lower() in FIRST_NAMES for w in span.split()[1:]) else 0), (1 if len(span) > 7 else -1)
     return (
-        1 if STRICT[kind].fullmatch(span) else -1,
+        1 if STRICT[kind].fullmatch(span) and not (kind == "secret" and known < 0) else -1,
         known,
         1 if any(w in low for w in CONTEXT_WORDS[kind]) else 0,
         -1 if any(w in low for w in AGAINST_WORDS) else 0,
         check,
+        1 if BEFORE_VALUE.search(before) else 0,
     )
 
 
 def features(kind: str, span: str, before: str) -> list[int]:
     """Hashed indicator features: shape, length, first letters, the last word before."""
-    shape = re.sub(r"(.)\1+", r"\1", re.sub(r"[A-Z]", "A", re.sub(r"[a-z]", "a", re.sub(r"[0-9]", "0", span))))[:24]
+    shape = re.sub(r"(.)\1+", r"\1", re.sub(r"[A-Z]", "A", re.sub(r"[a-z]", "a", re.sub(r"[0-9]", "0", span[:200]))))[:24]
     words = before.lower().split()[-2:]
     names = [kind, f"{kind}|s{shape}", f"{kind}|l{len(span) // 4}", f"{kind}|p{span[:4]}", f"{kind}|d{len(set(span)) // 3}", *(f"{kind}|w{w}" for w in words)]
     return sorted({zlib.crc32(x.encode()) % BUCKETS for x in names})
 
 
+def secrets(text: str) -> list[tuple[int, int]]:
+    """Long runs with both letters and digits, and values that something named like a secret is set to; in order, none within another."""
+    found = []
+    if _DIGIT.search(text):
+        found = [m.span() for m in WIDE["secret"].finditer(text) if _DIGIT.search(m.group()) and PIECES.search(m.group())]
+    for m in ASSIGNED.finditer(text) if "=" in text or ":" in text else ():
+        if SETTING.search(text, max(0, m.start() - 16), m.start()) and not m[1].isdigit():
+            found.append(m.span(1))
+    out: list[tuple[int, int]] = []
+    for s, e in sorted(found, key=lambda x: (x[0], -x[1])):
+        if not out or s >= out[-1][1]:
+            out.append((s, e))
+    return out
+
+
 def candidates(text: str, base: list[tuple[int, int, str]]) -> list[dict]:
-    out, taken = [], list(base)
+    """Candidates of all added kinds; each kind's are swept once along the spans that are taken."""
+    out, taken = [], sorted((s, e) for s, e, _ in base)
     for kind in ADDED:
         if kind in ("ssn", "localphone", "iban") and not _DIGIT.search(text):
             continue
-        for m in WIDE[kind].finditer(text):
-            s, e = m.span()
-            if any(s < b and a < e for a, b, _ in taken):
+        fresh, i, reach = [], 0, 0
+        for s, e in secrets(text) if kind == "secret" else (m.span() for m in WIDE[kind].finditer(text)):
+            while i < len(taken) and taken[i][0] < e:  # reach: how far the spans go that start before e
+                reach = max(reach, taken[i][1])
+                i += 1
+            if reach > s:
                 continue
-            before = text[max(0, s - CONTEXT) : s]
-            out.append({"kind": kind, "start": s, "end": e, "votes": list(votes(kind, m.group(), before)), "hits": features(kind, m.group(), before)})
-            taken.append((s, e, kind))
+            span, before = text[s:e], text[max(0, s - CONTEXT) : s]
+            out.append({"kind": kind, "start": s, "end": e, "votes": list(votes(kind, span, before)), "hits": features(kind, span, before)})
+            fresh.append((s, e))
+        taken = sorted(taken + fresh)
     return out
 
 
@@ -233,12 +266,10 @@ def train(examples: list[tuple[list[int], float, float]], steps: int = 300) -> n
 def fit(found: DataFrame) -> np.ndarray:
     """Count vote patterns over all documents, estimate reliabilities, train the span classifier."""
     c = found.select(F.explode("found").alias("c")).select("c.*")
-    ranked = c.groupBy("kind", "votes").agg(F.count("*").alias("n"), F.min(F.struct(F.xxhash64("hits").alias("h"), "hits")).alias("one"))
-    patterns = [(r["kind"], tuple(r["votes"]), float(r["n"])) for r in ranked.select("kind", "votes", "n").collect()]  # at most kinds x 3^labelers rows
+    counted = c.groupBy("kind", "votes").agg(F.count("*").alias("n"))
+    patterns = [(r["kind"], tuple(r["votes"]), float(r["n"])) for r in counted.collect()]  # at most kinds x 3^labelers rows
     post = estimate(sorted(patterns))
     shapes = c.groupBy("kind", "votes", "hits").agg(F.count("*").alias("n"))  # the same features count together
-    from pyspark.sql import Window
-
     order = Window.partitionBy("kind", "votes").orderBy(F.desc("n"), F.xxhash64("hits"), "hits")
     kept = shapes.withColumn("i", F.row_number().over(order)).where(F.col("i") <= EXAMPLES).collect()
     return train([(r["hits"], post[(r["kind"], tuple(r["votes"]))], float(r["n"])) for r in sorted(kept, key=lambda r: (r["kind"], r["votes"], r["i"]))])

@@ -160,10 +160,59 @@ def test_pii_query_keeps_base_and_adds(spark, sf):
         spans = r.spans.split(",") if r.spans else []
         assert not base or set(line.split(",")) <= set(spans)
         n_added += len(spans) - len(base)
-        assert [m.start() for m in re.finditer("AKIA[A-Z0-9]{16}", texts[r.doc_id])] == [int(s.split(":")[1]) for s in spans if s.startswith("secret")]
+        assert [m.start() for m in re.finditer("AKIA[A-Z0-9]{16}|(?<=token = .)[0-9a-f]{40}", texts[r.doc_id])] == [int(s.split(":")[1]) for s in spans if s.startswith("secret")]
     assert n_added >= 40
 
 
+def test_pii_recall_and_precision_on_the_table(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("doc_id", "text")
+    truth = re.compile(r"""(?i:token) = "([0-9a-fA-F]{40})\"""")
+    found = {r.doc_id: r.spans for r in pii.digest(pii.find(docs)).collect()}
+    true = hit = given = 0
+    for doc_id, text in docs.collect():
+        want = {f"secret:{m.start(1)}:{m.end(1)}" for m in truth.finditer(text or "")}
+        got = {s for s in (found[doc_id] or "").split(",") if s.startswith(pii.ADDED)}
+        true, hit, given = true + len(want), hit + len(want & got), given + len(got)
+    assert true > 100 and hit >= 0.95 * true and hit >= 0.95 * given
+
+
+def test_pii_secret_forms():
+    held = "the password: hunter2horse! and key=9f86d081884c7d659a2feaa0c55ad015 or path src/main/java/com/example/Application2.java, 1234567890123456789"
+    spans = [(held[c["start"] : c["end"]], c["votes"]) for c in pii.candidates(held, [])]
+    assert [s for s, _ in spans] == ["hunter2horse!", "9f86d081884c7d659a2feaa0c55ad015", "src/main/java/com/example/Application2"]
+    assert sum(spans[1][1]) > 3 and sum(spans[2][1]) < 1
+
+
+def test_pii_overlap_equals_plain_check():
+    rng = random.Random(7)
+    parts = ["a.b@c.de", "10.0.0.1", "+1 (988) 555-2485", "4111 1111 1111 1111", "123-45-6789", "415 555-1234", 'token = "04dbebab91ab85687d33eeaaf9ac699e1188f962"', "Dr. Anna Lee", "DE89370400440532013000", "x", " ", ", "]
+    for _ in range(200):
+        text = "".join(rng.choice(parts) for _ in range(rng.randint(0, 14)))
+        base = pii.base_spans(text)
+        found = [(c["start"], c["end"], c["kind"]) for c in pii.candidates(text, base)]
+        taken, want = [x[:2] for x in base], []
+        for kind in pii.ADDED:
+            own = []
+            for s, e in pii.secrets(text) if kind == "secret" else [m.span() for m in pii.WIDE[kind].finditer(text)]:
+                if not any(s < b and a < e for a, b in taken):
+                    own.append((s, e))
+                    want.append((s, e, kind))
+            taken += own
+        assert found == want
+
+
+def test_pii_many_spans_in_linear_time():
+    import time
+
+    took = []
+    for n in (4000, 16000):
+        text = 'a.b@c.de 10.0.0.1 key = "04dbebab91ab85687d33eeaaf9ac699e1188f962" ' * n
+        began = time.process_time()
+        assert len(pii.candidates(text, pii.base_spans(text))) == n
+        took.append(time.process_time() - began)
+    assert took[1] < 10 * took[0]
+
+
 def test_pii_edges(spark, docs):
     odd = docs.union(spark.createDataFrame([(99, "9" * 20000 + "." * 3000 + "a" * 20000 + " Mr. John Smith called, ssn 123-45-6789", None, None, None)], DOCS))
     rows = {r.doc_id: r for r in pii.digest(pii.find(odd)).collect()}
