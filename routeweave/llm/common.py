@@ -66,6 +66,14 @@ def map_arrow(df: DataFrame, kernel: Callable[[pa.RecordBatch], pa.RecordBatch |
     return df.mapInArrow(freeing(run), schema)
 
 
+def unused(columns: list[str], name: str) -> str:
+    """The name, with underscores behind it until no column has it (in any case)."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def texts_of(batch: pa.RecordBatch, column: str = "text") -> list[str]:
     """Whole texts; null counts as empty."""
     return [x or "" for x in batch.column(column).to_pylist()]

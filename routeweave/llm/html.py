@@ -5,8 +5,9 @@ become blocks. Each block has binary features of its ancestors and its text; two
 the best sequence of labels is found by Viterbi.
 
 The model is trained on labelled pages: training_pages() writes pages of many layouts with known labels (no page of the input is needed); fit() takes any such pages.
-Defined results: null and empty html give an empty text; markup without blocks gives an empty text; unclosed comments, scripts and quotes run to the end of the page as in
-browsers; nothing is capped. Repeated rows are judged each for itself.
+Defined results: null and empty html give an empty text; markup without blocks gives an empty text; unclosed comments and scripts run to the end of the page as in browsers. Quotes count
+in values of attributes only; from the first tag on that would never end because of them, quotes do not count any more. A "<" without any ">" behind it is text. Nothing is capped; the
+work is linear in a page. Repeated rows are judged each for itself; extra columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ import html as entities
 import random
 import re
 from dataclasses import dataclass
-from functools import cache
+from functools import cache, lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -46,7 +47,8 @@ SIGNS = {
 }
 SIGN_OF = {w: k for k, words in SIGNS.items() for w in words.split()}
 
-_TAG = re.compile(r"""<(/?)([a-zA-Z][^\s/>]*+)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>""")
+_TAG = re.compile(r"""<(/?)([a-zA-Z][^\s/>]*+)((?:[^>=]++|=\s*+"[^"]*+"|=\s*+'[^']*+'|=)*+)>""")
+_OPEN = re.compile(r"</?[a-zA-Z]")
 _LOOSE = re.compile(r"<(/?)([a-zA-Z][^\s/>]*+)([^>]*+)>")
 _NAMES = re.compile(r"""\b(?:class|id|role|itemprop)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
 _NAME_WORD = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
@@ -54,7 +56,7 @@ _HIDDEN = re.compile(r"""(?:^|\s)(?:hidden(?=[\s=]|$)|aria-hidden\s*=\s*["']?tru
 _SPACE = re.compile(r"\s+")
 
 
-@cache
+@lru_cache(1 << 16)
 def signs(attrs: str) -> tuple[str, ...]:
     """What the class words of a tag say, at most once each."""
     found = set()
@@ -79,20 +81,20 @@ def blocks(page: str) -> list[Block]:
     out: list[Block] = []
     parts: list[str] = []
     linked = 0  # letters within links
-    stack: list[tuple[str, frozenset]] = [("", frozenset())]
+    stack: list[tuple[str, frozenset, str]] = [("", frozenset(), "")]  # tag, what it is inside of, innermost marked tag
     open_tags: dict[str, int] = {}
     silent = links = 0
     at, n = 0, len(page)
     missing: dict[str, bool] = {}  # raw elements whose end tag does not come any more
     low = None
+    tag_at = _TAG.match
 
     def flush() -> None:
         nonlocal linked
         if parts:
             text = _SPACE.sub(" ", entities.unescape("".join(parts))).strip()
             if text:
-                own = next((t for t, _ in reversed(stack) if t in MARKED), "")
-                out.append(Block(text, stack[-1][1], own, linked))
+                out.append(Block(text, stack[-1][1], stack[-1][2], linked))
             parts.clear()
         linked = 0
 
@@ -116,12 +118,19 @@ def blocks(page: str) -> list[Block]:
             end = page.find(">", at)
             at = n if end < 0 else end + 1
             continue
-        m = _TAG.match(page, at) or _LOOSE.match(page, at)
-        if not m:
+        if not _OPEN.match(page, at):
             if not silent:
                 parts.append("<")
             at += 1
             continue
+        if page.find(">", at) < 0:
+            if not silent:
+                parts.append(page[at:])
+            break
+        m = tag_at(page, at)
+        if not m:
+            tag_at = _LOOSE.match
+            m = tag_at(page, at)
         at = m.end()
         closing, tag, attrs = m[1], m[2].lower(), m[3]
         if tag == "br" or tag == "hr":
@@ -131,7 +140,7 @@ def blocks(page: str) -> list[Block]:
                 flush()
             if open_tags.get(tag):
                 while True:
-                    name, _ = stack.pop()
+                    name, *_ = stack.pop()
                     open_tags[name] -= 1
                     silent -= name in SILENT or name == "\0hidden"
                     links -= name == "a"
@@ -167,7 +176,7 @@ def blocks(page: str) -> list[Block]:
             inside = inside.union(more)
         if tag not in INLINE and attrs and _HIDDEN.search(attrs):
             inside = inside | {"hidden"}
-        stack.append((tag, inside))
+        stack.append((tag, inside, tag if tag in MARKED else stack[-1][2]))
         open_tags[tag] = open_tags.get(tag, 0) + 1
         silent += tag in SILENT
         links += tag == "a"

@@ -7,7 +7,8 @@ The automata of all languages are one dense table of transitions (state, letter)
 Texts are parsed whole, in stretches of STRETCH letters each of which starts a phrase of its own.
 
 The automata are fitted on a bounded sample: at most SAMPLE_CHARS letters of SAMPLE_DOCS labelled documents for each language, by the order of a hash of
-their ids. Defined results: a text that is null or has no letter is `und` with score 0; ties go to the first language by name; without labelled text all are `und`.
+their ids. Defined results: a text that is null or has no letter is `und` with score 0; ties go to the first language by name; without labelled text all are `und`; repeated rows are
+judged each for itself; extra columns are ignored; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -73,6 +74,11 @@ class Model:
     bits: np.ndarray
     size: int
 
+    @property
+    def place(self) -> type:
+        """Whole numbers that hold every place of the table."""
+        return np.int32 if len(self.table) < 2**31 else np.int64
+
     def code(self, text: str) -> np.ndarray:
         points = np.frombuffer(text.lower().encode("utf-32-le"), np.uint32)
         s = self.symbol[np.minimum(points, 65535)]
@@ -93,11 +99,11 @@ class Model:
             counts = np.zeros((len(self.langs), len(lanes)), np.int32)
             for k, root in enumerate(self.roots):  # one automaton at a time stays in the processor's cache
                 first = self.table[root * self.size : (root + 1) * self.size]
-                state, count = np.zeros(len(lanes), np.int32), counts[k]
+                state, count = np.zeros(len(lanes), self.place), counts[k]
                 for t in range(sizes[0]):
                     n = alive[t]
                     c = grid[t, :n]
-                    go = self.table[state[:n] * np.int32(self.size) + c] if t else first[c]
+                    go = self.table[state[:n] * self.place(self.size) + c] if t else first[c]
                     new = go == 0
                     if t:
                         go[new] = first[c[new]]

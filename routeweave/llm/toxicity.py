@@ -7,10 +7,10 @@ filter, training sends gradients through those places only. Scores of whole text
 Thresholds are calibrated by language on labelled rows kept out of training; the language is guessed from the text by function words (LANGUAGE_WORDS), never read from a column. The
 score is shifted so that the calibrated threshold of the guessed language is 0.7.
 
-The classifier is fitted on a bounded sample: at most PER_CLASS documents of each label, taken by the order of a hash of their ids. One in HELD_BACK labelled documents (by another hash, at
+The classifier is fitted on a bounded sample: at most PER_CLASS documents of each label and of at most TRAIN_CHARS characters, taken by the order of a hash of their ids. One in HELD_BACK labelled documents (by another hash, at
 every size) is kept out of training; all of these are scored on the executors, and the thresholds come from their counts by language, step of the logit and label, so at the class mix of the labels.
-Where the training or the held-back share lacks a class, all labelled rows outside the fold serve for it. Scoring covers every whole text. Defined results: null and empty text score like a text of padding only; repeated ids in the labels count once (the largest label);
-without any labelled row of both classes every score is 0.
+Where the training or the held-back share lacks a class, all labelled rows outside the fold serve for it. Scoring covers every whole text. Defined results: null and empty text score like a text of padding only; repeated ids in the labels count once (the largest label), repeated rows of
+documents score each for itself; without any labelled row of both classes every score is 0; an empty table gives no rows; columns of the input stay, also one named like the score.
 """
 
 from __future__ import annotations
@@ -26,13 +26,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from routeweave.llm.common import fold_crc, map_arrow
+from routeweave.llm.common import fold_crc, map_arrow, unused
 
 BUCKETS = 1 << 16
 DIM = 12
 WIDTHS = (1, 2, 3)
 FILTERS = 8
 PER_CLASS = 1600
+TRAIN_CHARS = 50_000
 HELD_BACK = 5
 STEPS = 64  # of the logit's histogram in a unit
 EPOCHS = 8
@@ -252,7 +253,7 @@ def sample(docs: DataFrame, known: DataFrame) -> list[tuple]:
     if len({r["y"] for r in chosen}) < 2:
         return []
     ids = docs.sparkSession.createDataFrame([(r["doc_id"], r["y"], r["h"]) for r in chosen], "doc_id long, y int, h long")
-    rows = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").collect()  # bounded by the sample
+    rows = docs.where(F.coalesce(F.length("text"), F.lit(0)) <= TRAIN_CHARS).select("doc_id", "text").join(F.broadcast(ids), "doc_id").collect()  # bounded by the sample
     rows = sorted({(r["y"], r["h"], r["doc_id"], r["text"] or "") for r in rows})
     return rows if len({r[0] for r in rows}) == 2 else []
 
@@ -311,16 +312,17 @@ def worked(model: Model, seen: dict, texts: list[str], do):
 
 
 def score(docs: DataFrame, model: Model | None) -> DataFrame:
-    """All columns and score of every row."""
+    """All columns of every row and its score, in a column toxicity (with underscores behind it if the input has that)."""
+    name = unused(docs.columns, "toxicity")
     sent = docs.sparkSession.sparkContext.broadcast(model)
     at, known = docs.columns.index("text"), {}
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
         texts = [x or "" for x in batch.column(at).to_pylist()]
         s = np.concatenate(list(worked(sent.value, known, texts, Model.scores))) if sent.value else np.zeros(len(texts))
-        return pa.RecordBatch.from_arrays([*batch.columns, pa.array(np.round(s, 9))], [*batch.schema.names, "toxicity"])
+        return pa.RecordBatch.from_arrays([*batch.columns, pa.array(np.round(s, 9))], [*batch.schema.names, name])
 
-    return map_arrow(docs, kernel, T.StructType([*docs.schema.fields, T.StructField("toxicity", T.DoubleType())]))
+    return map_arrow(docs, kernel, T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
 
 
 def digest(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -69,6 +69,14 @@ def test_language_held_out(spark):
     assert np.mean([r.lang_pred == lang[r.doc_id] for r in held]) > 0.95
 
 
+def test_language_repeated_rows(spark):
+    learnt = [i for i in range(40) if zlib.crc32(b"%d" % i) % 4 != 2][:6]
+    data = [(i, ("the house and the garden " if k % 2 else "la maison et le jardin ") * 30, "en" if k % 2 else "fr") for k, i in enumerate(learnt)] * 2
+    docs = spark.createDataFrame([*data, (None, "la maison", "fr")], "doc_id long, text string, lang string")
+    rows = [(r.doc_id, r.lang_pred) for r in language.digest(docs).collect()]
+    assert sorted(rows, key=str) == sorted([(i, lang) for i, _, lang in data] + [(None, "fr")], key=str)
+
+
 def test_language_edges(spark):
     data = [(1, None, "en", "x"), (2, "", "en", "x"), (3, "123 !! 😀", "en", "x"), (4, "the house and the garden " * 30, "en", "x"), (5, "la maison et le jardin " * 30, "fr", "x"), (6, "the house", None, "x"), (7, "la maison " * 50_000, None, "x")]
     docs = spark.createDataFrame(data, "doc_id long, text string, lang string, score string")
@@ -121,6 +129,28 @@ def test_html_deep_and_broken_pages():
         html.blocks(page)
 
 
+@pytest.mark.parametrize("part", ['<a "', '<a =">"', "<a x='>", "<x>a", "<x>a</y>", "<p class=a b>", "< ", "<!x", "</", '<i t="', "<textarea>"])
+def test_html_work_is_linear(part):
+    import time
+
+    page = part * (1_000_000 // len(part))
+    began = time.process_time()
+    html.blocks(page)
+    assert time.process_time() - began < 12  # quadratic work would take minutes
+
+
+def test_html_quotes_count_in_values_only():
+    texts = lambda page: [b.text for b in html.blocks(page)]
+    assert texts('<p title="a>b">one</p><p ">two</p><p t=\'x>y\'>three</p>') == ["one", "two", "three"]
+    assert texts('<p t="x>one</p><p>two</p>') == ["one", "two"] and texts("a <b and c") == ["a <b and c"]
+
+
+def test_html_repeated_rows_and_long_page(spark):
+    page = "<article>" + "<p>Some words stand in here, and more of them.</p>" * 20_000 + "</article><footer>x</footer>"
+    rows = html.extract(spark.createDataFrame([(1, "u", page), (1, "u", page), (None, None, None)], "page_id long, url string, html string")).collect()
+    assert [r.n_chars for r in rows] == [20_000 * 44 - 1 if r.page_id else 0 for r in rows] and len(rows) == 3
+
+
 def test_html_pages_table(spark):
     rows = op8_html(spark, SF).collect()
     src = {r.page_id: r.html for r in spark.read.parquet(f"{SF}/pages.parquet").collect()}
@@ -160,6 +190,27 @@ def test_toxicity_cut_at_the_class_mix_of_the_labels(spark, monkeypatch):
     assert all(got[i] == (i < 100) for i in got)
 
 
+def test_toxicity_equals_plain_convolution():
+    rng = np.random.default_rng(3)
+    words = [f"w{i}" for i in range(50)]
+    texts = [" ".join(rng.choice(words, rng.integers(1, 40))) for _ in range(60)]
+    model = toxicity.train(texts, np.array([i % 2 for i in range(60)], np.float32))
+    for text, z in zip(texts, model.raw(texts, toxicity.Words(model))[0], strict=True):
+        ids = [model.embed[r].sum(0) for r in toxicity.hashed(text.split())] + [np.zeros(toxicity.DIM)] * 2
+        want, k = model.out[-1], 0
+        for w, filt, bias in zip(toxicity.WIDTHS, model.filters, model.bias, strict=True):
+            for f in range(toxicity.FILTERS):
+                seen = [sum(ids[t + j] @ filt[j, :, f] for j in range(w)) for t in range(len(ids) - max(toxicity.WIDTHS) + 1)]
+                want, k = want + max(max(seen) + bias[f], 0) * model.out[k], k + 1
+        assert z == pytest.approx(want, abs=1e-4)
+
+
+def test_toxicity_clashing_column_is_kept(toxic_docs):
+    docs = toxic_docs[0].selectExpr("doc_id", "text", "'own' AS Toxicity")
+    scored = toxicity.score(docs, None)
+    assert scored.columns == ["doc_id", "text", "Toxicity", "toxicity_"] and {r.Toxicity for r in scored.limit(5).collect()} == {"own"}
+
+
 def test_toxicity_held_out(spark):
     y = {r.doc_id: r.toxic for r in spark.read.parquet("/root/testdata/sf0.1/labels.parquet").collect()}
     rows = [r for r in op10_toxicity(spark, "/root/testdata/sf0.1").collect() if r.held_out and y.get(r.doc_id) is not None]
