@@ -1,6 +1,7 @@
 """Mixing sources to target weights: iterative proportional fitting (raking) of token weights, then calibrated sampling. DataFrame functions only.
 
-Token counts are summed by cell (source, language, topic); cells are raked in turn to the target share of each source, language and topic for a fixed number of rounds.
+Token counts are summed by cell (source, language, topic); cells are raked in turn to the target share of each source, language and topic, for `rounds` rounds or, with a tolerance, until no
+share is further than that from its target. gaps() states how far the weights are from their targets.
 A document's inclusion probability is its cell's weight over the largest weight of any cell times `rate`, so expected token shares follow the raked targets and no probability is over 1;
 the draw is a hash of the id, so it repeats.
 
@@ -10,7 +11,7 @@ get the rest in proportion to their tokens.
 Topics come from the form of a text by built-in functions (topic()).
 
 Defined results: null source or language is a category of its own (empty name); null and empty texts have no tokens, weight like their cell's, and cells without tokens have weight 1;
-repeated rows count each and draw alike; an empty table gives no rows; extra columns stay where the documents are kept.
+repeated rows count each and draw alike, ties in the draw cannot occur between a hash and its bound; an empty table gives no rows; all columns stay where the documents are kept, whatever their names.
 """
 
 from __future__ import annotations
@@ -22,6 +23,7 @@ from routeweave.llm.common import materialize
 
 TEMPER = 0.7
 ROUNDS = 12
+STRIDE = 4  # rounds between two written tables
 MARGINALS = ("source", "lang", "topic")
 SALT = "mix"
 
@@ -52,59 +54,75 @@ def with_cells(docs: DataFrame) -> DataFrame:
 def target_shares(cells: DataFrame, by: str, given: dict[str, float] | None, temper: float = TEMPER) -> DataFrame:
     """by, share: the target share of each value that has tokens."""
     sums = cells.groupBy(by).agg(F.sum("tokens").alias("t")).where("t > 0")
-    all_ = Window.partitionBy(F.lit(1))  # one row for each value of a marginal
     if not given:
-        return sums.withColumn("p", F.pow(F.col("t").cast("double"), F.lit(temper))).select(by, (F.col("p") / F.sum("p").over(all_)).alias("share"))
+        sums = sums.withColumn("p", F.pow(F.col("t").cast("double"), F.lit(temper)))
+        return sums.select(by, (F.col("p") / total(sums, F.sum("p"))).alias("share"))
     named = F.create_map(*(F.lit(x) for kv in given.items() for x in kv))
     g = sums.withColumn("g", F.try_element_at(named, F.col(by)))
-    free = F.greatest(F.lit(1.0) - F.coalesce(F.sum("g").over(all_), F.lit(0.0)), F.lit(0.0))
-    rest = F.sum(F.when(F.col("g").isNull(), F.col("t"))).over(all_)
-    raw = g.withColumn("s", F.coalesce("g", free * F.col("t") / rest))
-    return raw.select(by, (F.col("s") / F.sum("s").over(all_)).alias("share"))
+    free = F.greatest(F.lit(1.0) - F.coalesce(total(g, F.sum("g")), F.lit(0.0)), F.lit(0.0))
+    raw = g.withColumn("s", F.coalesce("g", free * F.col("t") / total(g, F.sum(F.when(F.col("g").isNull(), F.col("t"))))))
+    return raw.select(by, (F.col("s") / total(raw, F.sum("s"))).alias("share"))
 
 
-def rake(cells: DataFrame, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER) -> DataFrame:
-    """source, lang, topic, tokens, weight: each cell's tokens times weight meet the marginals' target shares of the total."""
-    live = cells.where("tokens > 0").withColumn("x", F.col("tokens").cast("double") / F.sum("tokens").over(Window.partitionBy(F.lit(1))))
+def total(rows: DataFrame, value: Column) -> Column:
+    """An aggregate over all rows as a scalar subquery."""
+    return rows.agg(value).scalar()
+
+
+def rake(cells: DataFrame, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, tolerance: float | None = None) -> DataFrame:
+    """source, lang, topic, tokens, weight, to_*: each cell's tokens times weight meet the marginals' target shares (to_*) of the total."""
+    live = cells.where("tokens > 0")
+    live = live.withColumn("x", F.col("tokens").cast("double") / total(live, F.sum("tokens")))
     for by in MARGINALS:
         live = live.join(target_shares(cells, by, (targets or {}).get(by), temper).withColumnRenamed("share", f"to_{by}"), by)
     live = materialize(live, "rake")
     for i in range(rounds):
         for by in MARGINALS:
             live = live.withColumn("x", F.col("x") * F.col(f"to_{by}") / F.sum("x").over(Window.partitionBy(by)))
-        if i % 4 == 3:
+        if i % STRIDE == STRIDE - 1:
             live = materialize(live, "rake")
-    total = F.sum("tokens").over(Window.partitionBy(F.lit(1)))
-    return live.select(*MARGINALS, "tokens", (F.col("x") * total / F.col("tokens")).alias("weight"))
+            if tolerance is not None and gaps_of(live).where(F.col("gap") > tolerance).isEmpty():
+                break
+    return live.select(*MARGINALS, "tokens", (F.col("x") * total(live, F.sum("tokens")) / F.col("tokens")).alias("weight"), "x", *(f"to_{by}" for by in MARGINALS))
+
+
+def gaps_of(raked: DataFrame) -> DataFrame:
+    """marginal, value, target, reached, gap of every value: what raking leaves between the target shares and the weighted ones."""
+    parts = [raked.groupBy(F.lit(by).alias("marginal"), F.col(by).alias("value")).agg(F.first(f"to_{by}").alias("target"), F.sum("x").alias("reached")) for by in MARGINALS]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2]).withColumn("gap", F.abs(F.col("target") - F.col("reached")))
+
+
+def counted(docs: DataFrame) -> DataFrame:
+    """source, lang, topic, tokens: the cells of all documents."""
+    return materialize(with_cells(docs).groupBy(*MARGINALS).agg(F.sum("n_tokens").alias("tokens")), "cells")
+
+
+def gaps(docs: DataFrame, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, tolerance: float | None = None) -> DataFrame:
+    return gaps_of(rake(counted(docs), targets, rounds, temper, tolerance))
+
+
+def calibrated(docs: DataFrame, rate: float, targets: dict[str, dict[str, float]] | None, rounds: int, temper: float, tolerance: float | None) -> DataFrame:
+    """source, lang, topic, weight, probability of every cell."""
+    cells = counted(docs)
+    weights = rake(cells, targets, rounds, temper, tolerance).select(*MARGINALS, "weight")
+    all_cells = materialize(cells.select(*MARGINALS).join(weights, list(MARGINALS), "left").withColumn("weight", F.coalesce("weight", F.lit(1.0))), "weights")
+    share = F.least(F.lit(1.0), F.lit(rate) * F.col("weight") / total(all_cells, F.max("weight")))
+    return materialize(all_cells.select(*MARGINALS, F.round("weight", 6).alias("weight"), F.round(share, 6).alias("probability")), "share")
 
 
 def sampled(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS) -> DataFrame:
     """doc_id, source, lang, topic, n_tokens, weight, probability, kept of every document."""
-    rows = with_cells(docs)
-    cells = materialize(rows.groupBy(*MARGINALS).agg(F.sum("n_tokens").alias("tokens"), F.count("*").alias("docs")), "cells")
-    weights = rake(cells, targets, rounds)
-    all_cells = cells.select(*MARGINALS).join(weights.select(*MARGINALS, "weight"), list(MARGINALS), "left").withColumn("weight", F.coalesce("weight", F.lit(1.0)))
-    top = F.max("weight").over(Window.partitionBy(F.lit(1)))
-    share = materialize(all_cells.select(*MARGINALS, F.round("weight", 6).alias("weight"), F.round(F.least(F.lit(1.0), F.lit(rate) * F.col("weight") / top), 6).alias("probability")), "share")
-    return rows.join(share, list(MARGINALS)).select("doc_id", *MARGINALS, "n_tokens", "weight", "probability", (uniform() < F.col("probability")).alias("kept"))
-
-
-def sample(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, thin_only: bool = False) -> DataFrame:
-    """The documents drawn; columns stay.
-
-    thin_only: probabilities are min(1, rate x weight), so cells under their target are kept whole and only cells over it are thinned; then one rare cell of a large
-    weight does not lower all others, at the price of shares that fall short of the target where a weight is over 1.
-    """
-    rows = with_cells(docs)
-    cells = materialize(rows.groupBy(*MARGINALS).agg(F.sum("n_tokens").alias("tokens")), "cells")
-    weights = rake(cells, targets, rounds, temper)
-    all_cells = cells.select(*MARGINALS).join(weights.select(*MARGINALS, "weight"), list(MARGINALS), "left").withColumn("weight", F.coalesce("weight", F.lit(1.0)))
-    top = F.max("weight").over(Window.partitionBy(F.lit(1)))
-    share = all_cells.select(*(F.col(c).alias(f"cell_{c}") for c in MARGINALS), F.round(F.least(F.lit(1.0), F.lit(rate) * F.col("weight") / (F.lit(1.0) if thin_only else top)), 6).alias("probability"))
-    share = materialize(share, "share")
-    own = {"source": F.coalesce(F.col("source").cast("string"), F.lit("")), "lang": F.coalesce(F.col("lang").cast("string"), F.lit("")), "topic": topic()}
-    on = [own[c] == F.col(f"cell_{c}") for c in MARGINALS]
-    return docs.join(share, on).where(uniform() < F.col("probability")).select(*docs.columns)
+    share = calibrated(docs, rate, targets, rounds, TEMPER, None)
+    return with_cells(docs).join(share, list(MARGINALS)).select("doc_id", *MARGINALS, "n_tokens", "weight", "probability", (uniform() < F.col("probability")).alias("kept"))
+
+
+def sample(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, tolerance: float | None = None) -> DataFrame:
+    """The documents drawn; columns stay."""
+    share = calibrated(docs, rate, targets, rounds, temper, tolerance)
+    # the document travels as one column, so that none of its names meets one of the cells'
+    row = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
+    own = docs.select(row, *(F.coalesce(F.col(c).cast("string"), F.lit("")).alias(c) for c in ("source", "lang")), topic().alias("topic"), uniform().alias("draw"))
+    return own.join(share, list(MARGINALS)).where(F.col("draw") < F.col("probability")).select("row.*")
 
 
 # SQL of op6's rows for DuckDB; the rounds of raking are a recursion over all cells.

@@ -113,6 +113,37 @@ def test_topk_brute_force(spark, sf):
     assert sorted(got) == sorted(want)
 
 
+def test_topk_over_many_shards_and_blocks(spark, monkeypatch):
+    for name, size in (("LEAST", 20), ("SHARD", 90), ("BLOCK", 7)):
+        monkeypatch.setattr(topk, name, size)
+    rng = np.random.default_rng(8)
+    data = [(i, [float(x) for x in np.round(rng.normal(size=19) * (1 + i % 9), 2)]) for i in range(900)]
+    v = spark.createDataFrame([(i, x, 1, 2) for i, x in data], "vec_id long, embedding array<double>, shard int, score int")
+    whole = {i: np.floor(256 * np.array(x)).astype(int) for i, x in data}
+    want = [(q, r + 1, c, -s) for q in whole if q % 10 == 0 for r, (s, c) in enumerate(sorted((-int(whole[q] @ whole[c]), c) for c in whole if c != q)[:5])]
+    assert sorted(tuple(r) for r in topk.search(v, F.col("vec_id") % 10 == 0, 5).collect()) == sorted(want)
+
+
+def test_topk_repeated_ids(spark):
+    v = spark.createDataFrame([(0, [1.0, 0.0]), (0, [2.0, 0.0]), (1, [3.0, 0.0]), (1, [3.0, 0.0]), (2, [1.0, 0.0])], "vec_id long, embedding array<double>")
+    got = sorted(tuple(r) for r in topk.search(v, F.col("vec_id") == 0, 5).collect())
+    assert got == [(0, 1, 1, 3 * 65536), (0, 2, 1, 3 * 65536), (0, 3, 2, 65536)]
+
+
+def test_media_feature_equals_plain_cosine_sums():
+    import math
+
+    rng = np.random.default_rng(5)
+    for rows in (1, 7, 32, 45):
+        pixels = rng.integers(0, 256, (rows, 64), np.uint8)
+        at = [rows * i // 32 for i in range(32)] if rows >= 32 else [int(x) for x in np.linspace(0, rows, 33)[:-1]]
+        cut = [*at, rows]
+        small = [[np.mean([pixels[y, 2 * j : 2 * j + 2].mean() for y in (range(cut[i], cut[i + 1]) if rows >= 32 else [at[i]])]) for j in range(32)] for i in range(32)]
+        low = [sum(small[y][x] * math.cos(math.pi * u * (y + 0.5) / 32) * math.cos(math.pi * w * (x + 0.5) / 32) for y in range(32) for x in range(32)) for u in range(8) for w in range(8)][1:]
+        middle = sorted(low)[31]
+        assert media.cosine_hash(pixels) == f"{int(''.join('1' if x > middle + 1e-7 else '0' for x in [middle, *low]), 2):016x}"
+
+
 def test_topk_edges(spark):
     data = [(0, [1.0, 2.0]), (50, [1.0, 2.0]), (1, [1.0, 2.0]), (2, [1.0, None]), (3, None), (4, [float("nan"), 1.0]), (5, [1.0]), (100, [float("inf"), 0.0]), (6, [0.0, 0.0])]
     v = spark.createDataFrame(data, "vec_id long, embedding array<double>")

@@ -54,6 +54,19 @@ def test_draw_follows_probabilities_and_repeats(docs):
     assert drawn.columns == docs.columns and {r.doc_id for r in drawn.collect()} == kept
 
 
+def test_gaps_and_tolerance(docs):
+    few = {(r.marginal, r.value): r for r in mixing.gaps(docs, rounds=4).collect()}
+    assert all(abs(r.gap - abs(r.target - r.reached)) < 1e-12 for r in few.values())
+    assert max(r.gap for r in mixing.gaps(docs, rounds=100, tolerance=1e-7).collect()) <= 1e-7
+    assert {m for m, _ in few} == set(mixing.MARGINALS) and sum(r.reached for r in few.values()) == pytest.approx(3)
+
+
+def test_clashing_names_stay(spark, docs):
+    odd = docs.selectExpr("*", "doc_id AS probability", "'a' AS cell_source", "1 AS tokens", "2 AS draw", "3 AS row", "4 AS `a.b`")
+    drawn = mixing.sample(odd)
+    assert drawn.columns == odd.columns and {r.doc_id for r in drawn.collect()} == {r.doc_id for r in mixing.sample(docs).collect()}
+
+
 def test_edges(spark, docs):
     odd = spark.createDataFrame([(None, None, None, None, None, None, None), (1, "", "en", "a", 0, None, None), (1, "", "en", "a", 0, None, None), (2, "x " * 90_000, "en", "a", 0, None, None)], DOCS)
     rows = mixing.sampled(odd).collect()
