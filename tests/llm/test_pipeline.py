@@ -47,3 +47,33 @@ def test_run_equals_stages_and_entry_lists_it(spark):
     assert [k for k in keys if k.startswith("op")] == sorted((k for k in keys if k.startswith("op")), key=lambda k: int(k[2:].split("_")[0]))
     out = keys["pipeline"](spark, "/root/testdata/sf0.001")
     assert set(out.columns) == {"doc_id", "n_tokens", "ids_sha256", "decoded_sha256"} and out.count() > 50
+
+
+ODD = "doc_id long, text string, lang string, source string, n_chars long, toxicity string, probability int, node string, spans string, tokens int"
+
+
+def odd_rows():
+    long = " ".join(f"w{i % 977}x{i % 31}" for i in range(60_000))
+    rows = [(1, None, None, None, None), (2, "", "en", "a", 0), (3, "A house and a tree.", None, "a", 19), (3, "A house and a tree.", None, "a", 19), (4, "A house and a tree.", "en", None, 19)]
+    rows += [(5, long, "en", "a", len(long)), (6, long + " end", "en", "b", None), (5, "mail me at a.b@c.de or the token = \"04dbebab91ab85687d33eeaaf9ac699e1188f962\"", "fr", "b", 3), (None, "no id here", "fr", "c", 10), (None, None, None, None, None)]
+    return [(*r, "own", 7, "n", None, 1) for r in rows]
+
+
+def test_stages_on_odd_rows_and_names(spark):
+    import corpus_pipeline as cp
+
+    sf = "/root/testdata/sf0.001"
+    odd = cp.materialize(spark.createDataFrame(odd_rows(), ODD).repartition(3), "odd")
+    kept = cp.drop_toxic(spark, odd, sf)
+    assert kept.columns == odd.columns and kept.count() == 10
+    one = [(r.doc_id, (r.text or "")[:9]) for r in cp.keep_one_copy(spark, odd, sf).collect()]
+    assert sorted(one, key=str) == sorted([(1, ""), (2, ""), (3, "A house a"), (3, "A house a"), (5, "w0x0 w1x1"), (5, "mail me a"), (None, "no id her"), (None, "")], key=str)
+    clean = cp.mask_personal_data(spark, odd, sf)
+    assert clean.columns == odd.columns and clean.count() == 10
+    assert {r.text for r in clean.where("text LIKE 'mail%'").collect()} == {'mail me at [EMAIL] or the token = "[SECRET]"'}
+    assert all(r.n_chars == (None if r.text is None else len(r.text)) and r.toxicity == "own" for r in clean.collect())
+    mixed = cp.mix_sources(spark, odd, sf)
+    assert mixed.columns == odd.columns and 0 < mixed.count() <= 10
+    assert cp.tokenize(spark, odd, sf).count() == 10
+    for _, stage in cp.STAGES:
+        assert stage(spark, odd.limit(0), sf).count() == 0
