@@ -46,7 +46,7 @@ SKETCH = 1 << 20
 SLICES = 64
 BLOCK = 512
 LIGHT_LIST = 32
-BROADCAST_IDS = 1_000_000
+BROADCAST_IDS = 300_000
 MOST_LIGHT = 10
 LIST_COST = 4  # of a list entry (sort, pairs, unit of work), in subset rows
 STRETCH = 500_000  # keys that are looked through together before the shuffle
@@ -412,19 +412,41 @@ def link_units(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def verified(docs: DataFrame, first: DataFrame, u: DataFrame) -> DataFrame:
-    """a, b: the links within the units of work. first: node, rep."""
-    wanted = materialize(first.join(u.select("node").distinct(), "node", "left_semi").select(F.col("rep").alias("doc_id"), "node"), "wanted")
+    """a, b: the links within the units of work. first: node, rep. Units travel to the texts, so that the sets are dealt once, to their units."""
+    parts = "cluster", "block", "p", "q", "known"
+    tasks = u.groupBy("node").agg(F.collect_list(F.struct(*parts)).alias("tasks"))
+    wanted = materialize(first.where("rep IS NOT NULL").join(tasks, "node").select(F.col("rep").alias("doc_id"), "node", "tasks"), "wanted")
     if wanted.count() <= BROADCAST_IDS:  # else both sides are dealt by id
         wanted = F.broadcast(wanted)
 
-    def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-        node, found = batch.column("node").to_pylist(), [shingles(x.as_py()) for x in batch.column("text")]
-        own = [signature(s)[0] == x for s, x in zip(found, node, strict=True)]  # an id can have other texts as well
-        return pa.RecordBatch.from_arrays([batch.column("node"), pa.array([signed(s) if ok else None for s, ok in zip(found, own, strict=True)], pa.list_(pa.int64()))], ["node", "s"])
-
-    full = map_arrow(docs.join(wanted, "doc_id").select("node", "text"), kernel, "node long, s array<long>").where("s IS NOT NULL")
+    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            held, at = [], []
+
+            def rows() -> pa.RecordBatch:
+                lists = batch.column("tasks").take(pa.array(at, pa.int64()))
+                times = np.repeat(np.arange(len(at)), lists.value_lengths().to_numpy())
+                own = lists.flatten()
+                found = pa.array(held, pa.list_(pa.int64())).take(pa.array(times))
+                return pa.RecordBatch.from_arrays([batch.column("node").take(pa.array(np.array(at, np.int64)[times])), *own.flatten(), found], ["node", *parts, "s"])
+
+            size = 0
+            for i, (text, node) in enumerate(zip(batch.column("text"), batch.column("node").to_pylist(), strict=True)):
+                s = shingles(text.as_py())
+                if signature(s)[0] != node:  # an id can have other texts as well
+                    continue
+                held.append(signed(s))
+                at.append(i)
+                size += len(s) * len(batch.column("tasks")[i])
+                if size > STRETCH:
+                    yield rows()
+                    held, at, size = [], [], 0
+            if at:
+                yield rows()
+
+    full = docs.join(wanted, "doc_id").select("node", "text", "tasks").mapInArrow(freeing(send), "node long, cluster long, block int, p int, q int, known long, s array<long>")
     key = ("cluster", "p", "q")
-    return u.join(full, "node").repartition(*key).sortWithinPartitions(*key).mapInArrow(freeing(link_units), "a long, b long")
+    return full.repartition(*key).sortWithinPartitions(*key).mapInArrow(freeing(link_units), "a long, b long")
 
 
 def heavy_links(docs: DataFrame, first: DataFrame, candidates: DataFrame) -> DataFrame:
