@@ -269,7 +269,7 @@ def histogram(docs: DataFrame, known: DataFrame, model: Model) -> np.ndarray:
         step = np.floor(np.clip(np.concatenate([z for z, _ in found]), -30, 30) * STEPS).astype(np.int32)
         return pa.RecordBatch.from_arrays([doc_id, y, pa.array(np.concatenate([k for _, k in found]).astype(np.int32)), pa.array(step)], ["doc_id", "y", "lang", "step"])
 
-    rows = map_arrow(docs.select("doc_id", "text").join(known.select("doc_id", "y"), "doc_id"), kernel, "doc_id long, y int, lang int, step int")
+    rows = map_arrow(docs.select("doc_id", "text").join(known.select("doc_id", "y").hint("shuffle_hash"), "doc_id"), kernel, "doc_id long, y int, lang int, step int")
     counts = rows.distinct().groupBy("lang", "step", "y").count().collect()  # bounded by languages, steps and classes
     return np.array([tuple(r) for r in counts], np.int64).reshape(-1, 4)
 
