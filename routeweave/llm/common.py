@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import ctypes
 import functools
+import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -17,10 +18,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The shared folder that the cluster names in spark.checkpoint.dir; without one there is no place that all executors see."""
+    """The shared folder that the cluster names in spark.checkpoint.dir. Without one, a temporary folder if driver and executors are one process, else an error: executors would write to their own disks."""
     shared = spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not shared:
-        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        if not spark.sparkContext.master.startswith("local["):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        shared = tempfile.mkdtemp(prefix="routeweave-")
+        spark.sparkContext.setCheckpointDir(shared)
     return shared.rstrip("/")
 
 
