@@ -111,6 +111,21 @@ def within_budget(ranked: DataFrame, budget: int, order: list, overflow: str = "
     return spread.join(F.broadcast(before), "part").withColumn("used", F.col("before") + F.sum("bytes").over(w)).where(F.col("used") <= budget).drop("part", "before")
 
 
+def knapsack_exact(items: list[tuple[int, int]], budget: int) -> tuple[int, tuple[int, ...]]:
+    """(benefit, places) of the best set of (bytes, benefit) items within the budget: the 0-1 optimum that greedy selections are held against, for tiny cases.
+
+    Keeps the sums of sets that no other set beats in both bytes and benefit.
+    """
+    best: list[tuple[int, int, tuple[int, ...]]] = [(0, 0, ())]  # by bytes, with rising benefit
+    for i, (size, gain) in enumerate(items):
+        more = sorted(best + [(b + size, g + gain, (*at, i)) for b, g, at in best if b + size <= budget], key=lambda x: (x[0], -x[1], x[2]))
+        best = []
+        for x in more:
+            if not best or x[1] > best[-1][1]:
+                best.append(x)
+    return best[-1][1:]
+
+
 def full_bytes(o: Overlay) -> int:
     return o.all_pairs().agg(F.sum(F.lit(ENTRY_BYTES) + 8 * F.col("hops"))).first()[0] or 0
 

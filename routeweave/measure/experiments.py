@@ -46,13 +46,16 @@ def coords(o: Overlay) -> DataFrame:
 
 
 def methods_table(o: Overlay, q: DataFrame) -> DataFrame:
-    """X2: flat searches, gate pairs, the hierarchy with and without rules."""
-    return frame(o, [
+    """X2, V3: flat searches, gate pairs, the hierarchy with and without rules; speedup and fewer_visited are flat A* over the method. Times are wall times of the whole batch."""
+    rows = [
+        measured(o, "flat_astar", q, lambda: flat_search(o.campus.flat_links(), q, coords(o))),
         measured(o, "flat_dijkstra", q, lambda: flat_search(o.campus.flat_links(), q)),
         measured(o, "gate_pairs", q, lambda: methods.gate_pairs(o, q)),
         measured(o, "overlay_without_rules", q, lambda: route(o, q, NONE)),
         measured(o, "hierarchy", q, lambda: route(o, q, Pruning())),
-    ])
+    ]
+    visited, ms = rows[0][2], rows[0][-1]
+    return frame(o, rows).withColumn("speedup", F.lit(ms) / F.col("ms_per_query")).withColumn("fewer_visited", F.lit(visited) / F.col("visited"))
 
 
 def optimisations(o: Overlay, q: DataFrame) -> DataFrame:

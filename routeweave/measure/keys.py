@@ -88,6 +88,22 @@ def raster_links(o):
     return o.campus.raster_links()
 
 
+@key
+def raster_links_straight(o):
+    return adapters.raster_to_links(o.campus.cells().withColumn("node_id", o.campus.cell_id()), neighbourhood=4)
+
+
+def criterion_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edges between nations with a map of costs; by the criterion `time` only those that have one are links."""
+    n = F.col("n_nationkey").cast("long")
+    costs = F.map_filter(F.create_map(F.lit("distance"), 10 + n * 7 % 13, F.lit("time"), F.when(n % 3 == 0, 20 + n)), lambda _, v: v.isNotNull())
+    edges = table(spark, sf_dir, "nation").select((F.col("n_regionkey") + 1).cast("long").alias("geo_id"), n.alias("src"), ((n + 5) % 25).alias("dst"), costs.alias("costs"))
+    return adapters.network_to_links(edges, "time")
+
+
+QUERIES["criterion_links"] = criterion_links
+
+
 @key
 def network_links(o):
     return o.campus.nation_links().unionByName(o.campus.region_links())

@@ -115,6 +115,8 @@ ORACLES: dict[str, str] = {
     "cells_coarse": sql("SELECT geo_id, x::INT AS x, y::INT AS y, n, free, resistance FROM cells", "cells"),
     "cells_fine": sql("SELECT geo_id, x::INT AS x, y::INT AS y, n, free, resistance FROM fine", "fine"),
     "raster_links": sql("SELECT * FROM raster_links", "raster_links"),
+    "raster_links_straight": sql("SELECT a.geo_id, a.node_id AS src, b.node_id AS dst, (10 * b.resistance)::BIGINT AS cost FROM cells a JOIN cells b ON a.geo_id = b.geo_id AND abs(a.x - b.x) + abs(a.y - b.y) = 1 WHERE a.free AND b.free", "cells"),
+    "criterion_links": "SELECT (n_regionkey + 1)::BIGINT AS geo_id, n_nationkey::BIGINT AS src, ((n_nationkey + 5) % 25)::BIGINT AS dst, (20 + n_nationkey)::BIGINT AS cost FROM nation WHERE n_nationkey % 3 = 0",
     "network_links": sql("SELECT * FROM nation_links UNION ALL SELECT * FROM region_links", "nation_links", "region_links"),
     "vector_links": sql("SELECT * FROM vector_links", "vector_links"),
     "named_nodes": sql("SELECT n_nationkey::BIGINT AS k, min(node_id) AS node_id FROM nation LEFT JOIN nodes ON lower(trim(name)) = lower(trim(n_name)) GROUP BY 1", "nodes"),

@@ -261,3 +261,20 @@ def test_cache_sizes_sweep_every_tenth(monkeypatch):
     monkeypatch.setattr(keys, "workload", lambda o, seed=17: None)
     monkeypatch.setattr(experiments, "cache_sizes", lambda o, q, train, shares: shares)
     assert keys.QUERIES["x4_cache_sizes"](None, "") == tuple(i / 10 for i in range(11))
+
+
+def test_exact_knapsack_and_greedy_selections(spark):
+    """Fixture E7: the exact optimum equals a search over all subsets, and greedy selections never beat it."""
+    rng = random.Random(4)
+    for _ in range(8):
+        items = [(rng.randint(8, 60), rng.randint(0, 90)) for _ in range(rng.randint(0, 11))]
+        budget = rng.randint(0, 200)
+        sets = [[k for k in range(len(items)) if m >> k & 1] for m in range(1 << len(items))]
+        want = max(sum(items[k][1] for k in s) for s in sets if sum(items[k][0] for k in s) <= budget)
+        got, at = cache.knapsack_exact(items, budget)
+        assert got == want == sum(items[k][1] for k in at) and sum(items[k][0] for k in at) <= budget
+    ranked = spark.createDataFrame([(i, 0, b, g) for i, (b, g) in enumerate([(60, 90), (50, 70), (50, 70), (40, 10)])], "src long, dst_geo long, bytes long, benefit long")
+    best = cache.knapsack_exact([(r.bytes, r.benefit) for r in ranked.orderBy("src").collect()], 100)[0]
+    for overflow in ("stop", "skip"):
+        greedy = cache.within_budget(ranked, 100, [F.desc("benefit"), F.col("src")], overflow).agg(F.sum("benefit")).first()[0]
+        assert greedy < best == 140
