@@ -5,12 +5,13 @@ benefit(i, j) = reach x effort: how many gates' best paths to j run through i, t
 
 from __future__ import annotations
 
+import uuid
 from itertools import count
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from routeweave.common import kept, materialize, pseudo
+from routeweave.common import kept, materialize, pseudo, scratch_dir
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
 
@@ -21,10 +22,11 @@ def geo(col: str):
     return F.floor(F.col(col) / PRESENCE).cast("long")
 
 
-def effort_exact(o: Overlay) -> DataFrame:
-    """src, dst, effort: gates settled by an uninformed search from src until dst, dst included: the rank of dst by (cost, hops, gate), plus one for src."""
+def effort_exact(o: Overlay, sources: DataFrame | None = None) -> DataFrame:
+    """src, dst, effort (of the sources only, if given): gates settled by an uninformed search from src until dst, dst included: the rank of dst by (cost, hops, gate), plus one for src."""
     w = Window.partitionBy("src").orderBy("cost", "hops", "dst")
-    return o.all_pairs().select("src", "dst", (F.row_number().over(w) + 1).cast("long").alias("effort"))
+    pairs = o.all_pairs() if sources is None else o.all_pairs().join(sources, "src", "left_semi")
+    return pairs.select("src", "dst", (F.row_number().over(w) + 1).cast("long").alias("effort"))
 
 
 def effort_sampled(o: Overlay, per_side: int = 2, seed: int = 3) -> DataFrame:
@@ -32,8 +34,7 @@ def effort_sampled(o: Overlay, per_side: int = 2, seed: int = 3) -> DataFrame:
     order = F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("gate").cast("string")))
     gates = o.all_pairs().select(F.col("src").alias("gate")).distinct()
     pick = gates.withColumn("g", geo("gate")).withColumn("r", F.row_number().over(Window.partitionBy("g").orderBy(order, "gate"))).where(F.col("r") <= per_side).select("gate")
-    e = effort_exact(o)
-    s = e.join(pick.withColumnRenamed("gate", "src"), "src", "left_semi").join(pick.withColumnRenamed("gate", "dst"), "dst", "left_semi").select("src", "dst", F.col("effort").alias("own"), geo("src").alias("sg"), geo("dst").alias("dg"))
+    s = effort_exact(o, pick.withColumnRenamed("gate", "src")).join(pick.withColumnRenamed("gate", "dst"), "dst", "left_semi").select("src", "dst", F.col("effort").alias("own"), geo("src").alias("sg"), geo("dst").alias("dg"))
     mean = s.groupBy("sg", "dg").agg(F.sum("own").alias("t"), F.count("*").alias("c"))
     whole = s.agg(F.sum("own").alias("tt"), F.count("*").alias("cc"))
     pairs = o.all_pairs().select("src", "dst", geo("src").alias("sg"), geo("dst").alias("dg"))
@@ -56,7 +57,7 @@ def paths(o: Overlay) -> DataFrame:
                 break
         return walk.select("k", "j", F.posexplode("path").alias("pos", "i"))
 
-    return kept(o.campus.spark, o.campus.sf_dir, "paths", build)
+    return kept(o.campus.spark, o.campus.sf_dir, getattr(o.campus, "prefix", "") + "paths", build)
 
 
 def reach(o: Overlay) -> DataFrame:
@@ -95,20 +96,30 @@ def pair_benefit(o: Overlay, b: DataFrame) -> DataFrame:
 def within_budget(ranked: DataFrame, budget: int, order: list, overflow: str = "stop") -> DataFrame:
     """The first rows in order whose bytes fit; `skip` also takes later rows that still fit after one that does not.
 
-    The prefix sum has two levels: sums of ranges of the order are added up first, so no task holds all rows.
+    A round of `skip` takes all rows up to the first that does not fit and goes on with the later ones that are small enough for what is left. Rows of that size or more
+    are then out, so there are no more rounds than different sizes.
     """
-    if overflow == "skip":
-        rows, left, out = ranked.orderBy(*order).toLocalIterator(), budget, []
-        for r in rows:
-            if r["bytes"] <= left:
-                left -= r["bytes"]
-                out.append(r)
-        return ranked.sparkSession.createDataFrame(out, ranked.schema)
+    if overflow != "skip":
+        return running(ranked, order).where(F.col("used") <= budget)
+    path, rest, left = f"{scratch_dir(ranked.sparkSession)}/fitting-{uuid.uuid4().hex}", ranked, budget
+    while True:
+        rows = materialize(running(rest, order), "running")
+        taken = rows.where(F.col("used") <= left)
+        taken.select(*ranked.columns).write.mode("append").parquet(path)
+        spent = taken.agg(F.sum("bytes")).first()[0] or 0
+        rest = rows.where((F.col("used") > left) & (F.col("bytes") <= left - spent)).select(*ranked.columns)
+        left -= spent
+        if not rest.limit(1).count():
+            return ranked.sparkSession.read.schema(ranked.schema).parquet(path)
+
+
+def running(ranked: DataFrame, order: list) -> DataFrame:
+    """The rows with `used`, the bytes up to each in the order. The sum has two levels: sums of ranges of the order are added up first, so no task holds all rows."""
     spread = materialize(ranked.repartitionByRange(16, *order).sortWithinPartitions(*order).withColumn("part", F.spark_partition_id()), "ranked")
     sums = spread.groupBy("part").agg(F.sum("bytes").alias("t"))
     before = sums.withColumn("before", F.coalesce(F.sum("t").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).select("part", "before")  # one row a range
     w = Window.partitionBy("part").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
-    return spread.join(F.broadcast(before), "part").withColumn("used", F.col("before") + F.sum("bytes").over(w)).where(F.col("used") <= budget).drop("part", "before")
+    return spread.join(F.broadcast(before), "part").withColumn("used", F.col("before") + F.sum("bytes").over(w)).drop("part", "before")
 
 
 def knapsack_exact(items: list[tuple[int, int]], budget: int) -> tuple[int, tuple[int, ...]]:

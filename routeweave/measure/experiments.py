@@ -10,13 +10,14 @@ from pyspark.sql import functions as F
 from routeweave.baselines import methods
 from routeweave.cache import tables as cache
 from routeweave.common import materialize
+from routeweave.model.campus import GrownCampus
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
-from routeweave.plans.rules import NONE, Pruning
+from routeweave.plans.rules import NONE, Pruning, jump_requests
 from routeweave.rooms.overlay import room_links
 from routeweave.search.route import flat_search, route
 
-MEASURES = "method string, queries long, visited long, accesses long, hits long, lookups long, hit_rate double, exact double, ms_per_query double"
+MEASURES = "method string, queries long, visited long, accesses long, hits long, lookups long, hit_rate double, exact double, kernel_ms_per_query double, ms_per_query double"
 
 
 def exact_costs(o: Overlay, requests: DataFrame) -> DataFrame:
@@ -24,16 +25,16 @@ def exact_costs(o: Overlay, requests: DataFrame) -> DataFrame:
 
 
 def measured(o: Overlay, name: str, requests: DataFrame, found) -> tuple:
-    """Run a method and compare with the exact costs."""
+    """Run a method and compare with the exact costs. kernel_ms_per_query is time within searches, ms_per_query that of the whole batch with its jobs."""
     began = time.time()
     rows = materialize(found(), "measured")
     ms = (time.time() - began) * 1000
-    for col in ("visited", "accesses", "hits", "lookups"):
+    for col in ("visited", "accesses", "hits", "lookups", "micros"):
         if col not in rows.columns:
             rows = rows.withColumn(col, F.lit(0).cast("long"))
-    r = rows.join(exact_costs(o, requests), "qid").agg(F.count("*"), F.sum("visited"), F.sum("accesses"), F.sum("hits"), F.sum("lookups"), F.avg(F.col("cost").eqNullSafe(F.col("best")).cast("double"))).first()
-    n, visited, accesses, hits, lookups, exact = r
-    return name, n, visited or 0, accesses or 0, hits or 0, lookups or 0, (hits / accesses if accesses else None), exact, ms / max(n, 1)
+    r = rows.join(exact_costs(o, requests), "qid").agg(F.count("*"), F.sum("visited"), F.sum("accesses"), F.sum("hits"), F.sum("lookups"), F.avg(F.col("cost").eqNullSafe(F.col("best")).cast("double")), F.sum("micros")).first()
+    n, visited, accesses, hits, lookups, exact, micros = r
+    return name, n, visited or 0, accesses or 0, hits or 0, lookups or 0, (hits / accesses if accesses else None), exact, (micros or 0) / 1000 / max(n, 1), ms / max(n, 1)
 
 
 def frame(o: Overlay, rows: list[tuple]) -> DataFrame:
@@ -46,16 +47,17 @@ def coords(o: Overlay) -> DataFrame:
 
 
 def methods_table(o: Overlay, q: DataFrame) -> DataFrame:
-    """X2, V3: flat searches, gate pairs, the hierarchy with and without rules; speedup and fewer_visited are flat A* over the method. Times are wall times of the whole batch."""
+    """X2, V3: flat searches, gate pairs, the hierarchy with and without rules; speedup (wall time), kernel_speedup (time within searches) and fewer_visited are flat A* over the method."""
     rows = [
         measured(o, "flat_astar", q, lambda: flat_search(o.campus.flat_links(), q, coords(o))),
         measured(o, "flat_dijkstra", q, lambda: flat_search(o.campus.flat_links(), q)),
         measured(o, "gate_pairs", q, lambda: methods.gate_pairs(o, q)),
+        measured(o, "gate_pairs_searched", q, lambda: methods.gate_pairs(o, q, per_gate=False, segments="search")),
         measured(o, "overlay_without_rules", q, lambda: route(o, q, NONE)),
         measured(o, "hierarchy", q, lambda: route(o, q, Pruning())),
     ]
-    visited, ms = rows[0][2], rows[0][-1]
-    return frame(o, rows).withColumn("speedup", F.lit(ms) / F.col("ms_per_query")).withColumn("fewer_visited", F.lit(visited) / F.col("visited"))
+    visited, kernel, ms = rows[0][2], *rows[0][-2:]
+    return frame(o, rows).withColumn("speedup", F.lit(ms) / F.col("ms_per_query")).withColumn("kernel_speedup", F.lit(kernel) / F.nullif(F.col("kernel_ms_per_query"), F.lit(0.0))).withColumn("fewer_visited", F.lit(visited) / F.col("visited"))
 
 
 def optimisations(o: Overlay, q: DataFrame) -> DataFrame:
@@ -95,11 +97,18 @@ def cache_sizes(o: Overlay, q: DataFrame, train: DataFrame, shares=(0.0, 0.1, 0.
     return frame(o, rows)
 
 
-def blocks_read(o: Overlay, train: DataFrame, share: float = 0.3) -> DataFrame:
-    """X8: strategy, pairs, rows, blocks of the selected cache content."""
-    out = None
+def blocks_read(o: Overlay, q: DataFrame, train: DataFrame, share: float = 0.3) -> DataFrame:
+    """X8, V6: pairs, entries and blocks that each strategy stores, and what the requests read of it: reads counts a block for each request that jumps through it (every gate's and map's rows
+    lie side by side), blocks_read different ones."""
+    out, maps = None, q.select(F.col("src_geo").alias("a"), F.col("dst_geo").alias("b")).distinct()
     for name, sel in selections(o, train, share).items():
-        one = cache.jump_cache(o, sel).agg(F.count_distinct("src", "dst_geo").alias("pairs"), F.count("*").alias("entries"), F.count_distinct("src", "block_no").alias("blocks")).withColumn("strategy", F.lit(name))
+        sel = materialize(sel.select("src", "dst_geo"), "selected")
+        stored = materialize(cache.jump_cache(o, sel), "stored")
+        jumped = route(o, q, Pruning(next_map=True, jump=True), sel).select("qid", F.explode("asked").alias("src")).join(q.select("qid", F.col("src_geo").alias("a"), F.col("dst_geo").alias("b")), "qid")
+        asked = jumped.join(jump_requests(o, maps, sel), ["a", "b", "src"]).select("qid", "src", "dst_geo")
+        touched = asked.join(stored.select("src", "dst_geo", "block_no").distinct(), ["src", "dst_geo"]).select("qid", "src", "block_no").distinct()
+        read = touched.agg(F.count("*").alias("reads"), F.count_distinct("src", "block_no").alias("blocks_read"))
+        one = stored.agg(F.count_distinct("src", "dst_geo").alias("pairs"), F.count("*").alias("entries"), F.count_distinct("src", "block_no").alias("blocks")).crossJoin(read).withColumn("strategy", F.lit(name))  # one row each
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -167,6 +176,17 @@ def clones(o: Overlay, times: int = 3) -> DataFrame:
     return many.groupBy("copy").agg(F.count("*").alias("nodes")).join(links, "copy")
 
 
+def growth(o: Overlay, q: DataFrame, sizes=(1, 2, 4, 8)) -> DataFrame:
+    """X16: flat search and hierarchy on outdoor networks of one to eight times the size."""
+    rows = []
+    for n in sizes:
+        big = Overlay(GrownCampus(o.campus.spark, o.campus.sf_dir, n))
+        big.shortcuts()  # built ahead of the requests, as for the other methods
+        rows.append(measured(big, f"flat_dijkstra_x{n}", q, lambda b=big: flat_search(b.campus.flat_links(), q)))
+        rows.append(measured(big, f"hierarchy_x{n}", q, lambda b=big: route(b, q, Pruning())))
+    return frame(o, rows)
+
+
 def log_requests(o: Overlay, events: DataFrame) -> DataFrame:
     """X15: all events with a k as requests: user's cell to the gate with number k."""
     from pyspark.sql import Window

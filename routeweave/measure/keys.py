@@ -12,6 +12,7 @@ from routeweave.cache import tables as cache
 from routeweave.common import materialize, pseudo, table
 from routeweave.measure import experiments as x
 from routeweave.model import adapters, hierarchy
+from routeweave.model.campus import GrownCampus
 from routeweave.oracles import N_REQUESTS
 from routeweave.overlay import sweep as sw
 from routeweave.overlay.network import Overlay, overlay
@@ -53,9 +54,6 @@ def unpacked(df: DataFrame, *cols: str) -> DataFrame:
 
 
 # --- model
-key(lambda o: None) if False else None
-
-
 @key
 def maps(o):
     return o.maps().drop("black_box")
@@ -424,6 +422,27 @@ def gate_pairs_routes(o):
     return methods.gate_pairs(o, requests(o)).select("qid", "status", "cost")
 
 
+@key
+def gate_pairs_searched(o):
+    return methods.gate_pairs(o, requests(o), per_gate=False, segments="search").select("qid", "status", "cost")
+
+
+def flat_organisation_routes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All maps under the root: no chain to climb, one cluster with every portal."""
+    o = overlay(spark, sf_dir, "flat")
+    return route(o, requests(o), Pruning()).select("qid", "status", "cost")
+
+
+QUERIES["flat_organisation_routes"] = flat_organisation_routes
+
+
+@key
+def grown_routes(o):
+    """Costs stay as they are when the outdoor network has four times its links."""
+    big = Overlay(GrownCampus(o.campus.spark, o.campus.sf_dir, 4))
+    return route(big, requests(o), Pruning()).select("qid", "status", "cost")
+
+
 @key
 def black_box_routes(o):
     """End maps that only tell costs of pairs: a search for each gate on both sides, the overlay between."""
@@ -446,7 +465,7 @@ for _name, _f in {
     "x2_methods": lambda o: x.methods_table(o, workload(o)),
     "x3_optimisations": lambda o: x.optimisations(o, workload(o)),
     "x4_cache_sizes": lambda o: x.cache_sizes(o, workload(o), workload(o, 23), tuple(i / 10 for i in range(11))),
-    "x8_blocks": lambda o: x.blocks_read(o, workload(o, 23)),
+    "x8_blocks": lambda o: x.blocks_read(o, workload(o), workload(o, 23)),
     "x9_clones": x.clones,
     "x10_gate_counts": lambda o: x.gate_counts(o, workload(o)),
     "x11_rules": lambda o: x.rule_ablation(o, workload(o)),
@@ -455,7 +474,7 @@ for _name, _f in {
     "x13_evacuation": lambda o: nearest_exit(o).groupBy(F.floor((F.col("node_id") - 100_000_000) / 1000).alias("f")).agg(F.count("*").alias("cells"), F.max("cost").alias("worst"), F.avg("cost").alias("mean")),
     "x14_responders": one_to_many,
     "x15_log": lambda o: x.frame(o, [x.measured(o, "log", q := materialize(x.log_requests(o, table(o.campus.spark, o.campus.sf_dir, "events")), "log"), lambda: route(o, q, Pruning(next_map=True)))]),
-    "x16_growth": lambda o: x.frame(o, [x.measured(o, f"queries_{n}", requests(o, n), lambda n=n: route(o, requests(o, n), Pruning(next_map=True))) for n in (20, 40, 80)]),
+    "x16_growth": lambda o: x.growth(o, workload(o)),
     "structure_sizes": x.structure,
 }.items():
     QUERIES[_name] = lambda spark, sf_dir, f=_f: f(overlay(spark, sf_dir))

@@ -19,6 +19,8 @@ class Campus:
     spark: SparkSession
     sf_dir: str
 
+    prefix = ""  # of the names of tables that differ between organisations of one campus
+
     def _kept(self, name: str, build) -> DataFrame:
         return kept(self.spark, self.sf_dir, name, build)
 
@@ -207,3 +209,49 @@ class Campus:
             return q.select("qid", F.col("s_node").alias("src"), F.col("d_node").alias("dst"), F.col("s_geo").alias("src_geo"), F.col("d_geo").alias("dst_geo"))
 
         return self._kept(f"requests-{n}-{seed}", build)
+
+
+class FlatCampus(Campus):
+    """The same maps without a tree: each is a child of the root, and every portal joins siblings."""
+
+    prefix = "flat-"
+
+    def maps(self) -> DataFrame:
+        inner = F.col("geo_id") != 0
+        return super().maps().withColumn("level", inner.cast("int")).withColumn("parent_id", F.when(inner, F.lit(0).cast("long")))
+
+    def portals(self) -> DataFrame:
+        return super().portals().withColumn("kind", F.lit("side"))
+
+
+@dataclass(frozen=True)
+class GrownCampus(Campus):
+    """The campus with an outdoor network `times` as large: each link of towns and regions becomes a chain of that many links of the same cost in all.
+
+    Gates, portals and best costs stay, so methods can be compared by size alone. Ids hold 100,000 links a map and 10 pieces a link.
+    """
+
+    times: int = 1
+
+    @property
+    def prefix(self) -> str:
+        return f"grown{self.times}-"
+
+    def _kept(self, name: str, build) -> DataFrame:
+        return super()._kept(self.prefix + name if name in ("links", "flat_links") else name, build)
+
+    def links(self) -> DataFrame:
+        if not 1 <= self.times <= 10:
+            raise ValueError("times is 1 to 10")
+
+        def build():
+            plain = Campus(self.spark, self.sf_dir).links()
+            outdoor = plain.where("geo_id < 1000 AND geo_id <> 50")
+            first = F.lit(700_000_000) + F.col("geo_id") * 1_000_000 + 10 * F.row_number().over(Window.partitionBy("geo_id").orderBy("src", "dst", "cost"))
+            piece, k = F.col("piece"), F.lit(self.times)
+            at = lambda n: F.when(n == 0, F.col("src")).when(n == k, F.col("dst")).otherwise(F.col("first") + n)
+            cost = F.floor(F.col("cost") * (piece + 1) / k) - F.floor(F.col("cost") * piece / k)
+            chain = outdoor.withColumn("first", first).withColumn("piece", F.explode(F.sequence(F.lit(0), k - 1)))
+            return plain.where("NOT (geo_id < 1000 AND geo_id <> 50)").unionByName(chain.select("geo_id", at(piece).cast("long").alias("src"), at(piece + 1).cast("long").alias("dst"), cost.cast("long").alias("cost")))
+
+        return self._kept("links", build)

@@ -127,10 +127,10 @@ ORACLES: dict[str, str] = {
     "outer_gates": sql("SELECT gate_id, geo_id FROM gates WHERE is_outer", "gates"),
     "twins": sql("SELECT DISTINCT least(src_geo, dst_geo) AS a, greatest(src_geo, dst_geo) AS b, src_gate AS gate_id FROM portals WHERE cost = 0", "portals"),
     "shortcuts": _GATE_COSTS,
-    "self_contained_gaps": "SELECT 0::BIGINT AS src, 0::BIGINT AS dst WHERE false",
     "requests": sql("SELECT * FROM requests", "requests"),
     "route_costs": _ROUTE,
-    "heuristic_violations": "SELECT 0::BIGINT AS src, 0::BIGINT AS dst WHERE false",
+    "heuristic_violations": sql("SELECT src, dst FROM nation_links JOIN town s ON s.node_id = src JOIN town d ON d.node_id = dst WHERE cost < sqrt(((s.x - d.x) * (s.x - d.x) + (s.y - d.y) * (s.y - d.y))::DOUBLE)", "nation_links", "town"),
+    "x9_clones": sql("SELECT copy, any_value(nodes) AS nodes, count(*) AS links, sum(cost)::BIGINT AS cost FROM raster_links, (SELECT range AS copy FROM range(1, 4)), (SELECT count(*) AS nodes FROM cells WHERE free) GROUP BY copy", "raster_links"),
     "flat_costs_from_20": sql("SELECT s, node, cost FROM best", "flat", "nodes", extra=best_from("SELECT node_id AS s FROM (SELECT DISTINCT node_id FROM nodes) ORDER BY md5('20:' || node_id) LIMIT 20")),
     "no_path_requests": sql("SELECT qid FROM requests LEFT JOIN best ON best.s = requests.src AND best.node = requests.dst WHERE cost IS NULL", "requests", "flat", extra=best_from("SELECT DISTINCT src AS s FROM requests")),
     "jump_cache_full": sql("SELECT g.geo_id AS src_geo, g.gate_id AS src_gate, h.geo_id AS dst_geo, h.gate_id AS dst_gate, best.cost FROM gates g JOIN gates h ON g.gate_id <> h.gate_id JOIN best ON best.s = g.gate_id AND best.node = h.gate_id", "gates", "flat", extra=best_from("SELECT DISTINCT gate_id AS s FROM gates")),
@@ -142,7 +142,7 @@ ORACLES["nearest_exit"] = sql("SELECT c.node_id, min(best.cost) AS cost FROM cel
 ORACLES["x13_evacuation"] = f"SELECT (node_id - 100000000) // 1000 AS f, count(*) AS cells, max(cost) AS worst, avg(cost) AS mean FROM ({ORACLES['nearest_exit']}) GROUP BY 1"
 ORACLES["one_to_many"] = sql("SELECT node AS dst, cost FROM best WHERE node BETWEEN 300000000 AND 300000999", "flat", "cells", extra=best_from("SELECT min(node_id) AS s FROM cells WHERE free"))
 ORACLES["x14_responders"] = ORACLES["one_to_many"]
-for _name in ("flat_astar", "flat_dijkstra", "flat_rounds", "gate_pairs_routes", "room_route_costs", "route_costs_with_jumps", "black_box_routes"):
+for _name in ("flat_astar", "flat_dijkstra", "flat_rounds", "gate_pairs_routes", "room_route_costs", "route_costs_with_jumps", "black_box_routes", "gate_pairs_searched", "flat_organisation_routes", "grown_routes"):
     ORACLES[_name] = _ROUTE
 ORACLES["same_map_routes"] = sql(f"SELECT geo_id AS qid, cost FROM same LEFT JOIN best ON best.s = same.src AND best.node = same.dst", "geos", "placed", "flat", extra=f"same AS MATERIALIZED (SELECT g.geo_id, a.node_id AS src, b.node_id AS dst FROM (SELECT geo_id, {rnd("'s:' || geo_id", "k")} AS sj, {rnd("'d:' || geo_id", "k")} AS dj FROM geos) g JOIN placed a ON a.geo_id = g.geo_id AND a.j = sj JOIN placed b ON b.geo_id = g.geo_id AND b.j = dj), " + best_from("SELECT DISTINCT src AS s FROM same"))
 
@@ -198,6 +198,7 @@ def _whole(query: str, defs: list[str], *more: str) -> str:
 
 
 ORACLES |= {
+    "self_contained_gaps": _whole(f"SELECT geo_id * {_P} + a AS src, geo_id * {_P} + b AS dst FROM cuts LEFT JOIN hop ON hop.src = geo_id * {_P} + a AND hop.dst = geo_id * {_P} + b WHERE hop.w // {_W} IS DISTINCT FROM cuts.cost", _OVERLAY),
     "event_demand": _whole("SELECT src, dst, uses FROM uses", _USES),
     "effort_exact_rank": _whole("SELECT src, dst, effort FROM effort", _PATHS),
     "effort_sampled": _whole(f"SELECT ap.src, ap.dst, coalesce(own.effort, e, (SELECT floor(sum(effort)::DOUBLE / count(*))::BIGINT FROM own)) AS effort, (own.effort IS NULL AND e IS NULL)::INT AS fallback FROM ap LEFT JOIN own USING (src, dst) LEFT JOIN mean ON sg = ap.src // {_P} AND dg = ap.dst // {_P}", _SAMPLE),

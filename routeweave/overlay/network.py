@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from routeweave.common import kept
 from routeweave.model import hierarchy
-from routeweave.model.campus import Campus
+from routeweave.model.campus import Campus, FlatCampus
 from routeweave.overlay import sweep as sw
 from routeweave.search.kernel import adjacency, sweep
 
@@ -22,7 +22,7 @@ class Overlay:
     campus: Campus
 
     def _kept(self, name: str, build) -> DataFrame:
-        return kept(self.campus.spark, self.campus.sf_dir, name, build)
+        return kept(self.campus.spark, self.campus.sf_dir, self.campus.prefix + name, build)
 
     def maps(self) -> DataFrame:
         return self._kept("maps", self.campus.maps)
@@ -86,5 +86,6 @@ class Overlay:
         return self._kept("next_maps", build)
 
 
-def overlay(spark, sf_dir: str) -> Overlay:
-    return Overlay(Campus(spark, sf_dir))
+def overlay(spark, sf_dir: str, hierarchy: str = "tree") -> Overlay:
+    """hierarchy: `tree`, or `flat` for all maps under the root."""
+    return Overlay({"tree": Campus, "flat": FlatCampus}[hierarchy](spark, sf_dir))

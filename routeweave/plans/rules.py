@@ -12,6 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from routeweave.common import materialize
 from routeweave.model import hierarchy
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE, joints, presence
@@ -79,7 +80,7 @@ def steps(o: Overlay, pairs: DataFrame, rules: Pruning, links: DataFrame | None
     """a, b, src, dst, cost: every step that requests from map a to map b may take."""
     pruned = rules.child != "off" or rules.lca
     slices = slice_maps(o, pairs) if pruned else all_maps(o, pairs)
-    slices = slices.persist()
+    slices = materialize(slices, "slices")  # read by three joins
     up = o.closure().select(F.col("geo_id").alias("b"), F.col("ancestor_id").alias("geo_id"), F.lit(True).alias("holds"))
     outer = o.gates().where("is_outer").select(presence("geo_id", "gate_id").alias("gate"))
     here = slices.join(up, ["b", "geo_id"], "left").select("a", "b", "geo_id", F.coalesce("holds", F.lit(False)).alias("holds"))
@@ -95,10 +96,10 @@ def steps(o: Overlay, pairs: DataFrame, rules: Pruning, links: DataFrame | None
     return short.select(cols).unionByName(local.select(cols)).unionByName(cross.select(cols))
 
 
-def jump_steps(o: Overlay, pairs: DataFrame, selection: DataFrame) -> DataFrame:
-    """a, b, src, dst, cost: cached steps to the gates of the must-pass map closest to the target that is selected for a gate.
+def jump_requests(o: Overlay, pairs: DataFrame, selection: DataFrame) -> DataFrame:
+    """a, b, src, dst_geo, lookups, accesses: what each gate of a slice asks the cache for: its must-pass maps from the one closest to the target on, up to the first that is selected (dst_geo, else null).
 
-    selection: src, dst_geo. A destination-side map can be jumped to from outside its subtree; a source-side map from inside it.
+    selection: src, dst_geo. lookups counts the maps asked, accesses their gates. A destination-side map can be jumped to from outside its subtree; a source-side map from inside it.
     """
     tree = o.closure()
     chain = hierarchy.must_pass(pairs, o.maps(), tree, o.comps()).select("a", "b", F.posexplode("chain").alias("pos", "dst_geo"))
@@ -109,7 +110,17 @@ def jump_steps(o: Overlay, pairs: DataFrame, selection: DataFrame) -> DataFrame:
     x = slices.join(chain, ["a", "b"]).join(inside, ["x_geo", "dst_geo"], "left").join(holds, ["b", "dst_geo"], "left").join(starts, ["a", "dst_geo"], "left")
     ok = F.when(F.col("s_in") & F.col("t_in").isNull(), F.col("x_in") & (F.col("x_geo") != F.col("dst_geo"))).when(F.col("t_in") & F.col("s_in").isNull(), F.col("x_in").isNull())
     x = x.where(F.coalesce(ok, F.lit(False)))
-    sel = selection.select("src", F.floor(F.col("src") / PRESENCE).cast("long").alias("x_geo"), "dst_geo")
-    best = x.join(sel, ["x_geo", "dst_geo"]).groupBy("a", "b", "src").agg(F.max_by("dst_geo", "pos").alias("dst_geo"))
+    held = o.gates().groupBy(F.col("geo_id").alias("dst_geo")).agg(F.count("*").alias("n"))
+    gates = o.gates().select(F.col("geo_id").alias("x_geo"), presence("geo_id", "gate_id").alias("src"))
+    may = x.join(held, "dst_geo").join(gates, "x_geo").join(selection.select("src", "dst_geo", F.lit(True).alias("there")), ["src", "dst_geo"], "left")
+    asked = may.groupBy("a", "b", "src").agg(F.array_sort(F.collect_list(F.struct((-F.col("pos")).alias("order"), "dst_geo", "n", F.coalesce("there", F.lit(False)).alias("there")))).alias("m"))  # as many as the tree has levels, twice
+    hit = F.array_position(F.transform("m", lambda s: s["there"]), F.lit(True)).cast("int")
+    asked = asked.withColumn("hit", hit).withColumn("upto", F.when(F.col("hit") > 0, F.col("hit")).otherwise(F.size("m")))
+    gates_asked = F.aggregate(F.slice("m", F.lit(1), F.col("upto")), F.lit(0).cast("long"), lambda t, s: t + s["n"])
+    return materialize(asked.select("a", "b", "src", F.when(F.col("hit") > 0, F.col("m")[F.col("hit") - 1]["dst_geo"]).alias("dst_geo"), F.col("upto").cast("long").alias("lookups"), gates_asked.alias("accesses")), "asks")
+
+
+def jump_steps(o: Overlay, asks: DataFrame) -> DataFrame:
+    """a, b, src, dst, cost: cached steps of the gates that found a map in the cache."""
     rows = o.all_pairs().select("src", "dst", "cost", F.floor(F.col("dst") / PRESENCE).cast("long").alias("dst_geo"))
-    return best.join(rows, ["src", "dst_geo"]).select("a", "b", "src", "dst", "cost")
+    return asks.join(rows, ["src", "dst_geo"]).select("a", "b", "src", "dst", "cost")

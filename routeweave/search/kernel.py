@@ -42,16 +42,18 @@ def sweep(edges: dict[int, list[Edge]], start: int, wanted: Iterable[int] | None
     return {u: best[u] for u in done}, pred, len(done)
 
 
-def astar(edges: dict[int, list[Edge]], starts: Iterable[int], goals: set[int], h: Callable[[int], int] | None = None, jumps: dict[int, list[Edge]] | None = None) -> dict:
+def astar(edges: dict[int, list[Edge]], starts: Iterable[int], goals: set[int], h: Callable[[int], int] | None = None, jumps: dict[int, list[Edge]] | None = None, asks: dict[int, tuple[int, int]] | None = None) -> dict:
     """Least-cost path from any start to any goal by (cost + bound, hops, node); jumps replace a node's steps.
 
-    Counts: visited (extractions), accesses (gate pairs asked in the cache), hits, lookups (gate-map requests).
+    asks: node -> (maps, gate pairs) that it asks the cache for, up to the first map that is there.
+    Counts: visited (extractions), accesses (gate pairs asked in the cache), hits (of them found), lookups (gate-map requests), asked (nodes that jumped).
     """
     bound = h or (lambda u: 0)
     best = {s: (0, 0) for s in starts}
     queue = [(bound(s), 0, s) for s in sorted(best)]
     pred: dict[int, int] = {}
     done: set[int] = set()
+    asked: list[int] = []
     visited = accesses = hits = lookups = 0
     while queue:
         _, k, u = heappop(queue)
@@ -63,20 +65,20 @@ def astar(edges: dict[int, list[Edge]], starts: Iterable[int], goals: set[int],
             path = [u]
             while path[-1] in pred:
                 path.append(pred[path[-1]])
-            return {"cost": best[u][0], "hops": best[u][1], "steps": path[::-1], "visited": visited, "accesses": accesses, "hits": hits, "lookups": lookups}
+            return {"cost": best[u][0], "hops": best[u][1], "steps": path[::-1], "visited": visited, "accesses": accesses, "hits": hits, "lookups": lookups, "asked": asked}
         steps = edges.get(u, ())
         if jumps is not None:
-            lookups += 1
+            maps, pairs = (asks or {}).get(u, (0, 0))
+            lookups += maps
+            accesses += pairs
             if u in jumps:
                 steps = jumps[u]
-                accesses += len(steps)
                 hits += len(steps)
-            else:
-                accesses += len(steps)
+                asked.append(u)
         c, k = best[u]
         for v, w, n in steps:
             new = (c + w, k + n)
             if v not in done and new < best.get(v, (1 << 62, 0)):
                 best[v], pred[v] = new, u
                 heappush(queue, (new[0] + bound(v), new[1], v))
-    return {"cost": None, "hops": None, "steps": [], "visited": visited, "accesses": accesses, "hits": hits, "lookups": lookups}
+    return {"cost": None, "hops": None, "steps": [], "visited": visited, "accesses": accesses, "hits": hits, "lookups": lookups, "asked": asked}

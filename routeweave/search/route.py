@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from itertools import count
+from time import perf_counter_ns
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -11,32 +12,40 @@ from pyspark.sql import functions as F
 from routeweave.common import materialize
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
-from routeweave.plans.rules import Pruning, jump_steps, steps
+from routeweave.plans.rules import Pruning, jump_requests, jump_steps, steps
 from routeweave.search.kernel import adjacency, astar
 
-FOUND = "qid long, status string, cost long, hops long, visited long, accesses long, hits long, lookups long, steps array<long>"
+FOUND = "qid long, status string, cost long, hops long, visited long, accesses long, hits long, lookups long, steps array<long>, asked array<long>, micros long"
 
 
 def _rows(answers: list[tuple[int, dict]]) -> pd.DataFrame:
-    cols = ["cost", "hops", "visited", "accesses", "hits", "lookups", "steps"]
+    cols = ["cost", "hops", "visited", "accesses", "hits", "lookups", "steps", "asked", "micros"]
     out = pd.DataFrame([(q, "ok" if r["cost"] is not None else "no_path", *(r[c] for c in cols)) for q, r in answers], columns=["qid", "status", *cols])
     return out.astype({"cost": "Int64", "hops": "Int64"})
 
 
+def timed(search, *args, **options) -> dict:
+    """A search's answer with the microseconds it took."""
+    began = perf_counter_ns()
+    found = search(*args, **options)
+    return found | {"micros": (perf_counter_ns() - began) // 1000}
+
+
 def route(o: Overlay, requests: DataFrame, rules: Pruning = Pruning(), selection: DataFrame | None = None, links: DataFrame | None = None) -> DataFrame:
     """Cross-map and same-map requests by heap search on the slice of their two maps; one group for each pair of maps."""
     pairs = requests.select(F.col("src_geo").alias("a"), F.col("dst_geo").alias("b")).distinct()
-    e = steps(o, pairs, rules, links).withColumn("jump", F.lit(False))
+    e = steps(o, pairs, rules, links).withColumn("kind", F.lit("step"))
     if rules.jump and selection is not None:
-        e = e.unionByName(jump_steps(o, pairs, selection).withColumn("jump", F.lit(True)))
+        asks = jump_requests(o, pairs, selection)
+        e = e.unionByName(jump_steps(o, asks).withColumn("kind", F.lit("jump"))).unionByName(asks.select("a", "b", "src", F.col("lookups").alias("dst"), F.col("accesses").alias("cost"), F.lit("ask").alias("kind")))
     asked = requests.select("qid", F.col("src_geo").alias("a"), F.col("dst_geo").alias("b"), (F.col("src_geo") * PRESENCE + F.col("src")).alias("s"), (F.col("dst_geo") * PRESENCE + F.col("dst")).alias("t"))
     jumping = rules.jump
 
     def run(key: tuple, q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
-        j = e["jump"].to_numpy(bool) if len(e) else []
-        part = lambda rows: adjacency(rows["src"].tolist(), rows["dst"].tolist(), rows["cost"].tolist())
-        graph, jumps = part(e[~j]) if len(e) else {}, part(e[j]) if jumping and len(e) else ({} if jumping else None)
-        return _rows([(i, astar(graph, [s], {t}, jumps=jumps)) for i, s, t in zip(q["qid"].tolist(), q["s"].tolist(), q["t"].tolist(), strict=True)])
+        part = lambda kind: [e.loc[e["kind"] == kind, c].tolist() for c in ("src", "dst", "cost")] if len(e) else [[], [], []]
+        graph, jumps = adjacency(*part("step")), adjacency(*part("jump")) if jumping else None
+        asks = {u: (n, m) for u, n, m in zip(*part("ask"), strict=True)}
+        return _rows([(i, timed(astar, graph, [s], {t}, jumps=jumps, asks=asks)) for i, s, t in zip(q["qid"].tolist(), q["s"].tolist(), q["t"].tolist(), strict=True)])
 
     return asked.groupBy("a", "b").cogroup(e.groupBy("a", "b")).applyInPandas(run, FOUND)
 
@@ -65,7 +74,7 @@ def flat_search(flat: DataFrame, requests: DataFrame, coords: DataFrame | None =
                 def h(u, tx=row.tx, ty=row.ty, tf=row.tf):
                     x, y, f = place.get(u, (0, 0, None))
                     return int(((x - tx) ** 2 + (y - ty) ** 2) ** 0.5) if f == tf and f is not None else 0
-            answers.append((row.qid, astar(graph, [row.src], {row.dst}, h)))
+            answers.append((row.qid, timed(astar, graph, [row.src], {row.dst}, h)))
         return _rows(answers)
 
     return q.groupBy("part").cogroup(g.groupBy("part")).applyInPandas(run, FOUND)

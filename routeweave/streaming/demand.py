@@ -113,23 +113,28 @@ def late_rows(spark, sf_dir):
 
 
 HALF_LIFE_S = 7 * 86_400.0
+KEEP_S = 30 * HALF_LIFE_S  # a key silent for so long has a demand under a billionth of what it was; its state goes
 
 
 def decay(key: tuple, batches, state: GroupState):
-    """Demand of a key that halves each week, with the time of its last event."""
+    """Demand of a key that halves each week, with the time of its last event. The state of a key that stays silent for KEEP_S of event time is removed."""
+    if state.hasTimedOut:
+        state.remove()
+        return
     weight, last = state.get if state.exists else (0.0, 0.0)
     times = sorted(t for b in batches for t in b["t"].tolist())
     for t in times:
         weight = weight * math.pow(0.5, max(0.0, t - last) / HALF_LIFE_S) + 1.0 if last else 1.0
         last = max(last, t)
     state.update((weight, last))
+    state.setTimeoutTimestamp(max(int((last + KEEP_S) * 1000), state.getCurrentWatermarkMs() + 1))
     yield pd.DataFrame({"user_id": [key[0]], "demand": [weight]})
 
 
 @stream("stream_decayed_state")
 def decayed_state(spark, sf_dir):
-    e = events(spark, sf_dir).select("user_id", F.col("ts").cast("double").alias("t"))
-    s = e.groupBy("user_id").applyInPandasWithState(decay, "user_id long, demand double", "w double, t double", "append", GroupStateTimeout.NoTimeout)
+    e = events(spark, sf_dir).withWatermark("ts", "1 day").select("user_id", "ts", F.col("ts").cast("double").alias("t"))
+    s = e.groupBy("user_id").applyInPandasWithState(decay, "user_id long, demand double", "w double, t double", "append", GroupStateTimeout.EventTimeTimeout)
     return drained(s.withColumn("demand", F.round("demand", 6)), "append")
 
 

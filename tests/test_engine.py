@@ -278,3 +278,81 @@ def test_exact_knapsack_and_greedy_selections(spark):
     for overflow in ("stop", "skip"):
         greedy = cache.within_budget(ranked, 100, [F.desc("benefit"), F.col("src")], overflow).agg(F.sum("benefit")).first()[0]
         assert greedy < best == 140
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_skip_takes_what_a_plain_loop_takes(spark, seed):
+    rng = random.Random(seed)
+    items = [(i, rng.randint(1, 40), rng.randint(0, 9)) for i in range(60)]
+    left, want = 300, set()
+    for i, size, _ in sorted(items, key=lambda r: (-r[2], r[0])):
+        if size <= left:
+            left -= size
+            want.add(i)
+    ranked = spark.createDataFrame(items, "src long, bytes long, benefit long")
+    got = cache.within_budget(ranked, 300, [F.desc("benefit"), F.col("src")], "skip")
+    assert got.columns == ranked.columns and {r.src for r in got.collect()} == want
+
+
+def test_cache_requests_stop_at_the_first_map_that_is_there(campus):
+    from routeweave.plans.rules import jump_requests
+
+    o, q, _ = campus
+    pairs = q.select(F.col("src_geo").alias("a"), F.col("dst_geo").alias("b")).distinct()
+    full = o.all_pairs().select("src", cache.geo("dst").alias("dst_geo")).distinct()
+    none, some = jump_requests(o, pairs, full.limit(0)).collect(), {(r.a, r.b, r.src): r for r in jump_requests(o, pairs, full).collect()}
+    held = {r.geo_id: r["count"] for r in o.gates().groupBy("geo_id").count().collect()}
+    assert len(none) == len(some) > 0
+    for r in none:
+        hit = some[r.a, r.b, r.src]
+        assert r.dst_geo is None and hit.lookups <= r.lookups and hit.accesses <= r.accesses
+        if hit.lookups == 1 and hit.dst_geo is not None:
+            assert hit.accesses == held[hit.dst_geo]
+    got = route(o, q, Pruning(jump=True), full).agg(F.sum("hits"), F.sum("accesses"), F.sum(F.size("asked"))).first()
+    assert 0 < got[0] <= got[1] and got[2] > 0
+
+
+def test_organisations_and_sizes_keep_costs(campus, spark, sf):
+    from routeweave.baselines.methods import gate_pairs
+    from routeweave.model.campus import GrownCampus
+    from routeweave.overlay.network import Overlay
+
+    o, q, flat = campus
+    one = overlay(spark, sf, "flat")
+    assert one.maps().where("level > 1").count() == 0
+    assert {r.qid: r.cost for r in route(one, q, Pruning()).collect()} == flat
+    big = Overlay(GrownCampus(spark, sf, 3))
+    outdoor = o.campus.links().where("geo_id < 1000 AND geo_id <> 50").count()
+    assert big.campus.links().count() == o.campus.links().count() + 2 * outdoor
+    assert {r.qid: r.cost for r in route(big, q, Pruning()).collect()} == flat
+    assert {r.qid: r.cost for r in gate_pairs(o, q, per_gate=False, segments="search").collect()} == flat
+    with pytest.raises(ValueError):
+        gate_pairs(o, q, segments="guess")
+
+
+def test_silent_keys_lose_their_state():
+    import pandas as pd
+
+    from routeweave.streaming import demand
+
+    class State:
+        hasTimedOut = exists = False
+        at = None
+
+        def update(self, x):
+            self.exists, self.get = True, x
+
+        def remove(self):
+            self.exists = False
+
+        def setTimeoutTimestamp(self, ms):
+            self.at = ms
+
+        def getCurrentWatermarkMs(self):
+            return 0
+
+    s = State()
+    out = list(demand.decay((7,), [pd.DataFrame({"t": [demand.HALF_LIFE_S, 2 * demand.HALF_LIFE_S]})], s))
+    assert out[0]["demand"].tolist() == [1.5] and s.at == int((2 * demand.HALF_LIFE_S + demand.KEEP_S) * 1000)
+    s.hasTimedOut = True
+    assert list(demand.decay((7,), [], s)) == [] and not s.exists
