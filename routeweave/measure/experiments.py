@@ -55,6 +55,7 @@ def methods_table(o: Overlay, q: DataFrame) -> DataFrame:
         measured(o, "gate_pairs_searched", q, lambda: methods.gate_pairs(o, q, per_gate=False, segments="search")),
         measured(o, "overlay_without_rules", q, lambda: route(o, q, NONE)),
         measured(o, "hierarchy", q, lambda: route(o, q, Pruning())),
+        measured(o, "hierarchy_bounded", q, lambda: route(o, q, Pruning(bound=True))),
     ]
     visited, kernel, ms = rows[0][2], *rows[0][-2:]
     return frame(o, rows).withColumn("speedup", F.lit(ms) / F.col("ms_per_query")).withColumn("kernel_speedup", F.lit(kernel) / F.nullif(F.col("kernel_ms_per_query"), F.lit(0.0))).withColumn("fewer_visited", F.lit(visited) / F.col("visited"))

@@ -112,6 +112,11 @@ def vector_links(o):
     return o.campus.patch_links()
 
 
+@key
+def visible_links(o):
+    return o.campus.visible_links()
+
+
 @key
 def named_nodes(o):
     n = table(o.campus.spark, o.campus.sf_dir, "nation").select(F.col("n_nationkey").cast("long").alias("k"), F.col("n_name").alias("name"))
@@ -171,6 +176,21 @@ def reduced_overlay(o):
     return sw.reduce_overlay(o.shortcuts().select("geo_id", "src", "dst", "cost"))
 
 
+@key
+def merged_twins(o):
+    return sw.merge_twins(o.gates(), o.campus.portals())
+
+
+@key
+def merged_overlay(o):
+    return sw.merged_overlay(o.edges(), sw.merge_twins(o.gates(), o.campus.portals()))
+
+
+@key
+def gate_to_map(o):
+    return o.gate_to_map()
+
+
 # --- searches
 QUERIES["requests"] = lambda spark, sf_dir: requests(overlay(spark, sf_dir))
 
@@ -185,6 +205,11 @@ def route_costs_with_jumps(o):
     return route(o, requests(o), Pruning(next_map=True, jump=True), cache.select_static(o, budget(o)).select("src", "dst_geo")).select("qid", "status", "cost")
 
 
+@key
+def route_costs_bounded(o):
+    return route(o, requests(o), Pruning(next_map=True, bound=True)).select("qid", "status", "cost")
+
+
 @key
 def route_steps(o):
     r = route(o, workload(o), Pruning()).where("status = 'ok'")

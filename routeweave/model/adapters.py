@@ -25,8 +25,8 @@ def network_to_links(edges: DataFrame, criterion: str) -> DataFrame:
     return edges.select("geo_id", "src", "dst", F.try_element_at("costs", F.lit(criterion)).alias("cost")).where("cost IS NOT NULL")
 
 
-def nearest_links(points: DataFrame, by: str, k: int, geo: Column, max_len: int | None = None) -> DataFrame:
-    """Links to the k nearest points of the same drawing by (distance, id), both directions.
+def near_pairs(points: DataFrame, by: str, max_len: int | None) -> DataFrame:
+    """by, p, q, d2: ordered pairs of points of one drawing, with max_len those at most that far apart.
 
     With max_len only points of the neighbouring grid squares of that size are compared, so work follows density instead of the square of a drawing's points.
     """
@@ -38,19 +38,67 @@ def nearest_links(points: DataFrame, by: str, k: int, geo: Column, max_len: int
         gx, gy = square("p")
         p = p.withColumn("m", F.explode(F.array(*near))).select(by, "p", (gx + F.col("m.dx")).alias("gx"), (gy + F.col("m.dy")).alias("gy"))
         gx, gy = square("q")
-        pairs = p.join(q.withColumn("gx", gx).withColumn("gy", gy), [by, "gx", "gy"])
+        pairs = p.join(q.withColumn("gx", gx).withColumn("gy", gy), [by, "gx", "gy"]).drop("gx", "gy")
     else:
         pairs = p.join(q, by)
     d2 = (F.col("p.x") - F.col("q.x")) * (F.col("p.x") - F.col("q.x")) + (F.col("p.y") - F.col("q.y")) * (F.col("p.y") - F.col("q.y"))
     pairs = pairs.where("p.node_id <> q.node_id").withColumn("d2", d2)
-    if max_len:
-        pairs = pairs.where(F.col("d2") <= max_len * max_len)
+    return pairs.where(F.col("d2") <= max_len * max_len) if max_len else pairs
+
+
+def nearest_of(pairs: DataFrame, by: str, k: int, geo: Column) -> DataFrame:
+    """Links of each point to the k nearest of its pairs by (distance, id), both directions."""
     best = Window.partitionBy("p.node_id").orderBy("d2", "q.node_id")
     kept = pairs.withColumn("r", F.row_number().over(best)).where(F.col("r") <= k).select(by, "p", "q")
     both = kept.unionByName(kept.select(by, F.col("q").alias("p"), F.col("p").alias("q"))).distinct()
     return both.select(geo.alias("geo_id"), F.col("p.node_id").alias("src"), F.col("q.node_id").alias("dst"), euclid_cost(F.col("p.x"), F.col("p.y"), F.col("q.x"), F.col("q.y")).alias("cost"))
 
 
+def nearest_links(points: DataFrame, by: str, k: int, geo: Column, max_len: int | None = None) -> DataFrame:
+    """Links to the k nearest points of the same drawing by (distance, id), both directions."""
+    return nearest_of(near_pairs(points, by, max_len), by, k, geo)
+
+
+def walls(shapes: DataFrame, by: str) -> DataFrame:
+    """by, s, e: the edges of lines (open) and polygons (closed). shapes: by, kind (`line` or `polygon`), ring (array of x, y)."""
+    n = F.size("ring")
+    i = F.explode(F.sequence(F.lit(0), F.when(F.col("kind") == "polygon", n).otherwise(n - 1) - 1))
+    edges = shapes.where(n >= 2).select(by, "ring", i.alias("i"))
+    return edges.select(by, F.col("ring")[F.col("i")].alias("s"), F.col("ring")[F.pmod(F.col("i") + 1, n)].alias("e"))
+
+
+def side(a: str, b: str, c: str) -> Column:
+    """On which side of the line from a to b point c lies: -1, 0 or 1."""
+    x, y = (lambda p: F.col(f"{p}.x")), (lambda p: F.col(f"{p}.y"))
+    return F.signum((x(b) - x(a)) * (y(c) - y(a)) - (y(b) - y(a)) * (x(c) - x(a)))
+
+
+def visible_links(points: DataFrame, shapes: DataFrame, by: str, k: int, geo: Column, max_len: int) -> DataFrame:
+    """Links to the k nearest visible points of the same drawing, both directions: no wall crosses the straight line between the two, and its middle is in no polygon.
+
+    A line that only touches a wall or runs along it is free, so corners see each other along their walls. Pairs and shapes meet by drawing and grid square of the pair's middle: with sides of
+    max_len a pair reaches at most into the neighbouring squares, so each shape is dealt to the squares its box touches and the ones around.
+    """
+    mid = lambda c: (F.col(f"p.{c}") + F.col(f"q.{c}")) / 2
+    at = lambda c: F.floor(c / max_len).cast("long")
+
+    def dealt(rows: DataFrame, x: tuple[Column, Column], y: tuple[Column, Column], around: int) -> DataFrame:
+        rows = rows.withColumn("gx", F.explode(F.sequence(at(x[0]) - around, at(x[1]) + around)))
+        return rows.withColumn("gy", F.explode(F.sequence(at(y[0]) - around, at(y[1]) + around)))
+
+    w = walls(shapes, by)
+    box = lambda c: (F.least(f"s.{c}", f"e.{c}"), F.greatest(f"s.{c}", f"e.{c}"))
+    w = dealt(w, box("x"), box("y"), 1)
+    ends = lambda c: (F.array_min(F.transform("ring", lambda r: r[c])), F.array_max(F.transform("ring", lambda r: r[c])))
+    solid = dealt(shapes.where("kind = 'polygon'").select(by, "ring"), ends("x"), ends("y"), 0)
+    pairs = near_pairs(points, by, max_len).withColumn("gx", at(mid("x"))).withColumn("gy", at(mid("y")))
+    crossed = (side("p", "q", "s") * side("p", "q", "e") < 0) & (side("s", "e", "p") * side("s", "e", "q") < 0)
+    here = lambda a, b: (a[by] == b[by]) & (a["gx"] == b["gx"]) & (a["gy"] == b["gy"])
+    free = pairs.join(w, here(pairs, w) & crossed, "left_anti")
+    free = free.join(solid, here(free, solid) & inside(F.col("ring"), mid("x"), mid("y")) & ~on_ring(F.col("ring"), mid("x"), mid("y")), "left_anti")
+    return nearest_of(free, by, k, geo)
+
+
 def resolve(names: DataFrame, nodes: DataFrame) -> DataFrame:
     """name -> node_id: trimmed, case-blind; the lowest node id of equal names."""
     key = lambda c: F.lower(F.trim(F.col(c)))
@@ -76,3 +124,15 @@ def inside(ring: Column, x: Column, y: Column) -> Column:
         ).otherwise(0),
     )
     return F.pmod(crossings, F.lit(2)) == 1
+
+
+def on_ring(ring: Column, x: Column, y: Column) -> Column:
+    """Whether a point is on an edge of a polygon."""
+    n = F.size(ring)
+
+    def on(i: Column) -> Column:
+        a, b = F.element_at(ring, i), F.element_at(ring, F.pmod(i, n) + 1)
+        straight = (b["x"] - a["x"]) * (y - a["y"]) == (b["y"] - a["y"]) * (x - a["x"])
+        return straight & x.between(F.least(a["x"], b["x"]), F.greatest(a["x"], b["x"])) & y.between(F.least(a["y"], b["y"]), F.greatest(a["y"], b["y"]))
+
+    return F.exists(F.sequence(F.lit(1), n), on)

@@ -12,6 +12,8 @@ from routeweave.model import adapters
 
 SEGMENTS = ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")
 OBSTACLES = 24
+POND = 400  # half a side
+SIGHT = 1500  # longest link of a drawing with walls
 
 
 @dataclass(frozen=True)
@@ -137,6 +139,17 @@ class Campus:
     def patch_links(self) -> DataFrame:
         return adapters.nearest_links(self.patch_nodes(), "label", 4, F.col("label") + 2000)
 
+    def patch_shapes(self) -> DataFrame:
+        """label, kind, ring: in each drawing a wall from its first point to its last, and a square pond around the origin."""
+        xy = F.struct("x", "y")
+        wall = self.patch_nodes().groupBy("label").agg(F.array(F.min_by(xy, "node_id"), F.max_by(xy, "node_id")).alias("ring")).select("label", F.lit("line").alias("kind"), "ring")
+        corner = lambda x, y: F.struct(F.lit(x * POND).cast("long").alias("x"), F.lit(y * POND).cast("long").alias("y"))
+        pond = self.labels().select("label", F.lit("polygon").alias("kind"), F.array(corner(-1, -1), corner(1, -1), corner(1, 1), corner(-1, 1)).alias("ring"))
+        return wall.unionByName(pond)
+
+    def visible_links(self) -> DataFrame:
+        return adapters.visible_links(self.patch_nodes(), self.patch_shapes(), "label", 4, F.col("label") + 2000, SIGHT)
+
     def park_links(self) -> DataFrame:
         ring = self.ring(self.labels().select(F.lit(1).alias("one"), (F.col("label") + 510_000_000).alias("node_id"), F.lit(0).alias("x"), F.lit(0).alias("y"), "label"), "one", "label")
         return ring.select(F.lit(50).cast("long").alias("geo_id"), F.col("p.node_id").alias("src"), F.col("q.node_id").alias("dst"), F.lit(100).cast("long").alias("cost"))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from routeweave.model.campus import POND, SIGHT
+
 _SEG = "list_position(['AUTOMOBILE', 'BUILDING', 'FURNITURE', 'HOUSEHOLD', 'MACHINERY'], c_mktsegment)"
 
 # name -> (names it needs, definition)
@@ -142,7 +144,7 @@ ORACLES["nearest_exit"] = sql("SELECT c.node_id, min(best.cost) AS cost FROM cel
 ORACLES["x13_evacuation"] = f"SELECT (node_id - 100000000) // 1000 AS f, count(*) AS cells, max(cost) AS worst, avg(cost) AS mean FROM ({ORACLES['nearest_exit']}) GROUP BY 1"
 ORACLES["one_to_many"] = sql("SELECT node AS dst, cost FROM best WHERE node BETWEEN 300000000 AND 300000999", "flat", "cells", extra=best_from("SELECT min(node_id) AS s FROM cells WHERE free"))
 ORACLES["x14_responders"] = ORACLES["one_to_many"]
-for _name in ("flat_astar", "flat_dijkstra", "flat_rounds", "gate_pairs_routes", "room_route_costs", "route_costs_with_jumps", "black_box_routes", "gate_pairs_searched", "flat_organisation_routes", "grown_routes"):
+for _name in ("flat_astar", "flat_dijkstra", "flat_rounds", "gate_pairs_routes", "room_route_costs", "route_costs_with_jumps", "black_box_routes", "gate_pairs_searched", "route_costs_bounded", "flat_organisation_routes", "grown_routes"):
     ORACLES[_name] = _ROUTE
 ORACLES["same_map_routes"] = sql(f"SELECT geo_id AS qid, cost FROM same LEFT JOIN best ON best.s = same.src AND best.node = same.dst", "geos", "placed", "flat", extra=f"same AS MATERIALIZED (SELECT g.geo_id, a.node_id AS src, b.node_id AS dst FROM (SELECT geo_id, {rnd("'s:' || geo_id", "k")} AS sj, {rnd("'d:' || geo_id", "k")} AS dj FROM geos) g JOIN placed a ON a.geo_id = g.geo_id AND a.j = sj JOIN placed b ON b.geo_id = g.geo_id AND b.j = dj), " + best_from("SELECT DISTINCT src AS s FROM same"))
 
@@ -237,6 +239,32 @@ ORACLES |= {
     ),
 }
 
+_TWINS = [
+    f"zero AS MATERIALIZED (SELECT src_geo * {_P} + src_gate AS src, dst_geo * {_P} + dst_gate AS dst FROM portals WHERE cost = 0)",
+    "same AS MATERIALIZED (SELECT src, dst FROM zero INTERSECT SELECT dst, src FROM zero)",
+    f"meets AS (SELECT geo_id * {_P} + gate_id AS gate, geo_id * {_P} + gate_id AS other FROM gates UNION SELECT gate, dst FROM meets JOIN same ON src = other)",
+    "twin AS MATERIALIZED (SELECT gate, min(other) AS merged FROM meets GROUP BY 1)",
+]
+ORACLES |= {
+    "merged_twins": _whole("SELECT gate, merged FROM twin", _TWINS),
+    "merged_overlay": _whole(f"SELECT a.merged AS src, b.merged AS dst, min(cost) // {_W} AS cost FROM ov JOIN twin a ON a.gate = src JOIN twin b ON b.gate = dst WHERE a.merged <> b.merged GROUP BY 1, 2", _OVERLAY[:4], *_TWINS),
+    "gate_to_map": _whole(f"SELECT src, dst // {_P} AS dst_geo, min(w) // {_W} AS cost FROM hop GROUP BY 1, 2", _OVERLAY),
+    "visible_links": sql(
+        f"""SELECT DISTINCT s.label + 2000 AS geo_id, s.node_id AS src, d.node_id AS dst, (1 + ceil(sqrt(((s.x - d.x) * (s.x - d.x) + (s.y - d.y) * (s.y - d.y))::DOUBLE)))::BIGINT AS cost
+          FROM (SELECT a, b FROM seen WHERE r <= 4 UNION SELECT b, a FROM seen WHERE r <= 4) JOIN points s ON s.node_id = a JOIN points d ON d.node_id = b""",
+        "points",
+        extra=f"""wall AS MATERIALIZED (
+          SELECT label, arg_min(x, node_id) AS x1, arg_min(y, node_id) AS y1, arg_max(x, node_id) AS x2, arg_max(y, node_id) AS y2 FROM points GROUP BY 1
+          UNION ALL SELECT label, {POND} * x1, {POND} * y1, {POND} * x2, {POND} * y2 FROM (SELECT DISTINCT label FROM points), (VALUES (-1, -1, 1, -1), (1, -1, 1, 1), (1, 1, -1, 1), (-1, 1, -1, -1)) v(x1, y1, x2, y2)
+        ), reach2 AS MATERIALIZED (SELECT p.label, p.node_id AS a, q.node_id AS b, p.x AS px, p.y AS py, q.x AS qx, q.y AS qy FROM points p JOIN points q ON p.label = q.label AND p.node_id <> q.node_id
+          WHERE (p.x - q.x) * (p.x - q.x) + (p.y - q.y) * (p.y - q.y) <= {SIGHT} * {SIGHT}),
+        cut AS MATERIALIZED (SELECT DISTINCT a, b FROM reach2 t JOIN wall w ON w.label = t.label
+          WHERE sign((qx - px) * (y1 - py) - (qy - py) * (x1 - px)) * sign((qx - px) * (y2 - py) - (qy - py) * (x2 - px)) < 0 AND sign((x2 - x1) * (py - y1) - (y2 - y1) * (px - x1)) * sign((x2 - x1) * (qy - y1) - (y2 - y1) * (qx - x1)) < 0),
+        seen AS MATERIALIZED (SELECT a, b, row_number() OVER (PARTITION BY a ORDER BY (px - qx) * (px - qx) + (py - qy) * (py - qy), b) AS r FROM reach2 ANTI JOIN cut USING (a, b)
+          WHERE NOT (abs(px + qx) < 2 * {POND} AND abs(py + qy) < 2 * {POND}))""",
+    ),
+}
+
 # Rules: chains of maps, common maps, and sideways joined siblings, for the pairs of maps that the requests name.
 _TREE = [
     "near_side AS (SELECT src_geo AS a, dst_geo AS b FROM portals WHERE kind = 'side' UNION SELECT dst_geo, src_geo FROM portals WHERE kind = 'side')",

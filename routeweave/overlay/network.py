@@ -72,6 +72,16 @@ class Overlay:
 
         return self._kept("all_pairs", build)
 
+    def gate_to_map(self) -> DataFrame:
+        """src, dst_geo, cost: the cheapest way from a gate to any gate of a map (0 to its own), the bound of informed searches; gates times maps, not gates times gates."""
+
+        def build():
+            own = self.gates().select(sw.presence("geo_id", "gate_id").alias("src"), F.col("geo_id").alias("dst_geo"), F.lit(0).cast("long").alias("cost"))
+            rows = self.all_pairs().select("src", F.floor(F.col("dst") / sw.PRESENCE).cast("long").alias("dst_geo"), "cost")
+            return rows.unionByName(own).groupBy("src", "dst_geo").agg(F.min("cost").alias("cost"))
+
+        return self._kept("gate_to_map", build)
+
     def next_maps(self) -> DataFrame:
         """src_geo, dst_geo, next_geo: maps that come next on some best (cost, hops) path from a gate of the first map to a gate of the second."""
 

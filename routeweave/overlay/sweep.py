@@ -94,3 +94,22 @@ def reduce_overlay(shortcuts: DataFrame) -> DataFrame:
     b = shortcuts.select("geo_id", F.col("src").alias("mid"), "dst", F.col("cost").alias("c2"))
     through = a.join(b, ["geo_id", "mid"]).where("src <> dst AND c1 > 0 AND c2 > 0").groupBy("geo_id", "src", "dst").agg(F.min(F.col("c1") + F.col("c2")).alias("c"))
     return shortcuts.join(through, ["geo_id", "src", "dst"], "left").where("c IS NULL OR cost < c").drop("c")
+
+
+def merge_twins(gates: DataFrame, portals: DataFrame) -> DataFrame:
+    """gate (presence), merged: one id, the lowest, for all presences that portals of cost zero in both directions join; rounds of joins until no id falls."""
+    j = joints(portals).where("cost = 0").select("src", "dst")
+    j = materialize(j.join(j.select(F.col("dst").alias("src"), F.col("src").alias("dst")), ["src", "dst"], "left_semi"), "twins")
+    at = gates.select(presence("geo_id", "gate_id").alias("gate")).withColumn("merged", F.col("gate"))
+    while True:
+        low = j.join(at, j["dst"] == at["gate"]).groupBy("src").agg(F.min("merged").alias("low"))
+        at = materialize(at.join(low, F.col("gate") == F.col("src"), "left").select("gate", F.least("merged", "low").alias("merged"), (F.col("low") < F.col("merged")).alias("fell")), "merged")
+        if at.where("fell").isEmpty():
+            return at.select("gate", "merged")
+        at = at.select("gate", "merged")
+
+
+def merged_overlay(edges: DataFrame, merged: DataFrame) -> DataFrame:
+    """src, dst, cost of the overlay with twins as one node: links between twins go, and of parallel links the cheapest stays."""
+    one, two = (merged.select(F.col("gate").alias(c), F.col("merged").alias(f"m_{c}")) for c in ("src", "dst"))
+    return edges.select("src", "dst", "cost").join(one, "src").join(two, "dst").where("m_src <> m_dst").groupBy(F.col("m_src").alias("src"), F.col("m_dst").alias("dst")).agg(F.min("cost").alias("cost"))

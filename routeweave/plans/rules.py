@@ -25,6 +25,7 @@ class Pruning:
     passing: bool = True
     next_map: bool = False
     jump: bool = False
+    bound: bool = False  # inform the search: the cheapest way from each gate to the target's map
 
 
 NONE = Pruning("off", False, False)
@@ -96,6 +97,12 @@ def steps(o: Overlay, pairs: DataFrame, rules: Pruning, links: DataFrame | None
     return short.select(cols).unionByName(local.select(cols)).unionByName(cross.select(cols))
 
 
+def bounds(o: Overlay, pairs: DataFrame) -> DataFrame:
+    """a, b, src, cost: what is left at least from each gate of a slice to map b."""
+    gates = o.gates().select("geo_id", presence("geo_id", "gate_id").alias("src"))
+    return slice_maps(o, pairs.where("a <> b")).select("a", "b", "geo_id").join(gates, "geo_id").join(o.gate_to_map().withColumnRenamed("dst_geo", "b"), ["src", "b"]).select("a", "b", "src", "cost")
+
+
 def jump_requests(o: Overlay, pairs: DataFrame, selection: DataFrame) -> DataFrame:
     """a, b, src, dst_geo, lookups, accesses: what each gate of a slice asks the cache for: its must-pass maps from the one closest to the target on, up to the first that is selected (dst_geo, else null).
 

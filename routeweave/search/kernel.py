@@ -45,6 +45,7 @@ def sweep(edges: dict[int, list[Edge]], start: int, wanted: Iterable[int] | None
 def astar(edges: dict[int, list[Edge]], starts: Iterable[int], goals: set[int], h: Callable[[int], int] | None = None, jumps: dict[int, list[Edge]] | None = None, asks: dict[int, tuple[int, int]] | None = None) -> dict:
     """Least-cost path from any start to any goal by (cost + bound, hops, node); jumps replace a node's steps.
 
+    The bound h must never exceed the cost that is left; it need not be consistent, as a node that is reached cheaper later is opened again (and counts as visited again).
     asks: node -> (maps, gate pairs) that it asks the cache for, up to the first map that is there.
     Counts: visited (extractions), accesses (gate pairs asked in the cache), hits (of them found), lookups (gate-map requests), asked (nodes that jumped).
     """
@@ -52,14 +53,14 @@ def astar(edges: dict[int, list[Edge]], starts: Iterable[int], goals: set[int],
     best = {s: (0, 0) for s in starts}
     queue = [(bound(s), 0, s) for s in sorted(best)]
     pred: dict[int, int] = {}
-    done: set[int] = set()
+    done: dict[int, tuple[int, int]] = {}
     asked: list[int] = []
     visited = accesses = hits = lookups = 0
     while queue:
         _, k, u = heappop(queue)
-        if u in done:
+        if done.get(u) == best[u]:
             continue
-        done.add(u)
+        done[u] = best[u]
         visited += 1
         if u in goals:
             path = [u]
@@ -78,7 +79,7 @@ def astar(edges: dict[int, list[Edge]], starts: Iterable[int], goals: set[int],
         c, k = best[u]
         for v, w, n in steps:
             new = (c + w, k + n)
-            if v not in done and new < best.get(v, (1 << 62, 0)):
+            if new < best.get(v, (1 << 62, 0)):
                 best[v], pred[v] = new, u
                 heappush(queue, (new[0] + bound(v), new[1], v))
     return {"cost": None, "hops": None, "steps": [], "visited": visited, "accesses": accesses, "hits": hits, "lookups": lookups, "asked": asked}

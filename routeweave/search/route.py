@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from routeweave.common import materialize
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
-from routeweave.plans.rules import Pruning, jump_requests, jump_steps, steps
+from routeweave.plans.rules import Pruning, bounds, jump_requests, jump_steps, steps
 from routeweave.search.kernel import adjacency, astar
 
 FOUND = "qid long, status string, cost long, hops long, visited long, accesses long, hits long, lookups long, steps array<long>, asked array<long>, micros long"
@@ -38,6 +38,8 @@ def route(o: Overlay, requests: DataFrame, rules: Pruning = Pruning(), selection
     if rules.jump and selection is not None:
         asks = jump_requests(o, pairs, selection)
         e = e.unionByName(jump_steps(o, asks).withColumn("kind", F.lit("jump"))).unionByName(asks.select("a", "b", "src", F.col("lookups").alias("dst"), F.col("accesses").alias("cost"), F.lit("ask").alias("kind")))
+    if rules.bound:
+        e = e.unionByName(bounds(o, pairs).select("a", "b", "src", F.col("src").alias("dst"), "cost", F.lit("bound").alias("kind")))
     asked = requests.select("qid", F.col("src_geo").alias("a"), F.col("dst_geo").alias("b"), (F.col("src_geo") * PRESENCE + F.col("src")).alias("s"), (F.col("dst_geo") * PRESENCE + F.col("dst")).alias("t"))
     jumping = rules.jump
 
@@ -45,7 +47,14 @@ def route(o: Overlay, requests: DataFrame, rules: Pruning = Pruning(), selection
         part = lambda kind: [e.loc[e["kind"] == kind, c].tolist() for c in ("src", "dst", "cost")] if len(e) else [[], [], []]
         graph, jumps = adjacency(*part("step")), adjacency(*part("jump")) if jumping else None
         asks = {u: (n, m) for u, n, m in zip(*part("ask"), strict=True)}
-        return _rows([(i, timed(astar, graph, [s], {t}, jumps=jumps, asks=asks)) for i, s, t in zip(q["qid"].tolist(), q["s"].tolist(), q["t"].tolist(), strict=True)])
+        left = {u: c for u, _, c in zip(*part("bound"), strict=True)}
+        a, b = key if key[0] != key[1] else (None, None)
+        out = min((c for u, c in left.items() if u // PRESENCE == a), default=0)  # a node of the first map leaves it by one of its gates
+
+        def h(u: int) -> int:
+            return left.get(u, out if u // PRESENCE == a else 0)
+
+        return _rows([(i, timed(astar, graph, [s], {t}, h if left else None, jumps=jumps, asks=asks)) for i, s, t in zip(q["qid"].tolist(), q["s"].tolist(), q["t"].tolist(), strict=True)])
 
     return asked.groupBy("a", "b").cogroup(e.groupBy("a", "b")).applyInPandas(run, FOUND)
 

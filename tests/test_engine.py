@@ -356,3 +356,45 @@ def test_silent_keys_lose_their_state():
     assert out[0]["demand"].tolist() == [1.5] and s.at == int((2 * demand.HALF_LIFE_S + demand.KEEP_S) * 1000)
     s.hasTimedOut = True
     assert list(demand.decay((7,), [], s)) == [] and not s.exists
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_bounds_that_are_not_consistent_keep_costs(seed):
+    rng = random.Random(seed)
+    edges = [(rng.randrange(14), rng.randrange(14), rng.randrange(0, 9)) for _ in range(50)]
+    graph, back = adjacency(*map(list, zip(*edges))), adjacency(*map(list, zip(*[(d, s, c) for s, d, c in edges])))
+    for t in range(14):
+        left = {u: c for u, (c, _) in sweep(back, t)[0].items()}
+        h = {u: rng.choice((0, c // 2, c)) for u, c in left.items()}
+        for s in range(14):
+            assert astar(graph, [s], {t}, lambda u: h.get(u, 0))["cost"] == left.get(s)
+
+
+def test_bounded_routes_keep_costs_and_visit_less(campus):
+    o, q, flat = campus
+    plain, bounded = (route(o, q, Pruning(bound=b)).collect() for b in (False, True))
+    assert {r.qid: r.cost for r in bounded} == flat
+    assert sum(r.visited for r in bounded) < sum(r.visited for r in plain)
+
+
+def test_walls_and_polygons_hide_points(spark):
+    """A wall between 1 and 2; 3 and 4 are opposite corners of a pond, with 5 and 6 the two others."""
+    p = spark.createDataFrame([(1, 7, -10, 0), (2, 7, 10, 0), (3, 7, 100, 100), (4, 7, 120, 120), (5, 7, 120, 100), (6, 7, 100, 120), (8, 9, 0, 0), (9, 9, 5, 0)], "node_id long, label long, x long, y long")
+    xy = "array<struct<x:long,y:long>>"
+    s = spark.createDataFrame([(7, "line", [(0, -5), (0, 5)]), (7, "polygon", [(100, 100), (120, 100), (120, 120), (100, 120)])], f"label long, kind string, ring {xy}")
+    got = {(r.src, r.dst) for r in adapters.visible_links(p, s, "label", 5, F.col("label"), 60).collect()}
+    corners = {(a, b) for a in (3, 4) for b in (5, 6)}
+    assert got == corners | {(b, a) for a, b in corners} | {(8, 9), (9, 8)}
+    far = spark.createDataFrame([(1, 7, -3, 0), (2, 7, 3, 0)], "node_id long, label long, x long, y long")
+    long_wall = spark.createDataFrame([(7, "line", [(0, -900), (0, 900)])], f"label long, kind string, ring {xy}")
+    assert not adapters.visible_links(far, long_wall, "label", 5, F.col("label"), 60).count()
+
+
+def test_twins_become_one_gate(spark):
+    gates = spark.createDataFrame([(g, n, True) for g, n in ((1, 5), (2, 5), (3, 5), (2, 6), (3, 7))], "geo_id long, gate_id long, is_outer boolean")
+    rows = [(5, 5, 1, 2, 0, "twin"), (5, 5, 2, 1, 0, "twin"), (5, 5, 2, 3, 0, "twin"), (5, 5, 3, 2, 0, "twin"), (6, 7, 2, 3, 0, "side"), (7, 6, 3, 2, 4, "side")]
+    at = lambda g, n: g * sw.PRESENCE + n
+    merged = sw.merge_twins(gates, portal_frame(spark, rows))
+    assert {r.gate: r.merged for r in merged.collect()} == {at(1, 5): at(1, 5), at(2, 5): at(1, 5), at(3, 5): at(1, 5), at(2, 6): at(2, 6), at(3, 7): at(3, 7)}
+    edges = spark.createDataFrame([(at(2, 5), at(2, 6), 9), (at(1, 5), at(2, 6), 3), (at(1, 5), at(2, 5), 0), (at(3, 7), at(3, 5), 1)], "src long, dst long, cost long")
+    assert {tuple(r) for r in sw.merged_overlay(edges, merged).collect()} == {(at(1, 5), at(2, 6), 3), (at(3, 7), at(1, 5), 1)}
