@@ -265,6 +265,12 @@ ORACLES |= {
     ),
 }
 
+ORACLES["point_gate_table"] = sql(
+    "SELECT geo_id, count(*) AS rows FROM back JOIN nodes USING (geo_id, node_id) GROUP BY 1",
+    "gates", "links", "nodes",
+    extra="back(geo_id, gate, node_id) AS (SELECT geo_id, gate_id, gate_id FROM gates UNION SELECT b.geo_id, gate, l.src FROM back b JOIN links l ON l.geo_id = b.geo_id AND l.dst = b.node_id)",
+)
+
 # Rules: chains of maps, common maps, and sideways joined siblings, for the pairs of maps that the requests name.
 _TREE = [
     "near_side AS (SELECT src_geo AS a, dst_geo AS b FROM portals WHERE kind = 'side' UNION SELECT dst_geo, src_geo FROM portals WHERE kind = 'side')",
