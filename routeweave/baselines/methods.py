@@ -18,16 +18,18 @@ LEG = "qid long, gate long, cost long, visited long, micros long"
 MIDDLE = "qid long, cost long, pairs long, visited long, micros long"
 
 
-def local_leg(o: Overlay, requests: DataFrame, side: str, per_gate: bool = False) -> DataFrame:
+def local_leg(o: Overlay, requests: DataFrame, side: str, per_gate: bool = False, inside: bool = False) -> DataFrame:
     """qid, gate (presence), cost, visited from the source to its map's gates, or from the gates to the target (reversed links).
 
+    Shortcuts let a leg leave the map where that is cheaper or the only way; `inside` keeps it on the map's own links.
     micros stands in the first row of a search, so that it can be summed up. One search a request for a map that shows its links; per_gate runs one search for each gate, as a black-box map that only tells costs of pairs needs.
     """
     own, geo = ("src", "src_geo") if side == "src" else ("dst", "dst_geo")
     links = o.campus.links().select("geo_id", "src", "dst", "cost")
     e = links if side == "src" else links.select("geo_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "cost")
-    cuts = o.shortcuts().select("geo_id", (F.col("src") - F.col("geo_id") * PRESENCE).alias("src"), (F.col("dst") - F.col("geo_id") * PRESENCE).alias("dst"), "cost")
-    e = e.unionByName(cuts if side == "src" else cuts.select("geo_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "cost"))
+    if not inside:
+        cuts = o.shortcuts().select("geo_id", (F.col("src") - F.col("geo_id") * PRESENCE).alias("src"), (F.col("dst") - F.col("geo_id") * PRESENCE).alias("dst"), "cost")
+        e = e.unionByName(cuts if side == "src" else cuts.select("geo_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "cost"))
     g = o.gates().select("geo_id", F.col("gate_id").alias("dst"), F.lit(-1).cast("long").alias("cost"), F.lit(0).cast("long").alias("src"))
     e = materialize(e.unionByName(g.select("geo_id", "src", "dst", "cost")), "leg")
     q = materialize(requests.select("qid", F.col(geo).alias("geo_id"), F.col(own).alias("node")), "leg_q")
@@ -98,10 +100,10 @@ def gate_pairs(o: Overlay, requests: DataFrame, per_gate: bool = True, segments:
 
 
 def point_gates(o: Overlay) -> DataFrame:
-    """geo_id, node_id, gate, cost from every point to every gate of its map: the complete table, for its size."""
+    """geo_id, node_id, gate, cost from every point to every gate that it reaches on its map's own links: the complete table, for its size."""
     q = o.campus.nodes().select(F.monotonically_increasing_id().alias("qid"), F.col("node_id").alias("src"), F.col("geo_id").alias("src_geo"))
     q = materialize(q, "points")
-    return local_leg(o, q, "src").join(q, "qid").select(F.col("src_geo").alias("geo_id"), F.col("src").alias("node_id"), "gate", "cost")
+    return local_leg(o, q, "src", inside=True).join(q, "qid").select(F.col("src_geo").alias("geo_id"), F.col("src").alias("node_id"), "gate", "cost")
 
 
 def fragments(flat: DataFrame, nodes: DataFrame) -> DataFrame:

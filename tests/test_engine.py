@@ -6,6 +6,7 @@ from types import SimpleNamespace
 import pytest
 from pyspark.sql import functions as F
 
+from routeweave.baselines import methods
 from routeweave.cache import tables as cache
 from routeweave.model import adapters, hierarchy
 from routeweave.overlay import sweep as sw
@@ -398,3 +399,14 @@ def test_twins_become_one_gate(spark):
     assert {r.gate: r.merged for r in merged.collect()} == {at(1, 5): at(1, 5), at(2, 5): at(1, 5), at(3, 5): at(1, 5), at(2, 6): at(2, 6), at(3, 7): at(3, 7)}
     edges = spark.createDataFrame([(at(2, 5), at(2, 6), 9), (at(1, 5), at(2, 6), 3), (at(1, 5), at(2, 5), 0), (at(3, 7), at(3, 5), 1)], "src long, dst long, cost long")
     assert {tuple(r) for r in sw.merged_overlay(edges, merged).collect()} == {(at(1, 5), at(2, 6), 3), (at(3, 7), at(1, 5), 1)}
+
+
+def test_point_gate_costs_stay_inside_the_map(spark):
+    """Gate 11 is cut off within its map and only reached through the neighbour: the table holds it for its own node alone."""
+    links = spark.createDataFrame([(1, 10, 12, 8), (1, 12, 10, 8)], "geo_id long, src long, dst long, cost long")
+    cuts = spark.createDataFrame([(1, sw.PRESENCE + a, sw.PRESENCE + b, 6) for a, b in [(10, 11), (11, 10)]], "geo_id long, src long, dst long, cost long")
+    gates = spark.createDataFrame([(1, 10), (1, 11)], "geo_id long, gate_id long")
+    nodes = spark.createDataFrame([(1, 10), (1, 11), (1, 12)], "geo_id long, node_id long")
+    o = SimpleNamespace(campus=SimpleNamespace(links=lambda: links, nodes=lambda: nodes), gates=lambda: gates, shortcuts=lambda: cuts)
+    found = {(r.node_id, r.gate % sw.PRESENCE): r.cost for r in methods.point_gates(o).collect()}
+    assert found == {(10, 10): 0, (12, 10): 8, (11, 11): 0}
