@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from routeweave.common import euclid_cost
 
 STRAIGHT, DIAGONAL = 10, 14
+SPAN = 4096  # points of a drawing whose nearest ones a task looks for
+ROWS, COLUMNS = 256, 8192  # of a table of distances held at once
 
 
 def raster_to_links(cells: DataFrame, neighbourhood: int = 8) -> DataFrame:
@@ -25,30 +29,96 @@ def network_to_links(edges: DataFrame, criterion: str) -> DataFrame:
     return edges.select("geo_id", "src", "dst", F.try_element_at("costs", F.lit(criterion)).alias("cost")).where("cost IS NOT NULL")
 
 
-def near_pairs(points: DataFrame, by: str, max_len: int | None) -> DataFrame:
-    """by, p, q, d2: ordered pairs of points of one drawing, with max_len those at most that far apart.
+def nearest_places(own: np.ndarray, node: np.ndarray, x: np.ndarray, y: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """(place of a point, place of one of its k nearest by (squared distance, id)) for the places `own` of points sorted by x, the point's own id left out.
 
-    With max_len only points of the neighbouring grid squares of that size are compared, so work follows density instead of the square of a drawing's points.
+    A stripe of the sorted points around each block bounds how far its k-th nearest can be; only points within that reach along x are compared.
+    """
+    out = []
+    for lo in range(0, len(own), ROWS):
+        mine = own[lo : lo + ROWS]
+
+        def reduced(best: tuple[np.ndarray, ...], a: int, b: int, mine=mine) -> tuple[np.ndarray, ...]:
+            """row, d2, id, place of the k nearest so far, with the points from place a to b."""
+            d2 = (x[mine, None] - x[None, a:b]) ** 2 + (y[mine, None] - y[None, a:b]) ** 2
+            other = node[mine, None] != node[None, a:b]
+            d2[~other] = np.iinfo(np.int64).max
+            if b - a > k:
+                other &= d2 <= np.partition(d2, k - 1, axis=1)[:, k - 1 : k]
+            r, c = np.nonzero(other)
+            row, dist, at = np.append(best[0], r), np.append(best[1], d2[r, c]), np.append(best[3], c + a)
+            order = np.lexsort((node[at], dist, row))
+            row, dist, at = row[order], dist[order], at[order]
+            rank = np.arange(len(row)) - np.searchsorted(row, row)
+            return row[rank < k], dist[rank < k], node[at[rank < k]], at[rank < k]
+
+        none = (np.zeros(0, np.int64),) * 4
+        first = reduced(none, max(0, mine[0] - k), min(len(x), mine[0] + ROWS + k))
+        full = np.bincount(first[0], minlength=len(mine)) >= k
+        a, b = 0, len(x)
+        if full.all():
+            reach = int(np.sqrt(float(first[1].max()))) + 1
+            a, b = np.searchsorted(x, x[mine[0]] - reach, "left"), np.searchsorted(x, x[mine[-1]] + reach, "right")
+        best = none
+        for c in range(a, b, COLUMNS):
+            best = reduced(best, c, min(b, c + COLUMNS))
+        out.append((mine[best[0]], best[3]))
+    return tuple(np.concatenate(c) if out else np.zeros(0, np.int64) for c in (zip(*out, strict=True) if out else ((), ())))
+
+
+def k_nearest(points: DataFrame, by: str, k: int) -> DataFrame:
+    """by, p, q, d2: each point with the k nearest of its drawing. A drawing's points travel once for each SPAN of them, no pairs do; points without a place are compared by id, after all others."""
+    spans = points.groupBy(by).agg(F.ceil(F.count("*") / F.lit(SPAN)).cast("int").alias("spans"))
+    dealt = points.select(by, "node_id", "x", "y").join(spans, by).withColumn("span", F.explode(F.sequence(F.lit(0), F.col("spans") - 1)))
+    kind = dict(points.dtypes)[by]
+
+    def run(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
+        missing = (g["x"].isna() | g["y"].isna()).to_numpy()
+        lost = np.sort(g["node_id"].to_numpy()[missing])
+        g = g[~missing].astype({"x": "int64", "y": "int64"}).sort_values(["x", "node_id"])
+        node, x, y = (g[c].to_numpy() for c in ("node_id", "x", "y"))
+        n, part = g["spans"].iat[0] if len(g) else 1, key[1]
+        own = np.arange(len(g) * part // n, len(g) * (part + 1) // n)
+        i, j = nearest_places(own, node, x, y, k)
+        rows = [pd.DataFrame({"p": node[i], "px": x[i], "py": y[i], "q": node[j], "qx": x[j], "qy": y[j]})]
+        if len(lost):
+            few = np.append(lost[: k + 1], [])
+            rows += [pd.DataFrame({"p": node[own].repeat(len(few)), "px": x[own].repeat(len(few)), "py": y[own].repeat(len(few)), "q": np.tile(few, len(own)), "qx": None, "qy": None})]
+            if not part:
+                at = {**{m: (None, None) for m in lost.tolist()}, **dict(zip(node.tolist(), zip(x.tolist(), y.tolist(), strict=True), strict=True))}
+                low = sorted(at)[: k + 1]
+                rows += [pd.DataFrame([(m, None, None, q, *at[q]) for m in lost.tolist() for q in low], columns=["p", "px", "py", "q", "qx", "qy"])]
+        out = pd.concat([r for r in rows if len(r)] or rows).astype({"p": "int64", "q": "int64", "px": "Int64", "py": "Int64", "qx": "Int64", "qy": "Int64"})
+        out.insert(0, by, key[0])
+        return out
+
+    found = dealt.groupBy(by, "span").applyInPandas(run, f"`{by}` {kind}, p long, px long, py long, q long, qx long, qy long")
+    at = lambda c: F.struct(F.col(c).alias("node_id"), F.col(f"{c}x").alias("x"), F.col(f"{c}y").alias("y")).alias(c)
+    d2 = (F.col("p.x") - F.col("q.x")) * (F.col("p.x") - F.col("q.x")) + (F.col("p.y") - F.col("q.y")) * (F.col("p.y") - F.col("q.y"))
+    return found.where("p <> q").select(by, at("p"), at("q")).withColumn("d2", d2)
+
+
+def near_pairs(points: DataFrame, by: str, max_len: int) -> DataFrame:
+    """by, p, q, d2: ordered pairs of points of one drawing that are at most max_len apart.
+
+    Only points of the neighbouring grid squares of that size are compared, so work follows density instead of the square of a drawing's points.
     """
     p = points.select(by, F.struct("node_id", "x", "y").alias("p"))
     q = points.select(by, F.struct("node_id", "x", "y").alias("q"))
-    if max_len:
-        square = lambda c: (F.floor(F.col(f"{c}.x") / max_len), F.floor(F.col(f"{c}.y") / max_len))
-        near = [F.struct(F.lit(dx).alias("dx"), F.lit(dy).alias("dy")) for dx in (-1, 0, 1) for dy in (-1, 0, 1)]
-        gx, gy = square("p")
-        p = p.withColumn("m", F.explode(F.array(*near))).select(by, "p", (gx + F.col("m.dx")).alias("gx"), (gy + F.col("m.dy")).alias("gy"))
-        gx, gy = square("q")
-        pairs = p.join(q.withColumn("gx", gx).withColumn("gy", gy), [by, "gx", "gy"]).drop("gx", "gy")
-    else:
-        pairs = p.join(q, by)
+    square = lambda c: (F.floor(F.col(f"{c}.x") / max_len), F.floor(F.col(f"{c}.y") / max_len))
+    near = [F.struct(F.lit(dx).alias("dx"), F.lit(dy).alias("dy")) for dx in (-1, 0, 1) for dy in (-1, 0, 1)]
+    gx, gy = square("p")
+    p = p.withColumn("m", F.explode(F.array(*near))).select(by, "p", (gx + F.col("m.dx")).alias("gx"), (gy + F.col("m.dy")).alias("gy"))
+    gx, gy = square("q")
+    pairs = p.join(q.withColumn("gx", gx).withColumn("gy", gy), [by, "gx", "gy"]).drop("gx", "gy")
     d2 = (F.col("p.x") - F.col("q.x")) * (F.col("p.x") - F.col("q.x")) + (F.col("p.y") - F.col("q.y")) * (F.col("p.y") - F.col("q.y"))
     pairs = pairs.where("p.node_id <> q.node_id").withColumn("d2", d2)
-    return pairs.where(F.col("d2") <= max_len * max_len) if max_len else pairs
+    return pairs.where(F.col("d2") <= max_len * max_len)
 
 
 def nearest_of(pairs: DataFrame, by: str, k: int, geo: Column) -> DataFrame:
     """Links of each point to the k nearest of its pairs by (distance, id), both directions."""
-    best = Window.partitionBy("p.node_id").orderBy("d2", "q.node_id")
+    best = Window.partitionBy("p.node_id").orderBy(F.asc_nulls_last("d2"), "q.node_id")
     kept = pairs.withColumn("r", F.row_number().over(best)).where(F.col("r") <= k).select(by, "p", "q")
     both = kept.unionByName(kept.select(by, F.col("q").alias("p"), F.col("p").alias("q"))).distinct()
     return both.select(geo.alias("geo_id"), F.col("p.node_id").alias("src"), F.col("q.node_id").alias("dst"), euclid_cost(F.col("p.x"), F.col("p.y"), F.col("q.x"), F.col("q.y")).alias("cost"))
@@ -56,7 +126,7 @@ def nearest_of(pairs: DataFrame, by: str, k: int, geo: Column) -> DataFrame:
 
 def nearest_links(points: DataFrame, by: str, k: int, geo: Column, max_len: int | None = None) -> DataFrame:
     """Links to the k nearest points of the same drawing by (distance, id), both directions."""
-    return nearest_of(near_pairs(points, by, max_len), by, k, geo)
+    return nearest_of(near_pairs(points, by, max_len) if max_len else k_nearest(points, by, k), by, k, geo)
 
 
 def walls(shapes: DataFrame, by: str) -> DataFrame:

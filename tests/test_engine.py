@@ -410,3 +410,19 @@ def test_point_gate_costs_stay_inside_the_map(spark):
     o = SimpleNamespace(campus=SimpleNamespace(links=lambda: links, nodes=lambda: nodes), gates=lambda: gates, shortcuts=lambda: cuts)
     found = {(r.node_id, r.gate % sw.PRESENCE): r.cost for r in methods.point_gates(o).collect()}
     assert found == {(10, 10): 0, (12, 10): 8, (11, 11): 0}
+
+
+@pytest.mark.parametrize(("n", "wide", "rows", "columns", "span"), [(3, 5, 256, 8192, 4096), (300, 12, 16, 32, 64), (300, 100_000, 16, 32, 64), (90, 1, 16, 32, 4096)])
+def test_nearest_points_need_no_pairs(spark, monkeypatch, n, wide, rows, columns, span):
+    """Equal to brute force by (distance, id), also with many points in one place and points without one; no join of the points with themselves."""
+    for name, value in (("ROWS", rows), ("COLUMNS", columns), ("SPAN", span)):
+        monkeypatch.setattr(adapters, name, value)
+    rng = random.Random(n + wide)
+    points = [(i * 7 % 1009, i % 2, rng.randrange(wide), rng.randrange(wide)) if i % 50 != 49 else (i * 7 % 1009, i % 2, None, None) for i in range(n)]
+    want = set()
+    for i, d, x, y in points:
+        near = sorted(((x - a) ** 2 + (y - b) ** 2 if None not in (x, a) else 1 << 60, j) for j, e, a, b in points if e == d and j != i)
+        want |= {pair for _, j in near[:4] for pair in ((i, j), (j, i))}
+    frame = spark.createDataFrame(points, "node_id long, label long, x long, y long")
+    found = adapters.nearest_links(frame, "label", 4, F.col("label") + 2000)
+    assert sorted((r.src, r.dst) for r in found.collect()) == sorted(want)
