@@ -20,7 +20,7 @@ from routeweave.plans import rules
 from routeweave.plans.rules import NONE, Pruning
 from routeweave.rooms.decompose import crossings
 from routeweave.rooms.overlay import labelled, room_links
-from routeweave.search.route import flat_search, relax, route
+from routeweave.search.route import flat_search, relax_maps, route
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SHARE = 0.2  # of the full cache, for queries of one size
@@ -241,30 +241,39 @@ def heuristic_violations(o):
     return l.where("cost < sqrt(double((x1 - x2) * (x1 - x2) + (y1 - y2) * (y1 - y2)))").select("src", "dst")
 
 
-def from_sources(o: Overlay, sources: DataFrame, edges: DataFrame) -> DataFrame:
-    """s, node, cost by relaxation rounds."""
-    return relax(sources.select("s", F.col("s").alias("node"), F.lit(0).cast("long").alias("cost")), edges, ["s"]).select("s", "node", "cost")
+def inside(o: Overlay) -> DataFrame:
+    return o.campus.links().select("geo_id", "src", "dst", "cost")
+
+
+def between(o: Overlay) -> DataFrame:
+    """Links that join maps; twins are one node and need none."""
+    return o.campus.portals().where("src_gate <> dst_gate").select(F.col("src_gate").alias("src"), F.col("dst_gate").alias("dst"), "cost")
+
+
+def from_sources(o: Overlay, sources: DataFrame) -> DataFrame:
+    """s, node, cost by rounds over maps."""
+    return relax_maps(sources.select("s", F.col("s").alias("node"), F.lit(0).cast("long").alias("cost")), inside(o), between(o), ["s"]).select("s", "node", "cost")
 
 
 @key
 def flat_costs_from_20(o):
     n = o.campus.nodes().select("node_id").distinct().orderBy(F.md5(F.concat(F.lit("20:"), F.col("node_id").cast("string")))).limit(20)
-    return from_sources(o, n.select(F.col("node_id").alias("s")), o.campus.flat_links())
+    return from_sources(o, n.select(F.col("node_id").alias("s")))
 
 
 @key
 def nearest_exit(o):
     """Every free cell's cost to the nearest exit: one search backwards from all exits at once."""
     starts = o.campus.exits().select("node_id").distinct().select(F.lit(0).alias("k"), F.col("node_id").alias("node"), F.lit(0).cast("long").alias("cost"))
-    back = o.campus.flat_links().select(F.col("dst").alias("src"), F.col("src").alias("dst"), "cost")
+    back = lambda e: e.withColumns({"src": F.col("dst"), "dst": F.col("src")})
     cells = o.campus.nodes().where("kind = 'cell'").select("node_id")
-    return relax(starts, back, ["k"]).select(F.col("node").alias("node_id"), "cost").join(cells, "node_id", "left_semi")
+    return relax_maps(starts, back(inside(o)), back(between(o)), ["k"]).select(F.col("node").alias("node_id"), "cost").join(cells, "node_id", "left_semi")
 
 
 @key
 def one_to_many(o):
     first = o.campus.nodes().where("kind = 'cell'").agg(F.min("node_id").alias("s"))
-    return from_sources(o, first, o.campus.flat_links()).where("node BETWEEN 300000000 AND 300000999").select(F.col("node").alias("dst"), "cost")
+    return from_sources(o, first).where("node BETWEEN 300000000 AND 300000999").select(F.col("node").alias("dst"), "cost")
 
 
 # --- rules
@@ -438,7 +447,7 @@ def flat_rounds(o):
     q = requests(o)
     starts = q.select("qid", F.col("src").alias("node"), F.lit(0).cast("long").alias("cost"))
     goals = q.select("qid", F.col("dst").alias("node"))
-    found = relax(starts, o.campus.flat_links(), ["qid"], goals).join(goals, ["qid", "node"], "left_semi").select("qid", "cost")
+    found = relax_maps(starts, inside(o), between(o), ["qid"], goals).join(goals, ["qid", "node"], "left_semi").select("qid", "cost")
     return q.select("qid").join(found, "qid", "left").select("qid", F.when(F.col("cost").isNull(), "no_path").otherwise("ok").alias("status"), "cost")
 
 

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterable
-from heapq import heappop, heappush
+from heapq import heapify, heappop, heappush
 
 Edge = tuple[int, int, int]  # target, cost, hops
 
@@ -42,6 +42,23 @@ def sweep(edges: dict[int, list[Edge]], start: int, wanted: Iterable[int] | None
     return {u: best[u] for u in done}, pred, len(done)
 
 
+def settle(edges: dict[int, list[Edge]], known: dict[int, int], fresh: Iterable[int]) -> dict[int, int]:
+    """Costs that improve on the known ones, by paths that begin at the fresh nodes."""
+    better: dict[int, int] = {}
+    queue = [(known[u], u) for u in fresh]
+    heapify(queue)
+    while queue:
+        c, u = heappop(queue)
+        if c > better.get(u, known.get(u, c)):
+            continue
+        for v, w, _ in edges.get(u, ()):
+            new = c + w
+            if new < better.get(v, known.get(v, 1 << 62)):
+                better[v] = new
+                heappush(queue, (new, v))
+    return better
+
+
 def astar(edges: dict[int, list[Edge]], starts: Iterable[int], goals: set[int], h: Callable[[int], int] | None = None, jumps: dict[int, list[Edge]] | None = None, asks: dict[int, tuple[int, int]] | None = None) -> dict:
     """Least-cost path from any start to any goal by (cost + bound, hops, node); jumps replace a node's steps.
 

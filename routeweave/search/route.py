@@ -9,11 +9,11 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from routeweave.common import materialize
+from routeweave.common import discard, materialize
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
 from routeweave.plans.rules import Pruning, bounds, jump_requests, jump_steps, steps
-from routeweave.search.kernel import adjacency, astar
+from routeweave.search.kernel import adjacency, astar, settle
 
 FOUND = "qid long, status string, cost long, hops long, visited long, accesses long, hits long, lookups long, steps array<long>, asked array<long>, micros long"
 
@@ -100,9 +100,13 @@ def relax(starts: DataFrame, edges: DataFrame, keys: list[str], targets: DataFra
         raise ValueError("relaxation needs costs of zero or more")
     shared = [k for k in keys if k in edges.columns]
     best = starts.select(*keys, "node", F.struct(F.col("cost"), F.lit(0).cast("long").alias("hops")).alias("b"), F.lit(True).alias("fresh"))
+    written = None
     for i in count():
         if i % every == every - 1:
-            best = materialize(best, "relax")
+            before, written = written, materialize(best, "relax")
+            best = written
+            if before is not None:
+                discard(before)
             if not best.where("fresh").limit(1).count():
                 break
         front = best.where("fresh")
@@ -114,3 +118,47 @@ def relax(starts: DataFrame, edges: DataFrame, keys: list[str], targets: DataFra
         low = both.groupBy(*keys, "node").agg(F.min(F.struct("b", "new")).alias("m"))
         best = low.select(*keys, "node", F.col("m.b").alias("b"), (F.col("m.new") == 1).alias("fresh"))
     return best.select(*keys, "node", F.col("b.cost").alias("cost"), F.col("b.hops").alias("hops"))
+
+
+def relax_maps(starts: DataFrame, inside: DataFrame, between: DataFrame, keys: list[str], targets: DataFrame | None = None) -> DataFrame:
+    """keys, node, cost: best costs by rounds that each settle whole maps with a heap, so there are as many as best paths have changes of maps, not links.
+
+    starts: keys, node, cost. inside: geo_id, src, dst, cost of the links of each map, one group; a node can be in several maps. between: src, dst, cost of the links that join maps.
+    Rows over the best cost at a target (keys, node) go no further. Each round's tables go when the next one is there.
+    """
+    if inside.where("cost < 0").limit(1).count() or between.where("cost < 0").limit(1).count():
+        raise ValueError("searches need costs of zero or more")
+    ends = inside.select("geo_id", F.col("src").alias("node")).unionByName(inside.select("geo_id", F.col("dst").alias("node"))).distinct()
+    member = materialize(ends, "member")
+    shared = member.groupBy("node").agg(F.count("*").alias("c")).where("c > 1").select("node", F.lit(True).alias("shared"))
+    kinds = dict(starts.dtypes)
+    shape = ", ".join(f"`{k}` {kinds[k]}" for k in keys) + ", node long, cost long"
+
+    def run(key: tuple, known: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
+        graph, rows = adjacency(e["src"].tolist(), e["dst"].tolist(), e["cost"].tolist()), []
+        for own, g in known.groupby(keys) if len(known) else ():
+            if g["fresh"].any():
+                rows += [(*own, u, c) for u, c in settle(graph, dict(zip(g["node"].tolist(), g["cost"].tolist(), strict=True)), g.loc[g["fresh"], "node"].tolist()).items()]
+        return pd.DataFrame(rows, columns=[*keys, "node", "cost"])
+
+    best = materialize(starts.groupBy(*keys, "node").agg(F.min("cost").alias("cost")).withColumn("fresh", F.lit(True)), "relax")
+    while not best.where("fresh").isEmpty():
+        known = best
+        if targets is not None:
+            limit = best.join(targets, [*keys, "node"], "left_semi").groupBy(*keys).agg(F.min("cost").alias("limit"))
+            known = best.join(limit, keys, "left").withColumn("fresh", F.col("fresh") & (F.col("limit").isNull() | (F.col("cost") < F.col("limit")))).drop("limit")
+        placed = known.join(member, "node")
+        active = placed.where("fresh").select("geo_id").distinct()
+        settled = placed.join(active, "geo_id", "left_semi").groupBy("geo_id").cogroup(inside.join(active, "geo_id", "left_semi").groupBy("geo_id")).applyInPandas(run, shape)
+        settled = materialize(settled, "settled")  # rows that improve on the known ones
+        front = known.where("fresh").select(*keys, "node", "cost").unionByName(settled).alias("f")
+        moved = front.join(between.withColumnRenamed("cost", "w").alias("e"), F.col("f.node") == F.col("e.src")).select(*(F.col(f"f.{k}") for k in keys), F.col("e.dst").alias("node"), (F.col("f.cost") + F.col("w")).alias("cost"))
+        mark = lambda df, again: df.select(*keys, "node", F.struct("cost", F.lit(again).alias("again")).alias("b"))
+        # what a map has settled is news only to the other maps of a shared node
+        rows = mark(best, 0).unionByName(mark(settled, 1)).unionByName(mark(moved, 2))
+        low = rows.groupBy(*keys, "node").agg(F.min("b").alias("b")).join(shared, "node", "left")
+        after = low.select(*keys, "node", F.col("b.cost").alias("cost"), ((F.col("b.again") == 2) | ((F.col("b.again") == 1) & F.coalesce("shared", F.lit(False)))).alias("fresh"))
+        before, best = best, materialize(after, "relax")
+        discard(before, settled)
+    discard(member)
+    return best.drop("fresh")

@@ -426,3 +426,29 @@ def test_nearest_points_need_no_pairs(spark, monkeypatch, n, wide, rows, columns
     frame = spark.createDataFrame(points, "node_id long, label long, x long, y long")
     found = adapters.nearest_links(frame, "label", 4, F.col("label") + 2000)
     assert sorted((r.src, r.dst) for r in found.collect()) == sorted(want)
+
+
+@pytest.mark.parametrize("aimed", [False, True])
+def test_rounds_over_maps_equal_plain_relaxation(spark, monkeypatch, tmp_path, aimed):
+    """Long chains in each map, nodes that two maps share, links between maps: equal costs in few rounds, and only the last round's table stays."""
+    rng = random.Random(5)
+    own = [(m, 1000 * m + i, 1000 * m + i + 1, rng.randrange(9)) for m in range(4) for i in range(40)]
+    own += [(g, b, a, c) for g, a, b, c in own] + [(1, 1005, 7, 2), (2, 7, 2030, 1), (3, 7, 3003, 1)]
+    joins = [(20, 1020, 3), (1033, 2, 0), (2001, 3039, 5), (3000, 2040, 1)]
+    links, portals = spark.createDataFrame(own, "geo_id long, src long, dst long, cost long"), spark.createDataFrame(joins, "src long, dst long, cost long")
+    starts = spark.createDataFrame([(1, 4, 0), (2, 2010, 0)], "k long, node long, cost long")
+    goals = spark.createDataFrame([(1, 3010), (2, 2039)], "k long, node long") if aimed else None
+    written, gone = [], []
+    from routeweave.search import route as r
+
+    monkeypatch.setattr(r, "materialize", lambda df, name, f=r.materialize: written.append(f(df, name)) or written[-1])
+    monkeypatch.setattr(r, "discard", lambda *t, f=r.discard: gone.extend(t) or f(*t))
+    found = {(x.k, x.node): x.cost for x in r.relax_maps(starts, links, portals, ["k"], goals).collect()}
+    assert len(written) < 20 and len(gone) == len(written) - 1
+    graph = adjacency(*map(list, zip(*([e[1:] for e in own] + joins), strict=True)))
+    for k, s in ((1, 4), (2, 2010)):
+        best = {n: c for n, (c, _) in sweep(graph, s)[0].items()}
+        if aimed:
+            assert [found.get((k, g)) for j, g in ((1, 3010), (2, 2039)) if j == k] == [best.get(g) for j, g in ((1, 3010), (2, 2039)) if j == k]
+        else:
+            assert {n: c for (j, n), c in found.items() if j == k} == best
