@@ -1,5 +1,6 @@
 """Worked examples and exactness of the engine against plain searches."""
 
+import hashlib
 import random
 from types import SimpleNamespace
 
@@ -452,3 +453,15 @@ def test_rounds_over_maps_equal_plain_relaxation(spark, monkeypatch, tmp_path, a
             assert [found.get((k, g)) for j, g in ((1, 3010), (2, 2039)) if j == k] == [best.get(g) for j, g in ((1, 3010), (2, 2039)) if j == k]
         else:
             assert {n: c for (j, n), c in found.items() if j == k} == best
+
+
+@pytest.mark.parametrize("keys", [[], [5], [-3, 7, 7, None]])
+def test_requests_are_those_of_the_orders(spark, tmp_path, keys):
+    from routeweave.operators.relational import QUERIES
+
+    import routeweave.sources.files  # noqa: F401
+
+    spark.createDataFrame([(k,) for k in keys], "o_orderkey long").write.parquet(str(tmp_path / "orders.parquet"))
+    found = [(r.qid, r.src, r.dst) for r in QUERIES["datasource_requests"](spark, str(tmp_path)).collect()]
+    number = lambda k, side: None if k is None else int(hashlib.md5(f"17:{k}:{side}".encode()).hexdigest()[:8], 16)
+    assert sorted(found, key=repr) == sorted(((k, number(k, "src"), number(k, "dst")) for k in keys), key=repr)
