@@ -117,3 +117,22 @@ def test_components_of_chains_stars_and_rings(spark):
     links = [(i, i + 1) for i in range(200)] + [(1000, 1000 + i) for i in range(300)] + [(2000 + i, 2000 + (i + 1) % 50) for i in range(50)] + [(5, 5)]
     got = {r.node: r.root for r in graph.components(spark.createDataFrame(links, "a long, b long")).collect()}
     assert got == {**{i: 0 for i in range(1, 201)}, **{1000 + i: 1000 for i in range(1, 300)}, **{2000 + i: 2000 for i in range(1, 50)}}
+
+
+def test_large_clusters_are_sought_anew(spark, monkeypatch):
+    """Sets that meet on frequent shingles only fall apart before their units are made; links stay those of brute force."""
+    rng = random.Random(8)
+    passage = [f"p{i}" for i in range(30)]
+    rows = []
+    for i in range(60):
+        own = [f"w{i}x{j}" for j in range(4)]
+        rows += [(2 * i, " ".join(own + passage[i % 12 : i % 12 + 14])), (2 * i + 1, " ".join(own + passage[i % 12 : i % 12 + 14 + rng.randint(0, 2)]))]
+    seen = []
+    monkeypatch.setattr(neardup, "LIGHT_LIST", 2)
+    monkeypatch.setattr(neardup, "MANY", 8)
+    monkeypatch.setattr(neardup, "FINER", (16, 64))
+    monkeypatch.setattr(neardup, "first_units", lambda members, big, f=neardup.first_units: seen.append(members.groupBy("cluster").count().agg({"count": "max"}).first()[0]) or f(members, big))
+    assert ours(spark, rows) == brute(rows)
+    monkeypatch.setattr(neardup, "MANY", 1 << 40)
+    assert ours(spark, rows) == brute(rows)
+    assert seen[0] < seen[1]
