@@ -7,15 +7,22 @@ into maps that come next on some best path; jump - replace a gate's steps by cac
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
+from functools import cache
 
-from pyspark.sql import DataFrame
+import pandas as pd
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from routeweave.common import materialize
 from routeweave.model import hierarchy
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE, joints, presence
+from routeweave.search.kernel import Edge, adjacency
+
+BLOCKS = 6  # of first and of second maps
+PIECE = ["a", "b", "geo", "to", "src", "dst", "cost", "free"]
 
 
 @dataclass(frozen=True)
@@ -77,24 +84,84 @@ def allowed_steps(o: Overlay, slices: DataFrame, rules: Pruning) -> DataFrame:
     return s.select("a", "b", "src_geo", "dst_geo")
 
 
-def steps(o: Overlay, pairs: DataFrame, rules: Pruning, links: DataFrame | None = None) -> DataFrame:
-    """a, b, src, dst, cost: every step that requests from map a to map b may take."""
+def block(a: str, b: str) -> Column:
+    """The block of a pair of maps: one of BLOCKS groups of first maps with one of second maps."""
+    return F.pmod(F.xxhash64(a), F.lit(BLOCKS)) * BLOCKS + F.pmod(F.xxhash64(b), F.lit(BLOCKS))
+
+
+def piece(rows: DataFrame, kind: str, **given: str | Column) -> DataFrame:
+    """Rows of one kind in the form PIECE; what is not given is 0."""
+    col = lambda c: F.col(c) if isinstance(c, str) else c
+    return rows.select("block", F.lit(kind).alias("kind"), *(col(given.get(c, F.lit(0))).cast("long").alias(c) for c in PIECE))
+
+
+def pieces(o: Overlay, pairs: DataFrame, rules: Pruning, links: DataFrame | None = None) -> DataFrame:
+    """block, kind and PIECE: the steps that requests from map a to map b may take, in parts that steps_of() puts together.
+
+    A map's links (`link`), shortcuts (`cut`) and portals (`joint`) go once to each block that has a pair with them, not to each pair; `map` and `cross` name the maps and crossings of a pair.
+    free: a step that does not pass through a map without the target; in a `map` whether it holds the target.
+    """
     pruned = rules.child != "off" or rules.lca
     slices = slice_maps(o, pairs) if pruned else all_maps(o, pairs)
-    slices = materialize(slices, "slices")  # read by three joins
+    slices = materialize(slices.withColumn("block", block("a", "b")), "slices")  # read by four joins
     up = o.closure().select(F.col("geo_id").alias("b"), F.col("ancestor_id").alias("geo_id"), F.lit(True).alias("holds"))
     outer = o.gates().where("is_outer").select(presence("geo_id", "gate_id").alias("gate"))
-    here = slices.join(up, ["b", "geo_id"], "left").select("a", "b", "geo_id", F.coalesce("holds", F.lit(False)).alias("holds"))
+    here = slices.join(up, ["b", "geo_id"], "left").withColumn("holds", F.coalesce("holds", F.lit(False)))
     cut = o.shortcuts().select("geo_id", "src", "dst", "cost").join(outer.select(F.col("gate").alias("src"), F.lit(True).alias("src_outer")), "src", "left").join(outer.select(F.col("gate").alias("dst"), F.lit(True).alias("dst_outer")), "dst", "left")
-    short = here.join(cut, "geo_id")
+    cut = slices.select("block", "geo_id").distinct().join(cut, "geo_id")
     local = (links or o.campus.links()).select("geo_id", presence("geo_id", "src").alias("src"), presence("geo_id", "dst").alias("dst"), "cost").join(outer.select(F.col("gate").alias("src"), F.lit(True).alias("src_outer")), "src", "left")
-    local = here.where("geo_id = a OR geo_id = b").join(local, "geo_id")
-    if rules.passing:
-        short = short.where("holds OR src_outer IS NULL OR dst_outer")
-        local = local.where("holds OR src_outer IS NULL")
-    cross = allowed_steps(o, slices, rules).join(joints(o.campus.portals()).select("src_geo", "dst_geo", "src", "dst", "cost"), ["src_geo", "dst_geo"])
-    cols = ["a", "b", "src", "dst", "cost"]
-    return short.select(cols).unionByName(local.select(cols)).unionByName(cross.select(cols))
+    local = slices.where("geo_id = a OR geo_id = b").select("block", "geo_id").distinct().join(local, "geo_id")
+    cross = allowed_steps(o, slices, rules).withColumn("block", block("a", "b"))
+    joint = cross.select("block", "src_geo", "dst_geo").distinct().join(joints(o.campus.portals()).select("src_geo", "dst_geo", "src", "dst", "cost"), ["src_geo", "dst_geo"])
+    parts = [
+        piece(here, "map", a="a", b="b", geo="geo_id", free="holds"),
+        piece(cross, "cross", a="a", b="b", geo="src_geo", to="dst_geo"),
+        piece(cut, "cut", geo="geo_id", src="src", dst="dst", cost="cost", free=F.col("src_outer").isNull() | F.col("dst_outer").isNotNull()),
+        piece(local, "link", geo="geo_id", src="src", dst="dst", cost="cost", free=F.col("src_outer").isNull()),
+        piece(joint, "joint", geo="src_geo", to="dst_geo", src="src", dst="dst", cost="cost"),
+    ]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
+
+
+def by_key(rows: pd.DataFrame, kind: str, keys: list[str], cols: list[str]) -> dict[tuple, list[tuple]]:
+    """The columns of a kind's rows by the values of its keys."""
+    rows, out = rows[rows["kind"] == kind], {}
+    for k, v in zip(zip(*(rows[c].tolist() for c in keys), strict=True), zip(*(rows[c].tolist() for c in cols), strict=True), strict=True):
+        out.setdefault(k, []).append(v)
+    return out
+
+
+def steps_of(rows: pd.DataFrame, passing: bool) -> Callable[[int, int], dict[int, list[Edge]]]:
+    """A function of a pair of maps (a, b) that puts its graph together from a block's pieces; what several pairs have in common is built once."""
+    maps, crossings = by_key(rows, "map", ["a", "b"], ["geo", "free"]), by_key(rows, "cross", ["a", "b"], ["geo", "to"])
+    cuts, joint = by_key(rows, "cut", ["geo"], ["src", "dst", "cost", "free"]), by_key(rows, "joint", ["geo", "to"], ["src", "dst", "cost"])
+    links = dict(list(rows[rows["kind"] == "link"].groupby("geo")))
+
+    @cache
+    def local(geo: int, whole: bool) -> dict[int, list[Edge]]:
+        own = links.get(geo, rows[:0])
+        own = own if whole else own[own["free"] == 1]
+        return adjacency(own["src"].tolist(), own["dst"].tolist(), own["cost"].tolist())
+
+    def graph(a: int, b: int) -> dict[int, list[Edge]]:
+        out, more = {}, {}
+        for geo, holds in maps.get((a, b), ()):
+            if geo in (a, b):
+                out |= local(geo, bool(holds) or not passing)
+            for s, d, c, free in cuts.get((geo,), ()):
+                if free or holds or not passing:
+                    more.setdefault(s, []).append((d, c, 1))
+        for way in crossings.get((a, b), ()):
+            for s, d, c in joint.get(way, ()):
+                more.setdefault(s, []).append((d, c, 1))
+        for u, steps in more.items():
+            out[u] = out.get(u, []) + steps
+        return out
+
+    return graph
 
 
 def bounds(o: Overlay, pairs: DataFrame) -> DataFrame:

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from routeweave.common import discard, materialize
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
-from routeweave.plans.rules import Pruning, bounds, jump_requests, jump_steps, steps
+from routeweave.plans.rules import Pruning, block, bounds, by_key, jump_requests, jump_steps, piece, pieces, steps_of
 from routeweave.search.kernel import adjacency, astar, settle
 
 FOUND = "qid long, status string, cost long, hops long, visited long, accesses long, hits long, lookups long, steps array<long>, asked array<long>, micros long"
@@ -32,31 +32,37 @@ def timed(search, *args, **options) -> dict:
 
 
 def route(o: Overlay, requests: DataFrame, rules: Pruning = Pruning(), selection: DataFrame | None = None, links: DataFrame | None = None) -> DataFrame:
-    """Cross-map and same-map requests by heap search on the slice of their two maps; one group for each pair of maps."""
+    """Cross-map and same-map requests by heap search on the slice of their two maps; a group for each block of pairs of maps, so that a map's links do not travel with every pair."""
     pairs = requests.select(F.col("src_geo").alias("a"), F.col("dst_geo").alias("b")).distinct()
-    e = steps(o, pairs, rules, links).withColumn("kind", F.lit("step"))
+    e = pieces(o, pairs, rules, links)
+    dealt = lambda rows: rows.withColumn("block", block("a", "b"))
     if rules.jump and selection is not None:
         asks = jump_requests(o, pairs, selection)
-        e = e.unionByName(jump_steps(o, asks).withColumn("kind", F.lit("jump"))).unionByName(asks.select("a", "b", "src", F.col("lookups").alias("dst"), F.col("accesses").alias("cost"), F.lit("ask").alias("kind")))
+        e = e.unionByName(piece(dealt(jump_steps(o, asks)), "jump", a="a", b="b", src="src", dst="dst", cost="cost")).unionByName(piece(dealt(asks), "ask", a="a", b="b", src="src", dst="lookups", cost="accesses"))
     if rules.bound:
-        e = e.unionByName(bounds(o, pairs).select("a", "b", "src", F.col("src").alias("dst"), "cost", F.lit("bound").alias("kind")))
+        e = e.unionByName(piece(dealt(bounds(o, pairs)), "bound", a="a", b="b", src="src", dst="src", cost="cost"))
     asked = requests.select("qid", F.col("src_geo").alias("a"), F.col("dst_geo").alias("b"), (F.col("src_geo") * PRESENCE + F.col("src")).alias("s"), (F.col("dst_geo") * PRESENCE + F.col("dst")).alias("t"))
-    jumping = rules.jump
+    jumping, passing = rules.jump, rules.passing
 
     def run(key: tuple, q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
-        part = lambda kind: [e.loc[e["kind"] == kind, c].tolist() for c in ("src", "dst", "cost")] if len(e) else [[], [], []]
-        graph, jumps = adjacency(*part("step")), adjacency(*part("jump")) if jumping else None
-        asks = {u: (n, m) for u, n, m in zip(*part("ask"), strict=True)}
-        left = {u: c for u, _, c in zip(*part("bound"), strict=True)}
-        a, b = key if key[0] != key[1] else (None, None)
-        out = min((c for u, c in left.items() if u // PRESENCE == a), default=0)  # a node of the first map leaves it by one of its gates
-
-        def h(u: int) -> int:
-            return left.get(u, out if u // PRESENCE == a else 0)
-
-        return _rows([(i, timed(astar, graph, [s], {t}, h if left else None, jumps=jumps, asks=asks)) for i, s, t in zip(q["qid"].tolist(), q["s"].tolist(), q["t"].tolist(), strict=True)])
+        graph_of, answers = steps_of(e, passing), []
+        of = {kind: by_key(e, kind, ["a", "b"], ["src", "dst", "cost"]) for kind in ("jump", "ask", "bound")}
+        for pair, own in q.groupby(["a", "b"]):
+            a, b = map(int, pair)
+            part = lambda kind, a=a, b=b: of[kind].get((a, b), ())
+            graph, jumps = graph_of(a, b), adjacency(*(list(c) for c in zip(*part("jump"), strict=True))) if part("jump") else {}
+            asks = {u: (n, m) for u, n, m in part("ask")}
+            left = {u: c for u, _, c in part("bound")}
+            first = a if a != b else None
+            out = min((c for u, c in left.items() if u // PRESENCE == first), default=0)  # a node of the first map leaves it by one of its gates
+
+            def h(u: int, left=left, out=out, first=first) -> int:
+                return left.get(u, out if u // PRESENCE == first else 0)
+
+            answers += [(i, timed(astar, graph, [s], {t}, h if left else None, jumps=jumps if jumping else None, asks=asks)) for i, s, t in zip(own["qid"].tolist(), own["s"].tolist(), own["t"].tolist(), strict=True)]
+        return _rows(answers)
 
-    return asked.groupBy("a", "b").cogroup(e.groupBy("a", "b")).applyInPandas(run, FOUND)
+    return dealt(asked).groupBy("block").cogroup(e.groupBy("block")).applyInPandas(run, FOUND)
 
 
 def flat_search(flat: DataFrame, requests: DataFrame, coords: DataFrame | None = None, parts: int = 8) -> DataFrame:

@@ -465,3 +465,16 @@ def test_requests_are_those_of_the_orders(spark, tmp_path, keys):
     found = [(r.qid, r.src, r.dst) for r in QUERIES["datasource_requests"](spark, str(tmp_path)).collect()]
     number = lambda k, side: None if k is None else int(hashlib.md5(f"17:{k}:{side}".encode()).hexdigest()[:8], 16)
     assert sorted(found, key=repr) == sorted(((k, number(k, "src"), number(k, "dst")) for k in keys), key=repr)
+
+
+def test_links_travel_with_blocks_not_pairs(campus):
+    """Every pair of 12 maps: a map's links, shortcuts and portals are in a block once, however many of its pairs need them."""
+    from routeweave.plans.rules import BLOCKS, pieces
+
+    o, _, _ = campus
+    geos = sorted(r.geo_id for r in o.campus.links().select("geo_id").distinct().collect())[::8]
+    pairs = o.campus.spark.createDataFrame([(a, b) for a in geos for b in geos], "a long, b long")
+    rows = pieces(o, pairs, Pruning()).where("kind IN ('link', 'cut', 'joint')").groupBy("block", "kind", "geo", "to", "src", "dst", "cost").count().collect()
+    assert len(geos) > 10 and {r["count"] for r in rows} == {1}
+    held = o.campus.links().where(F.col("geo_id").isin(geos)).count()
+    assert held <= sum(r.kind == "link" for r in rows) <= 2 * BLOCKS * held < len(geos) ** 2 * held / len(geos) * 2
