@@ -15,26 +15,27 @@ from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
 from routeweave.plans.rules import NONE, Pruning, jump_requests
 from routeweave.rooms.overlay import room_links
-from routeweave.search.route import flat_search, route
+from routeweave.search.route import flat_costs, flat_search, route
 
 MEASURES = "method string, queries long, visited long, accesses long, hits long, lookups long, hit_rate double, exact double, kernel_ms_per_query double, ms_per_query double"
 
 
 def exact_costs(o: Overlay, requests: DataFrame) -> DataFrame:
-    return o._kept(f"exact-{requests.count()}-{requests.agg(F.sum('src')).first()[0]}", lambda: flat_search(o.campus.flat_links(), requests).select("qid", F.col("cost").alias("best")))
+    return o._kept(f"exact-{requests.count()}-{requests.agg(F.sum('src')).first()[0]}", lambda: flat_costs(o.campus.flat_links(), requests).withColumnRenamed("cost", "best"))
 
 
 def measured(o: Overlay, name: str, requests: DataFrame, found) -> tuple:
     """Run a method and compare with the exact costs. kernel_ms_per_query is time within searches, ms_per_query that of the whole batch with its jobs."""
     began = time.time()
-    rows = materialize(found(), "measured")
+    counts, answers = ("visited", "accesses", "hits", "lookups", "micros"), found()
+    rows = materialize(answers.select(*(c for c in ("qid", "cost", *counts) if c in answers.columns)), "measured")  # without the steps of routes
     ms = (time.time() - began) * 1000
-    for col in ("visited", "accesses", "hits", "lookups", "micros"):
+    for col in counts:
         if col not in rows.columns:
             rows = rows.withColumn(col, F.lit(0).cast("long"))
     r = rows.join(exact_costs(o, requests), "qid").agg(F.count("*"), F.sum("visited"), F.sum("accesses"), F.sum("hits"), F.sum("lookups"), F.avg(F.col("cost").eqNullSafe(F.col("best")).cast("double")), F.sum("micros")).first()
-    n, visited, accesses, hits, lookups, exact, micros = r
-    return name, n, visited or 0, accesses or 0, hits or 0, lookups or 0, (hits / accesses if accesses else None), exact, (micros or 0) / 1000 / max(n, 1), ms / max(n, 1)
+    n, visited, accesses, hits, lookups, right, micros = r
+    return name, n, visited or 0, accesses or 0, hits or 0, lookups or 0, (hits / accesses if accesses else None), right, (micros or 0) / 1000 / max(n, 1), ms / max(n, 1)
 
 
 def frame(o: Overlay, rows: list[tuple]) -> DataFrame:

@@ -59,6 +59,37 @@ def settle(edges: dict[int, list[Edge]], known: dict[int, int], fresh: Iterable[
     return better
 
 
+def numbered(src: list[int], dst: list[int], cost: list[int]) -> tuple[dict[int, int], list[list[tuple[int, int]]]]:
+    """Places of the nodes, and for each place the links (place, cost) out of it: the form that costs_from() reads."""
+    at = {u: i for i, u in enumerate(dict.fromkeys((*src, *dst)))}
+    out: list[list[tuple[int, int]]] = [[] for _ in at]
+    for s, d, c in zip(src, dst, cost, strict=True):
+        out[at[s]].append((at[d], c))
+    return at, out
+
+
+def costs_from(links: list[list[tuple[int, int]]], start: int, wanted: Iterable[int]) -> dict[int, int]:
+    """Best costs from a place to the wanted ones that can be reached; costs only, so that a queue of whole numbers does."""
+    bits = len(links).bit_length()
+    mask, left, queue, found = (1 << bits) - 1, set(wanted), [start], {}
+    best = [-1] * len(links)
+    best[start] = 0
+    while queue and left:
+        k = heappop(queue)
+        u, c = k & mask, k >> bits
+        if c != best[u]:
+            continue
+        if u in left:
+            left.discard(u)
+            found[u] = c
+        for v, w in links[u]:
+            new = c + w
+            if best[v] < 0 or new < best[v]:
+                best[v] = new
+                heappush(queue, new << bits | v)
+    return found
+
+
 def astar(edges: dict[int, list[Edge]], starts: Iterable[int], goals: set[int], h: Callable[[int], int] | None = None, jumps: dict[int, list[Edge]] | None = None, asks: dict[int, tuple[int, int]] | None = None) -> dict:
     """Least-cost path from any start to any goal by (cost + bound, hops, node); jumps replace a node's steps.
 

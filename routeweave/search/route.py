@@ -13,7 +13,7 @@ from routeweave.common import discard, materialize
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
 from routeweave.plans.rules import Pruning, block, bounds, by_key, jump_requests, jump_steps, piece, pieces, steps_of
-from routeweave.search.kernel import adjacency, astar, settle
+from routeweave.search.kernel import adjacency, astar, costs_from, numbered, settle
 
 FOUND = "qid long, status string, cost long, hops long, visited long, accesses long, hits long, lookups long, steps array<long>, asked array<long>, micros long"
 
@@ -95,6 +95,28 @@ def flat_search(flat: DataFrame, requests: DataFrame, coords: DataFrame | None =
     return q.groupBy("part").cogroup(g.groupBy("part")).applyInPandas(run, FOUND)
 
 
+def flat_costs(flat: DataFrame, requests: DataFrame, parts: int = 16) -> DataFrame:
+    """qid, cost (null without a path): best costs on one integrated graph. One search for all requests with the same target, against the links, or with the same source if those are fewer.
+
+    The whole graph goes to each of `parts` groups, as in flat_search().
+    """
+    ends = requests.agg(F.count_distinct("src"), F.count_distinct("dst")).first()
+    root, far = ("dst", "src") if ends[1] <= ends[0] else ("src", "dst")
+    q = requests.select("qid", F.col(root).alias("root"), F.col(far).alias("far"), F.pmod(F.xxhash64(root), F.lit(parts)).cast("int").alias("part"))
+    g = flat.select(F.col(root).alias("src"), F.col(far).alias("dst"), "cost").withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+
+    def run(key: tuple, q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
+        at, links = numbered(e["src"].tolist(), e["dst"].tolist(), e["cost"].tolist()) if len(q) else ({}, [])
+        rows = []
+        for root, own in q.groupby("root"):
+            far = own["far"].tolist()
+            best = costs_from(links, at[root], {at[u] for u in far if u in at}) if root in at else {}
+            rows += [(i, 0 if u == root else best.get(at.get(u))) for i, u in zip(own["qid"].tolist(), far, strict=True)]
+        return pd.DataFrame(rows, columns=["qid", "cost"]).astype({"cost": "Int64"})
+
+    return q.groupBy("part").cogroup(g.groupBy("part")).applyInPandas(run, "qid long, cost long")
+
+
 def relax(starts: DataFrame, edges: DataFrame, keys: list[str], targets: DataFrame | None = None, every: int = 2) -> DataFrame:
     """keys, node, cost, hops: best costs by rounds of joins (set-oriented search, also the exact check).
 

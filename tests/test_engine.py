@@ -478,3 +478,25 @@ def test_links_travel_with_blocks_not_pairs(campus):
     assert len(geos) > 10 and {r["count"] for r in rows} == {1}
     held = o.campus.links().where(F.col("geo_id").isin(geos)).count()
     assert held <= sum(r.kind == "link" for r in rows) <= 2 * BLOCKS * held < len(geos) ** 2 * held / len(geos) * 2
+
+
+def test_flat_costs_search_once_for_an_end(campus, spark):
+    """Many requests share few targets, then few sources; a node without links only reaches itself."""
+    from routeweave.search.kernel import costs_from, numbered
+    from routeweave.search.route import flat_costs
+
+    o, q, flat = campus
+    links = o.campus.flat_links()
+    assert {r.qid: r.cost for r in flat_costs(links, q).collect()} == flat
+    some = [(r.src, r.dst) for r in q.limit(12).collect()]
+    lone = 1
+    for ends in ([(s, some[0][1]) for s, _ in some], [(some[0][0], d) for _, d in some]):
+        rows = [(i, s, d) for i, (s, d) in enumerate([*ends, (lone, lone), (lone, some[0][1]), (some[0][0], lone)])]
+        asked = spark.createDataFrame(rows, "qid long, src long, dst long")
+        assert {r.qid: r.cost for r in flat_costs(links, asked).collect()} == {r.qid: r.cost for r in flat_search(links, asked).collect()}
+    rng = random.Random(4)
+    edges = [(rng.randrange(30), rng.randrange(30), rng.randrange(5)) for _ in range(60)]
+    at, plain = numbered(*map(list, zip(*edges, strict=True)))
+    for s in at:
+        best = {n: c for n, (c, _) in sweep(adjacency(*map(list, zip(*edges, strict=True))), s)[0].items()}
+        assert {n: costs_from(plain, at[s], at.values()).get(i) for n, i in at.items()} == {n: best.get(n) for n in at}
