@@ -24,8 +24,8 @@ def exact_costs(o: Overlay, requests: DataFrame) -> DataFrame:
     return o._kept(f"exact-{requests.count()}-{requests.agg(F.sum('src')).first()[0]}", lambda: flat_costs(o.campus.flat_links(), requests).withColumnRenamed("cost", "best"))
 
 
-def measured(o: Overlay, name: str, requests: DataFrame, found) -> tuple:
-    """Run a method and compare with the exact costs. kernel_ms_per_query is time within searches, ms_per_query that of the whole batch with its jobs."""
+def measured(o: Overlay, name: str, requests: DataFrame, found, exact: Overlay | None = None) -> tuple:
+    """Run a method and compare with the exact costs (on another overlay's campus, if given: one with the same best costs). kernel_ms_per_query is time within searches, ms_per_query that of the whole batch with its jobs."""
     began = time.time()
     counts, answers = ("visited", "accesses", "hits", "lookups", "micros"), found()
     rows = materialize(answers.select(*(c for c in ("qid", "cost", *counts) if c in answers.columns)), "measured")  # without the steps of routes
@@ -33,7 +33,7 @@ def measured(o: Overlay, name: str, requests: DataFrame, found) -> tuple:
     for col in counts:
         if col not in rows.columns:
             rows = rows.withColumn(col, F.lit(0).cast("long"))
-    r = rows.join(exact_costs(o, requests), "qid").agg(F.count("*"), F.sum("visited"), F.sum("accesses"), F.sum("hits"), F.sum("lookups"), F.avg(F.col("cost").eqNullSafe(F.col("best")).cast("double")), F.sum("micros")).first()
+    r = rows.join(exact_costs(exact or o, requests), "qid").agg(F.count("*"), F.sum("visited"), F.sum("accesses"), F.sum("hits"), F.sum("lookups"), F.avg(F.col("cost").eqNullSafe(F.col("best")).cast("double")), F.sum("micros")).first()
     n, visited, accesses, hits, lookups, right, micros = r
     return name, n, visited or 0, accesses or 0, hits or 0, lookups or 0, (hits / accesses if accesses else None), right, (micros or 0) / 1000 / max(n, 1), ms / max(n, 1)
 
@@ -179,13 +179,13 @@ def clones(o: Overlay, times: int = 3) -> DataFrame:
 
 
 def growth(o: Overlay, q: DataFrame, sizes=(1, 2, 4, 8)) -> DataFrame:
-    """X16: flat search and hierarchy on outdoor networks of one to eight times the size."""
+    """X16: flat search and hierarchy on outdoor networks of one to eight times the size, held against the best costs of the campus itself, which growth must keep."""
     rows = []
     for n in sizes:
         big = Overlay(GrownCampus(o.campus.spark, o.campus.sf_dir, n))
         big.shortcuts()  # built ahead of the requests, as for the other methods
-        rows.append(measured(big, f"flat_dijkstra_x{n}", q, lambda b=big: flat_search(b.campus.flat_links(), q)))
-        rows.append(measured(big, f"hierarchy_x{n}", q, lambda b=big: route(b, q, Pruning())))
+        rows.append(measured(big, f"flat_dijkstra_x{n}", q, lambda b=big: flat_search(b.campus.flat_links(), q), o))
+        rows.append(measured(big, f"hierarchy_x{n}", q, lambda b=big: route(b, q, Pruning()), o))
     return frame(o, rows)
 
 

@@ -500,3 +500,15 @@ def test_flat_costs_search_once_for_an_end(campus, spark):
     for s in at:
         best = {n: c for n, (c, _) in sweep(adjacency(*map(list, zip(*edges, strict=True))), s)[0].items()}
         assert {n: costs_from(plain, at[s], at.values()).get(i) for n, i in at.items()} == {n: best.get(n) for n in at}
+
+
+def test_growth_is_held_against_the_campus(monkeypatch, spark):
+    """All sizes are compared with one set of best costs, so the flat searches behind it run once."""
+    from routeweave.measure import experiments
+
+    monkeypatch.setattr(experiments, "measured", lambda o, name, q, found, exact=None: (name, exact))
+    monkeypatch.setattr(experiments, "frame", lambda o, rows: rows)
+    monkeypatch.setattr(experiments.Overlay, "shortcuts", lambda self: None)
+    o = overlay(spark, "no tables")
+    rows = experiments.growth(o, None)
+    assert len(rows) == 8 and {exact for _, exact in rows} == {o}
