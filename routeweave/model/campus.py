@@ -56,17 +56,13 @@ class Campus:
 
     # --- rasters ----------------------------------------------------------------------------------------------
     def measured(self, fine: bool = False) -> DataFrame:
-        """f, x, y, n, v from the sales of each floor."""
+        """f, x, y, n, v from the sales of each floor. Orders get their floor first, so that line items move once, with nothing but their cell and price."""
         seg = F.array_position(F.array(*map(F.lit, SEGMENTS)), F.col("c_mktsegment")).cast("long") - 1
-        sales = (
-            self._table("lineitem")
-            .join(self._table("orders"), F.col("l_orderkey") == F.col("o_orderkey"))
-            .join(self._table("customer"), F.col("o_custkey") == F.col("c_custkey"))
-        )
+        floor = self._table("customer").select("c_custkey", (5 * F.col("c_nationkey") + seg).alias("f"))
+        orders = self._table("orders").select("o_orderkey", "o_custkey").join(floor, F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "f")
         x, y = (F.col("l_quantity"), F.round(100 * F.col("l_discount"))) if fine else (F.round(100 * F.col("l_discount")), F.round(100 * F.col("l_tax")))
-        return sales.groupBy((5 * F.col("c_nationkey") + seg).alias("f"), x.cast("int").alias("x"), y.cast("int").alias("y")).agg(
-            F.count("*").alias("n"), F.sum(F.round(100 * F.col("l_extendedprice")).cast("long")).alias("v")
-        )
+        lines = self._table("lineitem").select("l_orderkey", x.cast("int").alias("x"), y.cast("int").alias("y"), F.round(100 * F.col("l_extendedprice")).cast("long").alias("v"))
+        return lines.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).groupBy("f", "x", "y").agg(F.count("*").alias("n"), F.sum("v").alias("v"))
 
     def cells(self, fine: bool = False) -> DataFrame:
         def build():

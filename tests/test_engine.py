@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import re
 from types import SimpleNamespace
 
 import pytest
@@ -512,3 +513,16 @@ def test_growth_is_held_against_the_campus(monkeypatch, spark):
     o = overlay(spark, "no tables")
     rows = experiments.growth(o, None)
     assert len(rows) == 8 and {exact for _, exact in rows} == {o}
+
+
+@pytest.mark.parametrize("fine", [False, True])
+def test_line_items_move_once(spark, sf, fine):
+    """Orders are joined with their customers ahead of the line items, which are shuffled with nothing but key, cell and price."""
+    small = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = overlay(spark, sf).campus.measured(fine)._jdf.queryExecution().explainString(spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", small)
+    wide = {key: columns.count("#") for columns, key in re.findall(r"Exchange\nInput \[\d+\]: \[(.*?)\]\nArguments: hashpartitioning\((\w+)#", plan)}
+    assert wide["o_custkey"] == 2 and wide["l_orderkey"] == 4
