@@ -11,7 +11,7 @@ from itertools import count
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from routeweave.common import kept, materialize, pseudo, scratch_dir
+from routeweave.common import discard, kept, materialize, pseudo, scratch_dir
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
 
@@ -174,18 +174,21 @@ def select_incremental(o: Overlay, budget: int, batch: int = 8, clip: bool = Tru
         less = cut.join(eff.select(F.col("src").alias("k"), "dst", F.col("effort").alias("saved")), ["k", "dst"]).select("src", "dst", "saved")
         residual = F.col("effort") - F.coalesce("saved", F.lit(0))
         score = eff.join(less, ["src", "dst"], "left").join(r, ["src", "dst"]).select("src", "dst", (F.col("reach") * (F.greatest(residual, F.lit(0)) if clip else residual)).alias("benefit"))
-        p = pair_benefit(o, score).join(chosen.select("src", "dst_geo"), ["src", "dst_geo"], "left_anti")
+        p = materialize(pair_benefit(o, score).join(chosen.select("src", "dst_geo"), ["src", "dst_geo"], "left_anti"), "scored")  # read three times
         mean = p.agg(F.avg("bytes")).first()[0]
         if mean is None:
+            discard(p)
             break
         order = [F.desc("benefit"), F.col("src"), F.col("dst_geo")]
         size = max(batch, int((budget - spent) / mean / 8)) if batch > 1 else 1
         top = within_budget(p.orderBy(*order).limit(size), budget - spent, order)
-        chosen = materialize(chosen.unionByName(top.select("src", "dst_geo", "bytes")), "chosen")
+        before, chosen = chosen, materialize(chosen.unionByName(top.select("src", "dst_geo", "bytes")), "chosen")
+        discard(p, *([before] if spent else []))
         now = chosen.agg(F.sum("bytes")).first()[0] or 0
         if now == spent:
             break
         spent = now
+    discard(eff, on_path, r)
     return chosen
 
 

@@ -189,6 +189,18 @@ def test_incremental_selection_rescores_to_the_end(campus, monkeypatch):
     assert got.agg(F.sum("bytes")).first()[0] <= budget
 
 
+def test_incremental_selection_scores_once_a_round_and_leaves_its_result_only(campus, monkeypatch):
+    o, _, _ = campus
+    scores, gone, plain, written = [], [], cache.pair_benefit, []
+    monkeypatch.setattr(cache, "materialize", lambda df, name, make=cache.materialize: (written.append((name, made := make(df, name))), made)[1])
+    monkeypatch.setattr(cache, "discard", lambda *t, drop=cache.discard: (gone.extend(t), drop(*t))[1])
+    monkeypatch.setattr(cache, "pair_benefit", lambda *a: (scores.append(1), plain(*a))[1])
+    got = cache.select_incremental(o, cache.full_bytes(o) // 20, 64)
+    left = [name for name, made in written if not any(made is t for t in gone)]
+    assert [name for name, _ in written].count("scored") == len(scores) and left.count("chosen") == 1 and not {"scored", "on_path", "effort", "reach"} & set(left)
+    assert got.count() > 0
+
+
 def test_rooms_cover_the_free_cells_and_are_connected():
     rng = random.Random(8)
     for _ in range(30):
