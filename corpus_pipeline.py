@@ -13,7 +13,6 @@ from routeweave.llm import bpe, mixing, neardup, pii, toxicity
 from routeweave.llm.common import discard, materialize, table, unused
 from routeweave.llm.queries import tokenizer_path
 
-MIX_TEMPER = 0.98  # targets: each marginal's share to this power
 MIX_ROUNDS = 60
 MIX_TOLERANCE = 1e-4
 
@@ -36,8 +35,8 @@ def mask_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """A draw by calibrated probabilities: expected token shares of sources, languages and topics are the tempered ones."""
-    return mixing.sample(docs, rounds=MIX_ROUNDS, temper=MIX_TEMPER, tolerance=MIX_TOLERANCE)
+    """A draw with repetition, about as many rows as documents: expected token shares of sources, languages and topics are the operator's tempered ones."""
+    return mixing.resample(docs, rounds=MIX_ROUNDS, tolerance=MIX_TOLERANCE)
 
 
 def tokenize(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -3,7 +3,7 @@
 Token counts are summed by cell (source, language, topic); cells are raked in turn to the target share of each source, language and topic, for `rounds` rounds or, with a tolerance, until no
 share is further than that from its target. gaps() states how far the weights are from their targets.
 A document's inclusion probability is its cell's weight over the largest weight of any cell times `rate`, so expected token shares follow the raked targets and no probability is over 1;
-the draw is a hash of the id, so it repeats.
+the draw is a hash of the id, so it repeats. resample() draws with repetition instead: no document goes for want of rare ones, as their cells' documents come several times.
 
 Targets default to tempered shares: each marginal's token share to the power TEMPER, scaled to one. Given targets name the share of some values; values that are not named
 get the rest in proportion to their tokens.
@@ -93,36 +93,59 @@ def gaps_of(raked: DataFrame) -> DataFrame:
 
 
 def counted(docs: DataFrame) -> DataFrame:
-    """source, lang, topic, tokens: the cells of all documents."""
-    return materialize(with_cells(docs).groupBy(*MARGINALS).agg(F.sum("n_tokens").alias("tokens")), "cells")
+    """source, lang, topic, tokens, rows: the cells of all documents."""
+    return materialize(with_cells(docs).groupBy(*MARGINALS).agg(F.sum("n_tokens").alias("tokens"), F.count("*").alias("rows")), "cells")
 
 
 def gaps(docs: DataFrame, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, tolerance: float | None = None) -> DataFrame:
     return gaps_of(rake(counted(docs), targets, rounds, temper, tolerance))
 
 
-def calibrated(docs: DataFrame, rate: float, targets: dict[str, dict[str, float]] | None, rounds: int, temper: float, tolerance: float | None) -> DataFrame:
-    """source, lang, topic, weight, probability of every cell."""
+def weighted(docs: DataFrame, targets: dict[str, dict[str, float]] | None, rounds: int, temper: float, tolerance: float | None) -> DataFrame:
+    """source, lang, topic, rows, weight of every cell."""
     cells = counted(docs)
     weights = rake(cells, targets, rounds, temper, tolerance).select(*MARGINALS, "weight")
-    all_cells = materialize(cells.select(*MARGINALS).join(weights, list(MARGINALS), "left").withColumn("weight", F.coalesce("weight", F.lit(1.0))), "weights")
+    return materialize(cells.select(*MARGINALS, "rows").join(weights, list(MARGINALS), "left").withColumn("weight", F.coalesce("weight", F.lit(1.0))), "weights")
+
+
+def calibrated(docs: DataFrame, rate: float, targets: dict[str, dict[str, float]] | None, rounds: int, temper: float, tolerance: float | None) -> DataFrame:
+    """source, lang, topic, weight, probability of every cell."""
+    all_cells = weighted(docs, targets, rounds, temper, tolerance)
     share = F.least(F.lit(1.0), F.lit(rate) * F.col("weight") / total(all_cells, F.max("weight")))
     return materialize(all_cells.select(*MARGINALS, F.round("weight", 6).alias("weight"), F.round(share, 6).alias("probability")), "share")
 
 
+def copies(docs: DataFrame, rate: float, targets: dict[str, dict[str, float]] | None, rounds: int, temper: float, tolerance: float | None) -> DataFrame:
+    """source, lang, topic, copies of every cell: how often each of its documents is expected. All copies are at most as many as `rate` times the documents; no cell is capped."""
+    all_cells = weighted(docs, targets, rounds, temper, tolerance)
+    fit = F.least(F.lit(1.0), total(all_cells, F.sum("rows")) / total(all_cells, F.sum(F.col("rows") * F.col("weight"))))
+    return materialize(all_cells.select(*MARGINALS, F.round(F.lit(rate) * fit * F.col("weight"), 6).alias("copies")), "copies")
+
+
 def sampled(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS) -> DataFrame:
     """doc_id, source, lang, topic, n_tokens, weight, probability, kept of every document."""
     share = calibrated(docs, rate, targets, rounds, TEMPER, None)
     return with_cells(docs).join(share, list(MARGINALS)).select("doc_id", *MARGINALS, "n_tokens", "weight", "probability", (uniform() < F.col("probability")).alias("kept"))
 
 
+def drawn(docs: DataFrame, share: DataFrame) -> DataFrame:
+    """row (the document as one column, so that none of its names meets one of the cells'), draw and the columns of its cell."""
+    row = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
+    own = docs.select(row, *(F.coalesce(F.col(c).cast("string"), F.lit("")).alias(c) for c in ("source", "lang")), topic().alias("topic"), uniform().alias("draw"))
+    return own.join(share, list(MARGINALS))
+
+
 def sample(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, tolerance: float | None = None) -> DataFrame:
     """The documents drawn; columns stay."""
     share = calibrated(docs, rate, targets, rounds, temper, tolerance)
-    # the document travels as one column, so that none of its names meets one of the cells'
-    row = F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row")
-    own = docs.select(row, *(F.coalesce(F.col(c).cast("string"), F.lit("")).alias(c) for c in ("source", "lang")), topic().alias("topic"), uniform().alias("draw"))
-    return own.join(share, list(MARGINALS)).where(F.col("draw") < F.col("probability")).select("row.*")
+    return drawn(docs, share).where(F.col("draw") < F.col("probability")).select("row.*")
+
+
+def resample(docs: DataFrame, rate: float = 1.0, targets: dict[str, dict[str, float]] | None = None, rounds: int = ROUNDS, temper: float = TEMPER, tolerance: float | None = None) -> DataFrame:
+    """The documents drawn, rare cells' ones several times; columns stay. A document comes as often as the whole part of its expected copies says, and once more if its draw is below the rest."""
+    n, whole = F.col("copies"), F.floor("copies")
+    times = (whole + (F.col("draw") < n - whole).cast("int")).cast("int")
+    return drawn(docs, copies(docs, rate, targets, rounds, temper, tolerance)).select("row", F.explode(F.array_repeat(F.lit(0), times))).select("row.*")
 
 
 # SQL of op6's rows for DuckDB; the rounds of raking are a recursion over all cells.

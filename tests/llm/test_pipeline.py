@@ -77,3 +77,22 @@ def test_stages_on_odd_rows_and_names(spark):
     assert cp.tokenize(spark, odd, sf).count() == 10
     for _, stage in cp.STAGES:
         assert stage(spark, odd.limit(0), sf).count() == 0
+
+
+def test_mixing_moves_token_shares_to_the_tempered_ones(spark):
+    """Shares of a skewed table follow the operator's own targets, and about as many rows come out as went in."""
+    import corpus_pipeline as cp
+
+    rows = [(i, "w " * (1 + i % 17), ["en", "fr"][i % 7 == 0], "hot" if i % 4 else f"s{i % 5}", 3) for i in range(8000)]
+    docs = cp.materialize(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long"), "skewed")
+    mixed = cp.mix_sources(spark, docs, "").collect()
+    assert 0.93 * len(rows) < len(mixed) < 1.05 * len(rows)
+    for col in ("source", "lang"):
+        before, after = {}, {}
+        for r in docs.collect():
+            before[r[col]] = before.get(r[col], 0) + len(r.text.split())
+        for r in mixed:
+            after[r[col]] = after.get(r[col], 0) + len(r.text.split())
+        target = {k: t**mixing.TEMPER for k, t in before.items()}
+        for k, t in target.items():
+            assert abs(after[k] / sum(after.values()) - t / sum(target.values())) < 0.02
