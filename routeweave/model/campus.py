@@ -3,17 +3,19 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from routeweave.common import euclid_cost, kept, pseudo, table
+from routeweave.common import discard, euclid_cost, kept, materialize, pseudo, table
 from routeweave.model import adapters
 
 SEGMENTS = ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")
 OBSTACLES = 24
 POND = 400  # half a side
 SIGHT = 1500  # longest link of a drawing with walls
+LINES, SHARES = 5_000_000, 4  # line items from which sales are joined in shares, and the most shares: each reads all of both tables
 
 
 @dataclass(frozen=True)
@@ -55,20 +57,32 @@ class Campus:
         )
 
     # --- rasters ----------------------------------------------------------------------------------------------
-    def measured(self, fine: bool = False) -> DataFrame:
-        """f, x, y, n, v from the sales of each floor. Orders get their floor first, so that line items move once, with nothing but their cell and price."""
+    def measured(self, fine: bool = False, share: int = 0, shares: int = 1) -> DataFrame:
+        """f, x, y, n, v from the sales of each floor, or from one share of the orders. Orders get their floor first, so that line items move once, with nothing but their cell and price."""
+        own = lambda name, key: self._table(name).where(F.pmod(F.xxhash64(F.col(key).cast("long")), F.lit(shares)) == share) if shares > 1 else self._table(name)
         seg = F.array_position(F.array(*map(F.lit, SEGMENTS)), F.col("c_mktsegment")).cast("long") - 1
         floor = self._table("customer").select("c_custkey", (5 * F.col("c_nationkey") + seg).alias("f"))
-        orders = self._table("orders").select("o_orderkey", "o_custkey").join(floor, F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "f")
+        orders = own("orders", "o_orderkey").select("o_orderkey", "o_custkey").join(floor, F.col("o_custkey") == F.col("c_custkey")).select("o_orderkey", "f")
         x, y = (F.col("l_quantity"), F.round(100 * F.col("l_discount"))) if fine else (F.round(100 * F.col("l_discount")), F.round(100 * F.col("l_tax")))
-        lines = self._table("lineitem").select("l_orderkey", x.cast("int").alias("x"), y.cast("int").alias("y"), F.round(100 * F.col("l_extendedprice")).cast("long").alias("v"))
+        lines = own("lineitem", "l_orderkey").select("l_orderkey", x.cast("int").alias("x"), y.cast("int").alias("y"), F.round(100 * F.col("l_extendedprice")).cast("long").alias("v"))
         return lines.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).groupBy("f", "x", "y").agg(F.count("*").alias("n"), F.sum("v").alias("v"))
 
+    def sales(self, fine: bool = False) -> DataFrame:
+        """measured(), one share of the orders after the other: what the joins of a share shuffle is gone when the next one begins."""
+        shares = min(SHARES, 1 + self._table("lineitem").count() // LINES)
+        if shares == 1:
+            return self.measured(fine)
+        parts = [materialize(self.measured(fine, i, shares), "sales") for i in range(shares)]
+        rows = reduce(DataFrame.unionByName, parts)
+        whole = materialize(rows.groupBy("f", "x", "y").agg(F.sum("n").alias("n"), F.sum("v").alias("v")), "sales")
+        discard(*parts)
+        return whole
+
     def cells(self, fine: bool = False) -> DataFrame:
         def build():
             xs, ys, blocked = ((1, 50), (0, 10), 137) if fine else ((0, 10), (0, 8), OBSTACLES)
             grid = self.floors().select("f").select("f", F.explode(F.sequence(*map(F.lit, xs))).alias("x")).select("f", "x", F.explode(F.sequence(*map(F.lit, ys))).alias("y"))
-            full = grid.join(self.measured(fine), ["f", "x", "y"], "left").fillna(0, ["n", "v"])
+            full = grid.join(self.sales(fine), ["f", "x", "y"], "left").fillna(0, ["n", "v"])
             rank = F.row_number().over(Window.partitionBy("f").orderBy(F.desc("v"), "x", "y"))
             return full.select((F.lit(1000) + F.col("f")).alias("geo_id"), "x", "y", "n", (rank > blocked).alias("free"), (F.lit(1) + F.pmod("n", F.lit(4))).cast("int").alias("resistance"))
 

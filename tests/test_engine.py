@@ -538,3 +538,45 @@ def test_line_items_move_once(spark, sf, fine):
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", small)
     wide = {key: columns.count("#") for columns, key in re.findall(r"Exchange\nInput \[\d+\]: \[(.*?)\]\nArguments: hashpartitioning\((\w+)#", plan)}
     assert wide["o_custkey"] == 2 and wide["l_orderkey"] == 4
+
+
+def test_sales_in_shares_are_those_of_one_join(spark, sf, monkeypatch, tmp_path):
+    """Shares of the orders, keys of another type and lines without an order or a cell: the same sales, and of all shares' tables only the whole one stays."""
+    from routeweave.model import campus as c
+
+    for name in ("customer", "orders", "lineitem"):
+        rows = spark.read.parquet(f"{sf}/{name}.parquet")
+        if name == "orders":
+            rows = rows.withColumn("o_orderkey", F.col("o_orderkey").cast("int"))
+        if name == "lineitem":
+            key = F.col("l_orderkey")
+            rows = rows.unionByName(rows.limit(50).withColumn("l_orderkey", F.when(key % 2 == 0, -key - 1))).unionByName(rows.limit(9).withColumn("l_tax", F.lit(None).cast("double")))
+        rows.write.parquet(f"{tmp_path}/{name}.parquet")
+    monkeypatch.setattr(c, "LINES", 2000)
+    written, gone = [], []
+    monkeypatch.setattr(c, "materialize", lambda df, name, f=c.materialize: written.append(f(df, name)) or written[-1])
+    monkeypatch.setattr(c, "discard", lambda *t, f=c.discard: gone.extend(t) or f(*t))
+    place = c.Campus(spark, str(tmp_path))
+    for fine in (False, True):
+        written.clear(), gone.clear()
+        rows = sorted(map(tuple, place.sales(fine).collect()), key=str)
+        assert rows == sorted(map(tuple, place.measured(fine).collect()), key=str) and len(rows) > 1000
+        assert len(written) == c.SHARES + 1 and gone == written[:-1]
+
+
+def test_shuffled_files_go_with_the_written_table(spark):
+    """A table's shuffle files go when it is written, and the frame can still be read and written again."""
+    import time
+
+    from routeweave.common import CLEANUP, discard, materialize
+
+    files = lambda: {f.getName() for f in spark._jvm.scala.jdk.javaapi.CollectionConverters.asJava(spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()) if f.getName().startswith("shuffle_")}
+    df, before, set_to = spark.range(5000).repartition(7, "id").groupBy((F.col("id") % 11).alias("k")).agg(F.sum("id").alias("s")), files(), spark.conf.get(CLEANUP, None)
+    one = materialize(df, "one")
+    end = time.time() + 10
+    while files() - before and time.time() < end:
+        time.sleep(0.1)
+    assert not files() - before and spark.conf.get(CLEANUP, None) == set_to
+    two = materialize(df, "two")
+    assert sorted(one.collect()) == sorted(two.collect()) == sorted(df.collect())
+    discard(one, two)
