@@ -25,13 +25,17 @@ def local_leg(o: Overlay, requests: DataFrame, side: str, per_gate: bool = False
     micros stands in the first row of a search, so that it can be summed up. One search a request for a map that shows its links; per_gate runs one search for each gate, as a black-box map that only tells costs of pairs needs.
     """
     own, geo = ("src", "src_geo") if side == "src" else ("dst", "dst_geo")
-    links = o.campus.links().select("geo_id", "src", "dst", "cost")
-    e = links if side == "src" else links.select("geo_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "cost")
-    if not inside:
-        cuts = o.shortcuts().select("geo_id", (F.col("src") - F.col("geo_id") * PRESENCE).alias("src"), (F.col("dst") - F.col("geo_id") * PRESENCE).alias("dst"), "cost")
-        e = e.unionByName(cuts if side == "src" else cuts.select("geo_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "cost"))
-    g = o.gates().select("geo_id", F.col("gate_id").alias("dst"), F.lit(-1).cast("long").alias("cost"), F.lit(0).cast("long").alias("src"))
-    e = materialize(e.unionByName(g.select("geo_id", "src", "dst", "cost")), "leg")
+
+    def build() -> DataFrame:
+        links = o.campus.links().select("geo_id", "src", "dst", "cost")
+        e = links if side == "src" else links.select("geo_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "cost")
+        if not inside:
+            cuts = o.shortcuts().select("geo_id", (F.col("src") - F.col("geo_id") * PRESENCE).alias("src"), (F.col("dst") - F.col("geo_id") * PRESENCE).alias("dst"), "cost")
+            e = e.unionByName(cuts if side == "src" else cuts.select("geo_id", F.col("dst").alias("src"), F.col("src").alias("dst"), "cost"))
+        g = o.gates().select("geo_id", F.col("gate_id").alias("dst"), F.lit(-1).cast("long").alias("cost"), F.lit(0).cast("long").alias("src"))
+        return e.unionByName(g.select("geo_id", "src", "dst", "cost"))
+
+    e = materialize(build(), "leg") if inside else o._kept(f"leg-{side}", build)  # the same for all requests
     q = materialize(requests.select("qid", F.col(geo).alias("geo_id"), F.col(own).alias("node")), "leg_q")
 
     def run(key: tuple, q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:

@@ -580,3 +580,17 @@ def test_shuffled_files_go_with_the_written_table(spark):
     two = materialize(df, "two")
     assert sorted(one.collect()) == sorted(two.collect()) == sorted(df.collect())
     discard(one, two)
+
+
+def test_legs_of_all_requests_read_one_table_of_links(campus, monkeypatch):
+    """Both gate-pair methods search the same links: they are written once for each side, and costs stay."""
+    from routeweave import common
+
+    o, q, flat = campus
+    written = []
+    monkeypatch.setattr(common, "materialize", lambda df, name, f=common.materialize: written.append(name) or f(df, name))
+    monkeypatch.setattr(methods, "materialize", lambda df, name, f=methods.materialize: written.append(name) or f(df, name))
+    few = q.limit(20)
+    for segments in ("cached", "search"):
+        assert {r.qid: r.cost for r in methods.gate_pairs(o, few, segments=segments).collect()} == {r.qid: flat[r.qid] for r in few.collect()}
+    assert "leg" not in written and all(written.count(f"leg-{side}") <= 1 for side in ("src", "dst"))
