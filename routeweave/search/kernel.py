@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterable
-from heapq import heapify, heappop, heappush
+from heapq import heapify, heappop, heappush, heapreplace
+
+import numpy as np
 
 Edge = tuple[int, int, int]  # target, cost, hops
 
@@ -59,34 +61,96 @@ def settle(edges: dict[int, list[Edge]], known: dict[int, int], fresh: Iterable[
     return better
 
 
-def numbered(src: list[int], dst: list[int], cost: list[int]) -> tuple[dict[int, int], list[list[tuple[int, int]]]]:
-    """Places of the nodes, and for each place the links (place, cost) out of it: the form that costs_from() reads."""
-    at = {u: i for i, u in enumerate(dict.fromkeys((*src, *dst)))}
-    out: list[list[tuple[int, int]]] = [[] for _ in at]
-    for s, d, c in zip(src, dst, cost, strict=True):
-        out[at[s]].append((at[d], c))
-    return at, out
+def lined_up(src, dst, cost, more=()) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[int], list[int]]:
+    """Nodes (of the links, and more) in rising order; the places of each link's two ends and its cost, by the first end; where the links of each place begin."""
+    names, places = np.unique(np.concatenate([np.asarray(c, np.int64) for c in (src, dst, more)]), return_inverse=True)
+    u, v = places[: len(src)], places[len(src) : 2 * len(src)]
+    order = np.argsort(u, kind="stable")  # links lie in memory as searches read them
+    begins = np.searchsorted(u[order], np.arange(len(names) + 1)).tolist()
+    return names, u[order], v[order], np.asarray(cost, np.int64)[order].tolist(), begins
+
+
+def compact(src, dst, cost, more=()) -> tuple[np.ndarray, list[tuple[int, ...]]]:
+    """Nodes (of the links, and more) in rising order, and for each of their places the links out of it as cheapest() reads them: what a step adds to a key of cost, hops and place."""
+    names, u, v, costs, begins = lined_up(src, dst, cost, more)
+    bits = len(names).bit_length()
+    steps = [((w << bits) + 1 << bits) + d for w, d in zip(costs, (v - u).tolist(), strict=True)]
+    return names, [tuple(steps[i:j]) for i, j in zip(begins, begins[1:], strict=False)]
 
 
-def costs_from(links: list[list[tuple[int, int]]], start: int, wanted: Iterable[int]) -> dict[int, int]:
+def cheapest(links: list[tuple[int, ...]], start: int, goal: int) -> tuple[int | None, int | None, int, list[int]]:
+    """Cost, hops, how many places were visited, and the path from a place to a goal, as astar() without a bound finds them: by (cost, hops, node), as places are in the order of nodes.
+
+    A key is one whole number: cost, hops and place, the last two in as many bits as places need.
+    """
+    bits = len(links).bit_length()
+    mask = (1 << bits) - 1
+    best, pred, queue, visited = [float("inf")] * len(links), [-1] * len(links), [start], 0
+    best[start] = start
+    while queue:
+        k = queue[0]
+        u = k & mask
+        if k != best[u]:
+            heappop(queue)
+            continue
+        visited += 1
+        if u == goal:
+            path = [u]
+            while path[-1] != start:
+                path.append(pred[path[-1]])
+            return k >> 2 * bits, k >> bits & mask, visited, path[::-1]
+        first = True  # the first step takes the place of what it comes from
+        for step in links[u]:
+            new = k + step
+            v = new & mask
+            if new < best[v]:
+                best[v], pred[v] = new, u
+                if first:
+                    heapreplace(queue, new)
+                    first = False
+                else:
+                    heappush(queue, new)
+        if first:
+            heappop(queue)
+    return None, None, visited, []
+
+
+def numbered(src: list[int], dst: list[int], cost: list[int]) -> tuple[dict[int, int], list[tuple[int, ...]]]:
+    """Places of the nodes, and for each place the links out of it as costs_from() reads them: what a step adds to a key of cost and place."""
+    names, u, v, costs, begins = lined_up(src, dst, cost)
+    bits = len(names).bit_length()
+    steps = [(w << bits) + d for w, d in zip(costs, (v - u).tolist(), strict=True)]
+    return {n: i for i, n in enumerate(names.tolist())}, [tuple(steps[i:j]) for i, j in zip(begins, begins[1:], strict=False)]
+
+
+def costs_from(links: list[tuple[int, ...]], start: int, wanted: Iterable[int]) -> dict[int, int]:
     """Best costs from a place to the wanted ones that can be reached; costs only, so that a queue of whole numbers does."""
     bits = len(links).bit_length()
     mask, left, queue, found = (1 << bits) - 1, set(wanted), [start], {}
-    best = [-1] * len(links)
-    best[start] = 0
+    best = [float("inf")] * len(links)
+    best[start] = start
     while queue and left:
-        k = heappop(queue)
-        u, c = k & mask, k >> bits
-        if c != best[u]:
+        k = queue[0]
+        u = k & mask
+        if k != best[u]:
+            heappop(queue)
             continue
         if u in left:
             left.discard(u)
-            found[u] = c
-        for v, w in links[u]:
-            new = c + w
-            if best[v] < 0 or new < best[v]:
+            found[u] = k >> bits
+        first = True
+        for step in links[u]:
+            new = k + step
+            v = new & mask
+            if new < best[v]:
                 best[v] = new
-                heappush(queue, new << bits | v)
+                if first:
+                    heapreplace(queue, new)
+                    first = False
+                else:
+                    heappush(queue, new)
+        if first:
+            heappop(queue)
     return found
 
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 from itertools import count
 from time import perf_counter_ns
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -13,7 +14,7 @@ from routeweave.common import discard, materialize
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
 from routeweave.plans.rules import Pruning, block, bounds, by_key, jump_requests, jump_steps, piece, pieces, steps_of
-from routeweave.search.kernel import adjacency, astar, costs_from, numbered, settle
+from routeweave.search.kernel import adjacency, astar, cheapest, compact, costs_from, numbered, settle
 
 FOUND = "qid long, status string, cost long, hops long, visited long, accesses long, hits long, lookups long, steps array<long>, asked array<long>, micros long"
 
@@ -65,23 +66,49 @@ def route(o: Overlay, requests: DataFrame, rules: Pruning = Pruning(), selection
     return dealt(asked).groupBy("block").cogroup(e.groupBy("block")).applyInPandas(run, FOUND)
 
 
-def flat_search(flat: DataFrame, requests: DataFrame, coords: DataFrame | None = None, parts: int = 8) -> DataFrame:
+def with_graph(requests: DataFrame, by: str, graph: DataFrame, parts: int | None):
+    """Requests in `parts` groups (as many as there are cores, if not given) by a column, each with the whole graph.
+
+    A group's number is one that its hash sends to a partition of its own, so that no task searches for two groups while a core has none.
+    """
+    spark = requests.sparkSession
+    parts = parts or spark.sparkContext.defaultParallelism
+    numbers = spark.range(64 * parts).groupBy(F.pmod(F.hash("id"), F.lit(parts)).alias("to")).agg(F.min("id").alias("id")).collect()
+    numbers = F.array(*(F.lit(r["id"]).cast("long") for r in numbers))  # of the type whose hashes were taken
+    q = requests.withColumn("part", F.element_at(numbers, (F.pmod(F.xxhash64(by), F.size(numbers)) + 1).cast("int")))
+    g = graph.withColumn("part", F.explode(numbers))
+    return q.repartition(parts, "part").groupBy("part").cogroup(g.repartition(parts, "part").groupBy("part"))
+
+
+def flat_search(flat: DataFrame, requests: DataFrame, coords: DataFrame | None = None, parts: int | None = None) -> DataFrame:
     """Searches on one integrated graph. coords (node_id, x, y) give A* a straight-line bound; without it the search is Dijkstra's.
 
     The whole graph goes to each of `parts` groups: the baseline's way, kept for comparison. The bound is used between nodes of one frame only, else it is zero.
     """
-    g = flat.select("src", "dst", "cost").withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
-    q = requests.select("qid", "src", "dst", F.pmod(F.xxhash64("qid"), F.lit(parts)).cast("int").alias("part"))
+    g = flat.select("src", "dst", "cost")
+    q = requests.select("qid", "src", "dst")
     at = coords.select("node_id", "x", "y", "frame").dropDuplicates(["node_id"]) if coords is not None else None
     if at is not None:
         q = q.join(at.select(F.col("node_id").alias("dst"), F.col("x").alias("tx"), F.col("y").alias("ty"), F.col("frame").alias("tf")), "dst", "left")
         g = g.join(at.select(F.col("node_id").alias("dst"), "x", "y", "frame"), "dst", "left")
 
+    def plain(q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
+        names, links = compact(e["src"], e["dst"], e["cost"], [*q["src"], *q["dst"]])
+        answers, none = [], {"accesses": 0, "hits": 0, "lookups": 0, "asked": []}
+        for i, s, t in zip(q["qid"].tolist(), *(np.searchsorted(names, q[c]).tolist() for c in ("src", "dst")), strict=True):
+            began = perf_counter_ns()
+            cost, hops, visited, path = cheapest(links, s, t)
+            micros = (perf_counter_ns() - began) // 1000
+            answers.append((i, none | {"cost": cost, "hops": hops, "visited": visited, "steps": names[path].tolist(), "micros": micros}))
+        return _rows(answers)
+
     def run(key: tuple, q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
         if not len(q):
             return _rows([])
+        if "x" not in e:
+            return plain(q, e)
         graph = adjacency(e["src"].tolist(), e["dst"].tolist(), e["cost"].tolist())
-        place = {n: (x, y, f) for n, x, y, f in zip(e["dst"].tolist(), e["x"].tolist(), e["y"].tolist(), e["frame"].tolist(), strict=True)} if "x" in e else {}
+        place = {n: (x, y, f) for n, x, y, f in zip(e["dst"].tolist(), e["x"].tolist(), e["y"].tolist(), e["frame"].tolist(), strict=True)}
         answers = []
         for row in q.itertuples(index=False):
             h = None
@@ -92,18 +119,18 @@ def flat_search(flat: DataFrame, requests: DataFrame, coords: DataFrame | None =
             answers.append((row.qid, timed(astar, graph, [row.src], {row.dst}, h)))
         return _rows(answers)
 
-    return q.groupBy("part").cogroup(g.groupBy("part")).applyInPandas(run, FOUND)
+    return with_graph(q, "qid", g, parts).applyInPandas(run, FOUND)
 
 
-def flat_costs(flat: DataFrame, requests: DataFrame, parts: int = 16) -> DataFrame:
+def flat_costs(flat: DataFrame, requests: DataFrame, parts: int | None = None) -> DataFrame:
     """qid, cost (null without a path): best costs on one integrated graph. One search for all requests with the same target, against the links, or with the same source if those are fewer.
 
     The whole graph goes to each of `parts` groups, as in flat_search().
     """
     ends = requests.agg(F.count_distinct("src"), F.count_distinct("dst")).first()
     root, far = ("dst", "src") if ends[1] <= ends[0] else ("src", "dst")
-    q = requests.select("qid", F.col(root).alias("root"), F.col(far).alias("far"), F.pmod(F.xxhash64(root), F.lit(parts)).cast("int").alias("part"))
-    g = flat.select(F.col(root).alias("src"), F.col(far).alias("dst"), "cost").withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+    q = requests.select("qid", F.col(root).alias("root"), F.col(far).alias("far"))
+    g = flat.select(F.col(root).alias("src"), F.col(far).alias("dst"), "cost")
 
     def run(key: tuple, q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
         at, links = numbered(e["src"].tolist(), e["dst"].tolist(), e["cost"].tolist()) if len(q) else ({}, [])
@@ -114,7 +141,7 @@ def flat_costs(flat: DataFrame, requests: DataFrame, parts: int = 16) -> DataFra
             rows += [(i, 0 if u == root else best.get(at.get(u))) for i, u in zip(own["qid"].tolist(), far, strict=True)]
         return pd.DataFrame(rows, columns=["qid", "cost"]).astype({"cost": "Int64"})
 
-    return q.groupBy("part").cogroup(g.groupBy("part")).applyInPandas(run, "qid long, cost long")
+    return with_graph(q, "root", g, parts).applyInPandas(run, "qid long, cost long")
 
 
 def relax(starts: DataFrame, edges: DataFrame, keys: list[str], targets: DataFrame | None = None, every: int = 2) -> DataFrame:

@@ -594,3 +594,35 @@ def test_legs_of_all_requests_read_one_table_of_links(campus, monkeypatch):
     for segments in ("cached", "search"):
         assert {r.qid: r.cost for r in methods.gate_pairs(o, few, segments=segments).collect()} == {r.qid: flat[r.qid] for r in few.collect()}
     assert "leg" not in written and all(written.count(f"leg-{side}") <= 1 for side in ("src", "dst"))
+
+
+def test_flat_searches_by_keys_equal_the_plain_ones(campus, spark):
+    """Costs, hops, visits and paths are those of the search by tuples, also with links of cost zero, loops, nodes out of reach and nodes without links; no two groups share a partition."""
+    from routeweave.search.kernel import cheapest, compact
+    from routeweave.search.route import with_graph
+
+    rng = random.Random(6)
+    for n in (1, 7, 40):
+        edges = [(10 * rng.randrange(n), 10 * rng.randrange(n), rng.choice([0, 1, 2, 5, 1 << 40])) for _ in range(2 * n)]
+        lone = 15
+        names, links = compact(*map(list, zip(*edges, strict=True)), [lone])
+        at, graph = {u: i for i, u in enumerate(names.tolist())}, adjacency(*map(list, zip(*edges, strict=True)))
+        for s in at:
+            for t in at:
+                r = astar(graph, [s], {t})
+                cost, hops, visited, path = cheapest(links, at[s], at[t])
+                assert (cost, hops, visited, names[path].tolist()) == (r["cost"], r["hops"], r["visited"], r["steps"])
+    o, q, flat = campus
+    links = o.campus.flat_links()
+    graph = adjacency(*map(list, zip(*links.select("src", "dst", "cost").collect(), strict=True)))
+    asked = {r.qid: (r.src, r.dst) for r in q.collect()}
+    for r in flat_search(links, q).collect():
+        s, t = asked[r.qid]
+        want = astar(graph, [s], {t})
+        assert (r.cost, r.hops, r.visited, r.steps) == (want["cost"], want["hops"], want["visited"], want["steps"])
+    for parts in (3, 6, 13):
+        dealt = with_graph(spark.range(2000).withColumnRenamed("id", "qid"), "qid", spark.range(1), parts)
+        places = dealt.applyInPandas(lambda key, a, b: a.assign(n=len(b))[["qid", "part", "n"]], "qid long, part long, n long").withColumn("at", F.spark_partition_id())
+        rows = places.groupBy("part", "at").agg(F.count("*").alias("k"), F.min("n").alias("least"), F.max("n").alias("most")).collect()
+        assert len(rows) == len({r["part"] for r in rows}) == len({r["at"] for r in rows}) == parts
+        assert sum(r.k for r in rows) == 2000 and {(r.least, r.most) for r in rows} == {(1, 1)}
