@@ -19,7 +19,6 @@ from routeweave.common import materialize
 from routeweave.model import hierarchy
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE, joints, presence
-from routeweave.search.kernel import Edge, adjacency
 
 BLOCKS = 6  # of first and of second maps
 PIECE = ["a", "b", "geo", "to", "src", "dst", "cost", "free"]
@@ -134,29 +133,38 @@ def by_key(rows: pd.DataFrame, kind: str, keys: list[str], cols: list[str]) -> d
     return out
 
 
-def steps_of(rows: pd.DataFrame, passing: bool) -> Callable[[int, int], dict[int, list[Edge]]]:
-    """A function of a pair of maps (a, b) that puts its graph together from a block's pieces; what several pairs have in common is built once."""
+def steps_of(rows: pd.DataFrame, passing: bool) -> Callable[[int, int], dict[int, list]]:
+    """A function of a pair of maps (a, b) that puts its graph together from a block's pieces; what several pairs have in common is built once.
+
+    A step is (target, cost, 1), or what a column `step` holds, with the places of its ends in src and dst. All nodes of the graph are keys, also those that nothing leaves.
+    """
+    if "step" not in rows:
+        rows = rows.assign(step=pd.Series([(d, c, 1) for d, c in zip(rows["dst"].tolist(), rows["cost"].tolist(), strict=True)], rows.index, object))
     maps, crossings = by_key(rows, "map", ["a", "b"], ["geo", "free"]), by_key(rows, "cross", ["a", "b"], ["geo", "to"])
-    cuts, joint = by_key(rows, "cut", ["geo"], ["src", "dst", "cost", "free"]), by_key(rows, "joint", ["geo", "to"], ["src", "dst", "cost"])
+    cuts, joint = by_key(rows, "cut", ["geo"], ["src", "dst", "step", "free"]), by_key(rows, "joint", ["geo", "to"], ["src", "dst", "step"])
     links = dict(list(rows[rows["kind"] == "link"].groupby("geo")))
 
     @cache
-    def local(geo: int, whole: bool) -> dict[int, list[Edge]]:
+    def local(geo: int, whole: bool) -> dict[int, list]:
         own = links.get(geo, rows[:0])
-        own = own if whole else own[own["free"] == 1]
-        return adjacency(own["src"].tolist(), own["dst"].tolist(), own["cost"].tolist())
+        own, out = own if whole else own[own["free"] == 1], {}
+        for s, step in zip(own["src"].tolist(), own["step"].tolist(), strict=True):
+            out.setdefault(s, []).append(step)
+        return out | {d: [] for d in own["dst"].tolist() if d not in out}
 
-    def graph(a: int, b: int) -> dict[int, list[Edge]]:
+    def graph(a: int, b: int) -> dict[int, list]:
         out, more = {}, {}
         for geo, holds in maps.get((a, b), ()):
             if geo in (a, b):
                 out |= local(geo, bool(holds) or not passing)
-            for s, d, c, free in cuts.get((geo,), ()):
+            for s, d, step, free in cuts.get((geo,), ()):
                 if free or holds or not passing:
-                    more.setdefault(s, []).append((d, c, 1))
+                    more.setdefault(s, []).append(step)
+                    more.setdefault(d, [])
         for way in crossings.get((a, b), ()):
-            for s, d, c in joint.get(way, ()):
-                more.setdefault(s, []).append((d, c, 1))
+            for s, d, step in joint.get(way, ()):
+                more.setdefault(s, []).append(step)
+                more.setdefault(d, [])
         for u, steps in more.items():
             out[u] = out.get(u, []) + steps
         return out

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterable
 from heapq import heapify, heappop, heappush, heapreplace
+from time import perf_counter_ns
 
 import numpy as np
 
@@ -71,21 +72,25 @@ def lined_up(src, dst, cost, more=()) -> tuple[np.ndarray, np.ndarray, np.ndarra
 
 
 def compact(src, dst, cost, more=()) -> tuple[np.ndarray, list[tuple[int, ...]]]:
-    """Nodes (of the links, and more) in rising order, and for each of their places the links out of it as cheapest() reads them: what a step adds to a key of cost, hops and place."""
+    """Nodes (of the links, and more) in rising order, and for each of their places the steps out of it as cheapest() reads them, with bits enough for as many places."""
     names, u, v, costs, begins = lined_up(src, dst, cost, more)
-    bits = len(names).bit_length()
-    steps = [((w << bits) + 1 << bits) + d for w, d in zip(costs, (v - u).tolist(), strict=True)]
+    steps = step_of(costs, (v - u).tolist(), len(names).bit_length())
     return names, [tuple(steps[i:j]) for i, j in zip(begins, begins[1:], strict=False)]
 
 
-def cheapest(links: list[tuple[int, ...]], start: int, goal: int) -> tuple[int | None, int | None, int, list[int]]:
-    """Cost, hops, how many places were visited, and the path from a place to a goal, as astar() without a bound finds them: by (cost, hops, node), as places are in the order of nodes.
+def step_of(cost: list[int], ahead: list[int], bits: int) -> list[int]:
+    """What a step of that cost to a place so far ahead adds to a key: one whole number of cost, hops and place, the last two of `bits` bits."""
+    return [((w << bits) + 1 << bits) + d for w, d in zip(cost, ahead, strict=True)]
+
 
-    A key is one whole number: cost, hops and place, the last two in as many bits as places need.
+def cheapest(links: list | dict, start: int, goals: Iterable[int], bits: int) -> dict[int, dict]:
+    """For each goal the cost, hops, places visited, steps (of places) and microseconds of a search from the start for it alone, as astar() without a bound finds them: by (cost, hops, node), as places are in the order of nodes.
+
+    links: for each place, also those that nothing leaves, the steps out of it. All goals are found by one search: up to a goal it is the one that seeks only that goal.
     """
-    bits = len(links).bit_length()
-    mask = (1 << bits) - 1
-    best, pred, queue, visited = [float("inf")] * len(links), [-1] * len(links), [start], 0
+    began = perf_counter_ns()
+    mask, left, found, visited, queue = (1 << bits) - 1, set(goals), {}, 0, [start]
+    best, pred = ([float("inf")] * len(links), [-1] * len(links)) if isinstance(links, list) else (dict.fromkeys(links, float("inf")), {})
     best[start] = start
     while queue:
         k = queue[0]
@@ -94,11 +99,14 @@ def cheapest(links: list[tuple[int, ...]], start: int, goal: int) -> tuple[int |
             heappop(queue)
             continue
         visited += 1
-        if u == goal:
+        if u in left:
+            left.discard(u)
             path = [u]
             while path[-1] != start:
                 path.append(pred[path[-1]])
-            return k >> 2 * bits, k >> bits & mask, visited, path[::-1]
+            found[u] = {"cost": k >> 2 * bits, "hops": k >> bits & mask, "visited": visited, "steps": path[::-1], "micros": (perf_counter_ns() - began) // 1000}
+            if not left:
+                return found
         first = True  # the first step takes the place of what it comes from
         for step in links[u]:
             new = k + step
@@ -112,7 +120,7 @@ def cheapest(links: list[tuple[int, ...]], start: int, goal: int) -> tuple[int |
                     heappush(queue, new)
         if first:
             heappop(queue)
-    return None, None, visited, []
+    return found | {u: {"cost": None, "hops": None, "visited": visited, "steps": [], "micros": (perf_counter_ns() - began) // 1000} for u in left}
 
 
 def numbered(src: list[int], dst: list[int], cost: list[int]) -> tuple[dict[int, int], list[tuple[int, ...]]]:

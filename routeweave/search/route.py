@@ -14,7 +14,7 @@ from routeweave.common import discard, materialize
 from routeweave.overlay.network import Overlay
 from routeweave.overlay.sweep import PRESENCE
 from routeweave.plans.rules import Pruning, block, bounds, by_key, jump_requests, jump_steps, piece, pieces, steps_of
-from routeweave.search.kernel import adjacency, astar, cheapest, compact, costs_from, numbered, settle
+from routeweave.search.kernel import adjacency, astar, cheapest, compact, costs_from, numbered, settle, step_of
 
 FOUND = "qid long, status string, cost long, hops long, visited long, accesses long, hits long, lookups long, steps array<long>, asked array<long>, micros long"
 
@@ -25,6 +25,20 @@ def _rows(answers: list[tuple[int, dict]]) -> pd.DataFrame:
     return out.astype({"cost": "Int64", "hops": "Int64"})
 
 
+NO_CACHE = {"accesses": 0, "hits": 0, "lookups": 0, "asked": []}
+
+
+def by_keys(links: list | dict, names: np.ndarray, bits: int, qid: list[int], s: list[int], t: list[int]) -> list[tuple[int, dict]]:
+    """Answers of requests between places: one search for all with the same start."""
+    of, answers = {}, []
+    for i, u, v in zip(qid, s, t, strict=True):
+        of.setdefault(u, []).append((i, v))
+    for u, own in of.items():
+        found = cheapest(links, u, {v for _, v in own}, bits)
+        answers += [(i, NO_CACHE | found[v] | {"steps": names[found[v]["steps"]].tolist()}) for i, v in own]
+    return answers
+
+
 def timed(search, *args, **options) -> dict:
     """A search's answer with the microseconds it took."""
     began = perf_counter_ns()
@@ -43,9 +57,24 @@ def route(o: Overlay, requests: DataFrame, rules: Pruning = Pruning(), selection
     if rules.bound:
         e = e.unionByName(piece(dealt(bounds(o, pairs)), "bound", a="a", b="b", src="src", dst="src", cost="cost"))
     asked = requests.select("qid", F.col("src_geo").alias("a"), F.col("dst_geo").alias("b"), (F.col("src_geo") * PRESENCE + F.col("src")).alias("s"), (F.col("dst_geo") * PRESENCE + F.col("dst")).alias("t"))
-    jumping, passing = rules.jump, rules.passing
+    jumping, passing, informed = rules.jump, rules.passing, rules.jump or rules.bound
+
+    def plain(q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
+        names = np.unique(np.concatenate([c.to_numpy(np.int64) for c in (e["src"], e["dst"], q["s"], q["t"])]))
+        bits, place = len(names).bit_length(), lambda c: np.searchsorted(names, c.to_numpy(np.int64))
+        src, dst = place(e["src"]), place(e["dst"])
+        graph_of, answers = steps_of(e.assign(src=src, dst=dst, step=pd.Series(step_of(e["cost"].tolist(), (dst - src).tolist(), bits), e.index, object)), passing), []
+        for pair, own in q.assign(s=place(q["s"]), t=place(q["t"])).groupby(["a", "b"]):
+            graph, ends = graph_of(*map(int, pair)), (own["s"].tolist(), own["t"].tolist())
+            for u in (*ends[0], *ends[1]):
+                graph.setdefault(u, ())
+            answers += by_keys(graph, names, bits, own["qid"].tolist(), *ends)
+        return _rows(answers)
 
     def run(key: tuple, q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
+        return informed_search(q, e) if informed else plain(q, e)
+
+    def informed_search(q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
         graph_of, answers = steps_of(e, passing), []
         of = {kind: by_key(e, kind, ["a", "b"], ["src", "dst", "cost"]) for kind in ("jump", "ask", "bound")}
         for pair, own in q.groupby(["a", "b"]):
@@ -92,21 +121,12 @@ def flat_search(flat: DataFrame, requests: DataFrame, coords: DataFrame | None =
         q = q.join(at.select(F.col("node_id").alias("dst"), F.col("x").alias("tx"), F.col("y").alias("ty"), F.col("frame").alias("tf")), "dst", "left")
         g = g.join(at.select(F.col("node_id").alias("dst"), "x", "y", "frame"), "dst", "left")
 
-    def plain(q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
-        names, links = compact(e["src"], e["dst"], e["cost"], [*q["src"], *q["dst"]])
-        answers, none = [], {"accesses": 0, "hits": 0, "lookups": 0, "asked": []}
-        for i, s, t in zip(q["qid"].tolist(), *(np.searchsorted(names, q[c]).tolist() for c in ("src", "dst")), strict=True):
-            began = perf_counter_ns()
-            cost, hops, visited, path = cheapest(links, s, t)
-            micros = (perf_counter_ns() - began) // 1000
-            answers.append((i, none | {"cost": cost, "hops": hops, "visited": visited, "steps": names[path].tolist(), "micros": micros}))
-        return _rows(answers)
-
     def run(key: tuple, q: pd.DataFrame, e: pd.DataFrame) -> pd.DataFrame:
         if not len(q):
             return _rows([])
         if "x" not in e:
-            return plain(q, e)
+            names, links = compact(e["src"], e["dst"], e["cost"], [*q["src"], *q["dst"]])
+            return _rows(by_keys(links, names, len(links).bit_length(), q["qid"].tolist(), *(np.searchsorted(names, q[c]).tolist() for c in ("src", "dst"))))
         graph = adjacency(e["src"].tolist(), e["dst"].tolist(), e["cost"].tolist())
         place = {n: (x, y, f) for n, x, y, f in zip(e["dst"].tolist(), e["x"].tolist(), e["y"].tolist(), e["frame"].tolist(), strict=True)}
         answers = []

@@ -610,8 +610,9 @@ def test_flat_searches_by_keys_equal_the_plain_ones(campus, spark):
         for s in at:
             for t in at:
                 r = astar(graph, [s], {t})
-                cost, hops, visited, path = cheapest(links, at[s], at[t])
-                assert (cost, hops, visited, names[path].tolist()) == (r["cost"], r["hops"], r["visited"], r["steps"])
+                got = cheapest(links, at[s], {at[t]}, len(at).bit_length())[at[t]]
+                assert (got["cost"], got["hops"], got["visited"], names[got["steps"]].tolist()) == (r["cost"], r["hops"], r["visited"], r["steps"])
+                assert {**got, "micros": 0} == {**cheapest(dict(enumerate(links)), at[s], set(at.values()), len(at).bit_length())[at[t]], "micros": 0}
     o, q, flat = campus
     links = o.campus.flat_links()
     graph = adjacency(*map(list, zip(*links.select("src", "dst", "cost").collect(), strict=True)))
@@ -626,3 +627,13 @@ def test_flat_searches_by_keys_equal_the_plain_ones(campus, spark):
         rows = places.groupBy("part", "at").agg(F.count("*").alias("k"), F.min("n").alias("least"), F.max("n").alias("most")).collect()
         assert len(rows) == len({r["part"] for r in rows}) == len({r["at"] for r in rows}) == parts
         assert sum(r.k for r in rows) == 2000 and {(r.least, r.most) for r in rows} == {(1, 1)}
+
+
+def test_hierarchy_by_keys_equals_the_plain_one(campus):
+    """The hierarchical search by keys gives the rows that the one by tuples gives, which an empty cache still asks for."""
+    o, q, _ = campus
+    cols = ["qid", "status", "cost", "hops", "visited", "steps"]
+    empty = o.gates().select(F.col("gate_id").alias("src"), F.col("geo_id").alias("dst_geo")).where("false")
+    for rules in ({}, {"child": "off", "lca": False, "passing": False}):
+        fast, plain = (route(o, q, Pruning(**rules, jump=j), empty if j else None).select(cols).collect() for j in (False, True))
+        assert len(fast) == q.count() and sorted(fast) == sorted(plain)
